@@ -7,11 +7,24 @@ from collections.abc import Callable
 from privmargins import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
+from . import langid, media, toxicity
 from .bpe import encode_decode
 from .common import read_table
 from .tokens import token_counts
 
 
+def op1_telephony_audio(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return media.read_features(media.store_bytes(read_table(spark, sf_dir, "documents"), "mulaw"))
+
+
+def op4_language_profiles(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return langid.identify(read_table(spark, sf_dir, "documents"), divisor=3, rest=1)
+
+
+def op5_toxicity_neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return toxicity.score_held_out(read_table(spark, sf_dir, "documents"), read_table(spark, sf_dir, "labels"), divisor=4, rest=2)
+
+
 def op6_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_counts(read_table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"), limit=512)
 
@@ -21,7 +34,7 @@ def op9_bpe_round_trip(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op6_token_counts, op9_bpe_round_trip)}
+    return {f.__name__: f for f in (op1_telephony_audio, op4_language_profiles, op5_toxicity_neighbours, op6_token_counts, op9_bpe_round_trip)}
 
 
 def oracle_sql() -> dict[str, str]:
