@@ -7,7 +7,9 @@ from collections.abc import Callable
 from privmargins import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from . import langid, media, toxicity
+from pyspark.sql import functions as F
+
+from . import decontam, langid, linededup, media, pii, sharding, simhash, toxicity
 from .bpe import encode_decode
 from .common import read_table
 from .tokens import token_counts
@@ -17,6 +19,15 @@ def op1_telephony_audio(spark: SparkSession, sf_dir: str) -> DataFrame:
     return media.read_features(media.store_bytes(read_table(spark, sf_dir, "documents"), "mulaw"))
 
 
+def op2_line_edit_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = linededup.drop_lines(read_table(spark, sf_dir, "documents"), stats=True)
+    return found.select("doc_id", "n_lines", "n_dropped", "n_near", F.sha2(F.coalesce("text", F.lit("")), 256).alias("text_sha256"))
+
+
+def op3_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pii.find(read_table(spark, sf_dir, "documents"))
+
+
 def op4_language_profiles(spark: SparkSession, sf_dir: str) -> DataFrame:
     return langid.identify(read_table(spark, sf_dir, "documents"), divisor=3, rest=1)
 
@@ -29,12 +40,43 @@ def op6_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_counts(read_table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"), limit=512)
 
 
+def op7_simhash_trees(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return simhash.groups(read_table(spark, sf_dir, "documents"), width=3, radius=2)
+
+
+def op8_hilbert_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return sharding.assign(read_table(spark, sf_dir, "documents"), shards=24)
+
+
 def op9_bpe_round_trip(spark: SparkSession, sf_dir: str) -> DataFrame:
     return encode_decode(read_table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"))
 
 
+def op10_benchmark_items(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontam.matches(read_table(spark, sf_dir, "documents"), read_table(spark, sf_dir, "benchmark"))
+
+
+def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
+    import corpus_pipeline
+
+    return corpus_pipeline.run(spark, sf_dir)
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_telephony_audio, op4_language_profiles, op5_toxicity_neighbours, op6_token_counts, op9_bpe_round_trip)}
+    own = (
+        op1_telephony_audio,
+        op2_line_edit_join,
+        op3_personal_data,
+        op4_language_profiles,
+        op5_toxicity_neighbours,
+        op6_token_counts,
+        op7_simhash_trees,
+        op8_hilbert_shards,
+        op9_bpe_round_trip,
+        op10_benchmark_items,
+        pipeline,
+    )
+    return {f.__name__: f for f in own}
 
 
 def oracle_sql() -> dict[str, str]:
