@@ -242,7 +242,7 @@ class WordCodec:
             self.known.clear()
         if not self.known:
             self.known.update({s: (1, str(i), s) for s, i in self.merges.specials.items()})
-        missing = set().union(*parts) - self.known.keys() if parts else set()
+        missing = [c for c in set().union(*parts) if c not in self.known]
         if missing:
             self._learn(sorted(missing))
         out = []

@@ -84,37 +84,70 @@ class Index:
             q, a = ([self.vocabulary[w] for w in p] for p in question_and_answer(items.texts[k]))
             self.parts.append((set(grams(q)), set(grams(a))))
 
-    def maxima(self, first: int, last: int) -> np.ndarray:
-        """Largest weight of each term in each of the blocks first to last - 1."""
-        out = np.zeros((len(self.vocabulary), last - first), np.float32)
+    def table(self, first: int, last: int) -> np.ndarray:
+        """Weight of each term in each item of blocks first to last - 1: terms x blocks x items of a block."""
+        out = np.zeros((len(self.vocabulary), (last - first) * BLOCK), np.float32)
         for k in range(first * BLOCK, min(last * BLOCK, len(self.weights))):
-            for t, w in self.weights[k].items():
-                out[t, k // BLOCK - first] = max(out[t, k // BLOCK - first], np.float32(w * 1.000001))
-        return out
+            terms = list(self.weights[k])
+            out[terms, k - first * BLOCK] = [w * 1.000001 for w in self.weights[k].values()]
+        return out.reshape(len(self.vocabulary), last - first, BLOCK)
+
+
+class Chunks(dict):
+    """The term of each white-space-free chunk; of chunks with no word or several, -2 - their place in `several`."""
+
+    def __init__(self, vocabulary: dict[str, int]):
+        super().__init__()
+        self.vocabulary, self.several, self.places = vocabulary, [], {}
+
+    def __missing__(self, chunk: str) -> int:
+        get = self.vocabulary.get
+        if chunk.isalpha():
+            found = get(chunk.lower(), -1)
+        elif chunk[-1] in ".," and chunk[:-1].isalpha():
+            found = get(chunk[:-1].lower(), -1)
+        else:
+            own = tuple([get(w, -1) for w in WORD.findall(chunk.lower())])
+            if len(own) == 1:
+                found = own[0]
+            else:
+                if own not in self.places:
+                    self.places[own] = len(self.several)
+                    self.several.append(own)
+                found = -2 - self.places[own]
+        self[chunk] = found
+        return found
+
+    def clear(self) -> None:
+        super().clear()
+        self.several.clear(), self.places.clear()
 
 
 class Matcher:
     def __init__(self, index: Index):
         self.index = index
-        self.known: dict[str, tuple[int, ...]] = {}
-        self.step = max(1, TABLE // max(1, len(index.vocabulary)))
-        self.tables = [(a, index.maxima(a, min(a + self.step, index.blocks))) for a in range(0, index.blocks, self.step)] if index.blocks <= self.step else None
+        self.known = Chunks(index.vocabulary)
+        self.step = max(1, TABLE // max(1, len(index.vocabulary) * BLOCK))
+        self.kept = [(0, t := index.table(0, index.blocks), t.max(axis=2))] if index.blocks <= self.step else None
 
     def _tables(self):
-        if self.tables is not None:
-            yield from self.tables
+        """(first block, weights, largest weights) of all blocks, as many at once as memory allows."""
+        if self.kept is not None:
+            yield from self.kept
         else:
             for a in range(0, self.index.blocks, self.step):
-                yield a, self.index.maxima(a, min(a + self.step, self.index.blocks))
+                t = self.index.table(a, min(a + self.step, self.index.blocks))
+                yield a, t, t.max(axis=2)
 
     def _coded(self, text: str) -> list[int]:
-        chunks = text.split()
+        """Term of each word of a text, -1 for words that no item has."""
         if len(self.known) > CACHE_WORDS:
             self.known.clear()
-        get = self.index.vocabulary.get
-        for c in set(chunks) - self.known.keys():
-            self.known[c] = tuple([get(w, -1) for w in WORD.findall(c.lower())])
-        return [i for ids in map(self.known.__getitem__, chunks) for i in ids]
+        ids = list(map(self.known.__getitem__, text.split()))
+        if ids and min(ids) < -1:
+            several = self.known.several
+            return [i for k in ids for i in (several[-2 - k] if k < -1 else (k,))]
+        return ids
 
     def match(self, texts: list[str]) -> list[dict[int, tuple]]:
         """For each text, its items: item's place to (score, overlap, question's, answer's, first word of the passage)."""
@@ -126,7 +159,7 @@ class Matcher:
         lengths = np.fromiter(map(len, coded), np.int64, len(coded))
         cells = -(-lengths // half)  # windows are a cell and the next
         first_cell = np.cumsum(cells) - cells
-        flat = np.fromiter((i for c in coded for i in c), np.int64, int(lengths.sum()))
+        flat = np.concatenate([np.array(c, np.int64) for c in coded])
         begin = np.repeat(np.cumsum(lengths) - lengths, lengths)
         cell = np.repeat(first_cell, lengths) + (np.arange(len(flat)) - begin) // half
         there = flat >= 0
@@ -134,39 +167,45 @@ class Matcher:
         if not len(pairs):
             return out
         cell, term = np.divmod(pairs, size)
-        starts = np.flatnonzero(np.concatenate([[True], np.diff(cell) > 0]))
-        named = cell[starts]
-        owner_of = np.repeat(np.arange(len(texts)), cells)
-        for base, table in self._tables():
-            sums = np.zeros((int(cells.sum()) + 1, table.shape[1]), np.float32)
-            sums[named] = np.add.reduceat(table[term], starts, axis=0)
-            reach = sums[:-1].copy()
-            last = np.zeros(len(reach), bool)
-            last[first_cell + cells - 1] = cells > 0
-            reach[~last] += sums[1:][~last]
-            for c, b in zip(*(x.tolist() for x in np.nonzero(reach >= REACH)), strict=True):
-                doc = int(owner_of[c])
-                at = (c - int(first_cell[doc])) * half
-                window = coded[doc][at : at + 2 * half]
-                self._open(window, at, base + b, out[doc])
+        total = int(cells.sum())
+        stop = np.searchsorted(cell, np.arange(total), side="right")  # where each cell's terms end
+        start = np.concatenate([[0], stop[:-1]])
+        named = np.flatnonzero(stop > start)
+        owner = np.repeat(np.arange(len(texts)), cells)
+        alone = np.zeros(total, bool)  # a text's last cell is a window by itself
+        alone[(first_cell + cells - 1)[cells > 0]] = True
+        stop = np.where(alone, stop, np.roll(stop, -1))
+        for base, weights, most in self._tables():
+            sums = np.zeros((total + 1, most.shape[1]), np.float32)
+            sums[named] = np.add.reduceat(most[term], start[named], axis=0)
+            reach = sums[:-1] + np.where(alone[:, None], np.float32(0), sums[1:])
+            c, b = np.nonzero(reach >= REACH)
+            # the opened blocks' items, a bounded number of terms at a time
+            cuts = np.cumsum(stop[c] - start[c]) // 500_000
+            for part in np.split(np.arange(len(c)), np.flatnonzero(np.diff(cuts)) + 1) if len(c) else ():
+                first, many = start[c[part]], (stop - start)[c[part]]
+                begin = np.cumsum(many) - many
+                at = np.repeat(first - begin, many) + np.arange(int(many.sum()))
+                scores = np.add.reduceat(weights[term[at], np.repeat(b[part], many)], begin, axis=0)
+                for i, k in zip(*(x.tolist() for x in np.nonzero(scores >= REACH)), strict=True):
+                    here = int(c[part[i]])
+                    doc = int(owner[here])
+                    word = (here - int(first_cell[doc])) * half
+                    self._verify(coded[doc][word : word + 2 * half], word, (base + int(b[part[i]])) * BLOCK + k, out[doc])
         return out
 
-    def _open(self, window: list[int], at: int, block: int, found: dict[int, tuple]) -> None:
-        terms, shingles = set(window), None
-        for k in range(block * BLOCK, min((block + 1) * BLOCK, len(self.index.ids))):
-            score = sum(w for t, w in self.index.weights[k].items() if t in terms)
-            if score < REACH:
-                continue
-            own = self.index.shingles[k]
-            if shingles is None:
-                shingles = {w: {tuple(window[i : i + w]) for i in range(len(window) - w + 1)} for w in range(1, WIDTH + 1)}
-            share = lambda part: sum(g in shingles[len(g)] for g in part) / len(part) if part else 1.0  # noqa: B023, E731
-            overlap = share(own)
-            if overlap < OVERLAP:
-                continue
-            question, answer = (share(p) for p in self.index.parts[k])
-            if min(question, answer) >= PART_OVERLAP and overlap > found.get(k, (0, 0))[1]:
-                found[k] = (score, overlap, question, answer, at)
+    def _verify(self, window: list[int], at: int, k: int, found: dict[int, tuple]) -> None:
+        terms = set(window)
+        score = sum(w for t, w in self.index.weights[k].items() if t in terms)
+        if score < REACH:
+            return
+        share = lambda part: sum(g in there for g in part) / len(part) if part else 1.0
+        sizes = {len(g) for part in (self.index.shingles[k], *self.index.parts[k]) for g in part}
+        there = {tuple(window[i : i + w]) for w in sizes for i in range(len(window) - w + 1)}
+        overlap = share(self.index.shingles[k])
+        question, answer = (share(p) for p in self.index.parts[k])
+        if overlap >= OVERLAP and min(question, answer) >= PART_OVERLAP and overlap > found.get(k, (0, 0))[1]:
+            found[k] = (score, overlap, question, answer, at)
 
 
 def item_indexes(benchmark: DataFrame) -> list[Index]:

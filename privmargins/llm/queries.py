@@ -79,5 +79,46 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {f.__name__: f for f in own}
 
 
+def personal_data_sql() -> str:
+    """op3 in SQL: plain patterns, as this engine's matcher never goes back."""
+    digits = "regexp_replace(span, '[^0-9]', '', 'g')"
+    plain = "replace(span, ' ', '')"
+    turned = f"(substr({plain}, 5) || left({plain}, 4))"
+    luhn = f"list_sum(list_transform(range(length({digits})), lambda i: CASE WHEN i % 2 = 1 THEN (2 * CAST(substr({digits}, CAST(length({digits}) - i AS INT), 1) AS INT)) // 10 + (2 * CAST(substr({digits}, CAST(length({digits}) - i AS INT), 1) AS INT)) % 10 ELSE CAST(substr({digits}, CAST(length({digits}) - i AS INT), 1) AS INT) END)) % 10 = 0"
+    mod97 = f"list_reduce(list_prepend(0, list_transform(string_split({turned}, ''), lambda c: CASE WHEN c BETWEEN '0' AND '9' THEN ascii(c) - 48 ELSE ascii(c) - 55 END)), lambda a, d: (CASE WHEN d < 10 THEN a * 10 ELSE a * 100 END + d) % 97) = 1"
+    checks = {
+        "email": "true",
+        "ip": "list_bool_and(list_transform(string_split(span, '.'), lambda p: length(ltrim(p, '0')) <= 3 AND CAST('0' || right(p, 3) AS INT) <= 255))",
+        "card": f"length({digits}) BETWEEN 14 AND 19 AND {luhn}",
+        "phone": f"length({digits}) BETWEEN 10 AND 15",
+        "iban": f"length({plain}) BETWEEN 15 AND 34 AND {mod97}",
+    }
+    patterns = {
+        "email": r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+",
+        "ip": r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)",
+        "card": r"[0-9]([\x20-]?[0-9])+",
+        "phone": r"\+[0-9][\x20().0-9-]+[0-9]",
+        "iban": pii.IBAN.pattern.replace("?+", "?"),
+    }
+    parts = [
+        f"SELECT rid, {rank} AS rank, '{k.name}' AS kind, {k.prior}::DOUBLE AS prior, '{k.words}' AS words, CASE WHEN len(regexp_extract_all(t, '{patterns[k.name]}', 0)) > 0 THEN regexp_extract_all(t, '{patterns[k.name]}', 0) END AS ms, string_split_regex(t, '{patterns[k.name]}') AS ps FROM d"
+        for rank, k in enumerate(pii.KINDS)
+    ]
+    check = "CASE kind " + " ".join(f"WHEN '{k}' THEN {c}" for k, c in checks.items()) + " END"
+    score = "CASE WHEN regexp_matches(lower(right(before, 48)), words) THEN least(1.0, prior + 0.2) ELSE prior END"
+    listed = "coalesce(string_agg(kind || ':' || s || ':' || (s + n), ',' ORDER BY s, rank{0}){1}, '')"
+    return f"""
+    WITH d AS (SELECT row_number() OVER () AS rid, doc_id, coalesce(text, '') AS t FROM documents),
+    m AS ({" UNION ALL ".join(parts)}),
+    u AS (SELECT rid, rank, kind, prior, words, unnest(ms) AS span, unnest(ps[1:len(ms)]) AS before, unnest(range(len(ms))) AS i FROM m WHERE ms IS NOT NULL),
+    p AS (SELECT *, length(span) AS n, sum(length(before) + length(span)) OVER (PARTITION BY rid, rank ORDER BY i) - length(span) AS s FROM u),
+    ok AS (SELECT rid, rank, kind, CAST(n AS BIGINT) AS n, CAST(s AS BIGINT) AS s, {score} AS score FROM p WHERE {check}),
+    g AS (SELECT rid, {", ".join(f"count(*) FILTER (WHERE kind = '{k.name}') AS n_{k.name}" for k in pii.KINDS)},
+        {listed.format("", " FILTER (WHERE rank < 4)")} AS base, {listed.format("", "")} AS spans, max(score) AS top FROM ok GROUP BY rid)
+    SELECT d.doc_id, {", ".join(f"CAST(coalesce(n_{k.name}, 0) AS BIGINT) AS n_{k.name}" for k in pii.KINDS)},
+        sha256(coalesce(base, '')) AS base_sha256, coalesce(spans, '') AS spans, coalesce(top, 0.0)::DOUBLE AS top_score
+    FROM d LEFT JOIN g USING (rid)"""
+
+
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op3_personal_data": personal_data_sql()}

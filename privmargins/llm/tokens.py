@@ -32,7 +32,7 @@ class ByteCounter:
         self.words: dict[str, int] = {}  # pre-tokens
 
     def _count_words(self, words) -> None:
-        new = sorted(set(words) - self.words.keys())
+        new = sorted([w for w in set(words) if w not in self.words])
         self.words.update(zip(new, self.merges.count_words([w.encode("utf-8", "surrogatepass") for w in new]), strict=True))
 
     def _learn(self, chunks, known: dict[str, int], lead: str) -> None:
@@ -59,9 +59,9 @@ class ByteCounter:
         if len(self.after) > CACHE_WORDS or len(self.words) > CACHE_WORDS or len(self.first) > CACHE_WORDS:
             self.first.clear(), self.after.clear(), self.words.clear()
         parts = [s.split(" ") for s in segments]
-        if missing := {p[0] for p in parts} - self.first.keys():
+        if missing := [c for c in {p[0] for p in parts} if c not in self.first]:
             self._learn(missing, self.first, "")
-        if missing := set().union(*(p[1:] for p in parts)) - self.after.keys():
+        if missing := [c for c in set().union(*(p[1:] for p in parts)) if c not in self.after]:
             self._learn(missing, self.after, " ")
         out, whole = [], []
         for k, (text, p) in enumerate(zip(segments, parts, strict=True)):
