@@ -170,7 +170,7 @@ def term_vectors(examples: DataFrame, vocabulary: dict[str, int]) -> DataFrame:
 
 def count_terms(chunks: list[str], vocabulary: dict[str, int], known: dict[str, tuple[int, ...]]) -> Counter:
     """How often each term of the vocabulary occurs; `known` remembers the terms of chunks."""
-    for c in set(chunks) - known.keys():
+    for c in [c for c in set(chunks) if c not in known]:
         known[c] = tuple([vocabulary[t] for t in word_terms(c) if t in vocabulary])
     return Counter([t for terms in filter(None, map(known.__getitem__, chunks)) for t in terms])
 
@@ -179,7 +179,7 @@ def learn(docs: DataFrame, labels: DataFrame, label: str = "toxic", limit: int =
     """An index of the labelled rows of `docs`, of at most `limit` labelled doc_ids, smallest hash of doc_id first.
 
     Terms are counted on the cluster; those are chosen whose lower confidence limit of the label is at least half,
-    or twice the base rate if that is more. The driver gets the chosen terms and one short vector per example.
+    or twice the base rate if that is more, three quarters at most. The driver gets the chosen terms and one short vector per example.
     Rows without text or label, and labels other than 0 and 1, are left out; of several labels of one doc_id
     the largest counts.
     """
@@ -188,7 +188,7 @@ def learn(docs: DataFrame, labels: DataFrame, label: str = "toxic", limit: int =
     chosen = own.orderBy(F.xxhash64("doc_id"), "doc_id").limit(limit)
     examples = materialize(docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text").where(F.col("text").isNotNull()).join(F.broadcast(chosen), "doc_id"), "examples")
     total, hits = examples.agg(F.count("*"), F.coalesce(F.sum("label"), F.lit(0))).first()
-    need = max(MIN_SHARE, min(0.9, 2 * hits / total if total else 0))
+    need = max(MIN_SHARE, min(0.75, 2 * hits / total if total else 0))
     counted = term_counts(examples).where((F.col("n") >= MIN_EXAMPLES) & (F.col("hits") >= need * F.col("n"))).collect()
     found = sorted((r["term"], r["n"]) for r in counted if lower_limit(r["hits"], r["n"]) >= need)
     vocabulary = {t: k for k, (t, _) in enumerate(found)}
