@@ -1,11 +1,805 @@
-"""Registered queries over the fixtures, and their SQL."""
+"""The settings that the theorems speak of, on the given tables: registered queries and their SQL.
+
+Registered queries use a public salt, so that a SQL engine can draw the same noise; a real release never does.
+"""
 
 from __future__ import annotations
 
+import math
+import tempfile
+from collections.abc import Callable
+
+import numpy as np
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from .functions.bits import closure, cells_df, closure_df, i_way, masks_df, maximal, order, submasks
+from .functions.noise import NoiseSource, laplace_sql, rounded
+from .operators import attacks, baselines, hist, lp, measures, mechanism, synthetic, units, walsh, wide
+from .operators.accountant import Budget, composed, group_epsilon
+from .operators.cube import Cube, release_cube
+from .operators.domain import Domain
+from .plans import fixtures as fx
+from .plans import release as rel
+from .plans.fixtures import Fixture
+from .sources.tables import load
+from .streaming import windows
+
+EPS, DELTA, T, SALT, DIGITS = 1.0, 0.05, 3.0, "s42", 4
+SOURCE = NoiseSource(SALT)
+NONE = NoiseSource(SALT, "none")
+
+Query = Callable[[SparkSession, str], DataFrame]
+QUERIES: dict[str, Query] = {}
+SQL: dict[str, str] = {}
+
+
+def register(name: str, sql: str | None = None):
+    def wrap(f: Query) -> Query:
+        QUERIES[name] = f
+        if sql is not None:
+            SQL[name] = sql
+        return f
+
+    return wrap
+
+
+# --- SQL of the pieces ---------------------------------------------------------------------------------------
+
+
+def values_sql(rows: list[tuple], names: str) -> str:
+    return "(SELECT * FROM (VALUES " + ", ".join("(" + ", ".join(f"{v}::BIGINT" for v in r) + ")" for r in rows) + f") v({names}))"
+
+
+def mask_cells(masks: list[int]) -> list[tuple[int, int]]:
+    return [(m, c) for m in masks for c in submasks(m)]
+
+
+def hist_sql(f: Fixture) -> str:
+    return f"(SELECT cell, count(*) AS cnt FROM ({f.sql(f.domain.cell_sql(duck=True) + ' AS cell')}) GROUP BY cell)"
+
+
+def counts_sql(f: Fixture, masks: list[int], source: str | None = None) -> str:
+    """Marginals with their empty cells."""
+    return f"""(SELECT d.mask, d.cell, CAST(coalesce(n, 0) AS BIGINT) AS cnt FROM {values_sql(mask_cells(masks), "mask, cell")} d
+        LEFT JOIN (SELECT mask, cell & mask AS cell, sum(cnt) AS n FROM {source or hist_sql(f)} h, {values_sql([(m,) for m in masks], "mask")} m GROUP BY 1, 2) c USING (mask, cell))"""
+
+
+def marginal_sql(f: Fixture, masks: list[int]) -> str:
+    return f"SELECT mask, CAST(bit_count(mask) AS BIGINT) AS mask_order, cell, cnt FROM {counts_sql(f, masks)}"
+
+
+def chi_sql(f: Fixture, masks: list[int], source: str | None = None) -> str:
+    return f"""(SELECT mask, CAST(coalesce(sum(cnt * (1 - 2 * (bit_count(cell & mask) % 2))), 0) AS BIGINT) AS chi
+        FROM {values_sql([(m,) for m in masks], "mask")} m LEFT JOIN {source or hist_sql(f)} h ON true GROUP BY mask)"""
+
+
+def noisy_chi_sql(f: Fixture, masks: list[int], eps: float = EPS, shift: float = 0.0, source: str | None = None) -> str:
+    noise = laplace_sql(SALT, 2.0 * len(masks) / eps, "mask")
+    return f"(SELECT mask, chi + {noise} + CASE WHEN mask = 0 THEN {shift} ELSE 0 END AS value FROM {chi_sql(f, masks, source)})"
+
+
+def fast_sql(f: Fixture, masks: list[int], eps: float = EPS, t: float = T, source: str | None = None) -> str:
+    needed = closure(masks)
+    subs = values_sql([(m, s) for m in masks for s in submasks(m)], "mask, sub")
+    shift = 4.0 * t * len(needed) ** 2 / eps
+    return f"""SELECT c.mask, CAST(bit_count(c.mask) AS BIGINT) AS mask_order, c.cell, round(sum(value * (1 - 2 * (bit_count(sub & c.cell) % 2))) / pow(2, bit_count(c.mask)), {DIGITS}) + 0.0 AS cnt
+        FROM {values_sql(mask_cells(masks), "mask, cell")} c JOIN {subs} s ON c.mask = s.mask JOIN {noisy_chi_sql(f, needed, eps, shift, source)} n ON s.sub = n.mask GROUP BY 1, 2, 3"""
+
+
+def noisy_cells_sql(f: Fixture, masks: list[int], eps: float = EPS) -> str:
+    return f"SELECT mask, CAST(bit_count(mask) AS BIGINT) AS mask_order, cell, round(cnt + {laplace_sql(SALT, 2.0 * len(masks) / eps, 'mask', 'cell')}, {DIGITS}) + 0.0 AS cnt FROM {counts_sql(f, masks)}"
+
+
+NO_VIOLATIONS = "SELECT CAST(0 AS BIGINT) AS violations"
+
+
+# --- helpers --------------------------------------------------------------------------------------------------
+
+
+def shown(margs: DataFrame) -> DataFrame:
+    return margs.select("mask", F.col("mask_order").cast("bigint").alias("mask_order"), "cell", rounded(F.col("cnt"), DIGITS).alias("cnt"))
+
+
+def whole(margs: DataFrame) -> DataFrame:
+    return margs.select("mask", F.col("mask_order").cast("bigint").alias("mask_order"), "cell", F.col("cnt").cast("bigint").alias("cnt"))
+
+
+def violations(spark: SparkSession, checks: list[bool]) -> DataFrame:
+    return spark.createDataFrame([(sum(not c for c in checks),)], "violations bigint")
+
+
+def lp_checks(true: DataFrame, r: rel.Release) -> list[bool]:
+    """What a fitted release must satisfy whatever its noise."""
+    rows = {(x["mask"], x["cell"]): x["cnt"] for x in r.marginals.collect()}
+    cells = sum(1 << order(m) for m in r.measurements.requested)
+    limit = cells if r.method == "marginal_lp" else len(r.measurements.needed)
+    errors = {x["mask"]: x["l1"] for x in measures.l1_error(true, r.marginals).collect()}
+    gaps = [x["gap"] for x in measures.consistency_gap(r.marginals).collect()]
+    return [
+        all(v >= 0 and v == int(v) for v in rows.values()),
+        len(rows) == cells,
+        len(r.fit.table) <= limit,
+        lp.rounding_change(r.fit.table) <= limit,
+        r.fit.status == "optimal" and r.fit.gap <= 1e-5 * max(1.0, r.fit.value),
+        all(g == 0 for g in gaps),
+        all(e <= r.bound(m, DELTA) for m, e in errors.items()),
+    ]
+
+
+# --- W1, W2: all pairs, one marginal -----------------------------------------------------------------------------
+
+PAIRS = i_way(5, 2)
+ONE = [fx.F2.domain.mask("flag", "linestatus")]
+
+for tag, fixture, masks in (("w1_orders_all_2way", fx.F1, PAIRS), ("w2_lineitem_single_marginal", fx.F2, ONE), ("suppliers_pair", fx.F12, [15]), ("turns_pair", fx.F8, [31])):
+
+    @register(f"{tag}_exact", marginal_sql(fixture, masks))
+    def _exact(spark, d, f=fixture, m=masks):
+        return whole(rel.release_exact(f.rows(spark, d), f.domain, m).marginals)
+
+    @register(f"{tag}_fast", fast_sql(fixture, masks))
+    def _fast(spark, d, f=fixture, m=masks):
+        return shown(rel.release_marginals_fast(f.rows(spark, d), f.domain, m, EPS, T, SOURCE).marginals)
+
+    @register(f"{tag}_direct_noise", noisy_cells_sql(fixture, masks))
+    def _direct(spark, d, f=fixture, m=masks):
+        return shown(rel.release_independent(f.rows(spark, d), f.domain, m, EPS, SOURCE).marginals)
+
+
+@register("w1_orders_all_2way_noisy_coef", f"SELECT mask, round(value / {2.0**2.5!r}, {DIGITS}) + 0.0 AS phi FROM {noisy_chi_sql(fx.F1, closure(PAIRS))}")
+def _noisy_coef(spark, d):
+    meas = mechanism.measure_coefficients(fx.F1.rows(spark, d), fx.F1.domain, PAIRS, EPS, SOURCE)
+    return meas.table.select("mask", rounded(walsh.phi(F.col("value"), 5), DIGITS).alias("phi"))
+
+
+for tag, fixture, masks, method in (("w1_orders_all_2way_lp", fx.F1, PAIRS, "coefficient"), ("w2_lineitem_single_marginal_lp", fx.F2, ONE, "coefficient"), ("w2_lineitem_single_marginal_direct_lp", fx.F2, ONE, "direct"), ("w4_overlap_lp", fx.F3, i_way(8, 2), "coefficient"), ("w8_small_and_empty_cells_lp", fx.F7, fx.F7.domain.attr_i_way(2), "coefficient"), ("w2_lineitem_direct_lp_pairs", fx.F1, PAIRS, "direct")):
+
+    @register(f"{tag}_invariants", NO_VIOLATIONS)
+    def _lp(spark, d, f=fixture, m=masks, how=method):
+        df = f.rows(spark, d)
+        h = hist.histogram(df, f.domain)
+        make = rel.release_marginals if how == "coefficient" else rel.release_marginals_direct
+        return violations(spark, lp_checks(hist.marginals(h, m), make(df, f.domain, m, EPS, source=SOURCE, hist=h)))
+
+
+@register("release_coefficient_lp")
+def _lp_rows(spark, d):
+    return whole(rel.release_marginals(fx.F1.rows(spark, d), fx.F1.domain, PAIRS, EPS, source=SOURCE).marginals)
+
+
+@register("release_marginal_lp")
+def _direct_rows(spark, d):
+    return whole(rel.release_marginals_direct(fx.F1.rows(spark, d), fx.F1.domain, PAIRS, EPS, source=SOURCE).marginals)
+
+
+# --- W3: binary tables, coefficients and back ---------------------------------------------------------------------
+
+for order_ in (1, 2, 3):
+
+    @register(f"w3_bool_i_way_{order_}", marginal_sql(fx.F3, i_way(8, order_)))
+    def _i_way(spark, d, i=order_):
+        chi = walsh.coefficients(hist.histogram(fx.F3.rows(spark, d), fx.F3.domain), closure(i_way(8, i)))
+        out = walsh.marginals_from_coefficients(chi, i_way(8, i))
+        return out.select("mask", "mask_order", "cell", F.round("cnt").cast("bigint").alias("cnt"))
+
+
+@register("w3_bool_full_transform", f"SELECT * FROM {chi_sql(fx.F3, list(range(256)))}")
+def _full(spark, d):
+    return walsh.all_coefficients(hist.histogram(fx.F3.rows(spark, d), fx.F3.domain), 8)
+
+
+@register("w3_bool_inverse_transform", f"SELECT c.cell, CAST(coalesce(cnt, 0) AS BIGINT) AS cnt FROM {values_sql([(c,) for c in range(256)], 'cell')} c LEFT JOIN {hist_sql(fx.F3)} h USING (cell)")
+def _inverse(spark, d):
+    chi = walsh.all_coefficients(hist.histogram(fx.F3.rows(spark, d), fx.F3.domain), 8)
+    return walsh.table_from_coefficients(chi, 8).select("cell", F.round("w").cast("bigint").alias("cnt"))
+
+
+# --- A3-A13 in their several plans --------------------------------------------------------------------------------
+
+for fixture in (fx.F1, fx.F2, fx.F4, fx.F5, fx.F7, fx.F8, fx.F10, fx.F11, fx.F12):
+
+    @register(f"histogram_{fixture.name}", f"SELECT cell, CAST(cnt AS BIGINT) AS cnt FROM {hist_sql(fixture)}")
+    def _hist(spark, d, f=fixture):
+        return hist.histogram(f.rows(spark, d), f.domain)
+
+
+CUBE4 = fx.F4.domain.attr_i_way(2, up_to=True)
+
+
+@register("w4_overlap_sets", f"SELECT * FROM {chi_sql(fx.F4, closure(fx.F4.domain.attr_i_way(2)))}")
+def _overlap(spark, d):
+    return walsh.requested_coefficients(hist.histogram(fx.F4.rows(spark, d), fx.F4.domain), fx.F4.domain.attr_i_way(2))
+
+
+@register("coefficients_by_marginals", f"SELECT * FROM {chi_sql(fx.F4, closure(fx.F4.domain.attr_i_way(2)))}")
+def _by_marginals(spark, d):
+    return walsh.requested_coefficients(hist.histogram(fx.F4.rows(spark, d), fx.F4.domain), fx.F4.domain.attr_i_way(2), by_marginals=True)
+
+
+@register("coefficients_by_signed_sums", f"SELECT * FROM {chi_sql(fx.F3, closure(i_way(8, 2)))}")
+def _signed_sums(spark, d):
+    return walsh.coefficients_wide(fx.F3.rows(spark, d), fx.F3.domain, closure(i_way(8, 2)))
+
+
+OCCURRING = f"SELECT mask, CAST(bit_count(mask) AS BIGINT) AS mask_order, cell, cnt FROM {counts_sql(fx.F4, CUBE4)} WHERE cnt > 0"
+
+
+@register("marginals_by_grouping_sets", OCCURRING)
+def _by_sets(spark, d):
+    return whole(hist.marginals_by_sets(fx.F4.rows(spark, d), fx.F4.domain, CUBE4))
+
+
+@register("marginals_by_kernel", OCCURRING)
+def _by_kernel(spark, d):
+    return whole(hist.marginals_by_kernel(fx.F4.rows(spark, d), fx.F4.domain, CUBE4))
+
+
+@register("marginals_rolled_up", marginal_sql(fx.F4, CUBE4))
+def _rolled(spark, d):
+    tops = maximal(CUBE4)
+    return whole(hist.rolled_up(hist.marginals(hist.histogram(fx.F4.rows(spark, d), fx.F4.domain), tops), CUBE4, tops))
+
+
+@register("closure_of_masks", f"SELECT DISTINCT CAST(s.sub AS BIGINT) AS mask FROM {values_sql([(m, s) for m in CUBE4 for s in submasks(m)], 'mask, sub')} s")
+def _closure(spark, d):
+    return closure_df(masks_df(spark, CUBE4))
+
+
+@register("cells_of_masks", f"SELECT * FROM {values_sql(mask_cells(CUBE4), 'mask, cell')}")
+def _cells(spark, d):
+    return cells_df(masks_df(spark, CUBE4))
+
+
+@register("histograms_merged", f"SELECT cell, CAST(cnt AS BIGINT) AS cnt FROM {hist_sql(fx.F2)}")
+def _merged(spark, d):
+    rows = fx.F2.rows(spark, d)
+    parts = [hist.histogram(rows.where(f"l_orderkey % 3 = {k}"), fx.F2.domain) for k in range(3)]
+    return hist.merge_hist(*parts)
+
+
+@register("domain_decoded", f"SELECT {fx.F1.domain.cell_sql(duck=True)} AS cell, o_orderstatus AS status, substr(o_orderpriority, 1, 1) AS priority, CAST(count(*) AS BIGINT) AS cnt FROM orders GROUP BY 1, 2, 3")
+def _decoded(spark, d):
+    return fx.F1.domain.decode(hist.histogram(fx.F1.rows(spark, d), fx.F1.domain)).select("cell", "status", "priority", "cnt")
+
+
+@register("as_percent", f"SELECT mask, CAST(bit_count(mask) AS BIGINT) AS mask_order, cell, round(100.0 * cnt / sum(cnt) OVER (PARTITION BY mask), {DIGITS}) + 0.0 AS percent FROM {counts_sql(fx.F1, PAIRS)}")
+def _percent(spark, d):
+    out = rel.release_exact(fx.F1.rows(spark, d), fx.F1.domain, PAIRS)
+    return hist.as_percent(out.marginals).select("mask", F.col("mask_order").cast("bigint").alias("mask_order"), "cell", rounded(F.col("percent"), DIGITS).alias("percent"))
+
+
+@register("crosstab", "SELECT o_orderstatus AS status, " + ", ".join(f"count(*) FILTER (WHERE o_orderpriority LIKE '{i}%') AS \"{i}\"" for i in range(1, 6)) + " FROM orders GROUP BY 1")
+def _crosstab(spark, d):
+    f = fx.F1
+    return hist.to_crosstab(rel.release_exact(f.rows(spark, d), f.domain, [31]).marginals, f.domain, "status", "priority")
+
+
+@register("sub_population", marginal_sql(Fixture("open", "orders", fx.F1.domain, "o_totalprice > 100000"), PAIRS))
+def _sub(spark, d):
+    return whole(rel.release_exact(fx.F1.rows(spark, d).where("o_totalprice > 100000"), fx.F1.domain, PAIRS).marginals)
+
+
+# --- W5, W6: hierarchies and cubes ---------------------------------------------------------------------------------
+
+GEO = [fx.F4.domain.mask("region"), fx.F4.domain.mask("region", "nation_in_region")]
+
+
+@register("w5_hierarchy_exact", f"SELECT n_regionkey AS region, CAST(floor(n_nationkey / 5.0) AS INT) AS nation, CAST(count(*) AS BIGINT) AS cnt FROM {fx.F4.source} WHERE n_regionkey = 2 GROUP BY 1, 2")
+def _drill(spark, d):
+    f = fx.F4
+    cube = Cube(rel.release_marginals(f.rows(spark, d), f.domain, GEO, 1e9, source=NONE), f.domain)
+    down = cube.drill_down("2", "region", "nation_in_region").where("not unused")
+    return down.select(F.col("region").cast("int").alias("region"), F.col("nation_in_region").cast("int").alias("nation"), F.col("cnt").cast("bigint").alias("cnt"))
+
+
+@register("w5_hierarchy_fast", fast_sql(fx.F4, GEO))
+def _geo(spark, d):
+    return shown(rel.release_marginals_fast(fx.F4.rows(spark, d), fx.F4.domain, GEO, EPS, T, SOURCE).marginals)
+
+
+@register("w5_events_by_hour_fast", fast_sql(fx.F5, [fx.F5.domain.mask("type"), fx.F5.domain.mask("hour")]))
+def _hours(spark, d):
+    f = fx.F5
+    return shown(rel.release_marginals_fast(f.rows(spark, d), f.domain, [f.domain.mask("type"), f.domain.mask("hour")], EPS, T, SOURCE).marginals)
+
+
+STAR_LEVELS = [["region"], ["segment"], ["status"], ["flag", "linestatus"], ["type"], ["brand"], ["region", "segment"]]
+STAR_MASKS = sorted(fx.F6.domain.mask(*names) for names in STAR_LEVELS)
+
+
+@register("w6_cube_large_k", fast_sql(fx.F6, STAR_MASKS))
+def _cube(spark, d):
+    t = {n: load(spark, d, n) for n in ("lineitem", "orders", "customer", "nation", "region", "part")}
+    dims = [(t["orders"], F.expr("l_orderkey = o_orderkey")), (t["customer"], F.expr("o_custkey = c_custkey")), (t["nation"], F.expr("c_nationkey = n_nationkey")), (t["region"], F.expr("n_regionkey = r_regionkey")), (t["part"], F.expr("l_partkey = p_partkey"))]
+    return shown(release_cube(t["lineitem"], dims, fx.F6.domain, STAR_LEVELS, EPS, "fast", SOURCE).release.marginals)
+
+
+@register("w6_cube_exact", marginal_sql(fx.F6, STAR_MASKS))
+def _cube_exact(spark, d):
+    return whole(rel.release_exact(fx.F6.rows(spark, d), fx.F6.domain, STAR_MASKS).marginals)
+
+
+# --- W7: very many bits ---------------------------------------------------------------------------------------------
+
+SIGNS = Fixture("signs", "embeddings", fx.sign_domain(16))
+SIGNS62 = Fixture("signs62", "embeddings", fx.sign_domain(62))
+
+
+@register("w7_sign_bits_16", fast_sql(SIGNS, i_way(16, 2)))
+def _signs(spark, d):
+    return shown(rel.release_marginals_fast(SIGNS.rows(spark, d), SIGNS.domain, i_way(16, 2), EPS, T, SOURCE).marginals)
+
+
+@register("w7_sign_bits_62", fast_sql(SIGNS62, [3, 3 << 60, 1 << 61, 7 << 30]))
+def _signs62(spark, d):
+    return shown(rel.release_marginals_fast(SIGNS62.rows(spark, d), SIGNS62.domain, [3, 3 << 60, 1 << 61, 7 << 30], EPS, T, SOURCE).marginals)
+
+
+WIDE = [(0, 63), (61, 62), (5, 40, 63)]
+_wide_cells = " UNION ALL ".join(
+    f"SELECT '{wide.set_name(s)}' AS attrs, CAST({' + '.join(f'(CASE WHEN embedding[{p + 1}] > 0 THEN {1 << j} ELSE 0 END)' for j, p in enumerate(s))} AS BIGINT) AS cell FROM embeddings" for s in WIDE
+)
+
+
+@register("w7_sign_bits_64_exact", f"SELECT attrs, cell, CAST(count(*) AS BIGINT) AS cnt FROM ({_wide_cells}) GROUP BY 1, 2")
+def _signs64(spark, d):
+    bits = wide.BitColumns.of_predicates([f"element_at(embedding, {i + 1}) > 0" for i in range(64)])
+    chi = wide.wide_coefficients(load(spark, d, "embeddings"), bits, wide.set_closure(WIDE))
+    return wide.wide_marginals(chi, WIDE).select("attrs", "cell", F.round("cnt").cast("bigint").alias("cnt")).where("cnt > 0")
+
+
+@register("w7_sign_bits_64_fast")
+def _signs64_fast(spark, d):
+    bits = wide.BitColumns.of_predicates([f"element_at(embedding, {i + 1}) > 0" for i in range(64)])
+    return wide.release_wide(load(spark, d, "embeddings"), bits, WIDE, EPS, T, SOURCE)
+
+
+# --- W8: disclosure ---------------------------------------------------------------------------------------------------
+
+TOXIC = fx.F7.domain.attr_i_way(2) + [fx.F7.domain.mask("lang", "quality", "toxic")]
+
+
+@register("w8_small_and_empty_cells", f"SELECT mask, count(*) AS cells, count(*) FILTER (WHERE cnt = 0) AS empty, count(*) FILTER (WHERE cnt = 1) AS \"unique\", count(*) FILTER (WHERE cnt > 0 AND cnt < 5) AS small FROM {counts_sql(fx.F7, TOXIC)} GROUP BY mask")
+def _disclosure(spark, d):
+    return measures.disclosure_report(rel.release_exact(fx.F7.rows(spark, d), fx.F7.domain, TOXIC).marginals, 5)
+
+
+def two_way_of(spark, d, f: Fixture, rows: str, cols: str) -> np.ndarray:
+    return baselines.two_way(rel.release_exact(f.rows(spark, d), f.domain, [f.domain.mask(rows, cols)]).marginals, f.domain, rows, cols)
+
+
+def small_table(spark, table: np.ndarray, **columns: np.ndarray) -> DataFrame:
+    rows = [(int(i), int(j), float(table[i, j]), *[float(c[i, j]) for c in columns.values()]) for i in range(table.shape[0]) for j in range(table.shape[1])]
+    return spark.createDataFrame(rows, "r int, c int, cnt double" + "".join(f", {n} double" for n in columns))
+
+
+@register("baseline_suppression")
+def _suppress(spark, d):
+    x = two_way_of(spark, d, fx.F4, "segment", "nation_in_region")
+    return small_table(spark, x, hidden=baselines.suppress(x, max(2, int(np.quantile(x, 0.2)))).astype(float))
+
+
+@register("baseline_controlled_rounding_invariants", NO_VIOLATIONS)
+def _round(spark, d):
+    x = two_way_of(spark, d, fx.F4, "segment", "region")
+    y = baselines.controlled_round(x, 5)
+    return violations(spark, [bool((np.abs(x - y) < 5).all()), bool((y % 5 == 0).all()), bool((np.abs(x.sum(1) - y.sum(1)) <= 2.5).all())])
+
+
+@register("baseline_tabular_adjustment_invariants", NO_VIOLATIONS)
+def _adjust(spark, d):
+    x = two_way_of(spark, d, fx.F4, "segment", "region")
+    limit = int(np.quantile(x, 0.2)) + 1
+    out = [baselines.tabular_adjust(x, limit, n) for n in ("l1", "l2")]
+    same = lambda y: np.allclose(y.sum(0), x.sum(0), atol=1e-4) and np.allclose(y.sum(1), x.sum(1), atol=1e-4)
+    small = (x > 0) & (x < limit)
+    return violations(spark, [c for y in out for c in (bool(np.isin(np.round(y[small], 6), [0, limit]).all()), bool((y > -1e-6).all()))] + [same(y) for y in out if not small.all()])
+
+
+@register("baseline_k_anonymity", "SELECT count(*) AS groups, count(*) FILTER (WHERE n < 5) AS small_groups, count(*) FILTER (WHERE n < 5) = 0 AS holds FROM (SELECT count(*) AS n FROM customer GROUP BY c_nationkey, c_mktsegment)")
+def _k_anonymous(spark, d):
+    return baselines.is_k_anonymous(load(spark, d, "customer"), ["c_nationkey", "c_mktsegment"], 5)
+
+
+@register("baseline_l_diversity", "SELECT count(*) AS groups, count(*) FILTER (WHERE n < 3) AS poor_groups, count(*) FILTER (WHERE n < 3) = 0 AS holds FROM (SELECT count(DISTINCT c_mktsegment) AS n FROM customer GROUP BY c_nationkey)")
+def _l_diverse(spark, d):
+    return baselines.is_l_diverse(load(spark, d, "customer"), ["c_nationkey"], "c_mktsegment", 3)
+
+
+# --- W9, W10: size, methods ---------------------------------------------------------------------------------------------
+
+
+def method_rows(spark, d, f: Fixture, masks: list[int]) -> list[tuple]:
+    """(method, mean L1 error, largest, consistency gap, negative cells, fractional cells) of every route."""
+    df = f.rows(spark, d)
+    h = rel.cut(hist.histogram(df, f.domain), "hist")
+    true = hist.marginals(h, masks)
+    routes = {
+        "cells": lambda: rel.release_cells(df, f.domain, masks, EPS, SOURCE, hist=h),
+        "independent": lambda: rel.release_independent(df, f.domain, masks, EPS, SOURCE, hist=h),
+        "fast": lambda: rel.release_marginals_fast(df, f.domain, masks, EPS, T, SOURCE, hist=h),
+        "marginal_lp": lambda: rel.release_marginals_direct(df, f.domain, masks, EPS, source=SOURCE, hist=h),
+    }
+    for objective in lp.OBJECTIVES:
+        routes[f"coefficient_lp:{objective}"] = lambda o=objective: rel.release_marginals(df, f.domain, masks, EPS, o, SOURCE, hist=h)
+    routes["coefficient_lp:hybrid"] = lambda: rel.release_marginals(df, f.domain, masks, EPS, {"max_coef": 1.0, "sum_cell": 0.01}, SOURCE, hist=h)
+    out = []
+    for name, make in routes.items():
+        m = make().marginals
+        errors = [x["l1"] for x in measures.l1_error(true, m).collect()]
+        gap = measures.consistency_gap(m).agg(F.max("gap")).first()[0] or 0.0
+        bad = measures.cell_defects(m, 1e-6).first()
+        out.append((name, sum(errors) / len(errors), max(errors), float(gap), int(bad["negative"]), int(bad["fractional"])))
+    return out
+
+
+@register("w10_method_comparison")
+def _methods(spark, d):
+    rows = [(f.name, *r) for f, masks in ((fx.F1, PAIRS), (fx.F7, fx.F7.domain.attr_i_way(2))) for r in method_rows(spark, d, f, masks)]
+    return spark.createDataFrame(rows, "fixture string, method string, mean_l1 double, max_l1 double, consistency_gap double, negative bigint, fractional bigint")
+
+
+@register("w10_method_invariants", NO_VIOLATIONS)
+def _method_checks(spark, d):
+    rows = {r[0]: r[1:] for r in method_rows(spark, d, fx.F1, PAIRS)}
+    fitted = [n for n in rows if "lp" in n]
+    checks = [rows[n][2] == 0 and rows[n][3] == 0 and rows[n][4] == 0 for n in fitted]
+    checks += [rows["independent"][2] > 0, rows["independent"][4] > 0, rows["cells"][2] < 1e-6, rows["fast"][2] < 1e-6, rows["fast"][3] == 0]
+    return violations(spark, checks)
+
+
+@register("w9_size_independence")
+def _size(spark, d):
+    out = []
+    for f, masks in ((fx.F1, PAIRS), (fx.F3, i_way(8, 1))):
+        df = f.rows(spark, d)
+        h = rel.cut(hist.histogram(df, f.domain), "hist")
+        r = rel.release_marginals(df, f.domain, masks, EPS, source=SOURCE, hist=h)
+        e = measures.l1_error(hist.marginals(h, masks), r.marginals).agg(F.avg("l1"), F.max("l1")).first()
+        n = h.agg(F.sum("cnt")).first()[0]
+        out.append((f.name, int(n), float(e[0]), float(e[1]), r.bound(masks[0], DELTA), math.sqrt(n)))
+    return spark.createDataFrame(out, "fixture string, n bigint, mean_l1 double, max_l1 double, bound double, sqrt_n double")
+
+
+@register("error_by_order")
+def _by_order(spark, d):
+    f, masks = fx.F3, i_way(8, 2, up_to=True)
+    df = f.rows(spark, d)
+    h = rel.cut(hist.histogram(df, f.domain), "hist")
+    return measures.error_by_order(hist.marginals(h, masks), rel.release_marginals(df, f.domain, masks, EPS, source=SOURCE, hist=h).marginals)
+
+
+@register("release_by_order")
+def _budget_by_order(spark, d):
+    meas = rel.release_by_order(fx.F3.rows(spark, d), fx.F3.domain, i_way(8, 2), {1: 0.7, 2: 0.3}, SOURCE)
+    return whole(rel.from_fit(meas, "max_coef", "coefficient_lp").marginals)
+
+
+# --- W11, W12: consistency, synthetic rows ---------------------------------------------------------------------------------
+
+_down = values_sql([(m, s) for m in PAIRS for s in submasks(m)], "mask, sub")
+
+
+@register(
+    "w11_consistency_independent",
+    f"SELECT sub AS mask, round(max(gap), {DIGITS}) + 0.0 AS gap FROM (SELECT sub, low, max(s) - min(s) AS gap, count(*) AS n FROM (SELECT c.mask, sub, cell & sub AS low, sum(v) AS s FROM "
+    f"(SELECT mask, cell, cnt + {laplace_sql(SALT, 2.0 * len(PAIRS) / EPS, 'mask', 'cell')} AS v FROM {counts_sql(fx.F1, PAIRS)}) c JOIN {_down} d ON c.mask = d.mask GROUP BY 1, 2, 3) GROUP BY 1, 2) WHERE n > 1 GROUP BY sub",
+)
+def _gap(spark, d):
+    r = rel.release_independent(fx.F1.rows(spark, d), fx.F1.domain, PAIRS, EPS, SOURCE)
+    return measures.consistency_gap(r.marginals).select("mask", rounded(F.col("gap"), DIGITS).alias("gap"))
+
+
+@register("w11_consistency_repaired", NO_VIOLATIONS)
+def _repaired(spark, d):
+    f = fx.F1
+    noisy = rel.release_independent(f.rows(spark, d), f.domain, PAIRS, EPS, SOURCE)
+    fixed = rel.project_consistent(spark, noisy.measurements.table, f.domain, PAIRS, EPS)
+    gaps = [r["gap"] for r in measures.consistency_gap(fixed.marginals).collect()]
+    bad = measures.cell_defects(fixed.marginals).first()
+    return violations(spark, [all(g == 0 for g in gaps), bad["negative"] == 0, bad["fractional"] == 0])
+
+
+@register("w12_synthetic_rows", NO_VIOLATIONS)
+def _synthetic(spark, d):
+    checks = []
+    for f, masks in ((fx.F1, PAIRS), (fx.F8, fx.F8.domain.attr_i_way(2))):
+        r = rel.release_marginals(f.rows(spark, d), f.domain, masks, EPS, source=SOURCE)
+        rows = synthetic.synthesize(spark, r.table, f.domain)
+        again = hist.marginals(rows.groupBy("cell").agg(F.count("*").alias("cnt")), masks)
+        checks += [rows.count() == sum(r.table.values()), measures.compared(again, r.marginals).where("t <> r").isEmpty()]
+    return violations(spark, checks)
+
+
+# --- W13, W14: attacks, randomised response ----------------------------------------------------------------------------------
+
+_without = Fixture("less", "orders", fx.F1.domain, "o_orderkey <> (SELECT min(o_orderkey) FROM orders)")
+
+
+@register("w13_differencing", f"SELECT a.mask, a.cell, a.cnt AS before, b.cnt AS after FROM {counts_sql(fx.F1, PAIRS)} a JOIN {counts_sql(_without, PAIRS)} b ON a.mask = b.mask AND a.cell = b.cell WHERE a.cnt <> b.cnt")
+def _differencing(spark, d):
+    df = fx.F1.rows(spark, d)
+    one = df.agg(F.min("o_orderkey").alias("k")).first()["k"]
+    before, after = (rel.release_exact(x, fx.F1.domain, PAIRS).marginals for x in (df, df.where(F.col("o_orderkey") != one)))
+    return attacks.differencing(before, after)
+
+
+def reconstruction(spark, d, scale: float, wild: float = 0.0) -> tuple[int, int]:
+    """(wrong bits, bits) of the attack on the toxicity bits of 96 documents."""
+    rows = load(spark, d, "labels").orderBy("doc_id").limit(96)
+    n_queries = 96 * 16
+    truth = [r["toxic"] for r in rows.orderBy("doc_id").collect()]
+    ids = [r["doc_id"] for r in rows.orderBy("doc_id").collect()]
+    got = {r["query"]: r["n"] for r in attacks.subset_counts(rows, "toxic", "doc_id", n_queries, SALT).collect()}
+    counts = np.array([got[q] for q in range(n_queries)], float)
+    found = attacks.reconstruct_bits(attacks.memberships(ids, n_queries, SALT), attacks.noisy_answers(counts, scale, SOURCE, wild))
+    return int((found != np.array(truth)).sum()), len(truth)
+
+
+@register("w13_reconstruction")
+def _reconstruction(spark, d):
+    rows = [(s, w, *reconstruction(spark, d, s, w)) for s, w in ((0.0, 0.0), (0.7, 0.0), (0.7, 0.2), (60.0, 0.0))]
+    return spark.createDataFrame([(float(s), float(w), wrong, n) for s, w, wrong, n in rows], "scale double, wild double, wrong bigint, bits bigint")
+
+
+@register("w13_reconstruction_invariants", NO_VIOLATIONS)
+def _reconstruction_checks(spark, d):
+    exact, n = reconstruction(spark, d, 0.0)
+    wild, _ = reconstruction(spark, d, 0.7, 0.2)
+    return violations(spark, [exact == 0, wild <= n // 20])
+
+
+def _rr_sql(f: Fixture, row_id: str, p: float) -> str:
+    u = lambda tag, name: f"((CAST('0x' || substr(md5('{SALT}|{tag}-{name}|' || CAST({row_id} AS VARCHAR)), 1, 13) AS BIGINT) + 0.5) / 4503599627370496.0)"
+    cell = " + ".join(f"(CASE WHEN {u('keep', a.name)} < {p} THEN CAST({a.sql} AS BIGINT) ELSE CAST(floor({u('code', a.name)} * {len(a.labels)}) AS BIGINT) END) * {1 << f.domain.shifts[a.name]}" for a in f.domain.attributes)
+    return f"(SELECT cell, count(*) AS cnt FROM (SELECT {cell} AS cell FROM {f.source}) GROUP BY cell)"
+
+
+RR = 0.6
+
+
+@register("w14_randomised_response", f"SELECT mask, CAST(bit_count(mask) AS BIGINT) AS mask_order, cell, cnt FROM {counts_sql(fx.F1, [3, 28, 31], _rr_sql(fx.F1, 'o_orderkey', RR))}")
+def _rr(spark, d):
+    rows = baselines.randomised_response(fx.F1.rows(spark, d), fx.F1.domain, RR, SOURCE, "o_orderkey")
+    return whole(hist.marginals(rows.groupBy("cell").agg(F.count("*").alias("cnt")), [3, 28, 31]))
+
+
+@register("w14_randomised_response_reconstructed")
+def _rr_back(spark, d):
+    f = fx.F1
+    rows = baselines.randomised_response(f.rows(spark, d), f.domain, RR, SOURCE, "o_orderkey")
+    back = baselines.reconstruct(hist.marginals(rows.groupBy("cell").agg(F.count("*").alias("cnt")), [3, 28]), f.domain, RR)
+    true = rel.release_exact(f.rows(spark, d), f.domain, [3, 28]).marginals
+    n = true.where("mask = 3").agg(F.sum("cnt")).first()[0]
+    return measures.l1_error(true, back).withColumn("sqrt_n", F.lit(math.sqrt(n)))
+
+
+@register("baseline_amplification", f"SELECT CAST({baselines.amplification(RR, [3, 5])!r} AS DOUBLE) AS gamma, true AS breach_free")
+def _gamma(spark, d):
+    g = baselines.amplification(RR, [3, 5])
+    return spark.createDataFrame([(g, baselines.breach_free(g, 0.001, 0.95))], "gamma double, breach_free boolean")
+
+
+@register(
+    "baseline_posteriors",
+    f"SELECT seen, code, round(prior, {DIGITS}) + 0.0 AS prior, round(j / sum(j) OVER (PARTITION BY seen), {DIGITS}) + 0.0 AS posterior FROM (SELECT s.seen, c.code, prior, prior * (CASE WHEN s.seen = c.code THEN {RR} ELSE 0 END + {(1 - RR) / 3!r}) AS j FROM (SELECT code, cnt * 1.0 / sum(cnt) OVER () AS prior FROM (SELECT {fx.STATUS.sql} AS code, count(*) AS cnt FROM orders GROUP BY 1)) c, (SELECT CAST(range AS INT) AS seen FROM range(3)) s)",
+)
+def _posteriors(spark, d):
+    out = baselines.posteriors(hist.histogram(fx.F1.rows(spark, d), fx.F1.domain), fx.F1.domain, "status", RR)
+    return out.select("seen", "code", rounded(F.col("prior"), DIGITS).alias("prior"), rounded(F.col("posterior"), DIGITS).alias("posterior"))
+
+
+# --- W15: no noise, no error -----------------------------------------------------------------------------------------------------
+
+for fixture, masks, how in ((fx.F1, PAIRS, "max_coef"), (fx.F2, ONE, "sum_coef"), (fx.F7, fx.F7.domain.attr_i_way(2), "max_cell"), (fx.F8, [31], "sum_cell"), (fx.F1, [3, 28], "max_marginal_l1")):
+
+    @register(f"w15_zero_noise_{fixture.name}_{how}", marginal_sql(fixture, masks))
+    def _zero(spark, d, f=fixture, m=masks, o=how):
+        return whole(rel.release_marginals(f.rows(spark, d), f.domain, m, EPS, o, NONE).marginals)
+
+
+@register("w15_zero_noise_direct", marginal_sql(fx.F1, PAIRS))
+def _zero_direct(spark, d):
+    return whole(rel.release_marginals_direct(fx.F1.rows(spark, d), fx.F1.domain, PAIRS, EPS, source=NONE).marginals)
+
+
+# --- W16: statistics of marginals -----------------------------------------------------------------------------------------------------
+
+_stats = "SELECT CAST({mask} AS BIGINT) AS mask, {cols} FROM (SELECT CAST({x} AS DOUBLE) AS x, CAST({y} AS DOUBLE) AS y FROM {source})"
+_stat_cols = ", ".join(f"round({e}, {DIGITS}) + 0.0 AS {n}" for n, e in (("mean_x", "avg(x)"), ("mean_y", "avg(y)"), ("var_x", "var_pop(x)"), ("var_y", "var_pop(y)"), ("covar", "covar_pop(x, y)"), ("slope", "covar_pop(x, y) / var_pop(x)")))
+
+
+@register("w16_derived_stats_exact", _stats.format(mask=255, cols=_stat_cols, x=fx.F5.domain["type"].sql, y="hour(ts)", source="events"))
+def _stats_exact(spark, d):
+    m = rel.release_exact(fx.F5.rows(spark, d), fx.F5.domain, [255]).marginals
+    out = measures.derived_stats(m, 0, 3, 3, 5)
+    return out.select("mask", *[rounded(F.col(c), DIGITS).alias(c) for c in out.columns[1:]])
+
+
+@register("w16_derived_stats_noisy")
+def _stats_noisy(spark, d):
+    f, m = fx.F10, [fx.F10.domain.mask("type", "large")]
+    true = measures.derived_stats(rel.release_exact(f.rows(spark, d), f.domain, m).marginals, 0, 3, 8, 1).withColumn("of", F.lit("true"))
+    made = measures.derived_stats(rel.release_marginals(f.rows(spark, d), f.domain, m, EPS, source=SOURCE).marginals, 0, 3, 8, 1).withColumn("of", F.lit("released"))
+    return true.unionByName(made)
+
+
+@register("sampling_error", f"SELECT mask, cell, cnt, round(sqrt(n * (cnt * 1.0 / n) * (1 - cnt * 1.0 / n)), {DIGITS}) + 0.0 AS sampling_sd FROM (SELECT *, sum(cnt) OVER (PARTITION BY mask) AS n FROM {counts_sql(fx.F1, [31])})")
+def _sampling(spark, d):
+    out = measures.sampling_error(rel.release_exact(fx.F1.rows(spark, d), fx.F1.domain, [31]).marginals)
+    return out.select("mask", "cell", "cnt", rounded(F.col("sampling_sd"), DIGITS).alias("sampling_sd"))
+
+
+# --- W17: units of several rows ------------------------------------------------------------------------------------------------------------
+
+
+def _capped(source: str, unit: str, key: str, most: int) -> str:
+    return f"(SELECT * FROM {source} QUALIFY row_number() OVER (PARTITION BY {unit} ORDER BY md5('{SALT}|' || CAST({key} AS VARCHAR)), {key}) <= {most})"
+
+
+for tag, fixture, unit, key, most, masks in (("orders", fx.F1, "o_custkey", "o_orderkey", 5, [31]), ("events", fx.F5, "user_id", "event_id", 20, [7, 248])):
+    capped = Fixture(tag, _capped(fixture.source, unit, key, most), fixture.domain)
+
+    @register(f"w17_group_privacy_{tag}_exact", marginal_sql(capped, masks))
+    def _cap(spark, d, f=fixture, u=unit, k=key, n=most, m=masks):
+        return whole(rel.release_exact(units.cap_rows(f.rows(spark, d), u, k, n, SALT), f.domain, m).marginals)
+
+    @register(f"w17_group_privacy_{tag}_fast", fast_sql(capped, masks, EPS / most))
+    def _cap_fast(spark, d, f=fixture, u=unit, k=key, n=most, m=masks):
+        rows = units.cap_rows(f.rows(spark, d), u, k, n, SALT)
+        return shown(rel.release_marginals_fast(rows, f.domain, m, EPS / n, T, SOURCE).marginals)
+
+
+# --- W18: streams ---------------------------------------------------------------------------------------------------------------------------
+
+
+@register("w18_stream_windows", f"SELECT CAST(date_trunc('day', ts) AS TIMESTAMP) AS window_start, {fx.F5.domain['type'].sql} AS type, CAST(count(*) AS BIGINT) AS cnt FROM events GROUP BY 1, 2")
+def _stream(spark, d):
+    f = Domain([fx.F5.domain["type"]])
+    path = rel.cut(load(spark, d, "events").repartitionByRange(6, "ts").sortWithinPartitions("ts"), "stream")
+    schema = path.schema.simpleString()[7:-1].replace(":", " ")
+    stream = windows.event_stream(spark, path.inputFiles()[0].rsplit("/", 1)[0], schema)
+    name = f"w{abs(hash((d, id(path)))) % 10**9}"
+    query = windows.windowed_cells(stream, f).writeStream.outputMode("complete").format("memory").queryName(name).trigger(availableNow=True).start()
+    query.awaitTermination()
+    return spark.table(name).select(F.col("window_start").cast("timestamp_ntz").alias("window_start"), F.col("cell").cast("int").alias("type"), "cnt")
+
+
+@register("w18_stream_releases")
+def _stream_releases(spark, d):
+    f = Domain([fx.F5.domain["type"]])
+    files = rel.cut(load(spark, d, "events").repartitionByRange(6, "ts"), "stream")
+    schema = files.schema.simpleString()[7:-1].replace(":", " ")
+    base = f"{rel.shared_dir(spark)}/windows-{abs(hash((d, id(files)))) % 10**9}"
+    sink = windows.WindowReleaser(f, [7], EPS, f"{base}/out", T, SOURCE, Budget(10_000.0))
+    windows.run_to_end(windows.windowed_cells(windows.event_stream(spark, files.inputFiles()[0].rsplit("/", 1)[0], schema), f), sink, f"{base}/state")
+    return sink.read(spark).select("window_start", "cell", rounded(F.col("cnt"), DIGITS).alias("cnt"))
+
+
+# --- W19, W20 and the rest ---------------------------------------------------------------------------------------------------------------------
+
+
+def per_group_fits(df: DataFrame, domain: Domain, requested: list[int], eps: float, group: str, source: NoiseSource) -> DataFrame:
+    """One release per group of a public grouping, all fits in parallel: counts and noise are plain aggregates, a task fits a group.
+
+    Groups are disjoint row sets, so each has eps to itself under adding or removing rows, and 2 eps under replacement across groups.
+    """
+    needed, allowed = closure(requested), np.array(domain.allowed(), np.int64)
+    scale = mechanism.noise_scale("chi", eps, len(needed))
+    cells = domain.encode(df).groupBy(group, "cell").agg(F.count("*").alias("cnt"))
+    chi = cells.crossJoin(F.broadcast(masks_df(df.sparkSession, needed))).groupBy(group, "mask").agg(F.sum(F.col("cnt") * walsh.sign(F.col("mask"), F.col("cell"))).alias("chi"))
+    noisy = chi.select(group, "mask", (F.col("chi") + source.draw(scale, F.col(group), F.col("mask"))).alias("value"))
+
+    def fit_one(key, pdf):
+        import pandas as pd
+
+        pdf = pdf.sort_values("mask")
+        found = lp.solve([lp.Term(lp.parity_rows(pdf["mask"].tolist(), allowed), pdf["value"].to_numpy(), "max")], allowed)
+        table = lp.round_table(found.table)
+        rows = [(key[0], m, c, sum(n for x, n in table.items() if x & m == c)) for m in requested for c in submasks(m)]
+        return pd.DataFrame(rows, columns=[group, "mask", "cell", "cnt"])
+
+    kind = dict(df.dtypes)[group]
+    return noisy.groupBy(group).applyInPandas(fit_one, f"{group} {kind}, mask bigint, cell bigint, cnt bigint")
+
+
+@register("w19_per_group_releases", NO_VIOLATIONS)
+def _groups(spark, d):
+    out = per_group_fits(fx.F4.rows(spark, d), Domain([fx.SEGMENT, fx.F4.domain["indebted"]]), [7, 8], EPS, "r_name", SOURCE)
+    sums = out.groupBy("r_name", "mask").agg(F.sum("cnt").alias("n"), F.min("cnt").alias("low")).collect()
+    by = {}
+    for r in sums:
+        by.setdefault(r["r_name"], set()).add(r["n"])
+    return violations(spark, [len(v) == 1 for v in by.values()] + [all(r["low"] >= 0 for r in sums), len(by) == 5])
+
+
+@register("w20_privacy_ratio", NO_VIOLATIONS)
+def _ratio(spark, d):
+    f = fx.F2
+    h1 = hist.histogram(f.rows(spark, d), f.domain)
+    h2 = h1.select("cell", (F.col("cnt") + F.when(F.col("cell") == 0, -1).when(F.col("cell") == 5, 1).otherwise(0)).alias("cnt"))
+    checks = []
+    for masks in (ONE, [3, 4], i_way(3, 2)):
+        meas = mechanism.measure_marginals(f.rows(spark, d), f.domain, masks, EPS, SOURCE, hist=h1)
+        ratio = measures.privacy_ratio(meas.table, hist.marginals(h1, masks), hist.marginals(h2, masks), meas.scale, ["mask", "cell"]).first()[0]
+        chi = mechanism.measure_coefficients(f.rows(spark, d), f.domain, masks, EPS, SOURCE, hist=h1)
+        c1, c2 = (walsh.coefficients(h, chi.needed).withColumnRenamed("chi", "cnt") for h in (h1, h2))
+        ratio2 = measures.privacy_ratio(chi.table, c1, c2, chi.scale, ["mask"]).first()[0]
+        checks += [abs(ratio) <= EPS + 1e-9, abs(ratio2) <= EPS + 1e-9]
+    return violations(spark, checks)
+
+
+_plan_masks = i_way(8, 2)
+_B, _A, _cells = len(closure(_plan_masks)), len(_plan_masks), 4 * len(_plan_masks)
+
+
+@register(
+    "plan_release",
+    f"SELECT mask, {_B} AS n_needed, {_A} AS n_requested, round(2.0 * {_B}, {DIGITS}) + 0.0 AS scale_coefficient, round(4 * 8.0 * {_B} * ln({_B} / {DELTA}) + {_B}, {DIGITS}) + 0.0 AS bound_coefficient_lp, "
+    f"round(4 * 8.0 * {_A} * ln({_cells} / {DELTA}) + {_cells}, {DIGITS}) + 0.0 AS bound_marginal_lp, round(12.0 * {_B} * {_B}, {DIGITS}) + 0.0 AS shift_rows FROM {values_sql([(m,) for m in _plan_masks], 'mask')}",
+)
+def _plan(spark, d):
+    out = rel.plan_release(spark, fx.F3.domain, _plan_masks, EPS, DELTA, T)
+    return out.select("mask", "n_needed", "n_requested", *[rounded(F.col(c), DIGITS).alias(c) for c in ("scale_coefficient", "bound_coefficient_lp", "bound_marginal_lp", "shift_rows")])
+
+
+@register("choose_method")
+def _choose(spark, d):
+    rows = [(f.name, f.domain.k, r["route"], r["method"], float(r["sd"]), r["usable"]) for f in fx.ALL.values() for r in rel.choose_method(f.domain, f.domain.attr_i_way(min(2, len(f.domain.attributes))), EPS)]
+    return spark.createDataFrame(rows, "fixture string, k int, route string, method string, sd double, usable boolean")
+
+
+@register("budget_rules", "SELECT 5.0::DOUBLE AS of_group, 3.0::DOUBLE AS of_three, true AS refused")
+def _budget(spark, d):
+    from .operators.accountant import BudgetExceeded
+
+    b, refused = Budget(1.0), False
+    b.spend("a", 0.6)
+    try:
+        b.spend("b", 0.6)
+    except BudgetExceeded:
+        refused = True
+    return spark.createDataFrame([(group_epsilon(1.0, 5), composed(1.0, 3), refused)], "of_group double, of_three double, refused boolean")
+
+
+@register("release_cells_noise", f"SELECT d.mask, CAST(bit_count(d.mask) AS BIGINT) AS mask_order, d.cell, round(sum(v), {DIGITS}) + 0.0 AS cnt FROM {values_sql(mask_cells(PAIRS), 'mask, cell')} d JOIN (SELECT c.cell AS c, coalesce(cnt, 0) + {laplace_sql(SALT, 2.0, 'c.cell')} AS v FROM {values_sql([(c,) for c in range(32)], 'cell')} c LEFT JOIN {hist_sql(fx.F1)} h ON c.cell = h.cell) n ON n.c & d.mask = d.cell GROUP BY 1, 2, 3")
+def _cells_noise(spark, d):
+    return shown(rel.release_cells(fx.F1.rows(spark, d), fx.F1.domain, PAIRS, EPS, SOURCE).marginals)
+
+
+@register("transcript_answers", marginal_sql(fx.F1, [3, 28]))
+def _transcript(spark, d):
+    t = rel.Transcript(fx.F1.domain, EPS).ask(3).ask(28).ask(3)
+    return whole(t.publish(fx.F1.rows(spark, d), source=NONE).marginals)
+
+
+@register("session_answers", f"SELECT * FROM ({noisy_cells_sql(fx.F1, [3])}) UNION ALL SELECT * FROM ({noisy_cells_sql(fx.F1, [28])})")
+def _session(spark, d):
+    s = rel.Session(fx.F1.rows(spark, d), fx.F1.domain, Budget(2.0), SOURCE)
+    answers = [s.ask(m, EPS) for m in (3, 28, 3)]
+    return shown(answers[0].unionByName(answers[1]))
+
+
+@register("measurements_saved_and_refitted", NO_VIOLATIONS)
+def _saved(spark, d):
+    path = f"{rel.shared_dir(spark)}/saved-{abs(hash(tempfile.mktemp())) % 10**9}"
+    mechanism.measure_coefficients(fx.F1.rows(spark, d), fx.F1.domain, PAIRS, EPS, SOURCE).save(path)
+    meas = mechanism.NoisyMeasurements.load(spark, path)
+    best = {o: lp.fit(meas, o) for o in lp.OBJECTIVES}
+    cells = lp.candidate_cells(meas)
+    checks = []
+    for o in lp.OBJECTIVES:  # each objective is best in its own norm
+        term = lp.term_for(meas, o, cells)
+        for other in best.values():
+            w = np.array([other.table.get(int(c), 0.0) for c in cells])
+            checks.append(lp.norm_of(term.target - term.rows @ w, term) >= best[o].value - 1e-4)
+    return violations(spark, checks)
+
 
-def queries() -> dict:
-    return {}
+def queries() -> dict[str, Query]:
+    return dict(QUERIES)
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return dict(SQL)
