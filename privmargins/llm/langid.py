@@ -12,6 +12,7 @@ import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ..functions.blas import one_thread
 from .common import map_texts, ship
 
 LETTERS = 64  # letter codes; 0 is everything that is no letter
@@ -108,6 +109,7 @@ class Profiles:
 
         The driver gets one row per language and n-gram that occurs: at most 64^3 a language, however many rows.
         """
+        one_thread()
         rows = gram_counts(docs, label).toPandas()
         labels = sorted(rows["label"].unique().tolist())
         letters, sums = letter_vectors(), np.zeros((len(labels), DIMENSIONS))

@@ -2,7 +2,6 @@ import re
 
 import numpy as np
 import xxhash
-from pyspark.sql import functions as F
 
 from privmargins.llm import linededup, simhash
 from privmargins.llm.common import read_table
@@ -130,9 +129,9 @@ def test_bit_parallel_distance(spark):
     pairs = [(lines[i], edited(rng, lines[i], int(n))) for i in range(0, len(lines), 2) for n in rng.integers(0, 5, 2)]
     pairs += [("", ""), ("", "a"), ("ab", ""), ("abc", "abcd"), ("x" * 90, "x" * 88)]
     for edits in (1, 2, 3):
-        frame = spark.createDataFrame(pairs, "a string, b string").select("a", "b", linededup.bit_distance(F.col("a"), F.col("b"), edits).alias("d"))
+        frame = linededup.with_distance(spark.createDataFrame(pairs, "a string, b string"), "a", "b", edits)
         for r in frame.collect():
-            assert r["d"] == min(distance(r["a"], r["b"]), edits + 1), (r, edits)
+            assert r["distance"] == min(distance(r["a"], r["b"]), edits + 1), (r, edits)
 
 
 def test_edit_join_loses_no_link(spark):
