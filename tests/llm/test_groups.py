@@ -167,3 +167,37 @@ def test_drop_lines_edges(spark):
     got = sorted(((r["doc_id"] if r["doc_id"] is not None else 99), r["text"], r["n_chars"]) if r["text"] is not None else (2, "-", 0) for r in out.collect())
     assert got == [(0, "x\nx", 3), (1, f"{long}\nx", len(long) + 2), (2, "", 0), (2, "", 0), (2, "-", 0), (3, "", 0), (99, "", 0)]
     assert linededup.drop_lines(docs.limit(0)).count() == 0
+
+
+def test_near_groups_of_a_table(spark):
+    docs = read_table(spark, "/root/testdata/sf0.01", "documents")
+    rows = sorted((r["doc_id"], r["text"]) for r in docs.select("doc_id", "text").collect())
+
+    def shingles(text):
+        w = text.lower().split()
+        return frozenset(tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4)))
+
+    sets = [shingles(t) for _, t in rows]
+    share = lambda i, j: len(sets[i] & sets[j]) / len(sets[i] | sets[j])
+    got = {r["doc_id"]: r["component_id"] for r in simhash.near_groups(docs).collect()}
+    group = [got[d] for d, _ in rows]
+    near = [(i, j) for i in range(len(rows)) for j in range(i) if sets[i] & sets[j] and share(i, j) >= 0.8]
+    assert sum(group[i] == group[j] for i, j in near) / len(near) > 0.95 and near
+    assert all(group[i] == group[j] for i, j in near if sets[i] == sets[j])
+    # nothing is grouped that has no near copy at all
+    loose = reach(len(rows), lambda i, j: bool(sets[i] & sets[j]) and share(i, j) >= 0.7)
+    assert all(group[i] == rows[i][0] for i in range(len(rows)) if loose.count(loose[i]) == 1)
+
+
+def test_wide_tree_finds_all_links():
+    rng = np.random.default_rng(5)
+    base = rng.integers(0, 2**63, (40, simhash.SIGN_WORDS), dtype=np.uint64)
+    flips = np.zeros_like(base)
+    flips[:, 0] = rng.integers(0, 2**20, 40, dtype=np.uint64)
+    values = np.concatenate([base, base ^ flips, base ^ (flips >> np.uint64(7)), base])
+    for radius in (0, 6, 12):
+        child, top = simhash.wide_forest(values, radius)
+        got = np.arange(len(values))
+        got[child] = top
+        want = reach(len(values), lambda i, j, r=radius: int(np.bitwise_count(values[i] ^ values[j]).sum()) <= r)
+        assert got.tolist() == want

@@ -10,7 +10,7 @@ def test_stages_take_effect_one_after_another(spark):
     labels, items = read_table(spark, SF, "labels"), read_table(spark, SF, "benchmark")
     clean = toxicity.reject(docs, labels)
     lines = linededup.drop_lines(clean)
-    kept = simhash.keep_first(lines, 5, 3)
+    kept = simhash.keep_first(lines, 5, 0.8)
     safe = decontam.decontaminate(kept, items)
     want = sorted(map(tuple, bpe.encode_decode(safe, corpus_pipeline._tokenizer_assets.path("word_bpe_49k.json")).collect()))
     got = corpus_pipeline.run(spark, SF)
