@@ -23,7 +23,7 @@ GOLDEN = {
 
 def basis(k):
     a = np.arange(1 << k)
-    return (1 - 2 * (np.bitwise_count(a[:, None] & a[None, :]) & 1)) / 2 ** (k / 2)
+    return (1 - 2 * (np.bitwise_count(a[:, None] & a[None, :]) & 1).astype(int)) / 2 ** (k / 2)
 
 
 @pytest.mark.parametrize("k", [1, 3, 5])
