@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from ..functions.bits import cells_df, masks_df, maximal
 from .domain import Domain
 
-#: Above this share of rows that are distinct cells, counting cells first saves nothing.
+#: Domains of up to so many bits have few enough cells to count cells first; a kernel's tables have as many cells at most.
 DENSE_BITS = 24
 
 
@@ -99,6 +99,25 @@ def marginals_by_kernel(df: DataFrame, domain: Domain, masks: list[int], policy:
     return counted.groupBy("mask", "cell").agg(F.sum("cnt").alias("cnt")).withColumn("mask_order", F.bit_count("mask").cast("bigint"))
 
 
+def counting_plan(k: int, masks: list[int]) -> str:
+    """Which plan counts marginals, from public sizes only: `cells` while the whole domain is small, else one numpy table a task
+    and mask (`kernel`), else, for marginals with very many cells, `sets`."""
+    if k <= DENSE_BITS:
+        return "cells"
+    return "kernel" if sum(1 << m.bit_count() for m in masks) <= 1 << DENSE_BITS else "sets"
+
+
+def counted(df: DataFrame, domain: Domain, masks: list[int], plan: str = "auto", policy: str = "error") -> DataFrame:
+    """Dense marginals of the rows by the plan that fits, or the one that is named."""
+    plan = counting_plan(domain.k, masks) if plan == "auto" else plan
+    if plan == "cells":
+        return marginals(histogram(df, domain, policy), masks)
+    sparse = {"kernel": marginals_by_kernel, "sets": marginals_by_sets}[plan](df, domain, masks, policy)
+    every = cells_df(masks_df(df.sparkSession, masks))
+    out = every.join(sparse.select("mask", "cell", "cnt"), ["mask", "cell"], "left")
+    return out.select("mask", F.bit_count("mask").cast("bigint").alias("mask_order"), "cell", F.coalesce("cnt", F.lit(0).cast("bigint")).alias("cnt"))
+
+
 def rolled_up(margs: DataFrame, masks: list[int], available: list[int]) -> DataFrame:
     """Marginals read off larger ones: each mask from the smallest available mask above it."""
     parents = []

@@ -16,8 +16,8 @@ from ..functions.noise import NoiseSource
 from ..sources.scratch import cut
 from .accountant import Budget, check_epsilon
 from .domain import Domain
-from .hist import histogram, marginals
-from .walsh import coefficients
+from .hist import counted, marginals
+from .walsh import coefficients, counted_coefficients
 
 RULES = ("replace", "add_remove")
 
@@ -96,7 +96,7 @@ def measure_coefficients(
     scale = noise_scale("chi", eps, len(needed), neighbours=neighbours)
     if budget is not None:
         budget.spend(name, eps)
-    exact = coefficients(hist if hist is not None else histogram(df, domain), needed)
+    exact = coefficients(hist, needed) if hist is not None else counted_coefficients(df, domain, requested)
     noisy = exact.select("mask", (F.col("chi").cast("double") + source.draw(scale, F.col("mask"))).alias("value"))
     return NoisyMeasurements(cut(noisy, "chi"), "chi", domain.k, requested, needed, scale, eps, public_cells(domain))
 
@@ -109,6 +109,6 @@ def measure_marginals(
     scale = noise_scale("marginals", eps, len(requested), neighbours=neighbours)
     if budget is not None:
         budget.spend(name, eps)
-    exact = marginals(hist if hist is not None else histogram(df, domain), requested)
+    exact = marginals(hist, requested) if hist is not None else counted(df, domain, requested)
     noisy = exact.select("mask", "cell", (F.col("cnt").cast("double") + source.draw(scale, F.col("mask"), F.col("cell"))).alias("value"))
     return NoisyMeasurements(cut(noisy, "cells"), "cells", domain.k, requested, requested, scale, eps, public_cells(domain))

@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 
 from ..functions.bits import cells_df, closure, masks_df, maximal, order_of, sign, submask_array
 from .domain import Domain
-from .hist import marginals
+from .hist import counted, counting_plan, histogram, marginals
 
 #: Largest number of bits for which a whole table is built in one place (128 MB).
 LOCAL_BITS = 24
@@ -44,10 +44,9 @@ def coefficients_wide(df: DataFrame, domain: Domain, masks: list[int], policy: s
     return row.select(F.inline(pairs))
 
 
-def coefficients_from_marginals(margs: DataFrame, masks: list[int]) -> DataFrame:
-    """Coefficients from the counts of maximal marginals: each mask from the smallest requested marginal above it."""
+def coefficients_from_marginals(margs: DataFrame, masks: list[int], tops: list[int]) -> DataFrame:
+    """Coefficients from the counts of the marginals `tops`: each mask from the smallest of them above it."""
     spark = margs.sparkSession
-    tops = maximal([r["mask"] for r in margs.select("mask").distinct().collect()])
     plan = []
     for m in masks:
         above = [t for t in tops if m & ~t == 0]
@@ -96,4 +95,16 @@ def table_from_coefficients(coef: DataFrame, k: int) -> DataFrame:
 def requested_coefficients(hist: DataFrame, requested: list[int], by_marginals: bool = False) -> DataFrame:
     """Coefficients of the closure of the requested marginals."""
     needed = closure(requested)
-    return coefficients_from_marginals(marginals(hist, maximal(requested)), needed) if by_marginals else coefficients(hist, needed)
+    tops = maximal(requested)
+    return coefficients_from_marginals(marginals(hist, tops), needed, tops) if by_marginals else coefficients(hist, needed)
+
+
+def counted_coefficients(df: DataFrame, domain: Domain, requested: list[int], policy: str = "error") -> DataFrame:
+    """Coefficients of the closure straight from the rows, by the counting plan that fits the public sizes.
+
+    Of a domain with too many cells to count, only the maximal requested marginals are counted; they hold all that is needed.
+    """
+    if counting_plan(domain.k, maximal(requested)) == "cells":
+        return coefficients(histogram(df, domain, policy), closure(requested))
+    tops = maximal(requested)
+    return coefficients_from_marginals(counted(df, domain, tops, policy=policy), closure(requested), tops)

@@ -13,7 +13,7 @@ from ..functions.noise import NoiseSource
 from ..operators import lp
 from ..operators.accountant import Budget, check_delta, check_epsilon
 from ..operators.domain import Domain
-from ..operators.hist import as_percent, histogram, marginals
+from ..operators.hist import as_percent, counted, histogram, marginals
 from ..operators.measures import bound_coefficient_lp, bound_marginal_lp, bound_rough, expected_sd
 from ..operators.mechanism import NoisyMeasurements, measure_coefficients, measure_marginals, noise_scale
 from ..operators.walsh import LOCAL_BITS, marginals_from_coefficients
@@ -124,7 +124,7 @@ def release_cells(df: DataFrame, domain: Domain, requested: list[int], eps: floa
 
 def release_exact(df: DataFrame, domain: Domain, requested: list[int]) -> Release:
     """No noise: truth, for comparison."""
-    return Release(marginals(histogram(df, domain), check_masks(requested, domain.k)), None, "exact")
+    return Release(counted(df, domain, check_masks(requested, domain.k)), None, "exact")
 
 
 def project_consistent(spark: SparkSession, noisy: DataFrame, domain: Domain, requested: list[int], eps: float, objective: str | dict = "max_cell") -> Release:

@@ -160,3 +160,16 @@ def test_sql_functions(spark):
     assert sorted(r[0] for r in spark.sql("SELECT * FROM submasks(6)").collect()) == [0, 2, 4, 6]
     assert spark.sql("SELECT count(*) FROM i_way_masks(8, 3)").first()[0] == 56
     assert spark.sql("SELECT sum(walsh_sign(3L, m.cell)) FROM (SELECT 3L AS k) a, LATERAL expand_marginal(a.k) m").first()[0] == 0
+
+
+def test_counting_plans(spark):
+    f, masks = fx.F4, [3, 9, 127]
+    rows = f.rows(spark, "/root/testdata/sf0.001")
+    got = [sorted((r["mask"], r["cell"], r["cnt"]) for r in hist.counted(rows, f.domain, masks, plan).collect()) for plan in ("cells", "kernel", "sets")]
+    assert got[0] == got[1] == got[2] and len(got[0]) == 4 + 4 + 128
+    assert (hist.counting_plan(10, masks), hist.counting_plan(62, masks), hist.counting_plan(62, [(1 << 30) - 1])) == ("cells", "kernel", "sets")
+    wide = Domain(fx.sign_domain(62).attributes)
+    emb = spark.read.parquet("/root/testdata/sf0.001/embeddings.parquet")
+    asked = [3 << 60, 7]
+    one = {r["mask"]: r["chi"] for r in walsh.counted_coefficients(emb, wide, asked).collect()}
+    assert one == {r["mask"]: r["chi"] for r in walsh.coefficients(hist.histogram(emb, wide), bits.closure(asked)).collect()}
