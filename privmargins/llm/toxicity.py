@@ -181,12 +181,13 @@ def learn(docs: DataFrame, labels: DataFrame, label: str = "toxic", limit: int =
     Terms are counted on the cluster; those are chosen whose lower confidence limit of the label is at least half,
     or twice the base rate if that is more, three quarters at most. The driver gets the chosen terms and one short vector per example.
     Rows without text or label, and labels other than 0 and 1, are left out; of several labels of one doc_id
-    the largest counts.
+    the largest counts, of several texts the first in order.
     """
     ship(docs.sparkSession)
     own = labels.where(F.col(label).isin(0, 1) & F.col("doc_id").isNotNull()).groupBy(F.col("doc_id").cast("bigint").alias("doc_id")).agg(F.max(F.col(label)).cast("int").alias("label"))
     chosen = own.orderBy(F.xxhash64("doc_id"), "doc_id").limit(limit)
-    examples = materialize(docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text").where(F.col("text").isNotNull()).join(F.broadcast(chosen), "doc_id"), "examples")
+    texts = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text").where(F.col("text").isNotNull()).join(F.broadcast(chosen), "doc_id")
+    examples = materialize(texts.groupBy("doc_id").agg(F.max("label").alias("label"), F.min("text").alias("text")), "examples")
     total, hits = examples.agg(F.count("*"), F.coalesce(F.sum("label"), F.lit(0))).first()
     need = max(MIN_SHARE, min(0.75, 2 * hits / total if total else 0))
     counted = term_counts(examples).where((F.col("n") >= MIN_EXAMPLES) & (F.col("hits") >= need * F.col("n"))).collect()

@@ -166,3 +166,9 @@ def test_benchmark_edges(spark):
     kept = decontam.decontaminate(docs, items)
     assert kept.columns == docs.columns and kept.count() == 2
     assert decontam.matches(docs.limit(0), items).count() == 0 and decontam.matches(docs, items.limit(0)).count() == 0
+
+
+def test_hot_doc_id_is_one_example(spark):
+    docs = spark.createDataFrame([(1, f"bad {k}") for k in range(300)] + [(k, "bad" if k % 2 else "good") for k in range(2, 80)], "doc_id bigint, text string")
+    labels = spark.createDataFrame([(k, k % 2, 1) for k in range(1, 80)], "doc_id bigint, toxic int, quality int")
+    assert len(toxicity.learn(docs, labels).labels) == 40
