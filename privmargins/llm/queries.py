@@ -53,7 +53,8 @@ def op9_bpe_round_trip(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op10_benchmark_items(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return decontam.matches(read_table(spark, sf_dir, "documents"), read_table(spark, sf_dir, "benchmark"))
+    found = decontam.matches(read_table(spark, sf_dir, "documents"), read_table(spark, sf_dir, "benchmark"))
+    return found.select("doc_id", "item_id", F.round("overlap", 6).alias("overlap"))
 
 
 def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -120,5 +121,19 @@ def personal_data_sql() -> str:
     FROM d LEFT JOIN g USING (rid)"""
 
 
+def benchmark_items_sql() -> str:
+    """op10 in SQL: shares of items' five-word shingles in whole texts, without index or passages."""
+    words = r"regexp_extract_all(lower(text), '[\p{L}\p{N}]+')"
+    grams = "SELECT DISTINCT {0}, array_to_string(w[k:k + 4], ' ') AS g FROM {1}, unnest(range(1, greatest(len(w) - 4, 1) + 1)) AS r(k) WHERE len(w) > 0"
+    return f"""
+    WITH i AS (SELECT item_id, {words} AS w FROM benchmark WHERE text IS NOT NULL),
+    d AS (SELECT row_number() OVER () AS rid, doc_id, {words} AS w FROM documents WHERE text IS NOT NULL),
+    gi AS ({grams.format("item_id", "i")}),
+    gd AS ({grams.format("rid, doc_id", "d")}),
+    n AS (SELECT item_id, count(*) AS n FROM gi GROUP BY item_id),
+    h AS (SELECT rid, doc_id, item_id, count(*) AS c FROM gi JOIN gd USING (g) GROUP BY ALL)
+    SELECT doc_id, item_id, round(c / n, 6) AS overlap FROM h JOIN n USING (item_id) WHERE c >= {decontam.OVERLAP} * n"""
+
+
 def oracle_sql() -> dict[str, str]:
-    return {"op3_personal_data": personal_data_sql()}
+    return {"op3_personal_data": personal_data_sql(), "op10_benchmark_items": benchmark_items_sql()}

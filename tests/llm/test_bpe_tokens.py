@@ -13,7 +13,7 @@ from privmargins.llm.tokens import ByteCounter, token_counts
 BYTES, WORDS = _tokenizer_assets.path("byte_bpe_50k.json"), _tokenizer_assets.path("word_bpe_49k.json")
 ODD = [
     "", "  a  b", "a\n\n b \t c", "it's we'll don't DON'T 's's", "x<|endoftext|>y <|startoftext|> z", "a" * 21, "İΣΑΣ ΟΔΟΣ ñ é é ́x",
-    "\x1c a\x1d\x1eb \x85 \xa0x y　z", "漢字かな 🎉🎉 १२३ ½ ² Ⅷ", "a" * 5000 + "bc" * 900, "  ", "\n", "a \n", "foo  bar\n\n\n   baz", "'", " 'sfoo 'Sfoo\n's", "﻿bom",
+    "<|ENDOFTEXT|> <|EndOfText|>x<|endoftext|>", "\x1c a\x1d\x1eb \x85 \xa0x y　z", "漢字かな 🎉🎉 १२३ ½ ² Ⅷ", "a" * 5000 + "bc" * 900, "  ", "\n", "a \n", "foo  bar\n\n\n   baz", "'", " 'sfoo 'Sfoo\n's", "﻿bom",
 ]
 
 
