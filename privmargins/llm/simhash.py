@@ -18,6 +18,7 @@ from .graph import components
 BITS = 64
 LEAF = 96
 SHARD = 4096  # fingerprints of one tree
+QUERIES = 256  # fingerprints searched for at once
 
 
 def shingle_hashes(text: str, width: int) -> np.ndarray:
@@ -61,46 +62,49 @@ def fingerprints(docs: DataFrame, width: int = 3) -> DataFrame:
 
 
 class Tree:
-    """A BK-tree whose leaves hold up to LEAF fingerprints; searched by many fingerprints at once."""
+    """A BK-tree over fingerprints of one or more 64-bit words, with leaves of up to LEAF of them; searched by many at once."""
 
-    def __init__(self, values: np.ndarray, places: np.ndarray | None = None):
-        self.places = np.arange(len(values)) if places is None else places
-        self.children: dict[int, Tree] = {}
-        self.values = values
+    def __init__(self, values: np.ndarray, places: np.ndarray):
+        self.values, self.places, self.children = values, places, {}
         if len(values) > LEAF:
-            self.pivot, rest, at = values[0], values[1:], self.places[1:]
-            far = np.bitwise_count(rest ^ self.pivot)
+            far = distances(values[1:], values[:1])[:, 0]
+            if not far.any():
+                return
             for d in np.unique(far).tolist():
-                self.children[d] = Tree(rest[far == d], at[far == d])
-            self.values, self.places = values[:1], self.places[:1]
+                self.children[d] = Tree(values[1:][far == d], places[1:][far == d])
+            self.values, self.places = values[:1], places[:1]
 
     def search(self, queries: np.ndarray, who: np.ndarray, radius: int):
-        """Yields (places of queries, places of fingerprints) within `radius`."""
-        near = np.bitwise_count(queries[:, None] ^ self.values[None, :])
+        """Yields (places of queries, places of fingerprints) within `radius`; children are entered only if their distance allows it."""
+        near = distances(queries, self.values)
         q, v = np.nonzero(near <= radius)
         if len(q):
             yield who[q], self.places[v]
-        if self.children:
-            for d, child in self.children.items():
-                go = np.abs(near[:, 0].astype(np.int64) - d) <= radius
-                if go.any():
-                    yield from child.search(queries[go], who[go], radius)
+        for d, child in self.children.items():
+            go = np.abs(near[:, 0] - d) <= radius
+            if go.any():
+                yield from child.search(queries[go], who[go], radius)
+
+
+def distances(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """Differing bits of each fingerprint of `a` (rows of words) with each of `b`."""
+    return np.bitwise_count(a[:, None] ^ b[None, :]).sum(axis=2, dtype=np.int64)
 
 
 def forest(values: np.ndarray, radius: int) -> tuple[np.ndarray, np.ndarray]:
-    """Places (child, root) of a spanning forest of all links within `radius` among distinct fingerprints."""
-    root = np.arange(len(values))
+    """Places (child, root) of a spanning forest of all links within `radius` among the fingerprints of a shard."""
+    root = list(range(len(values)))
 
     def find(i: int) -> int:
         while root[i] != i:
             root[i] = root[root[i]]
-            i = int(root[i])
+            i = root[i]
         return i
 
     for a in range(0, len(values), SHARD):
         tree = Tree(values[a : a + SHARD], np.arange(a, min(a + SHARD, len(values))))
-        for b in range(a, len(values), 512):
-            who = np.arange(b, min(b + 512, len(values)))
+        for b in range(a, len(values), QUERIES):
+            who = np.arange(b, min(b + QUERIES, len(values)))
             for i, j in tree.search(values[who], who, radius):
                 for x, y in zip(i[i != j].tolist(), j[i != j].tolist(), strict=True):
                     x, y = find(x), find(y)
@@ -146,7 +150,7 @@ def links(nodes: DataFrame, radius: int) -> DataFrame:
 
         def close():
             fp, rep = np.concatenate(kept_fp), np.concatenate(kept_rep)
-            child, top = forest(fp, radius)
+            child, top = forest(fp[:, None], radius)
             return pa.RecordBatch.from_arrays([pa.array(rep[child], pa.int64()), pa.array(rep[top], pa.int64())], names=["a", "b"])
 
         for batch in batches:
@@ -244,54 +248,6 @@ def key_runs(words: np.ndarray) -> np.ndarray:
     return values | np.arange(len(values), dtype=np.int64) << KEY_BITS
 
 
-class WideTree:
-    """A BK-tree over fingerprints of several words, with leaves of up to LEAF of them; searched by many at once."""
-
-    def __init__(self, values: np.ndarray, places: np.ndarray):
-        self.values, self.places, self.children = values, places, {}
-        if len(values) > LEAF:
-            far = np.bitwise_count(values[1:] ^ values[0]).sum(axis=1, dtype=np.int64)
-            if (far == 0).all():
-                return
-            for d in np.unique(far).tolist():
-                self.children[d] = WideTree(values[1:][far == d], places[1:][far == d])
-            self.values, self.places = values[:1], places[:1]
-
-    def search(self, queries: np.ndarray, who: np.ndarray, radius: int):
-        near = np.stack([np.bitwise_count(queries ^ v).sum(axis=1, dtype=np.int64) for v in self.values], axis=1)
-        q, v = np.nonzero(near <= radius)
-        if len(q):
-            yield who[q], self.places[v]
-        for d, child in self.children.items():
-            go = np.abs(near[:, 0] - d) <= radius
-            if go.any():
-                yield from child.search(queries[go], who[go], radius)
-
-
-def wide_forest(values: np.ndarray, radius: int) -> tuple[np.ndarray, np.ndarray]:
-    """Places (child, root) of a spanning forest of the links of one shard."""
-    root = list(range(len(values)))
-
-    def find(i: int) -> int:
-        while root[i] != i:
-            root[i] = root[root[i]]
-            i = root[i]
-        return i
-
-    for a in range(0, len(values), SHARD):
-        tree = WideTree(values[a : a + SHARD], np.arange(a, min(a + SHARD, len(values))))
-        for b in range(a, len(values), 256):
-            who = np.arange(b, min(b + 256, len(values)))
-            for i, j in tree.search(values[who], who, radius):
-                for x, y in zip(i[i != j].tolist(), j[i != j].tolist(), strict=True):
-                    x, y = find(x), find(y)
-                    if x != y:
-                        root[max(x, y)] = min(x, y)
-    top = np.array([find(i) for i in range(len(values))], np.int64)
-    child = np.flatnonzero(top != np.arange(len(values)))
-    return child, top[child]
-
-
 def near_links(nodes: DataFrame, similarity: float) -> DataFrame:
     """(a, b): a spanning forest, shard by shard, of the pairs whose shingle fingerprints say `similarity` or more.
 
@@ -311,7 +267,7 @@ def near_links(nodes: DataFrame, similarity: float) -> DataFrame:
 
         def close():
             values = np.frombuffer(b"".join(signs), np.uint64).reshape(len(signs), SIGN_WORDS)
-            child, top = wide_forest(values, radius)
+            child, top = forest(values, radius)
             own = np.array(names, np.int64)
             return pa.RecordBatch.from_arrays([pa.array(own[child], pa.int64()), pa.array(own[top], pa.int64())], names=["a", "b"])
 

@@ -57,7 +57,7 @@ def test_tree_finds_all_links():
     base = rng.integers(0, 2**63, 60, dtype=np.uint64)
     values = np.unique(np.concatenate([base, *[base ^ (np.uint64(1) << np.uint64(k)) for k in (0, 5, 40)], *[base[:20] ^ np.uint64(m) for m in (3, 48, 7, 15)]]))
     for radius in (0, 1, 2, 3):
-        child, top = simhash.forest(values, radius)
+        child, top = simhash.forest(values[:, None], radius)
         got = np.arange(len(values))
         got[child] = top
         assert got.tolist() == reach(len(values), lambda i, j, r=radius: (int(values[i]) ^ int(values[j])).bit_count() <= r)
@@ -196,7 +196,7 @@ def test_wide_tree_finds_all_links():
     flips[:, 0] = rng.integers(0, 2**20, 40, dtype=np.uint64)
     values = np.concatenate([base, base ^ flips, base ^ (flips >> np.uint64(7)), base])
     for radius in (0, 6, 12):
-        child, top = simhash.wide_forest(values, radius)
+        child, top = simhash.forest(values, radius)
         got = np.arange(len(values))
         got[child] = top
         want = reach(len(values), lambda i, j, r=radius: int(np.bitwise_count(values[i] ^ values[j]).sum()) <= r)
