@@ -198,40 +198,47 @@ class WordCodec:
         return text.lower()
 
     def _learn(self, chunks: list[str]) -> None:
-        pieces = []
+        """Remembers chunks: whole words, words before a stop, and others cut by the pattern."""
+        whole, stopped, mixed = [], [], []
         for c in chunks:
-            n = self._normal(c)
-            pieces.append([n] if n.isalpha() else [n[:-1], n[-1]] if n[-1] in ".," and n[:-1].isalpha() else self.split.findall(n))
-        words = [w for w in dict.fromkeys(w for p in pieces for w in p) if w not in self.words]
-        names, made = self.merges.names, {}
+            if c.isalpha():
+                whole.append(c)
+            elif c[-1] in ".," and c[:-1].isalpha():
+                stopped.append(c)
+            else:
+                mixed.append((c, self.split.findall(c)))
         if len(self.words) > CACHE_WORDS:
             self.words.clear()
-            words = list(dict.fromkeys(w for p in pieces for w in p))
+        needed = {c[:-1] for c in stopped}.union(whole, ".,", *(p for _, p in mixed))
+        words, names = [w for w in needed if w not in self.words], self.merges.names
         for w, ids in zip(words, self.merges.encode_words([w.encode("utf-8", "surrogatepass") for w in words]), strict=True):
-            made[w] = (len(ids), " ".join(map(str, ids)), " ".join([names[i] for i in ids]))
-        self.words.update(made)
-        found = self.words
-        for chunk, piece in zip(chunks, pieces, strict=True):
-            if len(piece) == 1:
-                self.known[chunk] = found[piece[0]]
-            else:
-                own = [found[w] for w in piece]
-                self.known[chunk] = (sum([f[0] for f in own]), " ".join([f[1] for f in own]), " ".join([f[2] for f in own]))
+            self.words[w] = (len(ids), " ".join(map(str, ids)), " ".join([names[i] for i in ids]))
+        found, known = self.words, self.known
+        for c in whole:
+            known[c] = found[c]
+        stops = {s: found[s] for s in ".,"}
+        for c in stopped:
+            (n, i, d), (sn, si, sd) = found[c[:-1]], stops[c[-1]]
+            known[c] = (n + sn, f"{i} {si}", f"{d} {sd}")
+        for c, piece in mixed:
+            own = [found[w] for w in piece]
+            known[c] = (sum([f[0] for f in own]), " ".join([f[1] for f in own]), " ".join([f[2] for f in own]))
 
     def parts(self, texts: list[str]) -> list[list[str]]:
-        """White-space-free chunks of each text; strings of special tokens stand alone."""
+        """White-space-free chunks of each text, normal; strings of special tokens stand alone, after a blank."""
         out = []
         for text in texts:
             if self.special is not None and "<|" in text and self.special.search(text):
-                chunks = [c for k, s in enumerate(self.special.split(text)) for c in ([s] if k % 2 else self._chunks(s))]
+                chunks = [c for k, s in enumerate(self.special.split(text)) for c in ([" " + s] if k % 2 else self._chunks(s))]
             else:
                 chunks = self._chunks(text)
             out.append(chunks)
         return out
 
     def _chunks(self, text: str) -> list[str]:
+        text = self._normal(text)
         # str.split() also cuts at four control characters that are not white space
-        if not text.isascii() or any(c in text for c in "\x1c\x1d\x1e\x1f"):
+        if any(c in text for c in "\x1c\x1d\x1e\x1f"):
             return [c for c in self.space.split(text) if c]
         return text.split()
 
@@ -241,14 +248,15 @@ class WordCodec:
         if len(self.known) > CACHE_WORDS:
             self.known.clear()
         if not self.known:
-            self.known.update({s: (1, str(i), s) for s, i in self.merges.specials.items()})
+            self.known.update({" " + s: (1, str(i), s) for s, i in self.merges.specials.items()})
         missing = [c for c in set().union(*parts) if c not in self.known]
         if missing:
-            self._learn(sorted(missing))
+            self._learn(missing)
         out = []
         for chunks in parts:
-            found = [f for f in map(self.known.__getitem__, chunks) if f[0]]
-            out.append((sum(f[0] for f in found), " ".join([f[1] for f in found]), " ".join([f[2] for f in found])))
+            found = list(map(self.known.__getitem__, chunks))
+            counts, ids, names = zip(*found, strict=True) if found else ((), (), ())
+            out.append((sum(counts), " ".join(ids), " ".join(names)))
         return out
 
 
