@@ -6,7 +6,7 @@ Registered queries use a public salt, so that a SQL engine can draw the same noi
 from __future__ import annotations
 
 import math
-import tempfile
+import uuid
 from collections.abc import Callable
 
 import numpy as np
@@ -660,7 +660,7 @@ def _stream(spark, d):
     path = rel.cut(load(spark, d, "events").repartitionByRange(6, "ts").sortWithinPartitions("ts"), "stream")
     schema = path.schema.simpleString()[7:-1].replace(":", " ")
     stream = windows.event_stream(spark, path.inputFiles()[0].rsplit("/", 1)[0], schema)
-    name = f"w{abs(hash((d, id(path)))) % 10**9}"
+    name = f"w{uuid.uuid4().hex}"
     query = windows.windowed_cells(stream, f).writeStream.outputMode("complete").format("memory").queryName(name).trigger(availableNow=True).start()
     query.awaitTermination()
     return spark.table(name).select(F.col("window_start").cast("timestamp_ntz").alias("window_start"), F.col("cell").cast("int").alias("type"), "cnt")
@@ -671,7 +671,7 @@ def _stream_releases(spark, d):
     f = Domain([fx.F5.domain["type"]])
     files = rel.cut(load(spark, d, "events").repartitionByRange(6, "ts"), "stream")
     schema = files.schema.simpleString()[7:-1].replace(":", " ")
-    base = f"{rel.shared_dir(spark)}/windows-{abs(hash((d, id(files)))) % 10**9}"
+    base = f"{rel.shared_dir(spark)}/windows-{uuid.uuid4().hex}"
     sink = windows.WindowReleaser(f, [7], EPS, f"{base}/out", T, SOURCE, Budget(10_000.0))
     windows.run_to_end(windows.windowed_cells(windows.event_stream(spark, files.inputFiles()[0].rsplit("/", 1)[0], schema), f), sink, f"{base}/state")
     return sink.read(spark).select("window_start", "cell", rounded(F.col("cnt"), DIGITS).alias("cnt"))
@@ -783,7 +783,7 @@ def _session(spark, d):
 
 @register("measurements_saved_and_refitted", NO_VIOLATIONS)
 def _saved(spark, d):
-    path = f"{rel.shared_dir(spark)}/saved-{abs(hash(tempfile.mktemp())) % 10**9}"
+    path = f"{rel.shared_dir(spark)}/saved-{uuid.uuid4().hex}"
     mechanism.measure_coefficients(fx.F1.rows(spark, d), fx.F1.domain, PAIRS, EPS, SOURCE).save(path)
     meas = mechanism.NoisyMeasurements.load(spark, path)
     best = {o: lp.fit(meas, o) for o in lp.OBJECTIVES}
