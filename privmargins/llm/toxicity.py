@@ -1,15 +1,16 @@
-"""Toxicity by nearest labelled examples: exact TF-IDF cosine over a block-max inverted index.
+"""Toxicity by nearest labelled examples: exact TF-IDF cosine over an inverted index of all of them.
 
-Terms are words and word beginnings whose presence goes with the label among the labelled examples. Examples and
-texts are unit TF-IDF vectors over these terms. The nearest examples vote with weights that fall with distance;
-the base rate of the examples without any term is the vote of a prior, so scores stay calibrated where little
-speaks for a text. The voters are the evidence.
+Terms are words and word beginnings, all that the labelled examples have. Examples and texts are unit TF-IDF vectors
+over these terms; terms whose presence goes with the label weigh more. The nearest examples vote with weights that fall
+with distance; the base rate of the examples without a term that goes with the label is the vote of a prior, so scores
+stay calibrated where little speaks for a text. The voters are the evidence.
 """
 
 from __future__ import annotations
 
 import math
 import re
+import zlib
 from collections import Counter
 
 import numpy as np
@@ -27,6 +28,7 @@ BEGINNINGS = (4, 5, 6)
 BLOCK = 64
 MIN_EXAMPLES = 4  # examples that must have a term
 MIN_SHARE = 0.5  # lower confidence limit of the label among them
+LIGHT = 0.2  # weight of the terms that do not speak for the label, against those that do
 PRIOR_WEIGHT = 0.35
 CACHE_WORDS = 300_000
 NO_LETTERS = re.compile(r"[\W\d_]+")
@@ -47,47 +49,93 @@ def lower_limit(hits: int, n: int, z: float = 2.6) -> float:
     return (p + z * z / (2 * n) - z * math.sqrt(p * (1 - p) / n + z * z / (4 * n * n))) / (1 + z * z / n)
 
 
+class Postings:
+    """The index's postings by term: blocks of examples, each with the places in the block and the weights."""
+
+    def __init__(self, index: Index):
+        self.index = index
+
+    def __getitem__(self, t: int) -> dict[int, tuple[np.ndarray, np.ndarray]]:
+        where, weights = self.index.of_term(t)
+        blocks = where // BLOCK
+        return {int(b): (where[blocks == b] % BLOCK, weights[blocks == b]) for b in np.unique(blocks)}
+
+
 class Index:
-    """Labelled examples as postings in blocks of examples, with each block's largest weight per term."""
+    """Labelled examples as postings, term by term in flat arrays. `terms` are all terms, `vocabulary` those that speak for the label."""
 
-    def __init__(self, vocabulary: dict[str, int], idf: np.ndarray, vectors: list[dict[int, float]], labels: np.ndarray, ids: np.ndarray, prior: float):
+    def __init__(self, vocabulary: dict[str, int], idf: np.ndarray, vectors, labels: np.ndarray, ids: np.ndarray, prior: float, terms: dict[str, int] | None = None):
         self.vocabulary, self.idf, self.prior = vocabulary, idf, prior
-        self.labels, self.ids = labels, ids
-        blocks = -(-len(vectors) // BLOCK)
-        self.block_max = np.zeros((len(vocabulary), max(1, blocks)), np.float64)
-        postings: list[dict[int, list[tuple[int, float]]]] = [{} for _ in vocabulary]
-        for e, vector in enumerate(vectors):
-            for t, w in vector.items():
-                postings[t].setdefault(e // BLOCK, []).append((e % BLOCK, w))
-                self.block_max[t, e // BLOCK] = max(self.block_max[t, e // BLOCK], w)
-        self.postings = [{b: (np.array([p[0] for p in ps]), np.array([p[1] for p in ps])) for b, ps in one.items()} for one in postings]
+        self.terms = vocabulary if terms is None else terms
+        self.marks, self.ids = labels, ids
+        sizes = np.fromiter(map(len, vectors), np.int64, len(vectors))
+        flat = lambda parts, kind: np.fromiter((x for v in vectors for x in parts(v)), kind, int(sizes.sum()))
+        self.place(flat(dict.keys, np.int32), np.repeat(np.arange(len(vectors), dtype=np.int32), sizes), flat(dict.values, np.float64))
+
+    def place(self, term: np.ndarray, where: np.ndarray, weights: np.ndarray | None, counts: np.ndarray | None = None, sizes: np.ndarray | None = None) -> None:
+        """Takes the postings (term, example, and weight or count with the examples' lengths of vectors), examples in order."""
+        order = np.argsort(term, kind="stable").astype(np.int32)
+        self.where = where[order]
+        self.starts = np.concatenate([[0], np.cumsum(np.bincount(term, minlength=len(self.terms)))])
+        self.weights = None if weights is None else weights[order]
+        self.counts, self.sizes = None if counts is None else counts[order], sizes
+
+    def weigh(self) -> None:
+        """Weights from the counts, in the memory of those who search."""
+        if self.weights is None:
+            self.weights = 1 + np.log(self.counts)
+            self.weights *= np.repeat(self.idf, np.diff(self.starts))
+            self.weights /= self.sizes[self.where]
+
+    def __getstate__(self) -> dict:
+        """For the broadcast, packed: counts instead of weights."""
+        state = {k: v for k, v in self.__dict__.items() if k not in ("where", "weights", "counts", "terms", "vocabulary")}
+        pack = lambda x: zlib.compress(x, 1)
+        names = sorted(self.terms, key=self.terms.__getitem__)
+        return {"plain": state, "counts": pack(self.counts), "where": pack(self.where), "names": pack("\n".join(names).encode("utf-8", "surrogatepass")), "own": list(self.vocabulary)}
+
+    def __setstate__(self, state: dict) -> None:
+        self.__dict__.update(state["plain"])
+        names = zlib.decompress(state["names"]).decode("utf-8", "surrogatepass")
+        self.terms = {t: k for k, t in enumerate(names.split("\n"))} if names else {}
+        self.vocabulary = {t: self.terms[t] for t in state["own"]}
+        self.where, self.counts = (np.frombuffer(zlib.decompress(state[k]), np.int32) for k in ("where", "counts"))
+        self.weights = None
+
+    @property
+    def labels(self) -> np.ndarray:
+        """Labels of the examples that have a term of `vocabulary`; those of all examples are `marks`."""
+        return self.marks[np.unique(np.concatenate([np.zeros(0, np.int32), *[self.where[self.starts[t] : self.starts[t + 1]] for t in self.vocabulary.values()]]))]
+
+    @property
+    def postings(self) -> Postings:
+        return Postings(self)
+
+    def of_term(self, t: int) -> tuple[np.ndarray, np.ndarray]:
+        """(places, weights) of the examples that have term `t`."""
+        self.weigh()
+        part = slice(self.starts[t], self.starts[t + 1])
+        return self.where[part], self.weights[part]
 
     def nearest(self, vector: dict[int, float], k: int = NEIGHBOURS) -> list[tuple[float, int]]:
-        """The `k` examples with the largest cosine above 0, largest first, ties by place: exact.
-
-        Blocks are opened in order of the most they can reach; the search ends when no closed block can reach
-        the k-th best.
-        """
-        if not vector or not len(self.labels):
+        """The `k` examples with the largest cosine above 0, largest first, ties by place: exact, over all examples."""
+        if not vector or not len(self.marks):
             return []
-        terms = list(vector)
-        most = np.array([vector[t] for t in terms]) @ self.block_max[terms]
-        best: list[tuple[float, int]] = []
-        for b in np.lexsort((np.arange(len(most)), -most)).tolist():
-            if most[b] <= 0 or len(best) == k and most[b] < -best[-1][0] - 1e-12:
-                break
-            sums = np.zeros(BLOCK)
-            for t in terms:
-                if (p := self.postings[t].get(b)) is not None:
-                    sums[p[0]] += vector[t] * p[1]
-            found = np.flatnonzero(sums > 0)
-            best = sorted(best + [(-round(float(sums[i]), 12), b * BLOCK + int(i)) for i in found])[:k]
-        return [(-s, e) for s, e in best]
+        found = [self.of_term(t) for t in vector]
+        where = np.concatenate([f[0] for f in found])
+        sums = np.bincount(where, np.concatenate([f[1] * w for f, w in zip(found, vector.values(), strict=True)]), len(self.marks))
+        if len(sums) > k:
+            # equal cosines may differ by rounding: all within it are ordered by the rounded value
+            near = np.flatnonzero((sums > 0) & (sums >= np.partition(sums, -k)[-k] - 1e-11))
+        else:
+            near = np.flatnonzero(sums > 0)
+        value = np.round(sums[near], 12)
+        return [(float(value[i]), int(near[i])) for i in np.lexsort((near, -value))[:k]]
 
     def vote(self, near: list[tuple[float, int]]) -> float:
         """Share of the label among the voters, each with the square of its cosine, and the prior."""
         weight = sum(s * s for s, _ in near)
-        return (sum(s * s for s, e in near if self.labels[e]) + PRIOR_WEIGHT * self.prior) / (weight + PRIOR_WEIGHT)
+        return (sum(s * s for s, e in near if self.marks[e]) + PRIOR_WEIGHT * self.prior) / (weight + PRIOR_WEIGHT)
 
 
 def unit(counts: dict[int, int], idf: np.ndarray) -> dict[int, float]:
@@ -103,21 +151,23 @@ class Scorer:
     def __init__(self, index: Index):
         self.index = index
         self.words: dict[str, tuple[int, ...]] = {}
-        self.seen: dict[tuple, tuple[float, str]] = {}
+        self.seen: dict[bytes, tuple[float, str]] = {}
 
     def score(self, texts: list[str]) -> list[tuple[float, str]]:
         """(score, evidence: doc_id:label:cosine of the three nearest examples) of each text."""
+        from xxhash import xxh3_128_digest
+
         out = []
         for text in texts:
             if len(self.words) > CACHE_WORDS:
                 self.words.clear()
-            counts = count_terms(text.split(), self.index.vocabulary, self.words)
-            key = tuple(sorted(counts.items()))
+            counts = count_terms(text.split(), self.index.terms, self.words)
+            key = xxh3_128_digest(np.array(sorted(counts.items()), np.int64).tobytes())
             if key not in self.seen:
                 if len(self.seen) > CACHE_WORDS:
                     self.seen.clear()
                 near = self.index.nearest(unit(counts, self.index.idf))
-                self.seen[key] = (self.index.vote(near), ",".join(f"{self.index.ids[e]}:{self.index.labels[e]}:{s:.3f}" for s, e in near[:3]))
+                self.seen[key] = (self.index.vote(near), ",".join(f"{self.index.ids[e]}:{self.index.marks[e]}:{s:.3f}" for s, e in near[:3]))
             out.append(self.seen[key])
         return out
 
@@ -178,11 +228,15 @@ def count_terms(chunks: list[str], vocabulary: dict[str, int], known: dict[str,
 def learn(docs: DataFrame, labels: DataFrame, label: str = "toxic", limit: int = MAX_EXAMPLES) -> Index:
     """An index of the labelled rows of `docs`, of at most `limit` labelled doc_ids, smallest hash of doc_id first.
 
-    Terms are counted on the cluster; those are chosen whose lower confidence limit of the label is at least half,
-    or twice the base rate if that is more, three quarters at most. The driver gets the chosen terms and one short vector per example.
+    All examples are indexed over all their terms, which are counted on the cluster. Terms whose lower confidence limit of the label is
+    at least half, or twice the base rate if that is more, three quarters at most, weigh their idf; all others LIGHT of it. The prior
+    is the base rate of the examples without a term of the first kind. The driver gets the terms and one vector per example.
     Rows without text or label, and labels other than 0 and 1, are left out; of several labels of one doc_id
     the largest counts, of several texts the first in order.
     """
+    import pyarrow as pa
+    import pyarrow.compute as pc
+
     ship(docs.sparkSession)
     own = labels.where(F.col(label).isin(0, 1) & F.col("doc_id").isNotNull()).groupBy(F.col("doc_id").cast("bigint").alias("doc_id")).agg(F.max(F.col(label)).cast("int").alias("label"))
     chosen = own.orderBy(F.xxhash64("doc_id"), "doc_id").limit(limit)
@@ -190,15 +244,32 @@ def learn(docs: DataFrame, labels: DataFrame, label: str = "toxic", limit: int =
     examples = materialize(texts.groupBy("doc_id").agg(F.max("label").alias("label"), F.min("text").alias("text")), "examples")
     total, hits = examples.agg(F.count("*"), F.coalesce(F.sum("label"), F.lit(0))).first()
     need = max(MIN_SHARE, min(0.75, 2 * hits / total if total else 0))
-    counted = term_counts(examples).where((F.col("n") >= MIN_EXAMPLES) & (F.col("hits") >= need * F.col("n"))).collect()
-    found = sorted((r["term"], r["n"]) for r in counted if lower_limit(r["hits"], r["n"]) >= need)
-    vocabulary = {t: k for k, (t, _) in enumerate(found)}
-    idf = np.array([math.log(1 + total / n) for _, n in found])
-    rows = sorted((r["doc_id"], r["label"], r["terms"], r["counts"]) for r in term_vectors(examples, vocabulary).collect()) if vocabulary else []
-    bare_hits = hits - sum(r[1] for r in rows)
-    prior = (bare_hits + hits / total) / (total - len(rows) + 1) if total else 0.0
-    vectors = [unit(dict(zip(r[2], r[3], strict=True)), idf) for r in rows]
-    return Index(vocabulary, idf, vectors, np.array([r[1] for r in rows], np.int64), np.array([r[0] for r in rows], np.int64), prior)
+    counted = term_counts(examples).toArrow()
+    counted = counted.sort_by("term")
+    there, marked = counted["n"].to_numpy(), counted["hits"].to_numpy()
+    terms = {t: k for k, t in enumerate(counted["term"].to_pylist())}
+    speaks = [i for i in np.flatnonzero((there >= MIN_EXAMPLES) & (marked >= need * there)).tolist() if lower_limit(int(marked[i]), int(there[i])) >= need]
+    vocabulary = {counted["term"][i].as_py(): i for i in speaks}
+    idf = LIGHT * np.log(1 + total / there)
+    idf[speaks] /= LIGHT
+    del counted
+    table = term_vectors(examples, terms).toArrow().sort_by("doc_id").combine_chunks()
+    sizes = pc.list_value_length(table["terms"]).to_numpy()
+    where = np.repeat(np.arange(len(sizes), dtype=np.int32), sizes)
+    term, counts = (pc.list_flatten(table[c]).to_numpy() for c in ("terms", "counts"))
+    marks, ids = table["label"].to_numpy().astype(np.int64), table["doc_id"].to_numpy()
+    del table
+    squares = np.zeros(len(sizes))
+    for e in range(0, len(term), 1 << 20):
+        part = slice(e, e + (1 << 20))
+        squares += np.bincount(where[part], ((1 + np.log(counts[part])) * idf[term[part]]) ** 2, len(sizes))
+    index = Index(vocabulary, idf, [], marks, ids, 0.0, terms)
+    index.place(term, where, None, counts, np.sqrt(squares))
+    del term, where, counts
+    pa.default_memory_pool().release_unused()
+    speaking = index.labels
+    index.prior = (hits - int(speaking.sum()) + hits / total) / (total - len(speaking) + 1) if total else 0.0
+    return index
 
 
 def score(docs: DataFrame, index: Index) -> DataFrame:

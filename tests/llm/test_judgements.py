@@ -172,3 +172,17 @@ def test_hot_doc_id_is_one_example(spark):
     docs = spark.createDataFrame([(1, f"bad {k}") for k in range(300)] + [(k, "bad" if k % 2 else "good") for k in range(2, 80)], "doc_id bigint, text string")
     labels = spark.createDataFrame([(k, k % 2, 1) for k in range(1, 80)], "doc_id bigint, toxic int, quality int")
     assert len(toxicity.learn(docs, labels).labels) == 40
+
+
+def test_all_examples_are_indexed(spark):
+    docs = spark.createDataFrame([(k, f"bad word w{k % 9}" if k % 2 else "calm quiet prose") for k in range(60)], "doc_id bigint, text string")
+    labels = spark.createDataFrame([(k, k % 2) for k in range(60)], "doc_id bigint, toxic int")
+    index = toxicity.learn(docs, labels)
+    assert len(index.marks) == 60 and {"calm", "quiet", "prose", "quie*", "word"} <= set(index.terms)
+    (_, evidence), = toxicity.Scorer(index).score(["a quiet day"])
+    assert [e.split(":")[1] for e in evidence.split(",")] == ["0", "0", "0"]
+    import pickle
+
+    again = pickle.loads(pickle.dumps(index))
+    assert again.terms == index.terms and again.vocabulary == index.vocabulary
+    assert toxicity.Scorer(again).score(["a quiet day", "bad"]) == toxicity.Scorer(index).score(["a quiet day", "bad"])
