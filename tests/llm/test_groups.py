@@ -201,3 +201,9 @@ def test_wide_tree_finds_all_links():
         got[child] = top
         want = reach(len(values), lambda i, j, r=radius: int(np.bitwise_count(values[i] ^ values[j]).sum()) <= r)
         assert got.tolist() == want
+
+
+def test_short_lines_take_part(spark):
+    rows = [(1, "short one\nA.\nabc"), (2, "short one\nA.\nabd"), (3, "short ones\nabc\nshxrt xne")]
+    got = {r["doc_id"]: r["text"] for r in linededup.drop_lines(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()}
+    assert got == {1: "short one\nA.\nabc", 2: "A.\nabd", 3: "shxrt xne"}
