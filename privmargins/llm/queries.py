@@ -21,7 +21,7 @@ def op1_telephony_audio(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op2_line_edit_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = linededup.drop_lines(read_table(spark, sf_dir, "documents"), stats=True)
-    return found.select("doc_id", "n_lines", "n_dropped", "n_near", F.sha2(F.coalesce("text", F.lit("")), 256).alias("text_sha256"))
+    return found.select("doc_id", "n_lines", "n_dropped", "n_near", "class_ids", "n_links", F.sha2(F.coalesce("text", F.lit("")), 256).alias("text_sha256"))
 
 
 def op3_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -207,3 +207,10 @@ def test_short_lines_take_part(spark):
     rows = [(1, "short one\nA.\nabc"), (2, "short one\nA.\nabd"), (3, "short ones\nabc\nshxrt xne")]
     got = {r["doc_id"]: r["text"] for r in linededup.drop_lines(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()}
     assert got == {1: "short one\nA.\nabc", 2: "A.\nabd", 3: "shxrt xne"}
+
+
+def test_classes_and_links_are_returned(spark):
+    line = "a line that is long enough to count"
+    rows = [(1, line), (2, f"{line}!\nsomething else altogether"), (3, line[1:]), (4, None)]
+    got = {r["doc_id"]: (r["class_ids"], r["n_links"]) for r in linededup.drop_lines(spark.createDataFrame(rows, "doc_id bigint, text string"), stats=True).collect()}
+    assert got[1] == got[2] == got[3] and got[1][0] and got[1][1] == 2 and got[4] == ("", 0)
