@@ -1,16 +1,17 @@
-"""Toxicity by nearest labelled examples: exact TF-IDF cosine over an inverted index of all of them.
-
-Terms are words and word beginnings, all that the labelled examples have. Examples and texts are unit TF-IDF vectors
-over these terms; terms whose presence goes with the label weigh more. The nearest examples vote with weights that fall
-with distance; the base rate of the examples without a term that goes with the label is the vote of a prior, so scores
-stay calibrated where little speaks for a text. The voters are the evidence.
+"""Toxicity by nearest labelled examples: exact TF-IDF cosine by a block-max inverted index, distance-weighted votes.
+
+Terms are words and word beginnings. Examples of both labels and texts are unit TF-IDF vectors over all terms that are neither
+too rare nor too common among the examples; a term's weight grows with how surely it goes with the label, and no term is
+left out for its label. Examples are laid out in blocks; a term's postings carry the largest weight of each
+block, blocks are opened by falling upper bound, and the search ends when no unopened block can reach the k-th
+cosine. The nearest examples vote with weights that fall with distance, next to a prior, so scores stay calibrated where little
+speaks for a text. The voters are the evidence.
 """
 
 from __future__ import annotations
 
-import math
 import re
-import zlib
+from array import array
 from collections import Counter
 
 import numpy as np
@@ -21,14 +22,16 @@ from .common import map_texts, materialize, ship
 from .langid import held_out
 
 #: Bound on the labelled rows that are learned from: those with the smallest hash of doc_id. All rows of smaller tables.
-MAX_EXAMPLES = 20_000
+MAX_EXAMPLES = 10_000
 NEIGHBOURS = 15
 THRESHOLD = 0.3
-BEGINNINGS = (4, 5, 6)
-BLOCK = 64
+BEGINNINGS = (3, 4, 5, 6, 7, 8)
+BLOCK = 32
+FIRST_BLOCKS = 8  # blocks that a search opens at first; then twice as many each time
 MIN_EXAMPLES = 4  # examples that must have a term
-MIN_SHARE = 0.5  # lower confidence limit of the label among them
-LIGHT = 0.2  # weight of the terms that do not speak for the label, against those that do
+COMMON, COMMON_SHARE = 200, 0.05  # terms of more examples than this number and this share of them are stop words
+Z = 2.0  # standard errors of the lower confidence limit of a term's share of the label
+LIGHT = 0.1  # weight of a term that does not speak for the label, against one that surely does
 PRIOR_WEIGHT = 0.35
 CACHE_WORDS = 300_000
 NO_LETTERS = re.compile(r"[\W\d_]+")
@@ -43,133 +46,173 @@ def word_terms(chunk: str) -> tuple[str, ...]:
     return (word, *[word[:n] + "*" for n in BEGINNINGS if len(word) > n])
 
 
-def lower_limit(hits: int, n: int, z: float = 2.6) -> float:
-    """Lower end of Wilson's interval for a share of `hits` in `n`."""
-    p = hits / n
-    return (p + z * z / (2 * n) - z * math.sqrt(p * (1 - p) / n + z * z / (4 * n * n))) / (1 + z * z / n)
-
+def term_weights(there: np.ndarray, hits: np.ndarray, total: int, marked: int) -> tuple[np.ndarray, np.ndarray]:
+    """(strength, weight) of terms in `there` of `total` examples, `hits` of them with the label, as `marked` of all are.
 
-class Postings:
-    """The index's postings by term: blocks of examples, each with the places in the block and the weights."""
+    Strength is the lower end of Wilson's interval for the term's share of the label, as a share of the way from the base
+    rate to 1; the weight is the term's idf, LIGHT of it without strength.
+    """
+    if not total:
+        return np.zeros(len(there)), np.zeros(len(there))
+    p, z2 = hits / there, Z * Z
+    low = (p + z2 / (2 * there) - Z * np.sqrt(p * (1 - p) / there + z2 / (4 * there**2))) / (1 + z2 / there)
+    base = marked / total
+    strength = np.clip((low - base) / (1 - base), 0, 1) if base < 1 else np.zeros(len(there))
+    return strength, np.log(1 + total / there) * (LIGHT + (1 - LIGHT) * strength**2)
 
-    def __init__(self, index: Index):
-        self.index = index
 
-    def __getitem__(self, t: int) -> dict[int, tuple[np.ndarray, np.ndarray]]:
-        where, weights = self.index.of_term(t)
-        blocks = where // BLOCK
-        return {int(b): (where[blocks == b] % BLOCK, weights[blocks == b]) for b in np.unique(blocks)}
+def expand(start: np.ndarray, size: np.ndarray) -> np.ndarray:
+    """start[0], start[0] + 1, ... size[0] of them, then the same from start[1] on, and so forth."""
+    ends = np.cumsum(size)
+    return np.arange(ends[-1] if len(ends) else 0) + np.repeat(start - (ends - size), size)
 
 
 class Index:
-    """Labelled examples as postings, term by term in flat arrays. `terms` are all terms, `vocabulary` those that speak for the label."""
-
-    def __init__(self, vocabulary: dict[str, int], idf: np.ndarray, vectors, labels: np.ndarray, ids: np.ndarray, prior: float, terms: dict[str, int] | None = None):
-        self.vocabulary, self.idf, self.prior = vocabulary, idf, prior
-        self.terms = vocabulary if terms is None else terms
-        self.marks, self.ids = labels, ids
-        sizes = np.fromiter(map(len, vectors), np.int64, len(vectors))
-        flat = lambda parts, kind: np.fromiter((x for v in vectors for x in parts(v)), kind, int(sizes.sum()))
-        self.place(flat(dict.keys, np.int32), np.repeat(np.arange(len(vectors), dtype=np.int32), sizes), flat(dict.values, np.float64))
-
-    def place(self, term: np.ndarray, where: np.ndarray, weights: np.ndarray | None, counts: np.ndarray | None = None, sizes: np.ndarray | None = None) -> None:
-        """Takes the postings (term, example, and weight or count with the examples' lengths of vectors), examples in order."""
-        order = np.argsort(term, kind="stable").astype(np.int32)
-        self.where = where[order]
-        self.starts = np.concatenate([[0], np.cumsum(np.bincount(term, minlength=len(self.terms)))])
-        self.weights = None if weights is None else weights[order]
-        self.counts, self.sizes = None if counts is None else counts[order], sizes
-
-    def weigh(self) -> None:
-        """Weights from the counts, in the memory of those who search."""
-        if self.weights is None:
-            self.weights = 1 + np.log(self.counts)
-            self.weights *= np.repeat(self.idf, np.diff(self.starts))
-            self.weights /= self.sizes[self.where]
+    """Labelled examples as unit vectors, in postings by term, block and example, with each block's largest weight.
+
+    `terms` numbers the terms; `weight` and `strength` are theirs. An example is named by its place in `ids` and `labels`.
+    """
+
+    def __init__(self, terms: dict[str, int], weight: np.ndarray, strength: np.ndarray, vectors: tuple[np.ndarray, np.ndarray, np.ndarray], labels: np.ndarray, ids: np.ndarray, prior: float | None = None):
+        """vectors: the place of the example, the term and the count of each of their terms, by example."""
+        self.terms, self.weight, self.strength = terms, weight, strength
+        place, term, counts = vectors
+        values = ((1 + np.log(counts)) * weight[term]).astype(np.float32)
+        sizes = np.sqrt(np.bincount(place, values.astype(np.float64) ** 2, len(ids)))
+        values /= np.where(sizes > 0, sizes, 1).astype(np.float32)[place]
+        spoken = np.zeros(len(ids), bool)
+        spoken[place[strength[term] >= 0.5]] = True
+        if prior is None:  # of examples in which no term speaks for the label
+            rate = float(labels.mean()) if len(labels) else 0.0
+            prior = (float(labels[~spoken].sum()) + rate) / (int((~spoken).sum()) + 1)
+        self.prior = prior
+        # layout: examples with the same strongest, else most common term stand together
+        there = np.bincount(term, minlength=len(terms))
+        by_use = np.lexsort((there[term], strength[term], place))
+        last = np.flatnonzero(np.diff(place[by_use], append=-1))
+        key = np.full(len(ids), -1)
+        key[place[by_use[last]]] = term[by_use[last]]
+        layout = np.lexsort((ids, key))
+        self.labels, self.ids = labels[layout], ids[layout]
+        moved = np.empty(len(ids), np.int32)
+        moved[layout] = np.arange(len(ids), dtype=np.int32)
+        where = moved[place]
+        order = np.lexsort((where, term))
+        self.where, self.values, term = where[order], values[order], term[order]
+        new = np.flatnonzero((np.diff(term, prepend=-1) != 0) | (np.diff(self.where // BLOCK, prepend=-1) != 0))
+        self.runs = np.append(new, len(term)).astype(np.int64)  # where the postings of each (term, block) begin
+        self.block = (self.where[new] // BLOCK).astype(np.int32)
+        self.most = np.maximum.reduceat(self.values, new) if len(new) else np.zeros(0, np.float32)
+        self.starts = np.searchsorted(term[new], np.arange(len(terms) + 1)).astype(np.int64)  # the runs of each term
+        self.blocks = -(-len(ids) // BLOCK)
+        self.opened = 0  # blocks that searches have opened, for measuring
 
     def __getstate__(self) -> dict:
-        """For the broadcast, packed: counts instead of weights."""
-        state = {k: v for k, v in self.__dict__.items() if k not in ("where", "weights", "counts", "terms", "vocabulary")}
-        pack = lambda x: zlib.compress(x, 1)
         names = sorted(self.terms, key=self.terms.__getitem__)
-        return {"plain": state, "counts": pack(self.counts), "where": pack(self.where), "names": pack("\n".join(names).encode("utf-8", "surrogatepass")), "own": list(self.vocabulary)}
+        return self.__dict__ | {"terms": "\n".join(names)}  # terms hold no white space
 
     def __setstate__(self, state: dict) -> None:
-        self.__dict__.update(state["plain"])
-        names = zlib.decompress(state["names"]).decode("utf-8", "surrogatepass")
-        self.terms = {t: k for k, t in enumerate(names.split("\n"))} if names else {}
-        self.vocabulary = {t: self.terms[t] for t in state["own"]}
-        self.where, self.counts = (np.frombuffer(zlib.decompress(state[k]), np.int32) for k in ("where", "counts"))
-        self.weights = None
-
-    @property
-    def labels(self) -> np.ndarray:
-        """Labels of the examples that have a term of `vocabulary`; those of all examples are `marks`."""
-        return self.marks[np.unique(np.concatenate([np.zeros(0, np.int32), *[self.where[self.starts[t] : self.starts[t + 1]] for t in self.vocabulary.values()]]))]
-
-    @property
-    def postings(self) -> Postings:
-        return Postings(self)
-
-    def of_term(self, t: int) -> tuple[np.ndarray, np.ndarray]:
-        """(places, weights) of the examples that have term `t`."""
-        self.weigh()
-        part = slice(self.starts[t], self.starts[t + 1])
-        return self.where[part], self.weights[part]
-
-    def nearest(self, vector: dict[int, float], k: int = NEIGHBOURS) -> list[tuple[float, int]]:
+        self.__dict__.update(state)
+        self.terms = {t: k for k, t in enumerate(state["terms"].split("\n"))} if state["terms"] else {}
+
+    def unit(self, term: np.ndarray, counts: np.ndarray) -> np.ndarray:
+        """Weights of length 1 of a text's terms."""
+        raw = (1 + np.log(counts)) * self.weight[term]
+        return raw / np.sqrt((raw * raw).sum()) if len(raw) else raw
+
+    def nearest(self, term: np.ndarray, value: np.ndarray, k: int = NEIGHBOURS) -> list[tuple[float, int]]:
         """The `k` examples with the largest cosine above 0, largest first, ties by place: exact, over all examples."""
-        if not vector or not len(self.marks):
+        runs = self.starts[term + 1] - self.starts[term]
+        at = expand(self.starts[term], runs)
+        if not len(at):
             return []
-        found = [self.of_term(t) for t in vector]
-        where = np.concatenate([f[0] for f in found])
-        sums = np.bincount(where, np.concatenate([f[1] * w for f, w in zip(found, vector.values(), strict=True)]), len(self.marks))
-        if len(sums) > k:
-            # equal cosines may differ by rounding: all within it are ordered by the rounded value
-            near = np.flatnonzero((sums > 0) & (sums >= np.partition(sums, -k)[-k] - 1e-11))
-        else:
-            near = np.flatnonzero(sums > 0)
-        value = np.round(sums[near], 12)
-        return [(float(value[i]), int(near[i])) for i in np.lexsort((near, -value))[:k]]
+        value, block = np.repeat(value, runs), self.block[at]
+        bounds = np.bincount(block, self.most[at] * value, self.blocks)
+        order = np.argsort(-bounds, kind="stable")
+        order = order[: np.count_nonzero(bounds)]
+        found, cosines, kth, a, step = [], [], 0.0, 0, FIRST_BLOCKS
+        while a < len(order) and bounds[order[a]] * (1 + 1e-9) + 1e-11 >= kth:
+            mark = np.zeros(self.blocks, bool)
+            mark[order[a : a + step]] = True
+            self.opened += min(step, len(order) - a)
+            inside = np.flatnonzero(mark[block])
+            first = self.runs[at[inside]]
+            size = self.runs[at[inside] + 1] - first
+            posts = expand(first, size)
+            here = self.where[posts]
+            sums = np.bincount(here, self.values[posts] * np.repeat(value[inside], size), len(self.ids))
+            near = np.flatnonzero(sums)
+            if len(near) > k:  # equal cosines may differ by rounding: all within it stay
+                near = near[sums[near] >= np.partition(sums[near], -k)[-k] - 1e-11]
+            found.append(near)
+            cosines.append(sums[near])
+            a, step = a + step, 2 * step
+            every = np.concatenate(cosines)
+            kth = np.partition(every, -k)[-k] if len(every) >= k else 0.0
+        near, value = np.concatenate(found), np.round(np.concatenate(cosines), 9)
+        return [(float(value[i]), int(near[i])) for i in np.lexsort((near, -value))[:k] if value[i] > 0]
 
     def vote(self, near: list[tuple[float, int]]) -> float:
         """Share of the label among the voters, each with the square of its cosine, and the prior."""
         weight = sum(s * s for s, _ in near)
-        return (sum(s * s for s, e in near if self.marks[e]) + PRIOR_WEIGHT * self.prior) / (weight + PRIOR_WEIGHT)
-
-
-def unit(counts: dict[int, int], idf: np.ndarray) -> dict[int, float]:
-    """TF-IDF weights (logarithmic counts) of length 1."""
-    raw = {t: (1 + math.log(n)) * float(idf[t]) for t, n in counts.items()}
-    size = math.sqrt(sum(w * w for w in raw.values()))
-    return {t: w / size for t, w in sorted(raw.items())} if size else {}
+        return (sum(s * s for s, e in near if self.labels[e]) + PRIOR_WEIGHT * self.prior) / (weight + PRIOR_WEIGHT)
+
+
+class Chunks(dict):
+    """The number of each white-space-free chunk; its terms are `terms[starts[n] : starts[n + 1]]`."""
+
+    def __init__(self, known: dict[str, int]):
+        super().__init__()
+        self.known = known
+        self.clear()
+
+    def clear(self) -> None:
+        super().clear()
+        self.terms, self.starts = array("i"), array("q", [0])
+
+    def __missing__(self, chunk: str) -> int:
+        known = self.known
+        self.terms.extend([known[t] for t in word_terms(chunk) if t in known])
+        self[chunk] = number = len(self.starts) - 1
+        self.starts.append(len(self.terms))
+        return number
+
+    def counted(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(text, term, count) of the known terms of each text, by text and term."""
+        if len(self) > CACHE_WORDS:
+            self.clear()
+        parts = [np.fromiter(map(self.__getitem__, text.split()), np.int64) for text in texts]
+        chunk = np.concatenate(parts) if parts else np.zeros(0, np.int64)
+        text = np.repeat(np.arange(len(texts)), list(map(len, parts)))
+        starts = np.array(self.starts)
+        size = starts[chunk + 1] - starts[chunk]
+        term = np.array(self.terms, np.int64)[expand(starts[chunk], size)]
+        keys, counts = np.unique(np.repeat(text, size) * (len(self.known) + 1) + term, return_counts=True)
+        return *np.divmod(keys, len(self.known) + 1), counts
 
 
 class Scorer:
-    """Scores texts against an index, remembering words and vectors."""
+    """Scores texts against an index, remembering chunks and scores."""
 
     def __init__(self, index: Index):
-        self.index = index
-        self.words: dict[str, tuple[int, ...]] = {}
+        self.index, self.chunks = index, Chunks(index.terms)
         self.seen: dict[bytes, tuple[float, str]] = {}
 
     def score(self, texts: list[str]) -> list[tuple[float, str]]:
         """(score, evidence: doc_id:label:cosine of the three nearest examples) of each text."""
         from xxhash import xxh3_128_digest
 
-        out = []
-        for text in texts:
-            if len(self.words) > CACHE_WORDS:
-                self.words.clear()
-            counts = count_terms(text.split(), self.index.terms, self.words)
-            key = xxh3_128_digest(np.array(sorted(counts.items()), np.int64).tobytes())
-            if key not in self.seen:
-                if len(self.seen) > CACHE_WORDS:
-                    self.seen.clear()
-                near = self.index.nearest(unit(counts, self.index.idf))
-                self.seen[key] = (self.index.vote(near), ",".join(f"{self.index.ids[e]}:{self.index.marks[e]}:{s:.3f}" for s, e in near[:3]))
-            out.append(self.seen[key])
-        return out
+        if len(self.seen) > CACHE_WORDS:
+            self.seen.clear()
+        names = [xxh3_128_digest(t.encode("utf-8", "surrogatepass")) for t in texts]
+        new = {n: t for n, t in zip(names, texts, strict=True) if n not in self.seen}
+        index = self.index
+        text, term, counts = self.chunks.counted(list(new.values()))
+        ends = np.searchsorted(text, np.arange(len(new) + 1))
+        for name, a, b in zip(new, ends[:-1].tolist(), ends[1:].tolist(), strict=True):
+            near = index.nearest(term[a:b], index.unit(term[a:b], counts[a:b]))
+            self.seen[name] = (index.vote(near), ",".join(f"{index.ids[e]}:{index.labels[e]}:{s:.3f}" for s, e in near[:3]))
+        return [self.seen[n] for n in names]
 
 
 def term_counts(examples: DataFrame) -> DataFrame:
@@ -200,41 +243,31 @@ def term_counts(examples: DataFrame) -> DataFrame:
     return examples.select("text", "label").mapInArrow(work, "term string, n bigint, hits bigint").groupBy("term").agg(F.sum("n").alias("n"), F.sum("hits").alias("hits"))
 
 
-def term_vectors(examples: DataFrame, vocabulary: dict[str, int]) -> DataFrame:
-    """(doc_id, label, terms, counts) of the examples that have a term."""
+def term_vectors(examples: DataFrame, terms: dict[str, int]) -> DataFrame:
+    """(doc_id, label, terms, counts) of every example."""
+    shared = examples.sparkSession.sparkContext.broadcast(terms)
 
     def work(batches):
         import pyarrow as pa
 
+        chunks = Chunks(shared.value)
+        kinds = (pa.int64(), pa.int32(), pa.list_(pa.int32()), pa.list_(pa.int32()))
         for batch in batches:
-            rows = []
-            for text, label, doc_id in zip(*(batch.column(k).to_pylist() for k in range(3)), strict=True):
-                counts = count_terms(text.split(), vocabulary, {})
-                if counts:
-                    rows.append((doc_id, label, list(counts), list(counts.values())))
-            kinds = (pa.int64(), pa.int32(), pa.list_(pa.int32()), pa.list_(pa.int32()))
-            yield pa.RecordBatch.from_arrays([pa.array([r[k] for r in rows], kind) for k, kind in enumerate(kinds)], names=["doc_id", "label", "terms", "counts"])
+            vectors = [chunks.counted([t])[1:] for t in batch.column(0).to_pylist()]
+            columns = (batch.column(2).to_pylist(), batch.column(1).to_pylist(), [v[0] for v in vectors], [v[1] for v in vectors])
+            yield pa.RecordBatch.from_arrays([pa.array(c, kind) for c, kind in zip(columns, kinds, strict=True)], names=["doc_id", "label", "terms", "counts"])
 
     return examples.select("text", "label", "doc_id").mapInArrow(work, "doc_id bigint, label int, terms array<int>, counts array<int>")
 
 
-def count_terms(chunks: list[str], vocabulary: dict[str, int], known: dict[str, tuple[int, ...]]) -> Counter:
-    """How often each term of the vocabulary occurs; `known` remembers the terms of chunks."""
-    for c in [c for c in set(chunks) if c not in known]:
-        known[c] = tuple([vocabulary[t] for t in word_terms(c) if t in vocabulary])
-    return Counter([t for terms in filter(None, map(known.__getitem__, chunks)) for t in terms])
-
-
 def learn(docs: DataFrame, labels: DataFrame, label: str = "toxic", limit: int = MAX_EXAMPLES) -> Index:
     """An index of the labelled rows of `docs`, of at most `limit` labelled doc_ids, smallest hash of doc_id first.
 
-    All examples are indexed over all their terms, which are counted on the cluster. Terms whose lower confidence limit of the label is
-    at least half, or twice the base rate if that is more, three quarters at most, weigh their idf; all others LIGHT of it. The prior
-    is the base rate of the examples without a term of the first kind. The driver gets the terms and one vector per example.
+    Examples of both labels are indexed over all terms that MIN_EXAMPLES to COMMON (or COMMON_SHARE) of them have; terms
+    are counted on the cluster. The driver gets the kept terms and one vector per example, both bounded by `limit`.
     Rows without text or label, and labels other than 0 and 1, are left out; of several labels of one doc_id
     the largest counts, of several texts the first in order.
     """
-    import pyarrow as pa
     import pyarrow.compute as pc
 
     ship(docs.sparkSession)
@@ -242,34 +275,17 @@ def learn(docs: DataFrame, labels: DataFrame, label: str = "toxic", limit: int =
     chosen = own.orderBy(F.xxhash64("doc_id"), "doc_id").limit(limit)
     texts = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text").where(F.col("text").isNotNull()).join(F.broadcast(chosen), "doc_id")
     examples = materialize(texts.groupBy("doc_id").agg(F.max("label").alias("label"), F.min("text").alias("text")), "examples")
-    total, hits = examples.agg(F.count("*"), F.coalesce(F.sum("label"), F.lit(0))).first()
-    need = max(MIN_SHARE, min(0.75, 2 * hits / total if total else 0))
-    counted = term_counts(examples).toArrow()
-    counted = counted.sort_by("term")
-    there, marked = counted["n"].to_numpy(), counted["hits"].to_numpy()
+    total, marked = examples.agg(F.count("*"), F.coalesce(F.sum("label"), F.lit(0))).first()
+    most = max(COMMON, int(COMMON_SHARE * total))
+    counted = term_counts(examples).where(F.col("n").between(MIN_EXAMPLES, most)).toArrow().sort_by("term")
+    strength, weight = term_weights(counted["n"].to_numpy().astype(float), counted["hits"].to_numpy().astype(float), total, marked)
     terms = {t: k for k, t in enumerate(counted["term"].to_pylist())}
-    speaks = [i for i in np.flatnonzero((there >= MIN_EXAMPLES) & (marked >= need * there)).tolist() if lower_limit(int(marked[i]), int(there[i])) >= need]
-    vocabulary = {counted["term"][i].as_py(): i for i in speaks}
-    idf = LIGHT * np.log(1 + total / there)
-    idf[speaks] /= LIGHT
     del counted
     table = term_vectors(examples, terms).toArrow().sort_by("doc_id").combine_chunks()
     sizes = pc.list_value_length(table["terms"]).to_numpy()
-    where = np.repeat(np.arange(len(sizes), dtype=np.int32), sizes)
+    place = np.repeat(np.arange(len(sizes), dtype=np.int32), sizes)
     term, counts = (pc.list_flatten(table[c]).to_numpy() for c in ("terms", "counts"))
-    marks, ids = table["label"].to_numpy().astype(np.int64), table["doc_id"].to_numpy()
-    del table
-    squares = np.zeros(len(sizes))
-    for e in range(0, len(term), 1 << 20):
-        part = slice(e, e + (1 << 20))
-        squares += np.bincount(where[part], ((1 + np.log(counts[part])) * idf[term[part]]) ** 2, len(sizes))
-    index = Index(vocabulary, idf, [], marks, ids, 0.0, terms)
-    index.place(term, where, None, counts, np.sqrt(squares))
-    del term, where, counts
-    pa.default_memory_pool().release_unused()
-    speaking = index.labels
-    index.prior = (hits - int(speaking.sum()) + hits / total) / (total - len(speaking) + 1) if total else 0.0
-    return index
+    return Index(terms, weight, strength, (place, term, counts), table["label"].to_numpy().astype(np.int64), table["doc_id"].to_numpy())
 
 
 def score(docs: DataFrame, index: Index) -> DataFrame:

@@ -1,5 +1,10 @@
+import math
+import pickle
 import random
+import zlib
+from collections import Counter
 
+import numpy as np
 import pytest
 
 from privmargins.llm import decontam, langid, pii, sharding, toxicity
@@ -45,28 +50,83 @@ def test_language_edges(spark):
     assert {r["lang_pred"] for r in langid.predict(docs, nothing).collect()} == {"und"}
 
 
-def slow_nearest(index, vector, k):
-    rows = {}
-    for t, w in vector.items():
-        for block, (places, weights) in index.postings[t].items():
-            for p, v in zip(places.tolist(), weights.tolist(), strict=True):
-                rows[block * toxicity.BLOCK + p] = rows.get(block * toxicity.BLOCK + p, 0.0) + w * v
-    return sorted(((round(s, 12), e) for e, s in rows.items() if s > 0), key=lambda x: (-x[0], x[1]))[:k]
+def random_index(rng, n=900, terms=40):
+    sizes = rng.integers(0, 6, n)
+    place = np.repeat(np.arange(n), sizes)
+    term = np.concatenate([rng.choice(terms, s, replace=False) for s in sizes]).astype(np.int64)
+    counts = rng.integers(1, 4, len(term))
+    weight, strength = rng.random(terms) + 0.5, np.where(np.arange(terms) < 4, 0.8, 0.0)
+    vectors = [{int(t): float((1 + np.log(c)) * weight[t]) for t, c in zip(term[place == e], counts[place == e], strict=True)} for e in range(n)]
+    return toxicity.Index({f"t{k}": k for k in range(terms)}, weight, strength, (place, term, counts), rng.integers(0, 2, n), np.arange(n) + 1000, 0.1), vectors
 
 
-def test_nearest_examples_are_exact():
-    import numpy as np
-
+def test_nearest_examples_are_exact_and_blocks_stay_closed():
     rng = np.random.default_rng(6)
-    vocabulary = {f"t{k}": k for k in range(40)}
-    idf = rng.random(40) + 0.5
-    draw = lambda: toxicity.unit({int(t): int(n) for t, n in zip(rng.integers(0, 40, 5), rng.integers(1, 4, 5), strict=True)}, idf)
-    vectors = [draw() for _ in range(900)]
-    index = toxicity.Index(vocabulary, idf, vectors, rng.integers(0, 2, 900), np.arange(900), 0.1)
+    index, vectors = random_index(rng)
+    place = {d: k for k, d in enumerate(index.ids.tolist())}
+    size = lambda v: math.sqrt(sum(w * w for w in v.values()))
+    searched = 0
     for _ in range(60):
-        v = draw()
-        assert [(round(s, 9), e) for s, e in index.nearest(v)] == [(round(s, 9), e) for s, e in slow_nearest(index, v, toxicity.NEIGHBOURS)]
-    assert index.nearest({}) == []
+        term = np.sort(rng.choice(40, 5, replace=False))
+        value = index.unit(term, rng.integers(1, 4, 5))
+        own = dict(zip(term.tolist(), value.tolist(), strict=True))
+        cosines = [(sum(w * v.get(t, 0.0) for t, w in own.items()) / size(v), place[e + 1000]) for e, v in enumerate(vectors) if set(v) & set(own)]
+        got = index.nearest(term, value)
+        searched += 1
+        want = sorted((c for c, _ in cosines), reverse=True)[: toxicity.NEIGHBOURS]
+        assert np.allclose([s for s, _ in got], want, atol=1e-6)
+        exact = {e: c for c, e in cosines}
+        assert all(abs(exact[e] - s) < 1e-6 for s, e in got)
+    assert index.opened < searched * index.blocks
+    assert index.nearest(np.zeros(0, np.int64), np.zeros(0)) == []
+
+
+def test_equal_examples_are_voters_in_order():
+    n = 70
+    index = toxicity.Index({"a": 0}, np.ones(1), np.zeros(1), (np.arange(n), np.zeros(n, np.int64), np.ones(n, np.int64)), np.arange(n) % 2, np.arange(n)[::-1], None)
+    got = index.nearest(np.zeros(1, np.int64), np.ones(1))
+    assert [e for _, e in got] == list(range(toxicity.NEIGHBOURS)) and [int(index.ids[e]) for _, e in got] == list(range(toxicity.NEIGHBOURS))
+
+
+def slow_scores(rows, labelled):
+    """Scores of (doc_id, text) rows from {doc_id: label}, by every term of every example."""
+
+    def terms(text):
+        return Counter(t for c in text.split() for t in toxicity.word_terms(c))
+
+    examples = {d: terms(t) for d, t in rows if d in labelled}
+    n, marked = len(examples), sum(labelled[d] for d in examples)
+    there, hits = Counter(t for e in examples.values() for t in e), Counter(t for d, e in examples.items() if labelled[d] for t in e)
+    kept = sorted(t for t, k in there.items() if toxicity.MIN_EXAMPLES <= k <= max(toxicity.COMMON, int(toxicity.COMMON_SHARE * n)))
+    strength, weight = toxicity.term_weights(np.array([there[t] for t in kept], float), np.array([hits[t] for t in kept], float), n, marked)
+    strength, weight = (dict(zip(kept, x.tolist(), strict=True)) for x in (strength, weight))
+
+    def unit(counts):
+        raw = {t: (1 + math.log(k)) * weight[t] for t, k in counts.items() if t in weight}
+        size = math.sqrt(sum(w * w for w in raw.values()))
+        return {t: w / size for t, w in raw.items()}
+
+    vectors = {d: unit(e) for d, e in examples.items()}
+    silent = [d for d, e in examples.items() if not any(strength.get(t, 0) >= 0.5 for t in e)]
+    prior = (sum(labelled[d] for d in silent) + marked / n) / (len(silent) + 1)
+    out = {}
+    for d, text in rows:
+        own = unit(terms(text))
+        near = sorted(((sum(w * v.get(t, 0.0) for t, w in own.items()), labelled[e]) for e, v in vectors.items()), reverse=True)[: toxicity.NEIGHBOURS]
+        weight_sum = sum(s * s for s, _ in near)
+        out[d] = (sum(s * s for s, y in near if y) + toxicity.PRIOR_WEIGHT * prior) / (weight_sum + toxicity.PRIOR_WEIGHT)
+    return out
+
+
+def test_scores_by_brute_force(spark, tiny_dir):
+    docs, labels = read_table(spark, tiny_dir, "documents"), read_table(spark, tiny_dir, "labels")
+    rows = [(r["doc_id"], r["text"]) for r in docs.collect()]
+    learned = {r["doc_id"]: r["toxic"] for r in labels.collect() if zlib.crc32(str(r["doc_id"]).encode()) % 4 != 2}
+    want = slow_scores(rows, learned)
+    got = {r["doc_id"]: r["score"] for r in toxicity.score_held_out(docs, labels).collect()}
+    assert got.keys() == want.keys()
+    # copies among the examples may tie for the last place among the voters, with either label
+    assert sum(abs(got[d] - want[d]) > 1e-5 for d in want) <= len(want) // 50
 
 
 def test_toxicity_held_out(spark):
@@ -76,19 +136,20 @@ def test_toxicity_held_out(spark):
     got = [r for r in toxicity.score_held_out(docs, labels).collect()]
     assert len(got) == docs.count() and all(0 <= r["score"] <= 1 and r["predicted"] == int(r["score"] >= 0.3) for r in got)
     held = [(r["predicted"], truth[r["doc_id"]]) for r in got if r["held_out"] and r["doc_id"] in truth]
-    assert sum(p == t for p, t in held) / len(held) > 0.95
-    assert sum(p for p, t in held if t) / sum(t for _, t in held) > 0.75
+    hits = sum(p for p, t in held if t)
+    assert hits / sum(t for _, t in held) >= 0.9 and hits / sum(p for p, _ in held) >= 0.9
 
 
 def test_toxicity_edges(spark):
-    docs = spark.createDataFrame([(k, "bad word here" if k % 2 else "good word here", "x") for k in range(60)] + [(None, None, "x"), (7, "", "x"), (99, "so bad", "x")], "doc_id bigint, text string, label string")
+    long = "calm words " * 300_000
+    docs = spark.createDataFrame([(k, "bad word here" if k % 2 else "good word here", "x") for k in range(60)] + [(None, None, "x"), (7, "", "x"), (99, "so bad", "x"), (98, long, "x"), (97, long + "bad", "x")], "doc_id bigint, text string, label string")
     labels = spark.createDataFrame([(k, k % 2, 1) for k in range(60)] + [(None, 1, 1), (5, None, 0), (6, 7, 0)], "doc_id bigint, toxic int, quality int")
     index = toxicity.learn(docs, labels)
-    assert set(index.vocabulary) == {"bad"}
+    assert set(index.terms) == {"bad", "good", "goo*", "word", "wor*", "here", "her*"} and len(index.ids) == 60
     got = {r["doc_id"]: r["predicted"] for r in toxicity.score(docs, index).collect()}
-    assert got[99] == 1 and got[None] == 0 and got[2] == 0
+    assert (got[99], got[97], got[98], got[None], got[2]) == (1, 1, 0, 0, 0)
     kept = toxicity.reject(docs, labels)
-    assert kept.columns == docs.columns and kept.count() == 32
+    assert kept.columns == docs.columns and kept.count() == 33
     assert toxicity.score_held_out(docs, labels.limit(0)).where("predicted = 1").count() == 0
     assert toxicity.score_held_out(docs.limit(0), labels).count() == 0
 
@@ -171,18 +232,16 @@ def test_benchmark_edges(spark):
 def test_hot_doc_id_is_one_example(spark):
     docs = spark.createDataFrame([(1, f"bad {k}") for k in range(300)] + [(k, "bad" if k % 2 else "good") for k in range(2, 80)], "doc_id bigint, text string")
     labels = spark.createDataFrame([(k, k % 2, 1) for k in range(1, 80)], "doc_id bigint, toxic int, quality int")
-    assert len(toxicity.learn(docs, labels).labels) == 40
+    assert len(toxicity.learn(docs, labels).labels) == 79
 
 
 def test_all_examples_are_indexed(spark):
     docs = spark.createDataFrame([(k, f"bad word w{k % 9}" if k % 2 else "calm quiet prose") for k in range(60)], "doc_id bigint, text string")
     labels = spark.createDataFrame([(k, k % 2) for k in range(60)], "doc_id bigint, toxic int")
     index = toxicity.learn(docs, labels)
-    assert len(index.marks) == 60 and {"calm", "quiet", "prose", "quie*", "word"} <= set(index.terms)
-    (_, evidence), = toxicity.Scorer(index).score(["a quiet day"])
+    assert len(index.labels) == 60 and {"calm", "quiet", "prose", "quie*", "word"} <= set(index.terms)
+    ((_, evidence),) = toxicity.Scorer(index).score(["a quiet day"])
     assert [e.split(":")[1] for e in evidence.split(",")] == ["0", "0", "0"]
-    import pickle
-
     again = pickle.loads(pickle.dumps(index))
-    assert again.terms == index.terms and again.vocabulary == index.vocabulary
+    assert again.terms == index.terms
     assert toxicity.Scorer(again).score(["a quiet day", "bad"]) == toxicity.Scorer(index).score(["a quiet day", "bad"])
