@@ -120,7 +120,14 @@ def some_lines():
     rng = np.random.default_rng(12)
     base = ["".join("abcdeé fgh"[k] for k in rng.integers(0, 10, rng.integers(20, 60))) for _ in range(40)]
     lines = base + [edited(rng, line, int(n)) for line in base for n in rng.integers(0, 5, 6)]
-    return sorted({line for line in lines if len(line) >= linededup.LEAST})
+    lines += [line[:n] for line in base[:20] for n in (3, 9, 10, 12, 19, 20)] + [line[:n] + "x" for line in base[:20] for n in (9, 11, 18, 19)]
+    return sorted({line for line in lines if line.strip()})
+
+
+def close(a, b, edits=linededup.EDITS):
+    """The distance of two lines that are near, else None."""
+    most = linededup.radius(min(len(a), len(b)), edits)
+    return d if abs(len(a) - len(b)) <= most and (d := distance(a, b)) <= most else None
 
 
 def test_bit_parallel_distance(spark):
@@ -134,21 +141,57 @@ def test_bit_parallel_distance(spark):
             assert r["distance"] == min(distance(r["a"], r["b"]), edits + 1), (r, edits)
 
 
+def joined(spark, lines, edits=linededup.EDITS):
+    docs = spark.createDataFrame([(i, line) for i, line in enumerate(lines)] + [(10_000, lines[0]), (10_001, "short")], "doc_id bigint, text string")
+    name = {r["h1"]: r["line"] for r in linededup.lines_of(docs).collect()}
+    return [(*sorted((name[r["a"]], name[r["b"]])), r["distance"]) for r in linededup.near_links(docs, edits).collect()]
+
+
 def test_edit_join_loses_no_link(spark):
     lines = some_lines()
-    docs = spark.createDataFrame([(i, line) for i, line in enumerate(lines)] + [(1000, lines[0]), (1001, "short")], "doc_id bigint, text string")
-    name = {r["h1"]: r["line"] for r in linededup.lines_of(docs).collect()}
-    for edits in (1, 2):
-        got = {(*sorted((name[r["a"]], name[r["b"]])), r["distance"]) for r in linededup.near_links(docs, edits).collect()}
-        want = {(*sorted((a, b)), d) for k, a in enumerate(lines) for b in lines[:k] if (d := distance(a, b)) <= edits}
-        assert got == want and len(want) > 10
+    for edits in (1, 2, 3):
+        got = joined(spark, lines, edits)
+        want = {(*sorted((a, b)), d) for k, a in enumerate(lines) for b in lines[:k] if (d := close(a, b, edits)) is not None}
+        assert set(got) == want and len(got) == len(want) > 10
+
+
+def classes_of(lines, pairs):
+    at, linked = {line: i for i, line in enumerate(lines)}, {frozenset(p[:2]) for p in pairs}
+    assert all(x in at for p in pairs for x in p[:2])
+    return reach(len(lines), lambda i, j: frozenset((lines[i], lines[j])) in linked)
+
+
+def test_large_keys_are_dealt_out_and_lose_no_class(spark, monkeypatch):
+    lines = some_lines()
+    want = {(*sorted((a, b)), d) for k, a in enumerate(lines) for b in lines[:k] if (d := close(a, b)) is not None}
+    monkeypatch.setattr(linededup, "PART", 2)
+    got = joined(spark, lines)
+    assert set(got) <= want and len(got) == len(set(got)) and classes_of(lines, got) == classes_of(lines, list(want))
+    # links between lines that differ otherwise than in one letter of one place are all there
+    monkeypatch.setattr(linededup, "FAMILY_LENGTH", 0)
+    assert set(joined(spark, lines)) == want
+
+
+def test_many_numbered_lines(spark):
+    lines = [f"this is entry number {k:05d} of a long list" for k in range(5000)]
+    docs = spark.createDataFrame([(k, line) for k, line in enumerate(lines)] + [(9000, "this is entry number xyzzy of a long list")], "doc_id bigint, text string")
+    got = linededup.drop_lines(docs).collect()
+    assert sorted(r["doc_id"] for r in got if r["text"]) == [0, 9000]
+    assert linededup.near_links(docs).count() < 20 * len(lines)  # and not the half million pairs of near lines
+
+
+def test_very_long_lines(spark):
+    line = "ab cd é " * 25_000
+    docs = spark.createDataFrame([(1, line), (2, line[:100] + "x" + line[100:]), (3, line[:-1]), (4, line[5:]), (5, line)], "doc_id bigint, text string")
+    assert sorted(r["doc_id"] for r in linededup.drop_lines(docs).collect() if r["text"]) == [1, 4]
 
 
 def test_drop_lines_by_brute_force(spark, tiny_dir):
     docs = read_table(spark, tiny_dir, "documents").orderBy("doc_id").limit(60)
     rows = sorted((r["doc_id"], r["text"]) for r in docs.collect())
-    lines = [(d, p, x) for d, t in rows for p, x in enumerate(t.split("\n")) if len(x) >= linededup.LEAST]
-    want = reach(len(lines), lambda i, j: abs(len(lines[i][2]) - len(lines[j][2])) <= 2 and (lines[i][2] == lines[j][2] or distance(lines[i][2], lines[j][2]) <= 2) if lines[i][2][:3] == lines[j][2][:3] or lines[i][2][-3:] == lines[j][2][-3:] or lines[i][2] == lines[j][2] else False)
+    lines = [(d, p, x) for d, t in rows for p, x in enumerate(t.split("\n")) if x]
+    same = lambda a, b: a == b or ((a[:3] == b[:3] or a[-3:] == b[-3:]) and close(a, b) is not None)
+    want = reach(len(lines), lambda i, j: same(lines[i][2], lines[j][2]))
     gone = {lines[i][:2] for i in range(len(lines)) if want[i] != i}
     got = {r["doc_id"]: (r["text"], r["n_dropped"]) for r in linededup.drop_lines(docs, stats=True).collect()}
     for d, t in rows:
@@ -165,7 +208,7 @@ def test_drop_lines_edges(spark):
     out = linededup.drop_lines(docs)
     assert out.columns == docs.columns
     got = sorted(((r["doc_id"] if r["doc_id"] is not None else 99), r["text"], r["n_chars"]) if r["text"] is not None else (2, "-", 0) for r in out.collect())
-    assert got == [(0, "x\nx", 3), (1, f"{long}\nx", len(long) + 2), (2, "", 0), (2, "", 0), (2, "-", 0), (3, "", 0), (99, "", 0)]
+    assert got == [(0, "x", 1), (1, long, len(long)), (2, "", 0), (2, "", 0), (2, "-", 0), (3, "", 0), (99, "", 0)]
     assert linededup.drop_lines(docs.limit(0)).count() == 0
 
 
@@ -204,9 +247,9 @@ def test_wide_tree_finds_all_links():
 
 
 def test_short_lines_take_part(spark):
-    rows = [(1, "short one\nA.\nabc"), (2, "short one\nA.\nabd"), (3, "short ones\nabc\nshxrt xne")]
+    rows = [(1, "a short one\nA.\nabc\n\n-"), (2, "a short one\nA.\nabd\n\n"), (3, "a short ones\nabc\na shxrt xne\n-")]
     got = {r["doc_id"]: r["text"] for r in linededup.drop_lines(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()}
-    assert got == {1: "short one\nA.\nabc", 2: "A.\nabd", 3: "shxrt xne"}
+    assert got == {1: "a short one\nA.\nabc\n\n-", 2: "abd\n\n", 3: "a shxrt xne"}
 
 
 def test_classes_and_links_are_returned(spark):
