@@ -1,8 +1,7 @@
 """Toxicity by nearest labelled examples: exact TF-IDF cosine by a block-max inverted index, distance-weighted votes.
 
-Terms are words and word beginnings. Examples of both labels and texts are unit TF-IDF vectors over all terms that are neither
-too rare nor too common among the examples; a term's weight grows with how surely it goes with the label, and no term is
-left out for its label. Examples are laid out in blocks; a term's postings carry the largest weight of each
+Terms are words and word beginnings. Examples of both labels and texts are unit TF-IDF vectors over all terms that are not too rare
+among the examples, nor stop words; a term's weight grows with how surely it goes with the label. Examples are laid out in blocks; a term's postings carry the largest weight of each
 block, blocks are opened by falling upper bound, and the search ends when no unopened block can reach the k-th
 cosine. The nearest examples vote with weights that fall with distance, next to a prior, so scores stay calibrated where little
 speaks for a text. The voters are the evidence.
@@ -12,24 +11,24 @@ from __future__ import annotations
 
 import re
 from array import array
-from collections import Counter
 
 import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from xxhash import xxh3_64_intdigest, xxh3_128_digest
 
 from .common import map_texts, materialize, ship
 from .langid import held_out
 
 #: Bound on the labelled rows that are learned from: those with the smallest hash of doc_id. All rows of smaller tables.
-MAX_EXAMPLES = 10_000
+MAX_EXAMPLES = 5_000
 NEIGHBOURS = 15
 THRESHOLD = 0.3
-BEGINNINGS = (3, 4, 5, 6, 7, 8)
-BLOCK = 32
-FIRST_BLOCKS = 8  # blocks that a search opens at first; then twice as many each time
+BEGINNINGS = (3, 4, 5, 7)
+BLOCK = 128
+FIRST_BLOCKS = 4  # blocks that a search opens at first, to learn how far the others must reach
 MIN_EXAMPLES = 4  # examples that must have a term
-COMMON, COMMON_SHARE = 200, 0.05  # terms of more examples than this number and this share of them are stop words
+COMMON, COMMON_SHARE = 100, 0.03  # terms of more examples than this number and this share are stop words, unless they speak for the label
 Z = 2.0  # standard errors of the lower confidence limit of a term's share of the label
 LIGHT = 0.1  # weight of a term that does not speak for the label, against one that surely does
 PRIOR_WEIGHT = 0.35
@@ -38,12 +37,17 @@ NO_LETTERS = re.compile(r"[\W\d_]+")
 
 
 def word_terms(chunk: str) -> tuple[str, ...]:
-    """Terms of one white-space-free chunk: its letters in lower case, and their beginnings (marked by a star)."""
-    word = chunk if chunk.isalpha() else NO_LETTERS.sub("", chunk)
+    """Terms of one white-space-free chunk: the beginnings of its letters in lower case (marked by a star), shortest first, and all of them."""
+    word = chunk if chunk.isalpha() else chunk[:-1] if chunk[:-1].isalpha() and not chunk[-1].isalnum() else NO_LETTERS.sub("", chunk)
     if not word:
         return ()
     word = word.lower()
-    return (word, *[word[:n] + "*" for n in BEGINNINGS if len(word) > n])
+    return (*[word[:n] + "*" for n in BEGINNINGS if len(word) > n], word)
+
+
+def term_number(term: str) -> int:
+    """The 64-bit name of a term."""
+    return xxh3_64_intdigest(term.encode("utf-8", "surrogatepass"))
 
 
 def term_weights(there: np.ndarray, hits: np.ndarray, total: int, marked: int) -> tuple[np.ndarray, np.ndarray]:
@@ -70,16 +74,17 @@ def expand(start: np.ndarray, size: np.ndarray) -> np.ndarray:
 class Index:
     """Labelled examples as unit vectors, in postings by term, block and example, with each block's largest weight.
 
-    `terms` numbers the terms; `weight` and `strength` are theirs. An example is named by its place in `ids` and `labels`.
+    `terms` are the terms' names, ascending; `weight` and `strength` are theirs. An example is named by its place in `ids` and `labels`.
     """
 
-    def __init__(self, terms: dict[str, int], weight: np.ndarray, strength: np.ndarray, vectors: tuple[np.ndarray, np.ndarray, np.ndarray], labels: np.ndarray, ids: np.ndarray, prior: float | None = None):
-        """vectors: the place of the example, the term and the count of each of their terms, by example."""
+    def __init__(self, terms: np.ndarray, weight: np.ndarray, strength: np.ndarray, vectors: tuple[np.ndarray, np.ndarray, np.ndarray], labels: np.ndarray, ids: np.ndarray, prior: float | None = None, stop: np.ndarray | None = None):
+        """vectors: the place of the example, the term and the count of each of their terms, by example. `stop` names what is no term."""
         self.terms, self.weight, self.strength = terms, weight, strength
+        self.stop = np.zeros(0, np.uint64) if stop is None else stop
         place, term, counts = vectors
-        values = ((1 + np.log(counts)) * weight[term]).astype(np.float32)
-        sizes = np.sqrt(np.bincount(place, values.astype(np.float64) ** 2, len(ids)))
-        values /= np.where(sizes > 0, sizes, 1).astype(np.float32)[place]
+        values = (1 + np.log(counts)) * weight[term]
+        sizes = np.sqrt(np.bincount(place, values**2, len(ids)))
+        values /= np.where(sizes > 0, sizes, 1)[place]
         spoken = np.zeros(len(ids), bool)
         spoken[place[strength[term] >= 0.5]] = True
         if prior is None:  # of examples in which no term speaks for the label
@@ -102,19 +107,11 @@ class Index:
         new = np.flatnonzero((np.diff(term, prepend=-1) != 0) | (np.diff(self.where // BLOCK, prepend=-1) != 0))
         self.runs = np.append(new, len(term)).astype(np.int64)  # where the postings of each (term, block) begin
         self.block = (self.where[new] // BLOCK).astype(np.int32)
-        self.most = np.maximum.reduceat(self.values, new) if len(new) else np.zeros(0, np.float32)
+        self.most = np.maximum.reduceat(self.values, new) if len(new) else np.zeros(0)
         self.starts = np.searchsorted(term[new], np.arange(len(terms) + 1)).astype(np.int64)  # the runs of each term
         self.blocks = -(-len(ids) // BLOCK)
         self.opened = 0  # blocks that searches have opened, for measuring
 
-    def __getstate__(self) -> dict:
-        names = sorted(self.terms, key=self.terms.__getitem__)
-        return self.__dict__ | {"terms": "\n".join(names)}  # terms hold no white space
-
-    def __setstate__(self, state: dict) -> None:
-        self.__dict__.update(state)
-        self.terms = {t: k for k, t in enumerate(state["terms"].split("\n"))} if state["terms"] else {}
-
     def unit(self, term: np.ndarray, counts: np.ndarray) -> np.ndarray:
         """Weights of length 1 of a text's terms."""
         raw = (1 + np.log(counts)) * self.weight[term]
@@ -126,31 +123,33 @@ class Index:
         at = expand(self.starts[term], runs)
         if not len(at):
             return []
-        value, block = np.repeat(value, runs), self.block[at]
-        bounds = np.bincount(block, self.most[at] * value, self.blocks)
-        order = np.argsort(-bounds, kind="stable")
-        order = order[: np.count_nonzero(bounds)]
-        found, cosines, kth, a, step = [], [], 0.0, 0, FIRST_BLOCKS
-        while a < len(order) and bounds[order[a]] * (1 + 1e-9) + 1e-11 >= kth:
-            mark = np.zeros(self.blocks, bool)
-            mark[order[a : a + step]] = True
-            self.opened += min(step, len(order) - a)
-            inside = np.flatnonzero(mark[block])
-            first = self.runs[at[inside]]
-            size = self.runs[at[inside] + 1] - first
-            posts = expand(first, size)
-            here = self.where[posts]
-            sums = np.bincount(here, self.values[posts] * np.repeat(value[inside], size), len(self.ids))
-            near = np.flatnonzero(sums)
-            if len(near) > k:  # equal cosines may differ by rounding: all within it stay
-                near = near[sums[near] >= np.partition(sums[near], -k)[-k] - 1e-11]
-            found.append(near)
-            cosines.append(sums[near])
-            a, step = a + step, 2 * step
-            every = np.concatenate(cosines)
-            kth = np.partition(every, -k)[-k] if len(every) >= k else 0.0
-        near, value = np.concatenate(found), np.round(np.concatenate(cosines), 9)
-        return [(float(value[i]), int(near[i])) for i in np.lexsort((near, -value))[:k] if value[i] > 0]
+        block, each = self.block[at], np.repeat(value, runs)
+        bounds = np.bincount(block, self.most[at] * each, self.blocks)
+        order = np.argsort(-bounds, kind="stable")[: np.count_nonzero(bounds)]
+        near, cosine = self._open(order[:FIRST_BLOCKS], at, block, each, k)
+        kth = np.partition(cosine, -k)[-k] if len(cosine) >= k else 0.0
+        rest = order[FIRST_BLOCKS:]
+        rest = rest[bounds[rest] * (1 + 1e-9) + 1e-11 >= kth]
+        if len(rest):
+            more, also = self._open(rest, at, block, each, k)
+            near, cosine = np.concatenate([near, more]), np.concatenate([cosine, also])
+        cosine = np.round(cosine, 9)
+        return [(float(cosine[i]), int(near[i])) for i in np.lexsort((near, -cosine))[:k] if cosine[i] > 0]
+
+    def _open(self, chosen: np.ndarray, at: np.ndarray, block: np.ndarray, each: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
+        """(examples, cosines) of the nearest `k` in the chosen blocks, and of all as near as the last of them."""
+        self.opened += len(chosen)
+        mark = np.zeros(self.blocks, bool)
+        mark[chosen] = True
+        inside = np.flatnonzero(mark[block])
+        first = self.runs[at[inside]]
+        size = self.runs[at[inside] + 1] - first
+        posts = expand(first, size)
+        sums = np.bincount(self.where[posts], self.values[posts] * np.repeat(each[inside], size), len(self.ids))
+        near = np.flatnonzero(sums)
+        if len(near) > k:  # equal cosines may differ by rounding: all within it stay
+            near = near[sums[near] >= np.partition(sums[near], -k)[-k] - 1e-11]
+        return near, sums[near]
 
     def vote(self, near: list[tuple[float, int]]) -> float:
         """Share of the label among the voters, each with the square of its cosine, and the prior."""
@@ -159,26 +158,39 @@ class Index:
 
 
 class Chunks(dict):
-    """The number of each white-space-free chunk; its terms are `terms[starts[n] : starts[n + 1]]`."""
+    """The number of each white-space-free chunk; its terms are `terms[starts[n] : starts[n + 1]]`: places among the
+    `known` names, of those that are there, or, without any, names. `stop` words are known and count for nothing."""
 
-    def __init__(self, known: dict[str, int]):
+    def __init__(self, known: np.ndarray | None = None, stop: np.ndarray | None = None):
         super().__init__()
-        self.known = known
+        self.known, self.size = None, 0
+        if known is not None:
+            self.known, self.size = {name: k for k, name in enumerate(known.tolist())}, len(known)
+            self.known.update(dict.fromkeys(stop.tolist(), -1))
         self.clear()
 
     def clear(self) -> None:
         super().clear()
-        self.terms, self.starts = array("i"), array("q", [0])
+        self.terms, self.starts = array("Q"), array("q", [0])
+        self.places: dict[str, int | None] = {}
 
     def __missing__(self, chunk: str) -> int:
-        known = self.known
-        self.terms.extend([known[t] for t in word_terms(chunk) if t in known])
+        terms = word_terms(chunk)
+        if self.known is None:
+            self.terms.extend(map(term_number, terms))
+        else:
+            for term in terms:
+                place = self.places[term] if term in self.places else self.places.setdefault(term, self.known.get(term_number(term)))
+                if place is None:  # no example has this beginning often enough, so none has what begins with it
+                    break
+                if place >= 0:
+                    self.terms.append(place)
         self[chunk] = number = len(self.starts) - 1
         self.starts.append(len(self.terms))
         return number
 
     def counted(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """(text, term, count) of the known terms of each text, by text and term."""
+        """(text, term, count) of the terms of each text, by text and term."""
         if len(self) > CACHE_WORDS:
             self.clear()
         parts = [np.fromiter(map(self.__getitem__, text.split()), np.int64) for text in texts]
@@ -186,22 +198,25 @@ class Chunks(dict):
         text = np.repeat(np.arange(len(texts)), list(map(len, parts)))
         starts = np.array(self.starts)
         size = starts[chunk + 1] - starts[chunk]
-        term = np.array(self.terms, np.int64)[expand(starts[chunk], size)]
-        keys, counts = np.unique(np.repeat(text, size) * (len(self.known) + 1) + term, return_counts=True)
-        return *np.divmod(keys, len(self.known) + 1), counts
+        term, text = np.array(self.terms, np.uint64)[expand(starts[chunk], size)], np.repeat(text, size)
+        if self.known is None:
+            order = np.lexsort((term, text))
+            term, text = term[order], text[order]
+            new = np.flatnonzero((np.diff(text, prepend=-1) != 0) | (np.diff(term, prepend=term[:1]) != 0))
+            return text[new], term[new], np.diff(new, append=len(term))
+        keys, counts = np.unique(text * (self.size + 1) + term.astype(np.int64), return_counts=True)
+        return *np.divmod(keys, self.size + 1), counts
 
 
 class Scorer:
     """Scores texts against an index, remembering chunks and scores."""
 
     def __init__(self, index: Index):
-        self.index, self.chunks = index, Chunks(index.terms)
+        self.index, self.chunks = index, Chunks(index.terms, index.stop)
         self.seen: dict[bytes, tuple[float, str]] = {}
 
     def score(self, texts: list[str]) -> list[tuple[float, str]]:
         """(score, evidence: doc_id:label:cosine of the three nearest examples) of each text."""
-        from xxhash import xxh3_128_digest
-
         if len(self.seen) > CACHE_WORDS:
             self.seen.clear()
         names = [xxh3_128_digest(t.encode("utf-8", "surrogatepass")) for t in texts]
@@ -216,41 +231,29 @@ class Scorer:
 
 
 def term_counts(examples: DataFrame) -> DataFrame:
-    """(term, n, hits): examples that have the term, and those of them with the label. Tasks sum before they send."""
+    """(term, n, hits): examples that have the term, and those of them with the label; terms by name. Tasks sum batches before they send."""
 
     def work(batches):
         import pyarrow as pa
 
-        there: Counter = Counter()
-        hits: Counter = Counter()
-
-        def flush():
-            terms = list(there)
-            batch = pa.RecordBatch.from_arrays([pa.array(terms, pa.string()), pa.array([there[t] for t in terms], pa.int64()), pa.array([hits[t] for t in terms], pa.int64())], names=["term", "n", "hits"])
-            there.clear(), hits.clear()
-            return batch
-
+        chunks = Chunks()
         for batch in batches:
-            for text, label in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                own = {t for c in set(text.split()) for t in word_terms(c)}
-                there.update(own)
-                if label:
-                    hits.update(own)
-                if len(there) > CACHE_WORDS:
-                    yield flush()
-        yield flush()
+            text, term, _ = chunks.counted(batch.column(0).to_pylist())
+            names, at = np.unique(term, return_inverse=True)
+            hits = np.bincount(at, batch.column(1).to_numpy(zero_copy_only=False)[text], len(names)).astype(np.int64)
+            yield pa.RecordBatch.from_arrays([pa.array(names.view(np.int64)), pa.array(np.bincount(at, minlength=len(names))), pa.array(hits)], names=["term", "n", "hits"])
 
-    return examples.select("text", "label").mapInArrow(work, "term string, n bigint, hits bigint").groupBy("term").agg(F.sum("n").alias("n"), F.sum("hits").alias("hits"))
+    return examples.select("text", "label").mapInArrow(work, "term bigint, n bigint, hits bigint").groupBy("term").agg(F.sum("n").alias("n"), F.sum("hits").alias("hits"))
 
 
-def term_vectors(examples: DataFrame, terms: dict[str, int]) -> DataFrame:
-    """(doc_id, label, terms, counts) of every example."""
-    shared = examples.sparkSession.sparkContext.broadcast(terms)
+def term_vectors(examples: DataFrame, terms: np.ndarray, stop: np.ndarray) -> DataFrame:
+    """(doc_id, label, terms, counts) of every example; terms by place in `terms`."""
+    shared = examples.sparkSession.sparkContext.broadcast((terms, stop))
 
     def work(batches):
         import pyarrow as pa
 
-        chunks = Chunks(shared.value)
+        chunks = Chunks(*shared.value)
         kinds = (pa.int64(), pa.int32(), pa.list_(pa.int32()), pa.list_(pa.int32()))
         for batch in batches:
             vectors = [chunks.counted([t])[1:] for t in batch.column(0).to_pylist()]
@@ -263,8 +266,8 @@ def term_vectors(examples: DataFrame, terms: dict[str, int]) -> DataFrame:
 def learn(docs: DataFrame, labels: DataFrame, label: str = "toxic", limit: int = MAX_EXAMPLES) -> Index:
     """An index of the labelled rows of `docs`, of at most `limit` labelled doc_ids, smallest hash of doc_id first.
 
-    Examples of both labels are indexed over all terms that MIN_EXAMPLES to COMMON (or COMMON_SHARE) of them have; terms
-    are counted on the cluster. The driver gets the kept terms and one vector per example, both bounded by `limit`.
+    Examples of both labels are indexed over all terms that MIN_EXAMPLES of them have, stop words apart (those of more than COMMON and
+    COMMON_SHARE of them, unless they speak for the label); terms are counted on the cluster. The driver gets the kept terms and one vector per example, both bounded by `limit`.
     Rows without text or label, and labels other than 0 and 1, are left out; of several labels of one doc_id
     the largest counts, of several texts the first in order.
     """
@@ -276,16 +279,18 @@ def learn(docs: DataFrame, labels: DataFrame, label: str = "toxic", limit: int =
     texts = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text").where(F.col("text").isNotNull()).join(F.broadcast(chosen), "doc_id")
     examples = materialize(texts.groupBy("doc_id").agg(F.max("label").alias("label"), F.min("text").alias("text")), "examples")
     total, marked = examples.agg(F.count("*"), F.coalesce(F.sum("label"), F.lit(0))).first()
-    most = max(COMMON, int(COMMON_SHARE * total))
-    counted = term_counts(examples).where(F.col("n").between(MIN_EXAMPLES, most)).toArrow().sort_by("term")
-    strength, weight = term_weights(counted["n"].to_numpy().astype(float), counted["hits"].to_numpy().astype(float), total, marked)
-    terms = {t: k for k, t in enumerate(counted["term"].to_pylist())}
-    del counted
-    table = term_vectors(examples, terms).toArrow().sort_by("doc_id").combine_chunks()
+    counted = term_counts(examples).where(F.col("n") >= MIN_EXAMPLES).toArrow()
+    terms = counted["term"].to_numpy().view(np.uint64)
+    order = np.argsort(terms)
+    there, hits = (counted[c].to_numpy().astype(float)[order] for c in ("n", "hits"))
+    strength, weight = term_weights(there, hits, total, marked)
+    kept = (there <= max(COMMON, int(COMMON_SHARE * total))) | (strength > 0)
+    stop, terms, strength, weight = terms[order][~kept], terms[order][kept], strength[kept], weight[kept]
+    table = term_vectors(examples, terms, stop).toArrow().sort_by("doc_id").combine_chunks()
     sizes = pc.list_value_length(table["terms"]).to_numpy()
     place = np.repeat(np.arange(len(sizes), dtype=np.int32), sizes)
     term, counts = (pc.list_flatten(table[c]).to_numpy() for c in ("terms", "counts"))
-    return Index(terms, weight, strength, (place, term, counts), table["label"].to_numpy().astype(np.int64), table["doc_id"].to_numpy())
+    return Index(terms, weight, strength, (place, term, counts), table["label"].to_numpy().astype(np.int64), table["doc_id"].to_numpy(), stop=stop)
 
 
 def score(docs: DataFrame, index: Index) -> DataFrame:

@@ -57,7 +57,7 @@ def random_index(rng, n=900, terms=40):
     counts = rng.integers(1, 4, len(term))
     weight, strength = rng.random(terms) + 0.5, np.where(np.arange(terms) < 4, 0.8, 0.0)
     vectors = [{int(t): float((1 + np.log(c)) * weight[t]) for t, c in zip(term[place == e], counts[place == e], strict=True)} for e in range(n)]
-    return toxicity.Index({f"t{k}": k for k in range(terms)}, weight, strength, (place, term, counts), rng.integers(0, 2, n), np.arange(n) + 1000, 0.1), vectors
+    return toxicity.Index(np.arange(terms, dtype=np.uint64), weight, strength, (place, term, counts), rng.integers(0, 2, n), np.arange(n) + 1000, 0.1), vectors
 
 
 def test_nearest_examples_are_exact_and_blocks_stay_closed():
@@ -83,7 +83,7 @@ def test_nearest_examples_are_exact_and_blocks_stay_closed():
 
 def test_equal_examples_are_voters_in_order():
     n = 70
-    index = toxicity.Index({"a": 0}, np.ones(1), np.zeros(1), (np.arange(n), np.zeros(n, np.int64), np.ones(n, np.int64)), np.arange(n) % 2, np.arange(n)[::-1], None)
+    index = toxicity.Index(np.zeros(1, np.uint64), np.ones(1), np.zeros(1), (np.arange(n), np.zeros(n, np.int64), np.ones(n, np.int64)), np.arange(n) % 2, np.arange(n)[::-1], None)
     got = index.nearest(np.zeros(1, np.int64), np.ones(1))
     assert [e for _, e in got] == list(range(toxicity.NEIGHBOURS)) and [int(index.ids[e]) for _, e in got] == list(range(toxicity.NEIGHBOURS))
 
@@ -97,9 +97,10 @@ def slow_scores(rows, labelled):
     examples = {d: terms(t) for d, t in rows if d in labelled}
     n, marked = len(examples), sum(labelled[d] for d in examples)
     there, hits = Counter(t for e in examples.values() for t in e), Counter(t for d, e in examples.items() if labelled[d] for t in e)
-    kept = sorted(t for t, k in there.items() if toxicity.MIN_EXAMPLES <= k <= max(toxicity.COMMON, int(toxicity.COMMON_SHARE * n)))
-    strength, weight = toxicity.term_weights(np.array([there[t] for t in kept], float), np.array([hits[t] for t in kept], float), n, marked)
-    strength, weight = (dict(zip(kept, x.tolist(), strict=True)) for x in (strength, weight))
+    often = sorted(t for t, k in there.items() if k >= toxicity.MIN_EXAMPLES)
+    strength, weight = toxicity.term_weights(np.array([there[t] for t in often], float), np.array([hits[t] for t in often], float), n, marked)
+    strength, weight = (dict(zip(often, x.tolist(), strict=True)) for x in (strength, weight))
+    weight = {t: w for t, w in weight.items() if strength[t] > 0 or there[t] <= max(toxicity.COMMON, int(toxicity.COMMON_SHARE * n))}
 
     def unit(counts):
         raw = {t: (1 + math.log(k)) * weight[t] for t, k in counts.items() if t in weight}
@@ -145,7 +146,7 @@ def test_toxicity_edges(spark):
     docs = spark.createDataFrame([(k, "bad word here" if k % 2 else "good word here", "x") for k in range(60)] + [(None, None, "x"), (7, "", "x"), (99, "so bad", "x"), (98, long, "x"), (97, long + "bad", "x")], "doc_id bigint, text string, label string")
     labels = spark.createDataFrame([(k, k % 2, 1) for k in range(60)] + [(None, 1, 1), (5, None, 0), (6, 7, 0)], "doc_id bigint, toxic int, quality int")
     index = toxicity.learn(docs, labels)
-    assert set(index.terms) == {"bad", "good", "goo*", "word", "wor*", "here", "her*"} and len(index.ids) == 60
+    assert index.terms.tolist() == sorted(map(toxicity.term_number, ("bad", "good", "goo*", "word", "wor*", "here", "her*"))) and len(index.ids) == 60
     got = {r["doc_id"]: r["predicted"] for r in toxicity.score(docs, index).collect()}
     assert (got[99], got[97], got[98], got[None], got[2]) == (1, 1, 0, 0, 0)
     kept = toxicity.reject(docs, labels)
@@ -239,9 +240,9 @@ def test_all_examples_are_indexed(spark):
     docs = spark.createDataFrame([(k, f"bad word w{k % 9}" if k % 2 else "calm quiet prose") for k in range(60)], "doc_id bigint, text string")
     labels = spark.createDataFrame([(k, k % 2) for k in range(60)], "doc_id bigint, toxic int")
     index = toxicity.learn(docs, labels)
-    assert len(index.labels) == 60 and {"calm", "quiet", "prose", "quie*", "word"} <= set(index.terms)
+    assert len(index.labels) == 60 and set(map(toxicity.term_number, ("calm", "quiet", "prose", "quie*", "word"))) <= set(index.terms.tolist())
     ((_, evidence),) = toxicity.Scorer(index).score(["a quiet day"])
     assert [e.split(":")[1] for e in evidence.split(",")] == ["0", "0", "0"]
     again = pickle.loads(pickle.dumps(index))
-    assert again.terms == index.terms
+    assert again.terms.tolist() == index.terms.tolist()
     assert toxicity.Scorer(again).score(["a quiet day", "bad"]) == toxicity.Scorer(index).score(["a quiet day", "bad"])
