@@ -17,7 +17,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from xxhash import xxh3_64_intdigest, xxh3_128_digest
 
-from .common import map_texts, materialize, ship
+from .common import map_texts, materialize, runs, ship
 from .langid import held_out
 
 #: Bound on the labelled rows that are learned from: those with the smallest hash of doc_id. All rows of smaller tables.
@@ -32,7 +32,7 @@ COMMON, COMMON_SHARE = 100, 0.03  # terms of more examples than this number and
 Z = 2.0  # standard errors of the lower confidence limit of a term's share of the label
 LIGHT = 0.1  # weight of a term that does not speak for the label, against one that surely does
 PRIOR_WEIGHT = 0.35
-CACHE_WORDS = 300_000
+CACHE_WORDS = 200_000
 NO_LETTERS = re.compile(r"[\W\d_]+")
 
 
@@ -231,17 +231,19 @@ class Scorer:
 
 
 def term_counts(examples: DataFrame) -> DataFrame:
-    """(term, n, hits): examples that have the term, and those of them with the label; terms by name. Tasks sum batches before they send."""
+    """(term, n, hits): examples that have the term, and those of them with the label; terms by name. Tasks sum runs of texts before they send."""
 
     def work(batches):
         import pyarrow as pa
 
         chunks = Chunks()
         for batch in batches:
-            text, term, _ = chunks.counted(batch.column(0).to_pylist())
-            names, at = np.unique(term, return_inverse=True)
-            hits = np.bincount(at, batch.column(1).to_numpy(zero_copy_only=False)[text], len(names)).astype(np.int64)
-            yield pa.RecordBatch.from_arrays([pa.array(names.view(np.int64)), pa.array(np.bincount(at, minlength=len(names))), pa.array(hits)], names=["term", "n", "hits"])
+            texts, labels = batch.column(0).to_pylist(), batch.column(1).to_numpy(zero_copy_only=False)
+            for a, b in runs(texts):
+                text, term, _ = chunks.counted(texts[a:b])
+                names, at = np.unique(term, return_inverse=True)
+                hits = np.bincount(at, labels[a:b][text], len(names)).astype(np.int64)
+                yield pa.RecordBatch.from_arrays([pa.array(names.view(np.int64)), pa.array(np.bincount(at, minlength=len(names))), pa.array(hits)], names=["term", "n", "hits"])
 
     return examples.select("text", "label").mapInArrow(work, "term bigint, n bigint, hits bigint").groupBy("term").agg(F.sum("n").alias("n"), F.sum("hits").alias("hits"))
 
@@ -257,7 +259,7 @@ def term_vectors(examples: DataFrame, terms: np.ndarray, stop: np.ndarray) -> Da
         kinds = (pa.int64(), pa.int32(), pa.list_(pa.int32()), pa.list_(pa.int32()))
         for batch in batches:
             vectors = [chunks.counted([t])[1:] for t in batch.column(0).to_pylist()]
-            columns = (batch.column(2).to_pylist(), batch.column(1).to_pylist(), [v[0] for v in vectors], [v[1] for v in vectors])
+            columns = (batch.column(2).to_pylist(), batch.column(1).to_pylist(), [v[0].astype(np.int32) for v in vectors], [v[1].astype(np.int32) for v in vectors])
             yield pa.RecordBatch.from_arrays([pa.array(c, kind) for c, kind in zip(columns, kinds, strict=True)], names=["doc_id", "label", "terms", "counts"])
 
     return examples.select("text", "label", "doc_id").mapInArrow(work, "doc_id bigint, label int, terms array<int>, counts array<int>")
