@@ -1,8 +1,10 @@
-"""Benchmark decontamination: a BM25 index of test items, every training passage as a query, block-max pruning.
+"""Benchmark decontamination: a BM25 inverted index of test items, every training passage as a query, block-max WAND.
 
 Items are indexed with weights that are shares of the item's own score, so one threshold holds for items of any length.
-Passages are windows of twice the longest item, half overlapping: an item's copy lies whole in one of them. A
-block of items is opened for a passage only if the block's largest weights can reach the threshold; items
+Passages are windows of twice the longest item, half overlapping: an item's copy lies whole in one of them. Items of like length
+stand together in blocks; a term's postings are runs, one a block, with the run's largest weight. A passage's terms are put
+in order of their largest weight, and those before the pivot, which together cannot reach the threshold, bring up no block. A block
+that the others bring up is opened only if the largest weights of all the passage's terms in it reach the threshold; items
 that do reach it are verified by the share of their word shingles that the passage has, question and answer
 apart.
 """
@@ -26,8 +28,8 @@ WIDTH = 5
 BLOCK = 8  # items of a block
 #: Items of one broadcast index; larger benchmarks are taken in several passes.
 ITEMS = 20_000
-#: Entries of the table of block maxima that a worker holds at once.
-TABLE = 30_000_000
+#: Sums of cells by blocks, and postings, that a worker holds at once.
+SUMS = 2_000_000
 CACHE_WORDS = 300_000
 WORD = re.compile(r"[^\W_]+")
 
@@ -72,25 +74,50 @@ class Index:
         for c in coded:
             df[list(set(c))] += 1
         idf = np.log(1 + (n - df + 0.5) / (df + 0.5))
-        self.blocks = max(1, -(-n // BLOCK))
         self.weights: list[dict[int, float]] = []
         for c in coded:
             t, tf = np.unique(c, return_counts=True)
             w = idf[t] * tf * (K1 + 1) / (tf + K1 * (1 - B + B * len(c) / mean))
             self.weights.append(dict(zip(t.tolist(), (w / w.sum()).tolist(), strict=True)))
+        self.place(np.argsort([len(c) for c in coded], kind="stable"))
         self.shingles = [set(grams(c)) for c in coded]
         self.parts = []
         for k in order:
             q, a = ([self.vocabulary[w] for w in p] for p in question_and_answer(items.texts[k]))
             self.parts.append((set(grams(q)), set(grams(a))))
 
-    def table(self, first: int, last: int) -> np.ndarray:
-        """Weight of each term in each item of blocks first to last - 1: terms x blocks x items of a block."""
-        out = np.zeros((len(self.vocabulary), (last - first) * BLOCK), np.float32)
-        for k in range(first * BLOCK, min(last * BLOCK, len(self.weights))):
-            terms = list(self.weights[k])
-            out[terms, k - first * BLOCK] = [w * 1.000001 for w in self.weights[k].values()]
-        return out.reshape(len(self.vocabulary), last - first, BLOCK)
+    def place(self, layout: np.ndarray) -> None:
+        """Postings by term and place in the layout: `item` is the item's number, `weight` its weight, a little more than exact.
+
+        Run r has the postings runs[r] to runs[r + 1] - 1 of one term in one block; the runs of term t are starts[t] to
+        starts[t + 1] - 1, and `names`, ascending, number them by term and block.
+        """
+        self.layout, self.blocks = layout, max(1, -(-len(layout) // BLOCK))
+        term = np.array([t for k in layout for t in self.weights[k]], np.int64)
+        at = np.repeat(np.arange(len(layout)), [len(self.weights[k]) for k in layout])
+        value = np.array([w for k in layout for w in self.weights[k].values()]) * 1.000001
+        order = np.lexsort((at, term))
+        term, self.at, self.weight = term[order], at[order], value[order]
+        name = term * self.blocks + self.at // BLOCK
+        first = np.flatnonzero(np.diff(name, prepend=-1))
+        self.names, self.runs = name[first], np.append(first, len(name))
+        self.block = self.names % self.blocks
+        self.most = np.maximum.reduceat(self.weight, first) if len(first) else np.zeros(0)
+        self.starts = np.searchsorted(self.names, np.arange(len(self.vocabulary) + 1) * self.blocks)
+        self.largest = np.maximum.reduceat(self.most, self.starts[:-1]) if len(first) else np.zeros(0)
+
+
+def expand(start: np.ndarray, size: np.ndarray) -> np.ndarray:
+    """start[0], start[0] + 1, ... size[0] of them, then the same from start[1] on, and so forth."""
+    ends = np.cumsum(size)
+    return np.arange(ends[-1] if len(ends) else 0) + np.repeat(start - (ends - size), size)
+
+
+def portions(sizes: np.ndarray, limit: int):
+    """(first, last) of consecutive pieces whose sizes add up to about `limit`, a larger one by itself."""
+    cuts = np.flatnonzero(np.diff((np.cumsum(sizes) - sizes) // max(1, limit))) + 1
+    edges = [0, *cuts.tolist(), len(sizes)]
+    yield from zip(edges[:-1], edges[1:], strict=True)
 
 
 class Chunks(dict):
@@ -127,17 +154,7 @@ class Matcher:
     def __init__(self, index: Index):
         self.index = index
         self.known = Chunks(index.vocabulary)
-        self.step = max(1, TABLE // max(1, len(index.vocabulary) * BLOCK))
-        self.kept = [(0, t := index.table(0, index.blocks), t.max(axis=2))] if index.blocks <= self.step else None
-
-    def _tables(self):
-        """(first block, weights, largest weights) of all blocks, as many at once as memory allows."""
-        if self.kept is not None:
-            yield from self.kept
-        else:
-            for a in range(0, self.index.blocks, self.step):
-                t = self.index.table(a, min(a + self.step, self.index.blocks))
-                yield a, t, t.max(axis=2)
+        self.opened = self.possible = 0  # blocks opened, and all blocks of all passages, for measuring
 
     def _coded(self, text: str) -> list[int]:
         """Term of each word of a text, -1 for words that no item has."""
@@ -168,32 +185,96 @@ class Matcher:
             return out
         cell, term = np.divmod(pairs, size)
         total = int(cells.sum())
-        stop = np.searchsorted(cell, np.arange(total), side="right")  # where each cell's terms end
-        start = np.concatenate([[0], stop[:-1]])
-        named = np.flatnonzero(stop > start)
         owner = np.repeat(np.arange(len(texts)), cells)
-        alone = np.zeros(total, bool)  # a text's last cell is a window by itself
-        alone[(first_cell + cells - 1)[cells > 0]] = True
-        stop = np.where(alone, stop, np.roll(stop, -1))
-        for base, weights, most in self._tables():
-            sums = np.zeros((total + 1, most.shape[1]), np.float32)
-            sums[named] = np.add.reduceat(most[term], start[named], axis=0)
-            reach = sums[:-1] + np.where(alone[:, None], np.float32(0), sums[1:])
-            c, b = np.nonzero(reach >= REACH)
-            # the opened blocks' items, a bounded number of terms at a time
-            cuts = np.cumsum(stop[c] - start[c]) // 500_000
-            for part in np.split(np.arange(len(c)), np.flatnonzero(np.diff(cuts)) + 1) if len(c) else ():
-                first, many = start[c[part]], (stop - start)[c[part]]
-                begin = np.cumsum(many) - many
-                at = np.repeat(first - begin, many) + np.arange(int(many.sum()))
-                scores = np.add.reduceat(weights[term[at], np.repeat(b[part], many)], begin, axis=0)
-                for i, k in zip(*(x.tolist() for x in np.nonzero(scores >= REACH)), strict=True):
-                    here = int(c[part[i]])
-                    doc = int(owner[here])
-                    word = (here - int(first_cell[doc])) * half
-                    self._verify(coded[doc][word : word + 2 * half], word, (base + int(b[part[i]])) * BLOCK + k, out[doc])
+        last = np.zeros(total, bool)  # a text's last cell is a passage by itself
+        last[(first_cell + cells - 1)[cells > 0]] = True
+        edge = np.searchsorted(cell, np.arange(total + 1))  # where each cell's terms begin
+        essential, weak = self._pivot(cell, term, total)
+        # terms that the cell before has as well: they count once in the passage of both
+        held = np.zeros(len(pairs), bool)
+        before = np.flatnonzero((cell > 0) & ~last[np.maximum(cell, 1) - 1])
+        at = np.searchsorted(pairs, pairs[before] - size)
+        held[before] = pairs[np.minimum(at, len(pairs) - 1)] == pairs[before] - size
+        self.possible += total * self.index.blocks
+        step = max(2, SUMS // self.index.blocks)
+        for a in range(0, total, step - 1):  # the last cell of a step is the first of the next
+            z = min(total, a + step)
+            if z - a < 2 and a > 0:
+                break
+            passage, block = self._reached(cell, term, essential, weak, edge, last, a, z)
+            for here, k in self._scored(passage, block, term, edge, last, held):
+                doc = int(owner[here])
+                word = (here - int(first_cell[doc])) * half
+                self._verify(coded[doc][word : word + 2 * half], word, k, out[doc])
         return out
 
+    def _pivot(self, cell: np.ndarray, term: np.ndarray, total: int) -> tuple[np.ndarray, np.ndarray]:
+        """(which terms of the cells are essential, what the others of each cell can add up to at most).
+
+        An item that reaches the threshold in a passage has half of it from one of the passage's two cells, and there
+        from terms beyond the pivot: those before it add up to less than half of the threshold.
+        """
+        largest = self.index.largest[term]
+        order = np.lexsort((largest, cell))
+        sums = np.cumsum(largest[order])
+        first = np.searchsorted(cell[order], cell[order])
+        within = sums - (sums[first] - largest[order][first])
+        before = np.zeros(len(cell), bool)
+        before[order] = within < REACH / 2 * (1 - 1e-9)
+        return ~before, np.bincount(cell[before], largest[before], total)
+
+    def _reached(self, cell, term, essential, weak, edge, last, a: int, z: int) -> tuple[np.ndarray, np.ndarray]:
+        """(passage, block) where the largest weights can reach the threshold, of the passages from cell `a` to `z` - 1.
+
+        The passage of cell z - 1, unless it is a text's last, is left to the next step, which has the cell after it.
+        """
+        index = self.index
+        own = np.arange(edge[a], edge[z])
+        own = own[essential[own]]
+        runs = index.starts[term[own] + 1] - index.starts[term[own]]
+        sums = np.zeros((z - a) * index.blocks)
+        for p, q in portions(runs, SUMS):
+            at = expand(index.starts[term[own[p:q]]], runs[p:q])
+            sums += np.bincount(np.repeat(cell[own[p:q]] - a, runs[p:q]) * index.blocks + index.block[at], index.most[at], len(sums))
+        sums = sums.reshape(z - a, index.blocks)
+        follows = ~last[a:z, None]
+        follows[-1] = False
+        reach = sums + weak[a:z, None]
+        brought = sums > 0
+        reach[:-1] += np.where(follows[:-1], reach[1:], 0.0)
+        brought[:-1] |= follows[:-1] & (sums[1:] > 0)
+        able = brought & (reach >= REACH)
+        if not last[z - 1]:
+            able[-1] = False
+        passage, block = np.nonzero(able)
+        return passage + a, block
+
+    def _scored(self, passage: np.ndarray, block: np.ndarray, term: np.ndarray, edge: np.ndarray, last: np.ndarray, held: np.ndarray):
+        """(passage, item) whose scores reach the threshold, of the blocks whose largest weights do."""
+        index = self.index
+        start = edge[passage]
+        many = edge[np.where(last[passage], passage + 1, passage + 2)] - start
+        for p, q in portions(many, SUMS // 4):
+            which = np.repeat(np.arange(p, q), many[p:q])
+            at = expand(start[p:q], many[p:q])
+            once = ~held[at] | (at < edge[passage + 1][which])
+            which, at = which[once], at[once]
+            name = term[at] * index.blocks + block[which]
+            run = np.searchsorted(index.names, name)
+            there = index.names[np.minimum(run, len(index.names) - 1)] == name
+            which, run = which[there], run[there]
+            able = np.bincount(which - p, index.most[run], q - p) >= REACH
+            self.opened += int(able.sum())
+            keep = able[which - p]
+            which, run = which[keep], run[keep]
+            size = index.runs[run + 1] - index.runs[run]
+            posts = expand(index.runs[run], size)
+            slot = (np.repeat(which, size) - p) * BLOCK + index.at[posts] % BLOCK
+            scores = np.bincount(slot, index.weight[posts], (q - p) * BLOCK)
+            for i in np.flatnonzero(scores >= REACH).tolist():
+                one = p + i // BLOCK
+                yield int(passage[one]), int(index.layout[int(block[one]) * BLOCK + i % BLOCK])
+
     def _verify(self, window: list[int], at: int, k: int, found: dict[int, tuple]) -> None:
         terms = set(window)
         score = sum(w for t, w in self.index.weights[k].items() if t in terms)
@@ -208,16 +289,14 @@ class Matcher:
             found[k] = (score, overlap, question, answer, at)
 
 
-def item_indexes(benchmark: DataFrame) -> list[Index]:
-    """Indexes of at most ITEMS items each. Items without a word are left out; of items with one item_id each counts."""
+def item_indexes(benchmark: DataFrame):
+    """Indexes of about ITEMS items each, one after another. Items without a word are left out; of items with one item_id each counts."""
     rows = benchmark.select(F.col("item_id").cast("bigint").alias("item_id"), "text").where(F.col("text").isNotNull())
     passes = max(1, -(-rows.count() // ITEMS))
-    out = []
     for k in range(passes):
         part = rows.where(F.pmod(F.xxhash64("text", "item_id"), F.lit(passes)) == k) if passes > 1 else rows
         got = part.orderBy("item_id", "text").collect()
-        out.append(Index(Items([r["item_id"] for r in got], [r["text"] for r in got])))
-    return out
+        yield Index(Items([r["item_id"] for r in got], [r["text"] for r in got]))
 
 
 def matches(docs: DataFrame, benchmark: DataFrame) -> DataFrame:

@@ -220,6 +220,23 @@ def test_benchmark_items_far_into_long_texts():
     assert [sorted(f) for f in found] == [[], [], [], *[[k] for k in range(3) for _ in range(3)]]
 
 
+def test_many_benchmark_items_open_few_blocks():
+    rng = random.Random(11)
+    vocabulary = ["".join(rng.choice("abcdefghij") for _ in range(4)) for _ in range(6000)]
+    words = lambda n: [vocabulary[int(6000 * rng.random() ** 2)] for _ in range(n)]
+    items = [" ".join(words(rng.randint(6, 40))) for _ in range(30_000)]
+    texts = [" ".join([*words(rng.randint(0, 300)), *items[k].split(), *words(rng.randint(0, 300))]) for k in range(0, 30_000, 1000)] + [" ".join(words(500)) for _ in range(10)]
+    matcher = decontam.Matcher(decontam.Index(decontam.Items(list(range(30_000)), items)))
+    got = [set(f) for f in matcher.match(texts)]
+    shingles = [set(decontam.grams(decontam.words(t))) for t in items]
+    want = []
+    for t in texts:
+        there = set(decontam.grams(decontam.words(t)))
+        want.append({k for k, own in enumerate(shingles) if len(own & there) >= 0.8 * len(own)})
+    assert got == want and all(k in found for k, found in zip(range(0, 30_000, 1000), got, strict=False))
+    assert matcher.opened < matcher.possible / 20
+
+
 def test_benchmark_edges(spark):
     docs = spark.createDataFrame([(1, None, "x"), (None, "one two three four five six", "y"), (2, "", None)], "doc_id bigint, text string, item_id string")
     items = spark.createDataFrame([(1, None), (2, ""), (3, "One two three four five six."), (3, "!!")], "item_id bigint, text string")
