@@ -1,9 +1,10 @@
 """SimHash fingerprints of word shingles and their groups within a Hamming radius, by BK-trees.
 
-Two fingerprints within radius r agree on one of r+1 blocks of their bits, and on one of r+1 parts of what is
-left. Fingerprints that agree on such a block and part form a shard; a BK-tree over the shard, whose children
+Two fingerprints within radius r agree on one of r+1 blocks of their bits. Those that agree on the first bits of a block
+form a shard, of about SHARD fingerprints whatever the corpus has: a BK-tree over it, whose children
 are keyed by their integer distance to the parent, is searched by the shard's own fingerprints along the edges
-that the radius allows. Each shard gives a spanning forest of its links, never all pairs.
+that the radius allows. Shards that come out large are dealt anew by whole blocks and parts of the rest, and what is still large is
+searched tree by tree. Each tree gives a spanning forest of its links, never all pairs.
 """
 
 from __future__ import annotations
@@ -16,9 +17,12 @@ from .common import fresh, map_texts, materialize, ship
 from .graph import components
 
 BITS = 64
-LEAF = 96
-SHARD = 4096  # fingerprints of one tree
-QUERIES = 256  # fingerprints searched for at once
+LEAF = 32  # fingerprints of a node that has no children
+SHARD = 1024  # fingerprints that a shard has on average
+TREE = 8192  # fingerprints of one tree at most, about; larger shards have several
+QUERIES = 512  # fingerprints searched for at once
+#: Keys of large shards are broadcast up to this many (16 MB); beyond, they are joined by a shuffle.
+BROADCAST_KEYS = 1_000_000
 
 
 def shingle_hashes(text: str, width: int) -> np.ndarray:
@@ -70,12 +74,20 @@ class Tree:
             far = distances(values[1:], values[:1])[:, 0]
             if not far.any():
                 return
-            for d in np.unique(far).tolist():
-                self.children[d] = Tree(values[1:][far == d], places[1:][far == d])
+            order = np.argsort(far, kind="stable")
+            edges = np.flatnonzero(np.diff(far[order], prepend=-1, append=-1))
+            for s, e in zip(edges[:-1].tolist(), edges[1:].tolist(), strict=True):
+                own = order[s:e] + 1
+                self.children[int(far[order[s]])] = Tree(values[own], places[own])
             self.values, self.places = values[:1], places[:1]
 
-    def search(self, queries: np.ndarray, who: np.ndarray, radius: int):
-        """Yields (places of queries, places of fingerprints) within `radius`; children are entered only if their distance allows it."""
+    def search(self, queries: np.ndarray, who: np.ndarray, radius: int, tally: list[int] | None = None):
+        """Yields (places of queries, places of fingerprints) within `radius`; children are entered only along edges that it allows.
+
+        `tally[0]` counts the pairs that are compared.
+        """
+        if tally is not None:
+            tally[0] += len(queries) * len(self.values)
         near = distances(queries, self.values)
         q, v = np.nonzero(near <= radius)
         if len(q):
@@ -83,36 +95,56 @@ class Tree:
         for d, child in self.children.items():
             go = np.abs(near[:, 0] - d) <= radius
             if go.any():
-                yield from child.search(queries[go], who[go], radius)
+                yield from child.search(queries[go], who[go], radius, tally)
 
 
 def distances(a: np.ndarray, b: np.ndarray) -> np.ndarray:
     """Differing bits of each fingerprint of `a` (rows of words) with each of `b`."""
-    return np.bitwise_count(a[:, None] ^ b[None, :]).sum(axis=2, dtype=np.int64)
+    return np.bitwise_count(a[:, None] ^ b[None, :]).sum(axis=2, dtype=np.int16)
 
 
-def forest(values: np.ndarray, radius: int) -> tuple[np.ndarray, np.ndarray]:
-    """Places (child, root) of a spanning forest of all links within `radius` among the fingerprints of a shard."""
-    root = list(range(len(values)))
+class Forest:
+    """A spanning forest of the links between a tree's fingerprints, and from others that are searched for in it."""
+
+    def __init__(self, values: np.ndarray, radius: int):
+        self.tree, self.radius, self.root = Tree(values, np.arange(len(values))), radius, list(range(len(values)))
+        self.tally = [0]
 
-    def find(i: int) -> int:
+    def find(self, i: int) -> int:
+        root = self.root
         while root[i] != i:
             root[i] = root[root[i]]
             i = root[i]
         return i
 
-    for a in range(0, len(values), SHARD):
-        tree = Tree(values[a : a + SHARD], np.arange(a, min(a + SHARD, len(values))))
-        for b in range(a, len(values), QUERIES):
-            who = np.arange(b, min(b + QUERIES, len(values)))
-            for i, j in tree.search(values[who], who, radius):
-                for x, y in zip(i[i != j].tolist(), j[i != j].tolist(), strict=True):
-                    x, y = find(x), find(y)
+    def add(self, values: np.ndarray, own: int | None = None) -> tuple[np.ndarray, np.ndarray]:
+        """(place among `values`, place in the tree): a link of each that has any; what it links in the tree is one component.
+
+        `own` is the place of the first of `values` in the tree, if they are the tree's: then nothing is given.
+        """
+        first: dict[int, int] = {}
+        for a in range(0, len(values), QUERIES):
+            who = np.arange(a, min(a + QUERIES, len(values)))
+            for i, j in self.tree.search(values[who], who, self.radius, self.tally):
+                for x, y in zip(i.tolist(), j.tolist(), strict=True):
+                    x = first.setdefault(x, y) if own is None else x + own
+                    x, y = self.find(x), self.find(y)
                     if x != y:
-                        root[max(x, y)] = min(x, y)
-    top = np.array([find(i) for i in range(len(values))], np.int64)
-    child = np.flatnonzero(top != np.arange(len(values)))
-    return child, top[child]
+                        self.root[max(x, y)] = min(x, y)
+        return np.array(list(first), np.int64), np.array(list(first.values()), np.int64)
+
+    def edges(self) -> tuple[np.ndarray, np.ndarray]:
+        """Places (child, root) in the tree."""
+        top = np.array([self.find(i) for i in range(len(self.root))], np.int64)
+        child = np.flatnonzero(top != np.arange(len(top)))
+        return child, top[child]
+
+
+def forest(values: np.ndarray, radius: int) -> tuple[np.ndarray, np.ndarray]:
+    """Places (child, root) of a spanning forest of all links within `radius` among the fingerprints."""
+    own = Forest(values, radius)
+    own.add(values, 0)
+    return own.edges()
 
 
 def cuts(width: int, parts: int) -> list[tuple[int, int]]:
@@ -121,55 +153,115 @@ def cuts(width: int, parts: int) -> list[tuple[int, int]]:
     return [(a, b - a) for a, b in zip(edges, edges[1:], strict=False)]
 
 
-def shard_keys(radius: int) -> list:
-    """A column per block and part of the rest: what fingerprints of one shard have in common."""
+def block_of(k: int, radius: int):
+    """(bits of block `k` of radius + 1, its width, the other bits)."""
+    shift, width = cuts(BITS, radius + 1)[k]
+    block = F.shiftrightunsigned("fp", shift).bitwiseAND((1 << width) - 1)
+    low = F.col("fp").bitwiseAND((1 << shift) - 1) if shift else F.lit(0).cast("bigint")
+    high = F.shiftleft(F.shiftrightunsigned("fp", shift + width), shift) if shift + width < BITS else F.lit(0).cast("bigint")
+    return block, width, low.bitwiseOR(high)
+
+
+def shard_keys(radius: int, bits: int) -> list:
+    """A key per block: its first `bits` bits, or all that it has."""
     keys = []
-    for k, (shift, width) in enumerate(cuts(BITS, radius + 1)):
-        block = F.shiftrightunsigned("fp", shift).bitwiseAND((1 << width) - 1)
-        low = F.col("fp").bitwiseAND((1 << shift) - 1) if shift else F.lit(0).cast("bigint")
-        high = F.shiftleft(F.shiftrightunsigned("fp", shift + width), shift) if shift + width < BITS else F.lit(0).cast("bigint")
-        rest = low.bitwiseOR(high)
-        for m, (s, w) in enumerate(cuts(BITS - width, radius + 1)):
-            part = F.shiftrightunsigned(rest, s).bitwiseAND((1 << w) - 1)
-            keys.append(F.xxhash64(F.lit(16 * k + m), block, part))
+    for k in range(radius + 1):
+        block, width, _ = block_of(k, radius)
+        keys.append(F.shiftrightunsigned(block, max(0, width - bits)) * 64 + k)
     return keys
 
 
+def finer_keys(radius: int) -> list:
+    """By block, a key per part of the other bits: the whole block and the part. Of two that agree on a block, and differ in `radius`
+    bits at most, one part is the same."""
+    out = []
+    for k in range(radius + 1):
+        block, width, rest = block_of(k, radius)
+        parts = [F.shiftrightunsigned(rest, s).bitwiseAND((1 << w) - 1) for s, w in cuts(BITS - width, radius + 1)]
+        out.append(F.array(*[F.xxhash64(F.lit(64 * k + m), block, part) for m, part in enumerate(parts)]))
+    return out
+
+
 def links(nodes: DataFrame, radius: int) -> DataFrame:
-    """(a, b): a spanning forest, shard by shard, of the links within `radius`; nodes: rep and fp, both distinct."""
-    ship(nodes.sparkSession)
-    # a shard of one fingerprint links nothing: only keys that occur again are dealt out
-    rows = nodes.select("rep", "fp", F.explode(F.array(*shard_keys(radius))).alias("key"))
-    again = rows.groupBy("key").agg(F.count("*").alias("n")).where("n > 1").select("key")
-    dealt = rows.join(again, "key").repartition("key").sortWithinPartitions("key", "rep")
+    """(a, b): a spanning forest, tree by tree, of the links within `radius`; nodes: rep and fp, both distinct."""
+    n = nodes.count()
+    bits = max(0, (n // SHARD).bit_length())
+    rows = nodes.select("rep", "fp", F.posexplode(F.array(*shard_keys(radius, bits))).alias("block", "key"))
+    large = materialize(rows.groupBy("key").agg(F.count("*").alias("n")).where(F.col("n") > TREE).select("key"), "largeshards")
+    n_large = large.count()
+    if n_large:
+        wanted = F.broadcast(large) if n_large <= BROADCAST_KEYS else large
+        again = F.element_at(F.array(*finer_keys(radius)), F.col("block") + 1)
+        finer = rows.join(wanted, "key", "left_semi").select("rep", "fp", F.explode(again).alias("key"))
+        rows = rows.join(wanted, "key", "left_anti").select("rep", "fp", "key").unionByName(finer)
+    return searched(rows.select("key", F.col("rep").alias("name"), F.col("fp").alias("sign")), radius, 1)
+
+
+def searched(rows: DataFrame, radius: int, words: int) -> DataFrame:
+    """(a, b): a spanning forest, tree by tree, of the links within `radius` of the rows of each key; rows: key, name, and
+    sign (a long, or bytes of `words` longs).
+
+    A key of more than TREE rows has several trees, dealt to as many tasks; all its rows are searched for in each of them, and pass by
+    without being held. A task holds one tree.
+    """
+    ship(rows.sparkSession)
+    sizes = rows.groupBy("key").agg(F.count("*").alias("n")).where("n > 1").select("key", F.ceil(F.col("n") / TREE).cast("int").alias("parts"))
+    sized = rows.join(sizes, "key")
+    # role 0: in the tree and searched for, 1: in the tree, 2: searched for
+    here = F.struct(F.pmod(F.xxhash64("name"), F.col("parts")).cast("int").alias("part"), F.when(F.col("parts") == 1, 0).otherwise(1).alias("role"))
+    there = F.transform(F.sequence(F.lit(0), F.col("parts") - 1), lambda p: F.struct(p.alias("part"), F.lit(2).alias("role")))
+    dealt = sized.select("key", "name", "sign", F.inline(F.when(F.col("parts") == 1, F.array(here)).otherwise(F.concat(F.array(here), there))))
+    dealt = dealt.repartition("key", "part").sortWithinPartitions("key", "part", "role", "name")
 
     def work(batches):
         import pyarrow as pa
 
-        kept_key, kept_rep, kept_fp = None, [], []
+        def sent(a, b):
+            return pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
+
+        def signs(column):
+            if words == 1:
+                return column.to_numpy().view(np.uint64)[:, None]
+            return np.frombuffer(b"".join(column.to_pylist()), np.uint64).reshape(-1, words)
+
+        at, names, values, found = None, [], [], None
 
-        def close():
-            fp, rep = np.concatenate(kept_fp), np.concatenate(kept_rep)
-            child, top = forest(fp[:, None], radius)
-            return pa.RecordBatch.from_arrays([pa.array(rep[child], pa.int64()), pa.array(rep[top], pa.int64())], names=["a", "b"])
+        def planted():  # the tree's rows are all there
+            own = Forest(np.concatenate(values), radius)
+            return own, np.concatenate(names)
 
         for batch in batches:
-            key, rep, fp = (batch.column(batch.schema.names.index(n)).to_numpy() for n in ("key", "rep", "fp"))
-            if not len(key):
+            if not batch.num_rows:
                 continue
-            fp = fp.view(np.uint64)
-            edges = np.concatenate([[0], np.flatnonzero(np.diff(key)) + 1, [len(key)]])
-            for s, e in zip(edges[:-1].tolist(), edges[1:].tolist(), strict=True):
-                if key[s] != kept_key and kept_rep:
-                    yield close()
-                    kept_rep, kept_fp = [], []
-                kept_key = key[s]
-                kept_rep.append(rep[s:e])
-                kept_fp.append(fp[s:e])
-        if kept_rep:
-            yield close()
-
-    return dealt.select("key", "rep", "fp").mapInArrow(work, "a bigint, b bigint")
+            key, part, role, name = (batch.column(batch.schema.names.index(c)).to_numpy() for c in ("key", "part", "role", "name"))
+            sign = signs(batch.column(batch.schema.names.index("sign")))
+            edges = np.flatnonzero((np.diff(key) != 0) | (np.diff(part) != 0) | (np.diff(role) != 0)) + 1
+            for s, e in zip([0, *edges.tolist()], [*edges.tolist(), len(key)], strict=True):
+                if (key[s], part[s]) != at:
+                    if names:
+                        if found is None:
+                            found = planted()
+                            found[0].add(np.concatenate(values), 0)
+                        child, top = found[0].edges()
+                        yield sent(found[1][child], found[1][top])
+                    at, names, values, found = (key[s], part[s]), [], [], None
+                if role[s] < 2:
+                    names.append(name[s:e])
+                    values.append(sign[s:e])
+                elif names:
+                    if found is None:
+                        found = planted()
+                    q, t = found[0].add(sign[s:e])
+                    yield sent(name[s:e][q], found[1][t])
+        if names:
+            if found is None:
+                found = planted()
+                found[0].add(np.concatenate(values), 0)
+            child, top = found[0].edges()
+            yield sent(found[1][child], found[1][top])
+
+    # a row that is searched for finds itself in its own tree
+    return dealt.select("key", "part", "role", "name", "sign").mapInArrow(work, "a bigint, b bigint").where("a <> b")
 
 
 def groups(docs: DataFrame, width: int = 3, radius: int = 2) -> DataFrame:
@@ -257,32 +349,8 @@ def near_links(nodes: DataFrame, similarity: float) -> DataFrame:
     keyed = nodes.select("name", F.explode("keys").alias("key"))
     again = keyed.groupBy("key").agg(F.count("*").alias("n")).where("n > 1").select("key")
     live = materialize(keyed.join(again, "key"), "shards")
-    dealt = live.join(nodes.select("name", "sign"), "name").repartition("key").sortWithinPartitions("key", "name")
     radius = largest_distance(similarity, 64 * SIGN_WORDS)
-
-    def work(batches):
-        import pyarrow as pa
-
-        kept_key, names, signs = None, [], []
-
-        def close():
-            values = np.frombuffer(b"".join(signs), np.uint64).reshape(len(signs), SIGN_WORDS)
-            child, top = forest(values, radius)
-            own = np.array(names, np.int64)
-            return pa.RecordBatch.from_arrays([pa.array(own[child], pa.int64()), pa.array(own[top], pa.int64())], names=["a", "b"])
-
-        for batch in batches:
-            for key, name, sign in zip(*(batch.column(i).to_pylist() for i in range(3)), strict=True):
-                if key != kept_key:
-                    if len(names) > 1:
-                        yield close()
-                    kept_key, names, signs = key, [], []
-                names.append(name)
-                signs.append(sign)
-        if len(names) > 1:
-            yield close()
-
-    return dealt.select("key", "name", "sign").mapInArrow(work, "a bigint, b bigint").distinct()
+    return searched(live.join(nodes.select("name", "sign"), "name").select("key", "name", "sign"), radius, SIGN_WORDS).distinct()
 
 
 def near_groups(docs: DataFrame, width: int = 5, similarity: float = 0.8) -> DataFrame:

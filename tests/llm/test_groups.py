@@ -63,7 +63,7 @@ def test_tree_finds_all_links():
         assert got.tolist() == reach(len(values), lambda i, j, r=radius: (int(values[i]) ^ int(values[j])).bit_count() <= r)
 
 
-def planted(spark, n=60):
+def planted(n=60):
     rng = np.random.default_rng(8)
     values = [int(v) for v in rng.integers(-(2**62), 2**62, n)]
     values += [v ^ m for v in values[:25] for m in (1 << 3, 1 << 63 if v >= 0 else 1 << 60, (1 << 20) | 1)]
@@ -71,14 +71,64 @@ def planted(spark, n=60):
     return sorted(set(values))
 
 
-def test_shards_lose_no_link(spark):
-    values = planted(spark)
-    for radius in (1, 2, 3):
-        nodes = spark.createDataFrame([(v, v) for v in values], "rep bigint, fp bigint")
-        got = {r["node"]: r["root"] for r in components(simhash.links(nodes, radius)).collect()}
+def linked_by(spark, values, radius):
+    nodes = spark.createDataFrame([(v, v) for v in values], "rep bigint, fp bigint")
+    return {r["node"]: r["root"] for r in components(simhash.links(nodes, radius)).collect()}
+
+
+def test_shards_lose_no_link(spark, monkeypatch):
+    values = planted()
+    for radius, shard, tree in ((1, 1024, 8192), (2, 8, 8192), (2, 16, 8), (3, 1024, 8), (2, 1024, 2)):
+        monkeypatch.setattr(simhash, "SHARD", shard)
+        monkeypatch.setattr(simhash, "TREE", tree)  # small ones: shards are dealt anew, and have several trees
         want = reach(len(values), lambda i, j, r=radius: ((values[i] ^ values[j]) % 2**64).bit_count() <= r)
         alone = {v for i, v in enumerate(values) if want.count(want[i]) == 1}
-        assert {v: values[want[i]] for i, v in enumerate(values) if v not in alone} == got
+        assert {v: values[want[i]] for i, v in enumerate(values) if v not in alone} == linked_by(spark, values, radius)
+
+
+def test_trees_compare_few_of_many(spark):
+    """100,000 fingerprints with hot clusters, against a search by single and double bit flips."""
+    rng = np.random.default_rng(21)
+    base = rng.integers(0, 2**64, 90_000, dtype=np.uint64)
+    hot = [b ^ np.uint64(1 << int(i)) ^ np.uint64(1 << int(j)) for b in base[:40] for i, j in rng.integers(0, 64, (250, 2))]
+    values = np.unique(np.concatenate([base, np.array(hot, np.uint64), base[100:200] ^ np.uint64(5 << 40)]))
+    assert len(values) > 98_000
+    at = {int(v): k for k, v in enumerate(values)}
+    root = list(range(len(values)))
+
+    def find(i):
+        while root[i] != i:
+            root[i] = root[root[i]]
+            i = root[i]
+        return i
+
+    flips = [1 << i for i in range(64)]
+    pairs = [a ^ b for k, a in enumerate(flips) for b in flips[:k]]
+    clusters = set(map(int, hot)) | set(map(int, base[:200])) | {int(b) ^ 5 << 40 for b in base[100:200]}
+    for v in clusters:  # random fingerprints are 32 bits apart; only what was planted has neighbours
+        for m in flips + pairs:
+            if (v ^ m) in at:
+                x, y = find(at[v]), find(at[v ^ m])
+                root[max(x, y)] = min(x, y)
+    want = [find(i) for i in range(len(values))]
+    signed = [int(v) for v in values.view(np.int64)]
+    got = linked_by(spark, signed, 2)
+    name = {s: k for k, s in enumerate(signed)}
+    groups = {}
+    for i, w in enumerate(want):
+        groups.setdefault(w, []).append(i)
+    assert {frozenset(g) for g in groups.values() if len(g) > 1} == {frozenset(x) for x in by_root(got, name).values()}
+    shard = np.sort(values)[:4096]
+    own = simhash.Forest(shard[:, None], 2)
+    own.add(shard[:, None], 0)
+    assert own.tree.children and own.tally[0] < len(shard) ** 2 / 2
+
+
+def by_root(got, name):
+    out = {}
+    for node, top in got.items():
+        out.setdefault(top, []).append(name[node])
+    return out
 
 
 def test_simhash_groups_of_a_table(spark, tiny_dir):
