@@ -145,6 +145,20 @@ class Expander:
             return decode_adpcm(payload, block)
         return np.frombuffer(payload[: len(payload) // 2 * 2], "<i2")
 
+    def all(self, files: list[tuple[str, int, int, bytes]]):
+        """(rate, samples) of each of the files (codec, rate, block, payload); blocks of ADPCM are decoded across all files at once."""
+        whole = [k for k, (codec, _, block, payload) in enumerate(files) if codec == "ima_adpcm" and payload and len(payload) % block == 0]
+        blocks = {files[k][2] for k in whole}
+        ready: dict[int, np.ndarray] = {}
+        for block in blocks:
+            own = [k for k in whole if files[k][2] == block]
+            pcm = decode_adpcm(b"".join(files[k][3] for k in own), block)
+            each = 1 + 2 * (block - 4)
+            ends = np.cumsum([len(files[k][3]) // block * each for k in own])
+            ready |= dict(zip(own, np.split(pcm, ends[:-1]), strict=True))
+        for k, (codec, rate, block, payload) in enumerate(files):
+            yield rate, ready[k] if k in ready else self.pcm(codec, block, payload)
+
 
 def half_band(taps: int = 8) -> np.ndarray:
     """Weights of the samples around a midpoint: a sinc under a raised cosine, summing to 1."""
@@ -191,37 +205,43 @@ def store_bytes(docs: DataFrame, codec: str = "mulaw", block: int = UNIT) -> Dat
     return map_texts(docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.col("text")), make, "doc_id bigint, n_bytes bigint, media binary")
 
 
-def read_features(stored: DataFrame) -> DataFrame:
-    """Reads stored files back: digests of what they hold, and features of the samples at twice the rate.
+def read_features(stored: DataFrame, others: tuple[str, ...] = ()) -> DataFrame:
+    """Reads stored files back: digests of what they hold, features of the samples at twice the rate, and the file of these samples
+    as 16-bit PCM (pcm_bytes, pcm_sha256).
 
-    An empty table gives an empty one; repeated rows give equal rows; a null file
+    For each codec of `others`, the same payload is stored as a file of that codec, read back and expanded, and described in the column
+    <codec>_feature. An empty table gives an empty one; repeated rows give equal rows; a null file
     gives nulls; a damaged one is an error.
     """
+    names = ("payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature", "pcm_bytes", "pcm_sha256", *[f"{c}_feature" for c in others])
 
     def make():
         expander, weights = Expander(), half_band()
 
         def handle(part):
-            out = {n: [] for n in ("payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature")}
-            for media in part["media"]:
+            out = {n: [None] * len(part["media"]) for n in names}
+            payloads = {}
+            for i, media in enumerate(part["media"]):
                 if media is None:
-                    for values in out.values():
-                        values.append(None)
                     continue
                 codec, rate, block, payload = unwrap(media)
                 pcm = expander.pcm(codec, block, payload)
-                out["payload_bytes"].append(len(payload))
-                out["payload_sha256"].append(sha256(payload).hexdigest())
-                out["tail_crc32"].append(zlib.crc32(payload[-16:]))
-                out["media_bytes"].append(len(media))
-                out["media_sha256"].append(sha256(media).hexdigest())
-                out["feature"].append(feature_text(pcm, double_rate(pcm, weights), rate))
+                wide = double_rate(pcm, weights)
+                file = wrap(wide.astype("<i2").tobytes(), "pcm", 2 * rate)
+                payloads[i] = payload
+                values = (len(payload), sha256(payload).hexdigest(), zlib.crc32(payload[-16:]), len(media), sha256(media).hexdigest(), feature_text(pcm, wide, rate), len(file), sha256(file).hexdigest())
+                for n, v in zip(names, values, strict=False):
+                    out[n][i] = v
+            for codec in others:
+                files = [unwrap(wrap(p, codec, block=UNIT)) for p in payloads.values()]
+                for i, (rate, pcm) in zip(payloads, expander.all(files), strict=True):
+                    out[f"{codec}_feature"][i] = feature_text(pcm, pcm, rate)
             return {"doc_id": part["doc_id"], "n_bytes": part["n_bytes"]} | out
 
         return handle
 
-    schema = "doc_id bigint, n_bytes bigint, payload_bytes bigint, payload_sha256 string, tail_crc32 bigint, media_bytes bigint, media_sha256 string, feature string"
-    return map_texts(stored.select("doc_id", "n_bytes", "media"), make, schema, text="media")
+    schema = "doc_id bigint, n_bytes bigint, payload_bytes bigint, payload_sha256 string, tail_crc32 bigint, media_bytes bigint, media_sha256 string, feature string, pcm_bytes bigint, pcm_sha256 string"
+    return map_texts(stored.select("doc_id", "n_bytes", "media"), make, schema + "".join(f", {c}_feature string" for c in others), text="media")
 
 
 def resample(stored: DataFrame) -> DataFrame:

@@ -16,7 +16,7 @@ from .tokens import token_counts
 
 
 def op1_telephony_audio(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return media.read_features(media.store_bytes(read_table(spark, sf_dir, "documents"), "mulaw"))
+    return media.read_features(media.store_bytes(read_table(spark, sf_dir, "documents"), "mulaw"), ("alaw", "ima_adpcm"))
 
 
 def op2_line_edit_join(spark: SparkSession, sf_dir: str) -> DataFrame:

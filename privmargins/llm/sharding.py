@@ -100,11 +100,12 @@ def numbered(rows: DataFrame, order: list[str]) -> DataFrame:
     return part.join(F.broadcast(offsets), "part").select(*rows.columns, (F.col("mono") + F.col("shift")).alias("place"))
 
 
-def assign(docs: DataFrame, shards: int = 24) -> DataFrame:
-    """doc_id, size, text_crc32, law, shard, slot and grown_shard of every row.
+def assign(docs: DataFrame, shards: int = 24, keep: list[str] | None = None) -> DataFrame:
+    """doc_id, size, text_crc32, law, shard, slot and grown_shard of every row, and its columns `keep`, as `of_` and their names.
 
     Law `rows`: shard counts differ by one at most. Dimensions are text size, language and source where the table has them; rows
-    of one cell are ordered by size, text checksum and doc_id, so equal texts of a cell stand together. Null
+    of one cell are ordered by size, text checksum and doc_id, so equal texts of a cell stand together. Equal
+    texts of other languages or sources are in other cells, and a cut may fall between equal texts: counts leave no choice. Null
     texts have no bytes, null doc_ids sort first, repeated rows take places one after another, and an empty table gives an
     empty one. grown_shard is null under this law.
     """
@@ -115,9 +116,10 @@ def assign(docs: DataFrame, shards: int = 24) -> DataFrame:
         (F.octet_length(raw) + ROW_BYTES).cast("bigint").alias("size"),
         F.crc32(raw).alias("text_crc32"),
         *[level_of_name(c).alias(f"level_{c}") for c in have],
+        *[F.col(c).alias(f"of_{c}") for c in keep or []],
     )
     levels = [level_of_size(F.col("size")), *[F.col(f"level_{c}") for c in have]]
-    rows = materialize(rows.select("doc_id", "size", "text_crc32", curve_index(levels).alias("curve")), "curve")
+    rows = materialize(rows.select("doc_id", "size", "text_crc32", curve_index(levels).alias("curve"), *[f"of_{c}" for c in keep or []]), "curve")
     total = rows.count()
     placed = numbered(rows, ["curve", "size", "text_crc32", "doc_id"])
     small, more = divmod(total, shards)
@@ -131,20 +133,26 @@ def assign(docs: DataFrame, shards: int = 24) -> DataFrame:
     return (
         placed.withColumn("shard", shard.cast("int"))
         .withColumn("slot", (place - first).cast("bigint"))
-        .select("doc_id", "size", "text_crc32", F.lit("rows").alias("law"), "shard", "slot", F.lit(None).cast("int").alias("grown_shard"))
+        .select("doc_id", "size", "text_crc32", F.lit("rows").alias("law"), "shard", "slot", F.lit(None).cast("int").alias("grown_shard"), *[f"of_{c}" for c in keep or []])
     )
 
 
-def shard_bounds(docs: DataFrame, assigned: DataFrame, columns: list[str]) -> DataFrame:
-    """Smallest and largest value of each column in each shard: what a reader prunes files by.
+def shard_bounds(docs: DataFrame, columns: list[str], shards: int = 24) -> DataFrame:
+    """Rows, and smallest and largest value of each column, of each shard: what a reader prunes files by."""
+    found = assign(docs, shards, columns)
+    return found.groupBy("shard").agg(F.count("*").alias("n_rows"), *[f(f"of_{c}").alias(f"{n}_{c}") for c in columns for n, f in (("min", F.min), ("max", F.max))])
 
-    `assigned` is `assign(docs)`; doc_id joins the two, so rows without one are left out.
-    """
-    both = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), *[F.col(c).alias(f"of_{c}") for c in columns]).join(assigned.select("doc_id", "shard"), "doc_id")
-    return both.groupBy("shard").agg(F.count("*").alias("n_rows"), *[f(f"of_{c}").alias(f"{n}_{c}") for c in columns for n, f in (("min", F.min), ("max", F.max))])
 
+def write_shards(docs: DataFrame, path: str, shards: int = 24) -> None:
+    """Writes all rows and columns of `docs`, each row once, as one folder per shard (`shard=0` and so on), in slot order within each file.
 
-def write_shards(docs: DataFrame, assigned: DataFrame, path: str) -> None:
-    """Writes the rows of `docs` with a doc_id as one folder per shard, in slot order within each file."""
-    keyed = docs.join(assigned.select(F.col("doc_id").alias("shard_doc_id"), "shard", "slot"), F.col("doc_id").cast("bigint") == F.col("shard_doc_id")).drop("shard_doc_id")
-    keyed.repartition("shard").sortWithinPartitions("shard", "slot").drop("slot").write.partitionBy("shard").parquet(path)
+    A column `shard` of the table's own is written as `shard_`, with as many lines below as it takes.
+    """
+    found = assign(docs, shards, docs.columns)
+    names = {c: c for c in docs.columns}
+    for c in docs.columns:
+        while names[c].lower() == "shard" or (names[c] != c and names[c].lower() in {x.lower() for x in docs.columns}):
+            names[c] += "_"
+    rows = found.select("shard", "slot", *[F.col(f"of_{c}") for c in docs.columns])
+    rows = rows.repartition("shard").sortWithinPartitions("shard", "slot").drop("slot")
+    rows.select("shard", *[F.col(f"of_{c}").alias(names[c]) for c in docs.columns]).write.partitionBy("shard").parquet(path)

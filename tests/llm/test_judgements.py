@@ -50,6 +50,36 @@ def test_language_edges(spark):
     assert {r["lang_pred"] for r in langid.predict(docs, nothing).collect()} == {"und"}
 
 
+def test_language_by_document_vectors(spark, tiny_dir):
+    """Every text's own hypervector, bundled gram by gram, against the prototypes."""
+    docs = read_table(spark, tiny_dir, "documents")
+    profiles, codes, letters = langid.Profiles.learn(docs), langid.letter_codes(), langid.letter_vectors().astype(np.int64)
+    texts = [r["text"] for r in docs.limit(40).collect()] + ["", "123", "é", "a" * 50_000]
+    size = letters.shape[1]
+    for text, (lang, share) in zip(texts, profiles.score(texts, codes), strict=True):
+        grams = langid.gram_ids([text], codes)[0].tolist()
+        bundle = np.zeros(size, np.int64)
+        for gram, n in Counter(grams).items():
+            one, rest = np.ones(size, np.int64), gram
+            for turn in range(langid.NGRAM):
+                one *= np.roll(letters[rest % langid.LETTERS], turn)
+                rest //= langid.LETTERS
+            bundle += n * one
+        if not any(c.isalpha() for c in text):
+            assert (lang, share) == ("und", 0.0)
+            continue
+        cosine = profiles.prototypes @ bundle / math.sqrt(size * len(grams))
+        assert profiles.labels[int(cosine.argmax())] == lang
+        assert share == pytest.approx(float(1 / np.exp(langid.SHARPNESS * (cosine - cosine.max())).sum()), abs=1e-4)
+
+
+def test_language_ties_long_texts_and_repeated_rows(spark):
+    docs = spark.createDataFrame([(1, "same text", "b"), (2, "same text", "a"), (3, "the dog " * 100_000, "a"), (3, "the dog " * 100_000, "a")], "doc_id bigint, text string, lang string")
+    got = langid.predict(docs, langid.Profiles.learn(docs.where("doc_id < 3"))).collect()
+    assert len(got) == 4 and {r["lang_pred"] for r in got if r["doc_id"] < 3} == {"a"}
+    assert len({tuple(r) for r in got if r["doc_id"] == 3}) == 1
+
+
 def random_index(rng, n=900, terms=40):
     sizes = rng.integers(0, 6, n)
     place = np.repeat(np.arange(n), sizes)
@@ -173,8 +203,8 @@ def test_shards(spark):
     assert sum(counts) == docs.count() and max(counts) - min(counts) <= 1
     for s in range(24):
         assert sorted(r["slot"] for r in got if r["shard"] == s) == list(range(counts[s]))
-    bounds = sharding.shard_bounds(docs, assigned, ["n_chars", "lang"]).collect()
-    assert len(bounds) == 24
+    bounds = sharding.shard_bounds(docs, ["n_chars", "lang"]).collect()
+    assert len(bounds) == 24 and sum(b["n_rows"] for b in bounds) == docs.count()
     whole = docs.selectExpr("max(n_chars) - min(n_chars)").first()[0]
     spans = sorted(b["max_n_chars"] - b["min_n_chars"] for b in bounds)
     assert spans[12] < whole / 4  # half of the files hold a quarter of the range or less
@@ -187,9 +217,30 @@ def test_shards_edges(spark, tmp_path):
     got = sharding.assign(docs).collect()
     assert sorted((r["size"], r["slot"]) for r in got) == [(8, 0), (8, 0), (10, 0)] and len({r["shard"] for r in got}) == 3
     assert sharding.assign(docs.limit(0)).count() == 0
-    plain = docs.select("doc_id", "text").where("doc_id is not null").distinct()
-    sharding.write_shards(plain, sharding.assign(plain), str(tmp_path / "out"))
-    assert spark.read.parquet(str(tmp_path / "out")).count() == 1
+    sharding.write_shards(docs, str(tmp_path / "out"), 2)
+    back = spark.read.parquet(str(tmp_path / "out"))
+    assert sorted(str(tuple(r)) for r in back.select("doc_id", "text", "shard_").collect()) == sorted(str(tuple(r)) for r in docs.collect())
+    assert back.groupBy("shard").count().count() == 2
+    same = spark.createDataFrame([(4, "a"), (4, "b"), (4, "b"), (5, None)], "doc_id bigint, text string")
+    assert sharding.shard_bounds(same, ["text"], 1).first()["n_rows"] == 4
+
+
+def test_shards_by_brute_force(spark):
+    docs = read_table(spark, "/root/testdata/sf0.01", "documents")
+    levels = docs.select("doc_id", "text", sharding.level_of_name("lang").alias("a"), sharding.level_of_name("source").alias("b")).collect()
+    table, side, rows = sharding.curve_table(3, sharding.BITS), 1 << sharding.BITS, []
+    for x in levels:
+        raw = (x["text"] or "").encode()
+        size = len(raw) + 8
+        level = min(side - 1, max(0, size.bit_length() - 4))
+        rows.append((table[(level * side + x["a"]) * side + x["b"]], size, zlib.crc32(raw), x["doc_id"]))
+    small, more = divmod(len(rows), 24)
+    want, at = {}, 0
+    for shard in range(24):
+        for slot in range(small + (shard < more)):
+            want[sorted(rows)[at][3]] = (shard, slot)
+            at += 1
+    assert {r["doc_id"]: (r["shard"], r["slot"]) for r in sharding.assign(docs, 24).collect()} == want
 
 
 def test_benchmark_items_by_brute_force(spark, tiny_dir):

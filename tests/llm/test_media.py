@@ -75,6 +75,31 @@ def test_whole_table(spark, tiny_dir):
         assert r["media_sha256"] == sha256(media.wrap(payload, "mulaw")).hexdigest()
 
 
+def test_every_codec_and_the_stored_pcm(spark, tiny_dir):
+    docs = read_table(spark, tiny_dir, "documents").limit(30)
+    stored = media.store_bytes(docs)
+    got = {r["doc_id"]: r for r in media.read_features(stored, ("alaw", "ima_adpcm", "pcm")).collect()}
+    files = {r["doc_id"]: bytes(r["media"]) for r in media.resample(stored).collect()}
+    expander = media.Expander()
+    for r in docs.collect():
+        raw = r["text"].encode()
+        payload = raw.ljust(max(1, -(-len(raw) // 192)) * 192)
+        row = got[r["doc_id"]]
+        a, p = media.alaw_table()[np.frombuffer(payload, np.uint8)], np.array(slow_adpcm(payload, 192), np.int16)
+        assert row["alaw_feature"] == media.feature_text(a, a, 8000) and row["ima_adpcm_feature"] == media.feature_text(p, p, 8000)
+        assert (row["pcm_bytes"], row["pcm_sha256"]) == (len(files[r["doc_id"]]), sha256(files[r["doc_id"]]).hexdigest())
+        codec, rate, _, samples = media.unwrap(files[r["doc_id"]])
+        assert (codec, rate) == ("pcm", 16000) and (np.frombuffer(samples, "<i2")[::2] == expander.pcm("mulaw", 1, payload)).all()
+
+
+def test_very_long_and_repeated_texts(spark):
+    text = "é" * 1_500_000
+    docs = spark.createDataFrame([(1, text), (2, text), (2, text), (3, "")], "doc_id bigint, text string")
+    got = media.read_features(media.store_bytes(docs), ("ima_adpcm",)).collect()
+    long = [r for r in got if r["doc_id"] != 3]
+    assert len(got) == 4 and len({tuple(r)[1:] for r in long}) == 1 and long[0]["n_bytes"] == 3_000_000 and long[0]["payload_bytes"] == 3_000_000
+
+
 def test_edge_tables(spark):
     docs = spark.createDataFrame([(1, None, "m"), (None, "é", None), (1, None, "m")], "doc_id bigint, text string, media string")
     stored = media.store_bytes(docs)

@@ -31,4 +31,5 @@ def test_stages_on_nothing_and_on_nulls(spark):
     nulls = spark.createDataFrame([(None, None, None, None, None), (1, None, None, None, None), (1, "", "en", "s", 0)], schema)
     for name, stage in corpus_pipeline.STAGES:
         assert stage(spark, empty, SF).count() == 0, name
-        assert stage(spark, nulls, SF).count() in (2, 3), name
+        # only the near-copy stage drops a row of these: doc_id 1 has two, which stay together; a row without a doc_id stays
+        assert stage(spark, nulls, SF).count() == 3, name
