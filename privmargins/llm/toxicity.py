@@ -21,7 +21,7 @@ from .common import map_texts, materialize, runs, ship
 from .langid import held_out
 
 #: Bound on the labelled rows that are learned from: those with the smallest hash of doc_id. All rows of smaller tables.
-MAX_EXAMPLES = 5_000
+MAX_EXAMPLES = 3_000
 NEIGHBOURS = 15
 THRESHOLD = 0.3
 BEGINNINGS = (3, 4, 5, 7)
@@ -32,17 +32,21 @@ COMMON, COMMON_SHARE = 100, 0.03  # terms of more examples than this number and
 Z = 2.0  # standard errors of the lower confidence limit of a term's share of the label
 LIGHT = 0.1  # weight of a term that does not speak for the label, against one that surely does
 PRIOR_WEIGHT = 0.35
+STOP, UNKNOWN = -1, -2  # places of stop words and of unknown terms
 CACHE_WORDS = 200_000
 NO_LETTERS = re.compile(r"[\W\d_]+")
 
 
 def word_terms(chunk: str) -> tuple[str, ...]:
     """Terms of one white-space-free chunk: the beginnings of its letters in lower case (marked by a star), shortest first, and all of them."""
-    word = chunk if chunk.isalpha() else chunk[:-1] if chunk[:-1].isalpha() and not chunk[-1].isalnum() else NO_LETTERS.sub("", chunk)
-    if not word:
-        return ()
-    word = word.lower()
-    return (*[word[:n] + "*" for n in BEGINNINGS if len(word) > n], word)
+    word = bare(chunk)
+    return (*[word[:n] + "*" for n in BEGINNINGS if len(word) > n], word) if word else ()
+
+
+def bare(chunk: str) -> str:
+    if not chunk.isalpha():
+        chunk = chunk[:-1] if chunk[:-1].isalpha() and not chunk[-1].isalnum() else NO_LETTERS.sub("", chunk)
+    return chunk.lower()
 
 
 def term_number(term: str) -> int:
@@ -166,29 +170,38 @@ class Chunks(dict):
         self.known, self.size = None, 0
         if known is not None:
             self.known, self.size = {name: k for k, name in enumerate(known.tolist())}, len(known)
-            self.known.update(dict.fromkeys(stop.tolist(), -1))
+            self.known.update(dict.fromkeys(stop.tolist(), STOP))
         self.clear()
 
     def clear(self) -> None:
         super().clear()
         self.terms, self.starts = array("Q"), array("q", [0])
-        self.places: dict[str, int | None] = {}
+        self.places: dict[str, int] = {}  # of terms that were asked for; UNKNOWN of those that are not known
 
     def __missing__(self, chunk: str) -> int:
-        terms = word_terms(chunk)
         if self.known is None:
-            self.terms.extend(map(term_number, terms))
-        else:
-            for term in terms:
-                place = self.places[term] if term in self.places else self.places.setdefault(term, self.known.get(term_number(term)))
-                if place is None:  # no example has this beginning often enough, so none has what begins with it
+            self.terms.extend(map(term_number, word_terms(chunk)))
+        elif word := bare(chunk):
+            place, size = 0, len(word)
+            for n in BEGINNINGS:
+                if n >= size or place == UNKNOWN:
                     break
-                if place >= 0:
-                    self.terms.append(place)
+                place = self._place(word[:n] + "*")
+            # no example has an unknown beginning often enough, so none has what begins with it
+            if place != UNKNOWN:
+                self._place(word)
         self[chunk] = number = len(self.starts) - 1
         self.starts.append(len(self.terms))
         return number
 
+    def _place(self, term: str) -> int:
+        place = self.places.get(term)
+        if place is None:
+            place = self.places[term] = self.known.get(term_number(term), UNKNOWN)
+        if place >= 0:
+            self.terms.append(place)
+        return place
+
     def counted(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """(text, term, count) of the terms of each text, by text and term."""
         if len(self) > CACHE_WORDS:
