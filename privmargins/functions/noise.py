@@ -8,7 +8,7 @@ from __future__ import annotations
 import hashlib
 import math
 import secrets
-from dataclasses import dataclass, field
+from dataclasses import dataclass, field, replace
 
 from pyspark.sql import Column
 from pyspark.sql import functions as F
@@ -18,15 +18,26 @@ RESOLUTION = 52  # bits of a uniform draw
 
 @dataclass(frozen=True)
 class NoiseSource:
-    """Where draws come from. `kind`: laplace, geometric (two-sided, for whole numbers) or none."""
+    """Where draws come from. `kind`: laplace, geometric (two-sided, for whole numbers) or none.
+
+    Every measurement draws under a key of its own (`keyed`), made of what is measured and of a release id: fresh for each
+    measurement, unless `release` names it. One who names releases names the `population` (the table and its version) as
+    well, so that no two tables are ever measured with the same draws.
+    """
 
     salt: str = field(default_factory=lambda: secrets.token_hex(16), repr=False)
     kind: str = "laplace"
+    release: str | None = None
+    population: str = ""
 
     def __post_init__(self):
         if self.kind not in ("laplace", "geometric", "none"):
             raise ValueError(f"no noise of kind {self.kind}")
 
+    def keyed(self, key: str) -> NoiseSource:
+        """The same source under a key, whose draws are independent of those under any other."""
+        return replace(self, salt=f"{self.salt}|{key}")
+
     def uniform(self, *names: Column) -> Column:
         """A uniform draw in (0, 1) for a name, never 0, 1/2 or 1."""
         key = F.concat_ws("|", F.lit(self.salt), *[n.cast("string") for n in names])

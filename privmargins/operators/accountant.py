@@ -12,6 +12,10 @@ class BudgetExceeded(RuntimeError):
     pass
 
 
+class AlreadyReleased(RuntimeError):
+    """A measurement was charged before and its values are not at hand: drawing them again would cost again."""
+
+
 def check_epsilon(eps: float) -> float:
     if not eps > 0:
         raise ValueError("epsilon must be positive")
@@ -38,10 +42,15 @@ def composed(eps: float, s: int) -> float:
 
 @dataclass
 class Budget:
-    """A total that releases are charged to, before they read a row. A name is charged once: repeating it is a replay."""
+    """A total that releases are charged to, before they read a row; charges add up.
+
+    A name stands for one measurement: it is charged once, and repeating it gives the stored values, never a new draw. Names
+    are digests of all that a measurement is made of (see `mechanism.release_key`), so a different one has another name.
+    """
 
     total: float
     entries: dict[str, float] = field(default_factory=dict)
+    stored: dict[str, object] = field(default_factory=dict, repr=False)
 
     def __post_init__(self):
         check_epsilon(self.total)
@@ -55,7 +64,7 @@ class Budget:
         return self.total - self.spent
 
     def spend(self, name: str, eps: float) -> bool:
-        """Charges eps; False if this release was charged before; BudgetExceeded if too little is left."""
+        """Charges eps; False if this name was charged before; BudgetExceeded if too little is left."""
         check_epsilon(eps)
         if name in self.entries:
             if self.entries[name] != eps:
@@ -67,6 +76,15 @@ class Budget:
         return True
 
 
+    def once(self, name: str, eps: float, make):
+        """The measurement of this name: made by `make` and charged, or the stored one."""
+        if self.spend(name, eps):
+            self.stored[name] = make()
+        elif name not in self.stored:
+            raise AlreadyReleased(f"{name} was charged before; load the stored values")
+        return self.stored[name]
+
+
 class Ledger(Budget):
     """A budget whose entries are appended to a parquet table; one driver writes it."""
 

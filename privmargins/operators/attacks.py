@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 from itertools import product
 
 import numpy as np
@@ -9,6 +10,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.noise import NoiseSource
+from ..sources.scratch import ship
 from .measures import compared
 
 
@@ -17,18 +19,19 @@ def differencing(before: DataFrame, after: DataFrame) -> DataFrame:
     return compared(before, after).where("t <> r").select("mask", "cell", F.col("t").cast("bigint").alias("before"), F.col("r").cast("bigint").alias("after"))
 
 
-def subset_counts(rows: DataFrame, bit: str, row_id: str, n_queries: int, salt: str) -> DataFrame:
-    """(query, n): exact counts of rows with the bit in random subsets, which hold each row with probability one half.
+def subset_counts(rows: DataFrame, bit: str, row_id: str, n_queries: int, salt: str, block: str | None = None) -> DataFrame:
+    """(query, n), by `block` if that names a column: exact counts of rows with the bit in random subsets, which hold each row with probability one half.
 
     Membership is a hash of query and row, so whoever asks can repeat it. A hash word serves 48 queries at a time.
     """
     words = -(-n_queries // 48)
-    member = rows.select(F.col(bit).cast("bigint").alias("bit"), F.explode(F.sequence(F.lit(0), F.lit(words - 1))).alias("word"), F.col(row_id))
+    by = [block] if block else []
+    member = rows.select(*by, F.col(bit).cast("bigint").alias("bit"), F.explode(F.sequence(F.lit(0), F.lit(words - 1))).alias("word"), F.col(row_id))
     member = member.withColumn("h", F.conv(F.substring(F.md5(F.concat_ws("|", F.lit(salt), "word", row_id)), 1, 12), 16, 10).cast("bigint"))
     sums = [F.sum(F.col("bit") * (F.shiftright("h", j) % 2)).alias(f"q{j}") for j in range(48)]
-    wide = member.groupBy("word").agg(*sums)
+    wide = member.groupBy(*by, "word").agg(*sums)
     pairs = F.array(*[F.struct((F.col("word") * 48 + j).cast("bigint").alias("query"), F.col(f"q{j}").alias("n")) for j in range(48)])
-    return wide.select(F.inline(pairs)).where(F.col("query") < n_queries)
+    return wide.select(*by, F.inline(pairs)).where(F.col("query") < n_queries)
 
 
 def memberships(ids: list[int], n_queries: int, salt: str) -> np.ndarray:
@@ -66,9 +69,42 @@ def exhaustive_candidate(n: int, answers: dict[tuple[int, ...], float], error: f
     return None
 
 
-def noisy_answers(counts: np.ndarray, scale: float, source: NoiseSource, wild: float = 0.0) -> np.ndarray:
-    """Answers with Laplace noise; a share `wild` of them is replaced by something far off."""
-    out = np.array([c + source.number(scale, "answer", i) for i, c in enumerate(counts.tolist())])
-    bad = int(len(out) * wild)
-    out[:bad] = out[:bad] * 3 + 1000
+def noisy_answers(counts: np.ndarray, scale: float, source: NoiseSource, wild: float = 0.0, size: int | None = None, *names: object) -> np.ndarray:
+    """Answers with Laplace noise; each is, with probability `wild`, replaced by any number from 0 to `size` (the largest answer)."""
+    out = np.array([c + source.number(scale, "answer", *names, i) for i, c in enumerate(counts.tolist())])
+    top = float(size if size is not None else counts.max(initial=0))
+    draw = lambda tag, i: 0.5 + 0.5 * math.copysign(1 - math.exp(-abs(x := source.number(1.0, tag, *names, i))), x)  # noqa: E731  uniform
+    for i in range(len(out)):
+        if wild and draw("wild", i) < wild:
+            out[i] = top * draw("value", i)
     return out
+
+
+def enough_queries(n: int) -> int:
+    """Random subset counts that give n bits away: n log^2 n, with binary logarithms."""
+    return math.ceil(n * math.log2(max(2, n)) ** 2)
+
+
+def reconstruct_table(rows: DataFrame, bit: str, row_id: str, scale: float, wild: float, source: NoiseSource, salt: str, size: int = 96) -> DataFrame:
+    """(block, bits, wrong): the attack on a bit of all rows, in blocks of about `size` rows by a hash of the row's id.
+
+    Every block is asked its own random subset counts; the truth is only looked at to count what came out wrong.
+    """
+    ship(rows.sparkSession)
+    n_blocks, n_queries = max(1, -(-rows.count() // size)), enough_queries(size)
+    own = rows.select(F.pmod(F.xxhash64(row_id), F.lit(n_blocks)).alias("block"), F.col(row_id).cast("bigint").alias("id"), F.col(bit).cast("bigint").alias("bit"))
+    asked = subset_counts(own, "bit", "id", n_queries, salt, "block").groupBy("block").agg(F.sort_array(F.collect_list(F.struct("query", "n"))).alias("answers"))
+    told = own.groupBy("block").agg(F.sort_array(F.collect_list(F.struct("id", "bit"))).alias("rows"))  # about `size` rows a block
+
+    def attack(batches):
+        import pyarrow as pa
+
+        for batch in batches:
+            out = []
+            for block, answers, truth in zip(*(batch.column(c).to_pylist() for c in ("block", "answers", "rows")), strict=True):
+                counts, ids = np.array([a["n"] for a in answers], float), [t["id"] for t in truth]
+                found = reconstruct_bits(memberships(ids, len(counts), salt), noisy_answers(counts, scale, source, wild, len(ids), block))
+                out.append((block, len(ids), int((found != np.array([t["bit"] for t in truth])).sum())))
+            yield pa.RecordBatch.from_arrays([pa.array([o[k] for o in out], pa.int64()) for k in range(3)], names=["block", "bits", "wrong"])
+
+    return asked.join(told, "block").repartition("block").mapInArrow(attack, "block bigint, bits bigint, wrong bigint")

@@ -103,6 +103,32 @@ def suppress(table: np.ndarray, threshold: int) -> np.ndarray:
     return hidden
 
 
+def hidden_ranges(table: np.ndarray, hidden: np.ndarray) -> np.ndarray:
+    """(low, high) of each hidden cell, rows x columns x 2, that the shown cells and all line totals leave open; shown cells as they are.
+
+    Ranges of a row's or column's hidden cells are narrowed by one another until nothing moves. A hidden cell whose range is one
+    number is recovered by anyone.
+    """
+    low, high = np.where(hidden, 0.0, table), np.where(hidden, np.inf, table)
+    for _ in range(table.size):
+        before = low.copy(), high.copy()
+        for axis in (0, 1):
+            total = table.sum(axis=axis, keepdims=True)
+            some_low, some_high = low.sum(axis=axis, keepdims=True), high.sum(axis=axis, keepdims=True)
+            with np.errstate(invalid="ignore"):
+                rest = np.where(np.isinf(high), np.where(np.isinf(high).sum(axis=axis, keepdims=True) == 1, np.where(np.isinf(high), 0, high).sum(axis=axis, keepdims=True), np.inf), some_high - high)
+            low, high = np.where(hidden, np.maximum(low, total - rest), low), np.where(hidden, np.minimum(high, total - (some_low - low)), high)
+        if (low == before[0]).all() and (high == before[1]).all():
+            break
+    return np.stack([low, high], axis=2)
+
+
+def rounding_report(table: np.ndarray, rounded: np.ndarray) -> dict[str, float]:
+    """How far rounded cells, row totals, column totals and the grand total are from the true ones, at most."""
+    off = rounded - table
+    return {"cell": float(np.abs(off).max(initial=0)), "row": float(np.abs(off.sum(axis=1)).max(initial=0)), "column": float(np.abs(off.sum(axis=0)).max(initial=0)), "total": float(abs(off.sum()))}
+
+
 def controlled_round(table: np.ndarray, base: int) -> np.ndarray:
     """A two-way table in multiples of `base`, each cell one of its two neighbours, row sums rounded by the same rule.
 
@@ -164,11 +190,12 @@ def tabular_adjust(table: np.ndarray, threshold: int, norm: str = "l1") -> np.nd
             active &= ~below
             x[active] = fixed.ravel()[active]
         return x.reshape(table.shape)
-    from .lp import Term, solve
+    from .lp import Cells, Term, solve
 
     # totals weigh far more than cells, so they are met where that is possible
     eye = np.eye(table.size)[free][:, free]
-    out = solve([Term(lines[:, free], need, "sum", 1000.0), Term(eye, fixed.ravel()[free], "sum", 1.0)], np.arange(int(free.sum()), dtype=np.int64), batch=table.size)
+    totals, cells = Term([], need, "sum", 1000.0, dense=lines[:, free]), Term([], fixed.ravel()[free], "sum", dense=eye)
+    out = solve([totals, cells], Cells(table.size, list(range(int(free.sum())))), batch=table.size)
     x = fixed.ravel().copy()
     x[free] = [out.table.get(i, 0.0) for i in range(int(free.sum()))]
     return x.reshape(table.shape)

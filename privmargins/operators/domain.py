@@ -88,8 +88,15 @@ class Domain:
     def cell_sql(self, duck: bool = False) -> str:
         return " + ".join(f"CAST({(a.duck or a.sql) if duck else a.sql} AS BIGINT) * {1 << self.shifts[a.name]}" for a in self.attributes)
 
+    def described(self) -> list:
+        """What the domain is, for digests: names, expressions and labels."""
+        return [[a.name, a.sql, [str(v) for v in a.labels]] for a in self.attributes]
+
     def encode(self, df: DataFrame, policy: str = "error") -> DataFrame:
-        """`df` with `cell`; a row outside the domain has a null code and is an error, dropped, or counted in cell -1."""
+        """`df` with `cell`; a row outside the domain has a null code and is an error, dropped, or (`other`) counted in cell -1.
+
+        Cell -1 is a count beside the table: histograms hold it, marginals and coefficients leave it out.
+        """
         out = df.withColumn("cell", F.expr(self.cell_sql()))
         if policy == "drop":
             return out.where("cell is not null")

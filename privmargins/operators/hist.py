@@ -31,7 +31,12 @@ def scale_hist(hist: DataFrame, factor: float) -> DataFrame:
 
 def marginal(hist: DataFrame, mask: int) -> DataFrame:
     """(cell, cnt) summed over all cells that agree on the mask; occurring cells only."""
-    return hist.groupBy(F.col("cell").bitwiseAND(F.lit(mask)).alias("cell")).agg(F.sum("cnt").alias("cnt"))
+    return inside(hist).groupBy(F.col("cell").bitwiseAND(F.lit(mask)).alias("cell")).agg(F.sum("cnt").alias("cnt"))
+
+
+def inside(hist: DataFrame) -> DataFrame:
+    """Without the count of the rows outside the domain (cell -1), which has no place in a marginal."""
+    return hist.where("cell >= 0")
 
 
 def marginals(hist: DataFrame, masks: list[int], dense: bool = True) -> DataFrame:
@@ -43,7 +48,8 @@ def marginals(hist: DataFrame, masks: list[int], dense: bool = True) -> DataFram
     spark = hist.sparkSession
     wanted = masks_df(spark, masks)
     out = (
-        hist.crossJoin(F.broadcast(wanted))
+        inside(hist)
+        .crossJoin(F.broadcast(wanted))
         .groupBy("mask", F.col("cell").bitwiseAND(F.col("mask")).alias("cell"))
         .agg(F.sum("cnt").alias("cnt"))
     )
@@ -57,7 +63,7 @@ def marginals_by_sets(df: DataFrame, domain: Domain, masks: list[int], policy: s
 
     Each mask's projected cell is a column; the set that a row belongs to gives the mask.
     """
-    rows = domain.encode(df, policy)
+    rows = inside(domain.encode(df, policy))
     rows = rows.select(*[F.col("cell").bitwiseAND(F.lit(m)).alias(f"p{i}") for i, m in enumerate(masks)])
     sets = [[F.col(f"p{i}")] for i in range(len(masks))]
     cols = [F.col(f"p{i}") for i in range(len(masks))]
@@ -95,7 +101,7 @@ def marginals_by_kernel(df: DataFrame, domain: Domain, masks: list[int], policy:
                 cell |= (there >> j & 1) << b
             yield pa.RecordBatch.from_arrays([pa.array(np.full(len(there), m)), pa.array(cell), pa.array(tables[m][there])], names=["mask", "cell", "cnt"])
 
-    counted = domain.encode(df, policy).select("cell").mapInArrow(work, "mask bigint, cell bigint, cnt bigint")
+    counted = inside(domain.encode(df, policy)).select("cell").mapInArrow(work, "mask bigint, cell bigint, cnt bigint")
     return counted.groupBy("mask", "cell").agg(F.sum("cnt").alias("cnt")).withColumn("mask_order", F.bit_count("mask").cast("bigint"))
 
 

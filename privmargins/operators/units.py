@@ -15,7 +15,9 @@ def cap_rows(df: DataFrame, unit: str, row_id: str, most: int, salt: str) -> Dat
         raise ValueError("a unit keeps at least one row")
     key = F.md5(F.concat_ws("|", F.lit(salt), F.col(row_id).cast("string")))
     place = F.row_number().over(Window.partitionBy(unit).orderBy(key, row_id))
-    return df.withColumn("place_", place).where((F.col("place_") <= most) | F.col(unit).isNull()).drop("place_")
+    # rows without a unit never meet in the window's task; within a unit, Spark keeps the first `most` before it shuffles
+    named = df.where(F.col(unit).isNotNull()).withColumn("place_", place).where(F.col("place_") <= most).drop("place_")
+    return named.unionByName(df.where(F.col(unit).isNull()))
 
 
 def largest_unit(df: DataFrame, unit: str) -> DataFrame:

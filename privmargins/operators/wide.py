@@ -9,12 +9,14 @@ from __future__ import annotations
 from dataclasses import dataclass
 from itertools import combinations
 
-from pyspark.sql import Column, DataFrame
+import numpy as np
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.noise import NoiseSource
-from ..sources.scratch import cut
+from ..sources.scratch import cut, ship
 from .accountant import Budget, check_epsilon
+from .mechanism import measured, release_key
 
 WORD = 62
 Set = tuple[int, ...]
@@ -35,14 +37,6 @@ class BitColumns:
             words.append(" + ".join(parts))
         return cls(tuple(words), len(predicates))
 
-    def parity(self, positions: Set) -> Column:
-        """+1 or -1 by the number of set bits among the positions, over as many words as they touch."""
-        total: Column = F.lit(0)
-        for w in sorted({p // WORD for p in positions}):
-            mask = sum(1 << p % WORD for p in positions if p // WORD == w)
-            total = total + F.bit_count(F.col(f"w{w}").bitwiseAND(F.lit(mask).cast("bigint")))
-        return (1 - 2 * (total % 2)).cast("bigint")
-
     def packed(self, df: DataFrame) -> DataFrame:
         return df.select(*[F.expr(w).cast("bigint").alias(f"w{i}") for i, w in enumerate(self.words)])
 
@@ -55,20 +49,27 @@ def set_name(positions: Set) -> str:
     return ",".join(map(str, positions))
 
 
-def wide_coefficients(df: DataFrame, bits: BitColumns, sets: list[Set], chunk: int = 200) -> DataFrame:
-    """(attrs, chi): rows that agree on all words are counted once, then each set's signed sum is a partial aggregate.
+def wide_coefficients(df: DataFrame, bits: BitColumns, sets: list[Set]) -> DataFrame:
+    """(attrs, chi): rows are read once; a task counts equal rows of a batch, keeps one signed sum per set, and sends those."""
+    ship(df.sparkSession)
+    names = [set_name(s) for s in sets]
+    masks = [[(w, np.uint64(sum(1 << p % WORD for p in s if p // WORD == w))) for w in sorted({p // WORD for p in s})] for s in sets]
+
+    def work(batches):
+        import numpy as np
+        import pyarrow as pa
+
+        sums = np.zeros(len(names), np.int64)
+        for batch in batches:
+            words, counts = np.unique(np.stack([c.to_numpy(zero_copy_only=False).astype(np.uint64) for c in batch.columns], axis=1), axis=0, return_counts=True)
+            for i, own in enumerate(masks):
+                odd = np.zeros(len(counts), np.uint8)
+                for w, mask in own:
+                    odd ^= np.bitwise_count(words[:, w] & mask) & 1
+                sums[i] += counts.sum() - 2 * counts[odd == 1].sum()
+        yield pa.RecordBatch.from_arrays([pa.array(names, pa.string()), pa.array(sums)], names=["attrs", "chi"])
 
-    Sets go into aggregates of `chunk` columns each, so the generated code stays within bounds.
-    """
-    distinct = cut(bits.packed(df).groupBy(*[f"w{i}" for i in range(len(bits.words))]).agg(F.count(F.lit(1)).alias("cnt")), "wide")
-    out = None
-    for a in range(0, len(sets), chunk):
-        part = sets[a : a + chunk]
-        row = distinct.agg(*[F.coalesce(F.sum(F.col("cnt") * bits.parity(s)), F.lit(0).cast("bigint")).alias(f"c{i}") for i, s in enumerate(part)])
-        pairs = F.array(*[F.struct(F.lit(set_name(s)).alias("attrs"), F.col(f"c{i}").alias("chi")) for i, s in enumerate(part)])
-        one = row.select(F.inline(pairs))
-        out = one if out is None else out.unionByName(one)
-    return out
+    return bits.packed(df).mapInArrow(work, "attrs string, chi bigint").groupBy("attrs").agg(F.sum("chi").alias("chi"))
 
 
 def wide_marginals(coef: DataFrame, requested: list[Set], value: str = "chi") -> DataFrame:
@@ -92,8 +93,10 @@ def release_wide(df: DataFrame, bits: BitColumns, requested: list[Set], eps: flo
     source = source or NoiseSource()
     needed = set_closure(requested)
     scale = 2.0 * len(needed) / check_epsilon(eps)
-    if budget is not None:
-        budget.spend("wide", eps)
-    noisy = wide_coefficients(df, bits, needed).select("attrs", (F.col("chi") + source.draw(scale, F.col("attrs"))).alias("value"))
-    shifted = cut(noisy, "widechi").select("attrs", (F.col("value") + F.when(F.col("attrs") == "", F.lit(shift_amount(len(needed), eps, t))).otherwise(F.lit(0.0))).alias("value"))
+    name = release_key("wide", list(bits.words), [list(s) for s in requested], eps, source)
+
+    def make() -> DataFrame:
+        return cut(wide_coefficients(df, bits, needed).select("attrs", (F.col("chi") + source.keyed(name).draw(scale, F.col("attrs"))).alias("value")), "widechi")
+
+    shifted = measured(budget, name, eps, make).select("attrs", (F.col("value") + F.when(F.col("attrs") == "", F.lit(shift_amount(len(needed), eps, t))).otherwise(F.lit(0.0))).alias("value"))
     return wide_marginals(shifted, requested, "value")

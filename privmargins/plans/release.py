@@ -3,19 +3,19 @@
 from __future__ import annotations
 
 import math
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..functions.bits import check_masks, closure, order
+from ..functions.bits import check_masks, closure, order, submasks
 from ..functions.noise import NoiseSource
 from ..operators import lp
 from ..operators.accountant import Budget, check_delta, check_epsilon
 from ..operators.domain import Domain
-from ..operators.hist import as_percent, counted, histogram, marginals
+from ..operators.hist import as_percent, counted, counting_plan, histogram, marginals
 from ..operators.measures import bound_coefficient_lp, bound_marginal_lp, bound_rough, expected_sd
-from ..operators.mechanism import NoisyMeasurements, measure_coefficients, measure_marginals, noise_scale
+from ..operators.mechanism import NoisyMeasurements, measure_by_order, measure_coefficients, measure_marginals, measured, noise_scale, public_cells, release_key
 from ..operators.walsh import LOCAL_BITS, marginals_from_coefficients
 from ..sources.scratch import cut, shared_dir
 
@@ -29,29 +29,74 @@ class Release:
     method: str
     table: dict[int, int] | None = None
     fit: lp.FitResult | None = None
+    requested: list[int] | None = None
+    objective: str | dict | None = None  # of the fit
+    shift: float = 0.0
 
-    def marginal(self, mask: int) -> DataFrame:
-        """Any submask of a requested marginal, at no further cost, from what was released."""
-        own = [m for m in self.measurements.requested if mask & ~m == 0]
+    def __post_init__(self):
+        if self.requested is None:
+            self.requested = self.measurements.requested
+
+    def above(self, mask: int) -> int:
+        """The smallest requested mask over `mask`."""
+        own = [m for m in self.requested if mask & ~m == 0]
         if not own:
             raise ValueError(f"mask {mask} lies under no requested marginal")
+        return min(own, key=lambda m: (order(m), m))
+
+    def marginal(self, mask: int) -> DataFrame:
+        """Any submask of a requested marginal, at no further cost, from what was released."""
+        above = self.above(mask)
         if self.table is not None:
             return table_marginals(self.marginals.sparkSession, self.table, [mask])
-        base = self.marginals.where(F.col("mask") == min(own, key=lambda m: (order(m), m)))
+        base = self.marginals.where(F.col("mask") == above)
         out = base.groupBy(F.col("cell").bitwiseAND(F.lit(mask)).alias("cell")).agg(F.sum("cnt").alias("cnt"))
         return out.select(F.lit(mask).cast("bigint").alias("mask"), F.lit(order(mask)).cast("bigint").alias("mask_order"), "cell", "cnt")
 
     def bound(self, mask: int, delta: float) -> float:
-        """Error that the marginal stays under with probability 1 - delta; smaller masks have smaller bounds."""
-        m = self.measurements
-        if self.method == "marginal_lp":
+        """L1 error that the marginal stays under with probability 1 - delta, whatever the data. ValueError where none is known.
+
+        Fits of the objectives that the printed bounds are about have those; others follow from the same step: the truth is a
+        candidate of the fit, so in the objective's own norm the fit is no farther from the truth than twice the noise.
+        """
+        above, m = self.above(mask), self.measurements
+        if self.method == "exact":
+            return 0.0
+        if m.scale <= 0:
+            raise ValueError("the noise of these measurements is not known")
+        if self.method == "coefficient_lp" and m.by_order is None and self.objective == "max_coef":
+            return bound_coefficient_lp(order(mask), len(m.needed), m.eps, delta)
+        if self.method == "marginal_lp" and self.objective == "max_cell":
             return bound_marginal_lp(order(mask), m.requested, m.eps, delta)
-        return bound_coefficient_lp(order(mask), len(m.needed), m.eps, delta)
+        tail = math.log((len(m.needed) if m.kind == "chi" else sum(1 << order(r) for r in m.needed)) / check_delta(delta))
+        if self.method == "fast":
+            return self.shift + sum(m.scale_of(s) for s in submasks(mask)) * tail
+        if self.method in ("independent", "cells"):
+            return m.scale * tail * (1 << (m.k if self.method == "cells" else order(above)))
+        return bound_fit(m, self.objective, mask, above, tail) + (len(m.needed) if m.kind == "chi" else sum(1 << order(r) for r in m.requested))
 
     def percent(self) -> DataFrame:
         return as_percent(self.marginals)
 
 
+def bound_fit(m: NoisyMeasurements, objective: str | dict, mask: int, above: int, tail: float) -> float:
+    """L1 distance of the marginal of a fitted real table to the truth while no draw exceeds `tail` scales.
+
+    Of a weighted sum of norms, no part is larger than the sum is for the truth, so each part gives a bound.
+    """
+    weights = {objective: 1.0} if isinstance(objective, str) else objective
+    sizes = [1 << order(r) for r in m.requested]
+    cell = max(m.scale_of(s) for s in m.needed) * tail  # a coefficient's draw, a cell's draw, and the mean of a cell's coefficients' draws
+    noise = {"max_coef": tail, "sum_coef": sum(m.scale_of(s) for s in m.needed) * tail, "max_cell": cell, "sum_cell": sum(sizes) * cell, "max_marginal_l1": max(sizes) * cell}
+    if m.by_order is None:
+        noise["max_coef"] = cell
+    total = sum(w * noise[o] for o, w in weights.items())
+    within = {o: noise[o] + total / w for o, w in weights.items() if w > 0}
+    parts = sum(m.scale_of(s) for s in submasks(mask)) if m.by_order is not None else 1 << order(mask)
+    reach = {"max_coef": parts, "sum_coef": 1, "max_cell": 1 << order(above), "sum_cell": 1, "max_marginal_l1": 1}
+    return min(reach[o] * n for o, n in within.items())
+
+
 def table_marginals(spark: SparkSession, table: dict[int, int], masks: list[int]) -> DataFrame:
     hist = spark.createDataFrame([(c, n) for c, n in sorted(table.items())], "cell bigint, cnt bigint")
     return marginals(hist, masks)
@@ -61,7 +106,8 @@ def from_fit(meas: NoisyMeasurements, objective, method: str, lexicographic: lis
     """Fit, round, read off: what an analyst can do with released measurements alone."""
     found = lp.fit(meas, objective, lexicographic)
     table = lp.round_table(found.table)
-    return Release(table_marginals(meas.table.sparkSession, table, meas.requested), meas, method, table, found)
+    first = lexicographic[0] if lexicographic else objective  # whose optimum later ones keep
+    return Release(table_marginals(meas.table.sparkSession, table, meas.requested), meas, method, table, found, objective=first)
 
 
 def release_marginals(df: DataFrame, domain: Domain, requested: list[int], eps: float, fit: str | dict = "max_coef", source: NoiseSource | None = None, budget: Budget | None = None, hist: DataFrame | None = None, lexicographic: list[str] | None = None) -> Release:
@@ -88,14 +134,13 @@ def shift_nonneg(meas: NoisyMeasurements, t: float) -> NoisyMeasurements:
     if meas.kind != "chi":
         raise ValueError("only coefficients can be shifted")
     amount = shift_amount(len(meas.needed), meas.eps, t)
-    table = meas.table.select("mask", (F.col("value") + F.when(F.col("mask") == 0, F.lit(amount)).otherwise(F.lit(0.0))).alias("value"))
-    return NoisyMeasurements(table, "chi", meas.k, meas.requested, meas.needed, meas.scale, meas.eps, meas.allowed)
+    return replace(meas, table=meas.table.select("mask", (F.col("value") + F.when(F.col("mask") == 0, F.lit(amount)).otherwise(F.lit(0.0))).alias("value")))
 
 
 def release_marginals_fast(df: DataFrame, domain: Domain, requested: list[int], eps: float, t: float = 3.0, source: NoiseSource | None = None, budget: Budget | None = None, hist: DataFrame | None = None) -> Release:
     """No linear program and no table of 2^k cells: shift, and build the marginals from the coefficients. Not whole numbers."""
     meas = shift_nonneg(measure_coefficients(df, domain, requested, eps, source, budget, hist=hist), t)
-    return Release(marginals_from_coefficients(meas.table, meas.requested, "value"), meas, "fast")
+    return Release(marginals_from_coefficients(meas.table, meas.requested, "value"), meas, "fast", shift=shift_amount(len(meas.needed), eps, t))
 
 
 def release_independent(df: DataFrame, domain: Domain, requested: list[int], eps: float, source: NoiseSource | None = None, budget: Budget | None = None, hist: DataFrame | None = None) -> Release:
@@ -110,27 +155,28 @@ def release_cells(df: DataFrame, domain: Domain, requested: list[int], eps: floa
     if domain.k > LOCAL_BITS:
         raise ValueError("too many cells to put noise on each")
     source, requested = source or NoiseSource(), check_masks(requested, domain.k)
-    scale = noise_scale("histogram", eps)
-    if budget is not None:
-        budget.spend("cells", eps)
-    spark = df.sparkSession
-    hist = hist if hist is not None else histogram(df, domain)
-    every = spark.range(1 << domain.k).withColumnRenamed("id", "cell").join(hist, "cell", "left")
-    noisy = cut(every.select("cell", (F.coalesce("cnt", F.lit(0)).cast("double") + source.draw(scale, F.col("cell"))).alias("cnt")), "noisycells")
-    whole = (1 << domain.k) - 1
-    meas = NoisyMeasurements(noisy.select(F.lit(whole).cast("bigint").alias("mask"), "cell", F.col("cnt").alias("value")), "cells", domain.k, requested, [whole], scale, eps)
-    return Release(marginals(noisy, requested), meas, "cells")
+    scale, whole = noise_scale("histogram", eps), (1 << domain.k) - 1
+    name = release_key("table", domain, [whole], eps, source)
+
+    def make() -> NoisyMeasurements:
+        counts = hist if hist is not None else histogram(df, domain)
+        every = df.sparkSession.range(1 << domain.k).withColumnRenamed("id", "cell").join(counts, "cell", "left")
+        value = F.coalesce("cnt", F.lit(0)).cast("double") + source.keyed(name).draw(scale, F.col("cell"))
+        noisy = cut(every.select(F.lit(whole).cast("bigint").alias("mask"), "cell", value.alias("value")), "noisycells")
+        return NoisyMeasurements(noisy, "cells", domain.k, [whole], [whole], scale, eps)
+
+    meas = measured(budget, name, eps, make)
+    return Release(marginals(meas.table.select("cell", F.col("value").alias("cnt")), requested), meas, "cells", requested=requested)
 
 
 def release_exact(df: DataFrame, domain: Domain, requested: list[int]) -> Release:
     """No noise: truth, for comparison."""
-    return Release(counted(df, domain, check_masks(requested, domain.k)), None, "exact")
+    requested = check_masks(requested, domain.k)
+    return Release(counted(df, domain, requested), None, "exact", requested=requested)
 
 
 def project_consistent(spark: SparkSession, noisy: DataFrame, domain: Domain, requested: list[int], eps: float, objective: str | dict = "max_cell") -> Release:
-    """Nearest consistent marginals to any noisy ones (mask, cell, value), whatever mechanism made them."""
-    from ..operators.mechanism import public_cells
-
+    """Nearest consistent marginals to any noisy ones (mask, cell, value), whatever mechanism made them; so no bound is known."""
     meas = NoisyMeasurements(noisy, "cells", domain.k, requested, requested, 0.0, eps, public_cells(domain))
     return from_fit(meas, objective, "marginal_lp")
 
@@ -138,20 +184,22 @@ def project_consistent(spark: SparkSession, noisy: DataFrame, domain: Domain, re
 METHODS = ("coefficient", "direct", "cells")
 
 
-def choose_method(domain: Domain, requested: list[int], eps: float, want_integral: bool = True, max_cells: int = 1 << 14) -> list[dict]:
-    """Routes by expected noise per cell, smallest first, from public numbers only.
+def choose_method(domain: Domain, requested: list[int], eps: float, want_integral: bool = True, max_cells: int = 1 << 14, t: float = 3.0) -> list[dict]:
+    """Routes by expected error per cell, smallest first, from public numbers only: the noise's deviation, and the shift of the fast route.
 
     A route with a linear program or a whole table needs the table's cells to be few; the fast route never does.
     """
     requested = check_masks(requested, domain.k)
     small = 1 << domain.k <= max_cells
+    shift = shift_amount(len(closure(requested)), eps, t)
     out = []
     for route in METHODS:
         sd = sum(expected_sd(route, domain.k, requested, m, eps) for m in requested) / len(requested)
         how = {"coefficient": "coefficient_lp" if small and want_integral else "fast", "direct": "marginal_lp" if small else "independent", "cells": "cells"}[route]
         usable = route == "coefficient" or small or (route == "direct" and not want_integral)
-        out.append({"route": route, "method": how, "sd": sd, "usable": usable})
-    return sorted(out, key=lambda r: (not r["usable"], r["sd"]))
+        added = sum(shift / (1 << order(m)) for m in requested) / len(requested) if how == "fast" else 0.0
+        out.append({"route": route, "method": how, "sd": sd, "error": sd + added, "usable": usable})
+    return sorted(out, key=lambda r: (not r["usable"], r["error"]))
 
 
 def plan_release(spark: SparkSession, domain: Domain, requested: list[int], eps: float, delta: float = 0.05, t: float = 3.0, budget: Budget | None = None) -> DataFrame:
@@ -188,38 +236,21 @@ class Transcript:
 
 
 class Session:
-    """Questions one at a time: each is charged on its own; the same question gets the stored answer again."""
+    """Questions one at a time: each is charged on its own; the same question gets the stored answer again. Rows are read once."""
 
     def __init__(self, df: DataFrame, domain: Domain, budget: Budget, source: NoiseSource | None = None):
-        self.hist, self.df, self.domain, self.budget = histogram(df, domain), df, domain, budget
+        if counting_plan(domain.k, [(1 << domain.k) - 1]) != "cells":
+            raise ValueError("too many cells to keep; name the questions in a Transcript")
+        self.hist, self.df, self.domain, self.budget = cut(histogram(df, domain), "session"), df, domain, budget
         self.source, self.answers = source or NoiseSource(), {}
 
     def ask(self, mask: int, eps: float) -> DataFrame:
         if mask not in self.answers:
-            meas = measure_marginals(self.df, self.domain, [mask], eps, self.source, self.budget, name=f"ask-{mask}", hist=self.hist)
+            meas = measure_marginals(self.df, self.domain, [mask], eps, self.source, self.budget, hist=self.hist)
             self.answers[mask] = meas.table.select("mask", F.bit_count("mask").cast("bigint").alias("mask_order"), "cell", F.col("value").alias("cnt"))
         return self.answers[mask]
 
 
-def release_by_order(df: DataFrame, domain: Domain, requested: list[int], eps_by_order: dict[int, float], source: NoiseSource | None = None, budget: Budget | None = None) -> NoisyMeasurements:
-    """Coefficients measured with a budget of their own per order, so low orders can be kept sharper; the sum is spent.
-
-    Masks of each order are one measurement; order 0 goes with order 1.
-    """
-    requested, source = check_masks(requested, domain.k), source or NoiseSource()
-    needed = closure(requested)
-    parts = {o: [m for m in needed if max(1, order(m)) == o] for o in sorted({max(1, order(m)) for m in needed})}
-    if set(parts) - set(eps_by_order):
-        raise ValueError(f"no budget for orders {sorted(set(parts) - set(eps_by_order))}")
-    total = sum(check_epsilon(eps_by_order[o]) for o in parts)
-    if budget is not None:
-        budget.spend("by_order", total)
-    from ..operators.mechanism import public_cells
-    from ..operators.walsh import coefficients
-
-    exact = coefficients(histogram(df, domain), needed)
-    scale = F.lit(0.0)
-    for o, masks in parts.items():
-        scale = F.when(F.greatest(F.lit(1), F.bit_count("mask")) == o, F.lit(noise_scale("chi", eps_by_order[o], len(masks)))).otherwise(scale)
-    noisy = cut(exact.select("mask", (F.col("chi").cast("double") + source.draw(scale, F.col("mask"))).alias("value")), "byorder")
-    return NoisyMeasurements(noisy, "chi", domain.k, requested, needed, math.nan, total, public_cells(domain))
+def release_by_order(df: DataFrame, domain: Domain, requested: list[int], eps_by_order: dict[int, float], fit: str | dict = "max_coef", source: NoiseSource | None = None, budget: Budget | None = None) -> Release:
+    """Budgets by order, linear program, rounding. Residuals of coefficients count in units of their own scales."""
+    return from_fit(measure_by_order(df, domain, requested, eps_by_order, source, budget), fit, "coefficient_lp")

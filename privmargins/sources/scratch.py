@@ -2,12 +2,16 @@
 
 from __future__ import annotations
 
+import os
 import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
 
+REPO = os.path.dirname(os.path.dirname(os.path.dirname(os.path.abspath(__file__))))
+#: Tables that this driver has cut, by application.
+_MADE: dict[str, list[str]] = {}
 #: Folders of local sessions that name none, by application.
 _LOCAL: dict[str, str] = {}
 
@@ -24,9 +28,27 @@ def shared_dir(spark: SparkSession) -> str:
     return named.rstrip("/")
 
 
+def ship(spark: SparkSession) -> None:
+    """Lets Python workers import this package wherever the driver was started from."""
+    env = spark.sparkContext.environment
+    paths = env.get("PYTHONPATH", "").split(os.pathsep)
+    if REPO not in paths:
+        env["PYTHONPATH"] = os.pathsep.join([REPO, *filter(None, paths)])
+
+
+def clean(spark: SparkSession) -> int:
+    """Deletes the tables that this session has cut, and says how many. Frames that read them must be done with."""
+    made = _MADE.pop(spark.sparkContext.applicationId, [])
+    for path in made:
+        p = spark._jvm.org.apache.hadoop.fs.Path(path)
+        p.getFileSystem(spark._jsc.hadoopConfiguration()).delete(p, True)
+    return len(made)
+
+
 def cut(df: DataFrame, tag: str) -> DataFrame:
-    """Writes a table once and reads it back."""
+    """Writes a table once and reads it back; `clean` deletes it."""
     path = f"{shared_dir(df.sparkSession)}/{tag}-{uuid.uuid4().hex}"
+    _MADE.setdefault(df.sparkSession.sparkContext.applicationId, []).append(path)
     schema = df.schema
     df.write.parquet(path)
     return df.sparkSession.read.schema(schema).parquet(path)

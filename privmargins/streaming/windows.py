@@ -1,6 +1,6 @@
 """Releases over a stream: counts per public window, one release per closed window, its noise drawn once.
 
-A window is released when the watermark closes it. A replayed batch finds the window in the ledger and reuses what was
+A window is released when the watermark closes it. A replayed batch finds its folder and leaves what was
 stored: drawing again would let noise be averaged away.
 """
 
@@ -9,10 +9,11 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..functions.bits import check_masks, closure
+from ..functions.bits import check_masks, closure, masks_df, sign
 from ..functions.noise import NoiseSource
 from ..operators.accountant import Budget
 from ..operators.domain import Domain
+from ..operators.mechanism import release_key
 from ..operators.walsh import marginals_from_coefficients
 from ..plans.release import shift_amount
 
@@ -43,50 +44,66 @@ def windows_per_event(window_s: int, slide_s: int | None) -> int:
 
 
 class WindowReleaser:
-    """A sink for closed windows: `release` is what foreachBatch calls.
+    """A sink for closed windows: `release` is what foreachBatch calls; all windows of a batch are one job.
 
     eps is per window and event; with `overlap` windows an event, each window gets eps / overlap. A budget, if given, is
     charged eps per window (releases compose by sums). With `disjoint_units`, which is right only when a unit's rows lie in
     one window, the largest window is charged once.
+
+    Which windows have rows at all discloses something: `calendar`, the public starts of all windows ("yyyy-MM-dd HH:mm:ss"),
+    has each of them released, empty ones too, once a later window closes or `finish` is called. Windows that are not on it are left out.
     """
 
-    def __init__(self, domain: Domain, requested: list[int], eps: float, path: str, t: float = 3.0, source: NoiseSource | None = None, budget: Budget | None = None, overlap: int = 1, disjoint_units: bool = False):
+    def __init__(self, domain: Domain, requested: list[int], eps: float, path: str, t: float = 3.0, source: NoiseSource | None = None, budget: Budget | None = None, overlap: int = 1, disjoint_units: bool = False, calendar: list[str] | None = None):
         self.domain, self.requested = domain, check_masks(requested, domain.k)
         self.needed = closure(self.requested)
         self.eps, self.path, self.t = eps / overlap, path, t
         self.source, self.budget, self.disjoint = source or NoiseSource(), budget, disjoint_units
+        self.key = release_key("window", domain, self.requested, self.eps, self.source)
+        self.calendar = None if calendar is None else sorted(calendar)
         self.done: set[str] = set()
 
     def release(self, batch: DataFrame, epoch: int) -> None:
         spark = batch.sparkSession
-        starts = [r[0] for r in batch.select(F.date_format("window_start", "yyyy-MM-dd HH:mm:ss")).distinct().collect()]
-        for start in sorted(starts):
-            if start in self.done or self._stored(spark, start):
-                continue
-            if self.budget is not None:
-                self.budget.spend("all windows" if self.disjoint else f"window {start}", self.eps)
-            self._one(batch.where(F.date_format("window_start", "yyyy-MM-dd HH:mm:ss") == start), start)
-            self.done.add(start)
-
-    def _folder(self, start: str) -> str:
-        return f"{self.path}/window={start.replace(' ', 'T').replace(':', '-')}"
-
-    def _stored(self, spark: SparkSession, start: str) -> bool:
-        p = spark._jvm.org.apache.hadoop.fs.Path(f"{self._folder(start)}/_SUCCESS")
+        folder = f"{self.path}/epoch={epoch}"
+        if self._stored(spark, folder):  # a replayed batch: what was drawn stands
+            self.done |= {r["window_start"] for r in spark.read.parquet(folder).select("window_start").distinct().collect()}
+            return
+        cells = batch.select(F.date_format("window_start", "yyyy-MM-dd HH:mm:ss").alias("window_start"), "cell", "cnt")
+        starts = {r["window_start"] for r in cells.select("window_start").distinct().collect()}
+        if self.calendar is not None:
+            last = max(starts, default="")
+            starts = {s for s in self.calendar if s <= last}
+        self._write(cells, sorted(starts - self.done), folder)
+
+    def finish(self, spark: SparkSession) -> None:
+        """Releases what is left of the calendar as empty, when no more rows can come."""
+        folder = f"{self.path}/epoch=-1"
+        if self.calendar is not None and not self._stored(spark, folder):
+            self._write(spark.createDataFrame([], "window_start string, cell bigint, cnt bigint"), [s for s in self.calendar if s not in self.done], folder)
+
+    def _stored(self, spark: SparkSession, folder: str) -> bool:
+        p = spark._jvm.org.apache.hadoop.fs.Path(f"{folder}/_SUCCESS")
         return p.getFileSystem(spark._jsc.hadoopConfiguration()).exists(p)
 
-    def _one(self, cells: DataFrame, start: str) -> None:
-        from ..operators.walsh import coefficients
-
-        exact = coefficients(cells.select("cell", "cnt"), self.needed)
+    def _write(self, cells: DataFrame, starts: list[str], folder: str) -> None:
+        spark = cells.sparkSession
+        for start in starts:
+            if self.budget is not None:
+                self.budget.spend(f"{self.key} all windows" if self.disjoint else f"{self.key} window {start}", self.eps)
         scale = 2.0 * len(self.needed) / self.eps
         shift = shift_amount(len(self.needed), self.eps, self.t)
-        noisy = exact.select("mask", (F.col("chi") + self.source.draw(scale, F.lit(start), F.col("mask")) + F.when(F.col("mask") == 0, F.lit(shift)).otherwise(F.lit(0.0))).alias("value"))
-        out = marginals_from_coefficients(noisy, self.requested, "value").withColumn("window_start", F.lit(start))
-        out.coalesce(1).write.mode("overwrite").parquet(self._folder(start))
+        masks = masks_df(spark, self.needed)
+        wanted = spark.createDataFrame([(s,) for s in starts], "window_start string").crossJoin(F.broadcast(masks))
+        sums = cells.crossJoin(F.broadcast(masks)).groupBy("window_start", "mask").agg(F.sum(F.col("cnt") * sign(F.col("mask"), F.col("cell"))).alias("chi"))
+        exact = wanted.join(sums, ["window_start", "mask"], "left")
+        draw = self.source.keyed(self.key).draw(scale, F.col("window_start"), F.col("mask"))
+        noisy = exact.select("window_start", "mask", (F.coalesce("chi", F.lit(0)) + draw + F.when(F.col("mask") == 0, F.lit(shift)).otherwise(F.lit(0.0))).alias("value"))
+        marginals_from_coefficients(noisy, self.requested, "value", ["window_start"]).write.mode("overwrite").parquet(folder)
+        self.done |= set(starts)
 
     def read(self, spark: SparkSession) -> DataFrame:
-        return spark.read.parquet(f"{self.path}/window=*")
+        return spark.read.option("basePath", self.path).parquet(f"{self.path}/epoch=*").drop("epoch")
 
 
 def run_to_end(windowed: DataFrame, sink: WindowReleaser, checkpoint: str) -> None:

@@ -6,8 +6,10 @@ Registered queries use a public salt, so that a SQL engine can draw the same noi
 from __future__ import annotations
 
 import math
+import time
 import uuid
 from collections.abc import Callable
+from dataclasses import dataclass
 
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession
@@ -16,17 +18,18 @@ from pyspark.sql import functions as F
 from .functions.bits import closure, cells_df, closure_df, i_way, masks_df, maximal, order, submasks
 from .functions.noise import NoiseSource, laplace_sql, rounded
 from .operators import attacks, baselines, hist, lp, measures, mechanism, synthetic, units, walsh, wide
-from .operators.accountant import Budget, composed, group_epsilon
+from .operators.accountant import Budget, group_epsilon
 from .operators.cube import Cube, release_cube
-from .operators.domain import Domain
+from .operators.domain import Attribute, Domain
 from .plans import fixtures as fx
 from .plans import release as rel
 from .plans.fixtures import Fixture
+from .sources.scratch import ship
 from .sources.tables import load
 from .streaming import windows
 
 EPS, DELTA, T, SALT, DIGITS = 1.0, 0.05, 3.0, "s42", 4
-SOURCE = NoiseSource(SALT)
+SOURCE = NoiseSource(SALT, release="public")
 NONE = NoiseSource(SALT, "none")
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -74,9 +77,16 @@ def chi_sql(f: Fixture, masks: list[int], source: str | None = None) -> str:
         FROM {values_sql([(m,) for m in masks], "mask")} m LEFT JOIN {source or hist_sql(f)} h ON true GROUP BY mask)"""
 
 
+def keyed(kind: str, f: Fixture, masks: list[int], eps: object = EPS, source: NoiseSource = SOURCE) -> str:
+    """What a measurement's draws are salted with."""
+    return f"{SALT}|{mechanism.release_key(kind, f.domain, sorted(set(masks)), eps, source)}"
+
+
 def noisy_chi_sql(f: Fixture, masks: list[int], eps: float = EPS, shift: float = 0.0, source: str | None = None) -> str:
-    noise = laplace_sql(SALT, 2.0 * len(masks) / eps, "mask")
-    return f"(SELECT mask, chi + {noise} + CASE WHEN mask = 0 THEN {shift} ELSE 0 END AS value FROM {chi_sql(f, masks, source)})"
+    """Noisy coefficients of the closure of the requested masks."""
+    needed = closure(masks)
+    noise = laplace_sql(keyed("chi", f, masks, eps), 2.0 * len(needed) / eps, "mask")
+    return f"(SELECT mask, chi + {noise} + CASE WHEN mask = 0 THEN {shift} ELSE 0 END AS value FROM {chi_sql(f, needed, source)})"
 
 
 def fast_sql(f: Fixture, masks: list[int], eps: float = EPS, t: float = T, source: str | None = None) -> str:
@@ -84,11 +94,11 @@ def fast_sql(f: Fixture, masks: list[int], eps: float = EPS, t: float = T, sourc
     subs = values_sql([(m, s) for m in masks for s in submasks(m)], "mask, sub")
     shift = 4.0 * t * len(needed) ** 2 / eps
     return f"""SELECT c.mask, CAST(bit_count(c.mask) AS BIGINT) AS mask_order, c.cell, round(sum(value * (1 - 2 * (bit_count(sub & c.cell) % 2))) / pow(2, bit_count(c.mask)), {DIGITS}) + 0.0 AS cnt
-        FROM {values_sql(mask_cells(masks), "mask, cell")} c JOIN {subs} s ON c.mask = s.mask JOIN {noisy_chi_sql(f, needed, eps, shift, source)} n ON s.sub = n.mask GROUP BY 1, 2, 3"""
+        FROM {values_sql(mask_cells(masks), "mask, cell")} c JOIN {subs} s ON c.mask = s.mask JOIN {noisy_chi_sql(f, masks, eps, shift, source)} n ON s.sub = n.mask GROUP BY 1, 2, 3"""
 
 
 def noisy_cells_sql(f: Fixture, masks: list[int], eps: float = EPS) -> str:
-    return f"SELECT mask, CAST(bit_count(mask) AS BIGINT) AS mask_order, cell, round(cnt + {laplace_sql(SALT, 2.0 * len(masks) / eps, 'mask', 'cell')}, {DIGITS}) + 0.0 AS cnt FROM {counts_sql(f, masks)}"
+    return f"SELECT mask, CAST(bit_count(mask) AS BIGINT) AS mask_order, cell, round(cnt + {laplace_sql(keyed('cells', f, masks, eps), 2.0 * len(masks) / eps, 'mask', 'cell')}, {DIGITS}) + 0.0 AS cnt FROM {counts_sql(f, masks)}"
 
 
 NO_VIOLATIONS = "SELECT CAST(0 AS BIGINT) AS violations"
@@ -124,9 +134,27 @@ def lp_checks(true: DataFrame, r: rel.Release) -> list[bool]:
         r.fit.status == "optimal" and r.fit.gap <= 1e-5 * max(1.0, r.fit.value),
         all(g == 0 for g in gaps),
         all(e <= r.bound(m, DELTA) for m, e in errors.items()),
+        no_farther(true, r),
     ]
 
 
+def no_farther(true: DataFrame, r: rel.Release) -> bool:
+    """In its own norm, the fit is no farther from the measurements than the truth is, and at most twice that from the truth."""
+    meas = r.measurements
+    term = lp.term_for(meas, r.objective)
+    counts = {(x["mask"], x["cell"]): x["cnt"] for x in true.collect()}
+    if meas.kind == "chi":
+        over = {m: min((t for t in meas.requested if m & ~t == 0), key=order) for m in meas.needed}
+        exact = {m: sum(n * (1 - 2 * ((m & c).bit_count() % 2)) for (t, c), n in counts.items() if t == over[m]) for m in meas.needed}
+        truth = np.array([exact[m] for m, _ in term.functionals], float)
+    else:
+        truth = np.array([counts[f] for f in term.functionals], float)
+    cells = np.array(sorted(r.fit.table), np.int64)
+    fitted = term.rows(cells) @ np.array([r.fit.table[c] for c in sorted(r.fit.table)]) if len(cells) else np.zeros(len(truth))
+    d = measures.fit_guarantee(truth.tolist(), term.target.tolist(), fitted.tolist(), "max")
+    return d["fit_to_noisy"] <= d["noise"] + 1e-4 and d["fit_to_truth"] <= d["twice_noise"] + 1e-4
+
+
 # --- W1, W2: all pairs, one marginal -----------------------------------------------------------------------------
 
 PAIRS = i_way(5, 2)
@@ -147,13 +175,13 @@ for tag, fixture, masks in (("w1_orders_all_2way", fx.F1, PAIRS), ("w2_lineitem_
         return shown(rel.release_independent(f.rows(spark, d), f.domain, m, EPS, SOURCE).marginals)
 
 
-@register("w1_orders_all_2way_noisy_coef", f"SELECT mask, round(value / {2.0**2.5!r}, {DIGITS}) + 0.0 AS phi FROM {noisy_chi_sql(fx.F1, closure(PAIRS))}")
+@register("w1_orders_all_2way_noisy_coef", f"SELECT mask, round(value / {2.0**2.5!r}, {DIGITS}) + 0.0 AS phi FROM {noisy_chi_sql(fx.F1, PAIRS)}")
 def _noisy_coef(spark, d):
     meas = mechanism.measure_coefficients(fx.F1.rows(spark, d), fx.F1.domain, PAIRS, EPS, SOURCE)
     return meas.table.select("mask", rounded(walsh.phi(F.col("value"), 5), DIGITS).alias("phi"))
 
 
-for tag, fixture, masks, method in (("w1_orders_all_2way_lp", fx.F1, PAIRS, "coefficient"), ("w2_lineitem_single_marginal_lp", fx.F2, ONE, "coefficient"), ("w2_lineitem_single_marginal_direct_lp", fx.F2, ONE, "direct"), ("w4_overlap_lp", fx.F3, i_way(8, 2), "coefficient"), ("w8_small_and_empty_cells_lp", fx.F7, fx.F7.domain.attr_i_way(2), "coefficient"), ("w2_lineitem_direct_lp_pairs", fx.F1, PAIRS, "direct")):
+for tag, fixture, masks, method in (("w1_orders_all_2way_lp", fx.F1, PAIRS, "coefficient"), ("w2_lineitem_single_marginal_lp", fx.F2, ONE, "coefficient"), ("w2_lineitem_single_marginal_direct_lp", fx.F2, ONE, "direct"), ("w3_flags_lp", fx.F3, i_way(8, 2), "coefficient"), ("w4_overlap_lp", fx.F4, fx.F4.domain.attr_i_way(2), "coefficient"), ("w8_small_and_empty_cells_lp", fx.F7, fx.F7.domain.attr_i_way(2), "coefficient"), ("w1_orders_direct_lp_pairs", fx.F1, PAIRS, "direct")):
 
     @register(f"{tag}_invariants", NO_VIOLATIONS)
     def _lp(spark, d, f=fixture, m=masks, how=method):
@@ -304,6 +332,20 @@ def _hours(spark, d):
     return shown(rel.release_marginals_fast(f.rows(spark, d), f.domain, [f.domain.mask("type"), f.domain.mask("hour")], EPS, T, SOURCE).marginals)
 
 
+CALENDAR = Fixture("calendar", "orders", Domain([Attribute.number("year", "year(o_orderdate) - 1992", 8, first=1992), Attribute.number("month", "month(o_orderdate) - 1", 12, first=1)]))
+MONTHS = [CALENDAR.domain.mask("year"), CALENDAR.domain.mask("year", "month")]
+
+
+@register("w5_year_month_exact", marginal_sql(CALENDAR, MONTHS))
+def _months(spark, d):
+    return whole(rel.release_exact(CALENDAR.rows(spark, d), CALENDAR.domain, MONTHS).marginals)
+
+
+@register("w5_year_month_fast", fast_sql(CALENDAR, MONTHS))
+def _months_fast(spark, d):
+    return shown(rel.release_marginals_fast(CALENDAR.rows(spark, d), CALENDAR.domain, MONTHS, EPS, T, SOURCE).marginals)
+
+
 STAR_LEVELS = [["region"], ["segment"], ["status"], ["flag", "linestatus"], ["type"], ["brand"], ["region", "segment"]]
 STAR_MASKS = sorted(fx.F6.domain.mask(*names) for names in STAR_LEVELS)
 
@@ -320,6 +362,43 @@ def _cube_exact(spark, d):
     return whole(rel.release_exact(fx.F6.rows(spark, d), fx.F6.domain, STAR_MASKS).marginals)
 
 
+@register("w6_cube_lp_invariants", NO_VIOLATIONS)
+def _cube_lp(spark, d):
+    """A linear program over all 2^22 cells of the cube: the single bits of every attribute."""
+    f, masks = fx.F6, i_way(22, 1)
+    h = rel.cut(hist.histogram(f.rows(spark, d), f.domain), "hist")
+    r = rel.from_fit(mechanism.measure_coefficients(None, f.domain, masks, EPS, SOURCE, hist=h), "max_coef", "coefficient_lp")
+    return violations(spark, lp_checks(hist.marginals(h, masks), r))
+
+
+@register("fit_costs")
+def _fit_costs(spark, d):
+    """Columns, pivots and seconds of fits of all pairs, by the number of cells, on noise alone."""
+    rows = []
+    for k in (4, 6, 8, 10, 12, 16):
+        masks = closure(i_way(k, 1 if k > 12 else 2))
+        noisy = np.array([SOURCE.number(2.0 * len(masks), "costs", k, m) + (1000.0 if m == 0 else 0.0) for m in masks])
+        began = time.perf_counter()
+        out = lp.solve([lp.Term([(m, None) for m in masks], noisy, "max")], lp.Cells(k))
+        rows.append((k, 1 << k, len(masks), len(out.table), out.iterations, time.perf_counter() - began))
+    return spark.createDataFrame(rows, "k int, cells bigint, needed int, support int, pivots int, seconds double")
+
+
+FLAGS = list(range(8))
+TINY = 1e-5  # so that noise is as large as the counts
+
+
+@register(
+    "lp_closed_form",
+    " UNION ALL ".join(f"SELECT CAST({1 << b} AS BIGINT) AS mask, round(greatest(0, -n0, (abs(n1) - n0) / 2), 3) + 0.0 AS optimum FROM (SELECT max(value) FILTER (WHERE mask = 0) AS n0, max(value) FILTER (WHERE mask > 0) AS n1 FROM {noisy_chi_sql(fx.F3, [1 << b], TINY)})" for b in FLAGS),
+)
+def _closed_form(spark, d):
+    """The smallest largest error of one bit's two coefficients is known in closed form."""
+    h = rel.cut(hist.histogram(fx.F3.rows(spark, d), fx.F3.domain), "hist")
+    rows = [(1 << b, round(lp.fit(mechanism.measure_coefficients(None, fx.F3.domain, [1 << b], TINY, SOURCE, hist=h)).value, 3)) for b in FLAGS]
+    return spark.createDataFrame(rows, "mask bigint, optimum double")
+
+
 # --- W7: very many bits ---------------------------------------------------------------------------------------------
 
 SIGNS = Fixture("signs", "embeddings", fx.sign_domain(16))
@@ -336,6 +415,12 @@ def _signs62(spark, d):
     return shown(rel.release_marginals_fast(SIGNS62.rows(spark, d), SIGNS62.domain, [3, 3 << 60, 1 << 61, 7 << 30], EPS, T, SOURCE).marginals)
 
 
+@register("w7_sign_bits_62_pairs", fast_sql(SIGNS62, i_way(62, 2)))
+def _pairs62(spark, d):
+    """All 1,891 pairs of 62 bits: 1,954 coefficients, and no table of 2^62 cells."""
+    return shown(rel.release_marginals_fast(SIGNS62.rows(spark, d), SIGNS62.domain, i_way(62, 2), EPS, T, SOURCE).marginals)
+
+
 WIDE = [(0, 63), (61, 62), (5, 40, 63)]
 _wide_cells = " UNION ALL ".join(
     f"SELECT '{wide.set_name(s)}' AS attrs, CAST({' + '.join(f'(CASE WHEN embedding[{p + 1}] > 0 THEN {1 << j} ELSE 0 END)' for j, p in enumerate(s))} AS BIGINT) AS cell FROM embeddings" for s in WIDE
@@ -349,10 +434,23 @@ def _signs64(spark, d):
     return wide.wide_marginals(chi, WIDE).select("attrs", "cell", F.round("cnt").cast("bigint").alias("cnt")).where("cnt > 0")
 
 
-@register("w7_sign_bits_64_fast")
+BITS64 = wide.BitColumns.of_predicates([f"element_at(embedding, {i + 1}) > 0" for i in range(64)])
+
+
+def wide_fast_sql() -> str:
+    needed = wide.set_closure(WIDE)
+    key = f"{SALT}|{mechanism.release_key('wide', list(BITS64.words), [list(s) for s in WIDE], EPS, SOURCE)}"
+    parity = lambda s: " * ".join(f"(CASE WHEN embedding[{p + 1}] > 0 THEN -1 ELSE 1 END)" for p in s) or "1"
+    chi = " UNION ALL ".join(f"SELECT '{wide.set_name(s)}' AS attrs, CAST(sum({parity(s)}) AS DOUBLE) AS chi FROM embeddings" for s in needed)
+    noisy = f"SELECT attrs, chi + {laplace_sql(key, 2.0 * len(needed) / EPS, 'attrs')} + CASE WHEN attrs = '' THEN {4.0 * T * len(needed) ** 2 / EPS} ELSE 0 END AS value FROM ({chi})"
+    plan = ", ".join(f"('{wide.set_name(r)}', {cell}, '{wide.set_name(tuple(p for j, p in enumerate(r) if local >> j & 1))}', {1 - 2 * ((local & cell).bit_count() % 2)}, {1 << len(r)})" for r in WIDE for cell in range(1 << len(r)) for local in range(1 << len(r)))
+    return f"SELECT target AS attrs, CAST(cell AS BIGINT) AS cell, round(sum(value * sgn) / max(n), {DIGITS}) + 0.0 AS cnt FROM (VALUES {plan}) p(target, cell, attrs, sgn, n) JOIN ({noisy}) USING (attrs) GROUP BY 1, 2"
+
+
+@register("w7_sign_bits_64_fast", wide_fast_sql())
 def _signs64_fast(spark, d):
-    bits = wide.BitColumns.of_predicates([f"element_at(embedding, {i + 1}) > 0" for i in range(64)])
-    return wide.release_wide(load(spark, d, "embeddings"), bits, WIDE, EPS, T, SOURCE)
+    bits = BITS64
+    return wide.release_wide(load(spark, d, "embeddings"), bits, WIDE, EPS, T, SOURCE).select("attrs", "cell", rounded(F.col("cnt"), DIGITS).alias("cnt"))
 
 
 # --- W8: disclosure ---------------------------------------------------------------------------------------------------
@@ -376,8 +474,40 @@ def small_table(spark, table: np.ndarray, **columns: np.ndarray) -> DataFrame:
 
 @register("baseline_suppression")
 def _suppress(spark, d):
-    x = two_way_of(spark, d, fx.F4, "segment", "nation_in_region")
-    return small_table(spark, x, hidden=baselines.suppress(x, max(2, int(np.quantile(x, 0.2)))).astype(float))
+    """Languages by quality and toxicity: the small cells hidden, and what line totals still say of each hidden cell."""
+    f = fx.F7
+    x = lang_by_marks(rel.release_exact(f.rows(spark, d), f.domain, [f.domain.mask("lang", "quality", "toxic")]).marginals, f.domain)
+    hidden = baselines.suppress(x, 5)
+    ranges = baselines.hidden_ranges(x, hidden)
+    return small_table(spark, x, hidden=hidden.astype(float), low=ranges[:, :, 0], high=np.minimum(ranges[:, :, 1], x.sum()))
+
+
+def lang_by_marks(margs: DataFrame, domain: Domain) -> np.ndarray:
+    """Languages x the four pairs of marks."""
+    out = np.zeros((4, 4))
+    for r in margs.select(domain.code_of("lang").alias("r"), (domain.code_of("quality") * 2 + domain.code_of("toxic")).alias("c"), "cnt").collect():
+        out[r["r"], r["c"]] = r["cnt"]
+    return out
+
+
+@register("baseline_suppression_invariants", NO_VIOLATIONS)
+def _suppress_checks(spark, d):
+    rows = _suppress(spark, d).collect()
+    x = [(r["cnt"], r["hidden"], r["low"], r["high"]) for r in rows]
+    lines = {}
+    for r in rows:
+        lines.setdefault(("r", r["r"]), []).append(r["hidden"])
+        lines.setdefault(("c", r["c"]), []).append(r["hidden"])
+    checks = [h == 1 for c, h, _, _ in x if 0 < c < 5] + [low <= c <= high for c, _, low, high in x] + [sum(v) != 1 for v in lines.values()]
+    return violations(spark, checks + [low < high for c, h, low, high in x if h and 0 < c < 5])
+
+
+@register("baseline_rounding_report")
+def _rounding_report(spark, d):
+    """How far a table in multiples of 5, 10 and 25 is from the true cells and totals."""
+    x = two_way_of(spark, d, fx.F4, "segment", "region")
+    rows = [(b, *[v for v in baselines.rounding_report(x, baselines.controlled_round(x, b)).values()]) for b in (5, 10, 25)]
+    return spark.createDataFrame(rows, "base int, cell double, `row` double, `column` double, total double")
 
 
 @register("baseline_controlled_rounding_invariants", NO_VIOLATIONS)
@@ -410,13 +540,28 @@ def _l_diverse(spark, d):
 # --- W9, W10: size, methods ---------------------------------------------------------------------------------------------
 
 
-def method_rows(spark, d, f: Fixture, masks: list[int]) -> list[tuple]:
+@dataclass
+class Perturbed:
+    marginals: DataFrame
+
+
+def randomised(df: DataFrame, f: Fixture, masks: list[int], row_id: str) -> Perturbed:
+    """Marginals of randomised rows, mixing undone. Rows keep each code with the probability that makes eps hold over all attributes."""
+    each = EPS / len(f.domain.attributes)
+    sizes = [len(a.labels) for a in f.domain.attributes]
+    p = min((math.exp(each) - 1) / (math.exp(each) - 1 + m) for m in sizes)
+    seen = baselines.randomised_response(df, f.domain, p, SOURCE, row_id).groupBy("cell").agg(F.count("*").alias("cnt"))
+    return Perturbed(baselines.reconstruct(hist.marginals(seen, masks), f.domain, p))
+
+
+def method_rows(spark, d, f: Fixture, masks: list[int], row_id: str) -> list[tuple]:
     """(method, mean L1 error, largest, consistency gap, negative cells, fractional cells) of every route."""
     df = f.rows(spark, d)
     h = rel.cut(hist.histogram(df, f.domain), "hist")
     true = hist.marginals(h, masks)
     routes = {
         "cells": lambda: rel.release_cells(df, f.domain, masks, EPS, SOURCE, hist=h),
+        "randomised_response": lambda: randomised(df, f, masks, row_id),
         "independent": lambda: rel.release_independent(df, f.domain, masks, EPS, SOURCE, hist=h),
         "fast": lambda: rel.release_marginals_fast(df, f.domain, masks, EPS, T, SOURCE, hist=h),
         "marginal_lp": lambda: rel.release_marginals_direct(df, f.domain, masks, EPS, source=SOURCE, hist=h),
@@ -434,18 +579,23 @@ def method_rows(spark, d, f: Fixture, masks: list[int]) -> list[tuple]:
     return out
 
 
+METHODS_ON = ((fx.F1, PAIRS, "o_orderkey"), (fx.F3, i_way(8, 1), "concat_ws('|', l_orderkey, l_partkey, l_suppkey, l_linenumber)"), (fx.F7, fx.F7.domain.attr_i_way(2), "documents.doc_id"))
+
+
 @register("w10_method_comparison")
 def _methods(spark, d):
-    rows = [(f.name, *r) for f, masks in ((fx.F1, PAIRS), (fx.F7, fx.F7.domain.attr_i_way(2))) for r in method_rows(spark, d, f, masks)]
+    rows = [(f.name, *r) for f, masks, row_id in METHODS_ON for r in method_rows(spark, d, f, masks, row_id)]
     return spark.createDataFrame(rows, "fixture string, method string, mean_l1 double, max_l1 double, consistency_gap double, negative bigint, fractional bigint")
 
 
 @register("w10_method_invariants", NO_VIOLATIONS)
 def _method_checks(spark, d):
-    rows = {r[0]: r[1:] for r in method_rows(spark, d, fx.F1, PAIRS)}
+    rows = {r[0]: r[1:] for r in method_rows(spark, d, fx.F1, PAIRS, "o_orderkey")}
     fitted = [n for n in rows if "lp" in n]
     checks = [rows[n][2] == 0 and rows[n][3] == 0 and rows[n][4] == 0 for n in fitted]
     checks += [rows["independent"][2] > 0, rows["independent"][4] > 0, rows["cells"][2] < 1e-6, rows["fast"][2] < 1e-6, rows["fast"][3] == 0]
+    n = load(spark, d, "orders").count()
+    checks += [rows["randomised_response"][0] > math.sqrt(n) / 2, rows["randomised_response"][0] > rows["coefficient_lp:max_coef"][0]]
     return violations(spark, checks)
 
 
@@ -462,6 +612,46 @@ def _size(spark, d):
     return spark.createDataFrame(out, "fixture string, n bigint, mean_l1 double, max_l1 double, bound double, sqrt_n double")
 
 
+@register("w9_size_independence_invariants", NO_VIOLATIONS)
+def _size_checks(spark, d):
+    """The same error on a table and on one with ten times the rows, each cell counted tenfold, under the bound of both."""
+    f, masks = fx.F1, PAIRS
+    h = rel.cut(hist.histogram(f.rows(spark, d), f.domain), "hist")
+    checks, means = [], []
+    for times in (1, 10):
+        big = h.select("cell", (F.col("cnt") * times).alias("cnt"))
+        errors = []
+        for seed in range(4):
+            r = rel.from_fit(mechanism.measure_coefficients(None, f.domain, masks, EPS, NoiseSource(f"{SALT}-{seed}", release="size"), hist=big), "max_coef", "coefficient_lp")
+            errors += [(x["l1"], r.bound(x["mask"], DELTA)) for x in measures.l1_error(hist.marginals(big, masks), r.marginals).collect()]
+        checks.append(all(e <= b for e, b in errors))
+        means.append(sum(e for e, _ in errors) / len(errors))
+    return violations(spark, [*checks, means[1] < 2 * means[0] + 10])
+
+
+@register("error_by_order_invariants", NO_VIOLATIONS)
+def _by_order_checks(spark, d):
+    """Errors of orders 1 to 4, released together: each under its bound, and growing with the order."""
+    f, masks = fx.F3, i_way(8, 4, up_to=True)
+    h = rel.cut(hist.histogram(f.rows(spark, d), f.domain), "hist")
+    r = rel.release_marginals_fast(None, f.domain, masks, EPS, T, SOURCE, hist=h)
+    noise = r.marginals.withColumn("cnt", F.col("cnt") - F.lit(r.shift) / F.pow(F.lit(2.0), "mask_order"))
+    by = {x["mask_order"]: x["mean_l1"] for x in measures.error_by_order(hist.marginals(h, masks), noise).collect()}
+    errors = measures.l1_error(hist.marginals(h, masks), r.marginals).collect()
+    return violations(spark, [by[1] < by[2] < by[3] < by[4], all(x["l1"] <= r.bound(x["mask"], DELTA) for x in errors)])
+
+
+@register("release_by_order_invariants", NO_VIOLATIONS)
+def _budget_by_order_checks(spark, d):
+    f, masks = fx.F3, i_way(8, 2, up_to=True)
+    df = f.rows(spark, d)
+    r = rel.release_by_order(df, f.domain, masks, {1: 0.7, 2: 0.3}, source=SOURCE)
+    true = rel.release_exact(df, f.domain, masks).marginals
+    scales = r.measurements.by_order
+    checks = [abs(scales[1] - 2 * 9 / 0.7) < 1e-9, abs(scales[2] - 2 * 28 / 0.3) < 1e-9, abs(r.measurements.eps - 1.0) < 1e-9]
+    return violations(spark, checks + [x["l1"] <= r.bound(x["mask"], DELTA) for x in measures.l1_error(true, r.marginals).collect()])
+
+
 @register("error_by_order")
 def _by_order(spark, d):
     f, masks = fx.F3, i_way(8, 2, up_to=True)
@@ -472,8 +662,7 @@ def _by_order(spark, d):
 
 @register("release_by_order")
 def _budget_by_order(spark, d):
-    meas = rel.release_by_order(fx.F3.rows(spark, d), fx.F3.domain, i_way(8, 2), {1: 0.7, 2: 0.3}, SOURCE)
-    return whole(rel.from_fit(meas, "max_coef", "coefficient_lp").marginals)
+    return whole(rel.release_by_order(fx.F3.rows(spark, d), fx.F3.domain, i_way(8, 2), {1: 0.7, 2: 0.3}, source=SOURCE).marginals)
 
 
 # --- W11, W12: consistency, synthetic rows ---------------------------------------------------------------------------------
@@ -484,7 +673,7 @@ _down = values_sql([(m, s) for m in PAIRS for s in submasks(m)], "mask, sub")
 @register(
     "w11_consistency_independent",
     f"SELECT sub AS mask, round(max(gap), {DIGITS}) + 0.0 AS gap FROM (SELECT sub, low, max(s) - min(s) AS gap, count(*) AS n FROM (SELECT c.mask, sub, cell & sub AS low, sum(v) AS s FROM "
-    f"(SELECT mask, cell, cnt + {laplace_sql(SALT, 2.0 * len(PAIRS) / EPS, 'mask', 'cell')} AS v FROM {counts_sql(fx.F1, PAIRS)}) c JOIN {_down} d ON c.mask = d.mask GROUP BY 1, 2, 3) GROUP BY 1, 2) WHERE n > 1 GROUP BY sub",
+    f"(SELECT mask, cell, cnt + {laplace_sql(keyed('cells', fx.F1, PAIRS), 2.0 * len(PAIRS) / EPS, 'mask', 'cell')} AS v FROM {counts_sql(fx.F1, PAIRS)}) c JOIN {_down} d ON c.mask = d.mask GROUP BY 1, 2, 3) GROUP BY 1, 2) WHERE n > 1 GROUP BY sub",
 )
 def _gap(spark, d):
     r = rel.release_independent(fx.F1.rows(spark, d), fx.F1.domain, PAIRS, EPS, SOURCE)
@@ -525,29 +714,25 @@ def _differencing(spark, d):
     return attacks.differencing(before, after)
 
 
-def reconstruction(spark, d, scale: float, wild: float = 0.0) -> tuple[int, int]:
-    """(wrong bits, bits) of the attack on the toxicity bits of 96 documents."""
-    rows = load(spark, d, "labels").orderBy("doc_id").limit(96)
-    n_queries = 96 * 16
-    truth = [r["toxic"] for r in rows.orderBy("doc_id").collect()]
-    ids = [r["doc_id"] for r in rows.orderBy("doc_id").collect()]
-    got = {r["query"]: r["n"] for r in attacks.subset_counts(rows, "toxic", "doc_id", n_queries, SALT).collect()}
-    counts = np.array([got[q] for q in range(n_queries)], float)
-    found = attacks.reconstruct_bits(attacks.memberships(ids, n_queries, SALT), attacks.noisy_answers(counts, scale, SOURCE, wild))
-    return int((found != np.array(truth)).sum()), len(truth)
+def reconstruction(spark, d, scale: float, wild: float = 0.0) -> tuple[int, int, int]:
+    """(wrong bits, bits, blocks) of the attack on the toxicity bits of all labelled documents."""
+    found = attacks.reconstruct_table(load(spark, d, "labels"), "toxic", "doc_id", scale, wild, SOURCE, SALT)
+    r = found.agg(F.sum("wrong"), F.sum("bits"), F.count("*")).first()
+    return int(r[0]), int(r[1]), int(r[2])
 
 
 @register("w13_reconstruction")
 def _reconstruction(spark, d):
-    rows = [(s, w, *reconstruction(spark, d, s, w)) for s, w in ((0.0, 0.0), (0.7, 0.0), (0.7, 0.2), (60.0, 0.0))]
-    return spark.createDataFrame([(float(s), float(w), wrong, n) for s, w, wrong, n in rows], "scale double, wild double, wrong bigint, bits bigint")
+    rows = [(s, w, *reconstruction(spark, d, s, w)) for s, w in ((0.0, 0.0), (0.7, 0.0), (0.7, 0.22), (60.0, 0.0))]
+    return spark.createDataFrame([(float(s), float(w), wrong, n, k) for s, w, wrong, n, k in rows], "scale double, wild double, wrong bigint, bits bigint, blocks bigint")
 
 
 @register("w13_reconstruction_invariants", NO_VIOLATIONS)
 def _reconstruction_checks(spark, d):
-    exact, n = reconstruction(spark, d, 0.0)
-    wild, _ = reconstruction(spark, d, 0.7, 0.2)
-    return violations(spark, [exact == 0, wild <= n // 20])
+    exact, n, _ = reconstruction(spark, d, 0.0)
+    wild, _, _ = reconstruction(spark, d, 0.7, 0.22)
+    drowned, _, _ = reconstruction(spark, d, 60.0)
+    return violations(spark, [exact == 0, wild <= n // 20, drowned > n // 20, n == load(spark, d, "labels").count()])
 
 
 def _rr_sql(f: Fixture, row_id: str, p: float) -> str:
@@ -565,20 +750,36 @@ def _rr(spark, d):
     return whole(hist.marginals(rows.groupBy("cell").agg(F.count("*").alias("cnt")), [3, 28, 31]))
 
 
-@register("w14_randomised_response_reconstructed")
+def _rr_back_sql() -> str:
+    """Attributes one at a time: (seen - (1 - p) / m * all seen) / p, for codes that stand for something."""
+    m = {3: (3, 0), 28: (5, 2)}
+    sizes = "CASE mask " + " ".join(f"WHEN {k} THEN {v[0]}" for k, v in m.items()) + " END"
+    valid = " OR ".join(f"(mask = {k} AND (cell >> {v[1]}) < {v[0]})" for k, v in m.items())
+    seen = counts_sql(fx.F1, [3, 28], _rr_sql(fx.F1, "o_orderkey", RR))
+    back = f"(SELECT mask, cell, CASE WHEN {valid} THEN (cnt - {1 - RR!r} / ({sizes}) * sum(cnt) OVER (PARTITION BY mask)) / {RR} ELSE cnt END AS r FROM {seen})"
+    return f"SELECT mask, CAST(bit_count(mask) AS BIGINT) AS mask_order, round(sum(abs(cnt - r)), {DIGITS}) + 0.0 AS l1, round(max(abs(cnt - r)), {DIGITS}) + 0.0 AS largest, round(sqrt(sum(cnt)), {DIGITS}) + 0.0 AS sqrt_n FROM {counts_sql(fx.F1, [3, 28])} t JOIN {back} b USING (mask, cell) GROUP BY mask"
+
+
+@register("w14_randomised_response_reconstructed", _rr_back_sql())
 def _rr_back(spark, d):
     f = fx.F1
     rows = baselines.randomised_response(f.rows(spark, d), f.domain, RR, SOURCE, "o_orderkey")
     back = baselines.reconstruct(hist.marginals(rows.groupBy("cell").agg(F.count("*").alias("cnt")), [3, 28]), f.domain, RR)
     true = rel.release_exact(f.rows(spark, d), f.domain, [3, 28]).marginals
     n = true.where("mask = 3").agg(F.sum("cnt")).first()[0]
-    return measures.l1_error(true, back).withColumn("sqrt_n", F.lit(math.sqrt(n)))
+    out = measures.l1_error(true, back).withColumn("sqrt_n", F.lit(math.sqrt(n)))
+    return out.select("mask", "mask_order", *[rounded(F.col(c), DIGITS).alias(c) for c in ("l1", "largest", "sqrt_n")])
 
 
-@register("baseline_amplification", f"SELECT CAST({baselines.amplification(RR, [3, 5])!r} AS DOUBLE) AS gamma, true AS breach_free")
+_gamma_sql = f"""WITH t AS (SELECT CASE WHEN x = y THEN {RR} ELSE 0 END + (1 - {RR}) / m AS p, m, x, y FROM (VALUES (3), (5)) v(m), range(5) a(x), range(5) b(y) WHERE x < m AND y < m),
+    g AS (SELECT m, max(a.p / b.p) AS ratio FROM t a JOIN t b USING (m, y) GROUP BY m), gamma AS (SELECT exp(sum(ln(ratio))) AS gamma FROM g)
+    SELECT round(gamma, {DIGITS}) + 0.0 AS gamma, prior, 0.95 AS posterior, 0.95 * (1 - prior) / (prior * 0.05) > gamma AS breach_free FROM gamma, (VALUES (0.001::DOUBLE), (0.1::DOUBLE), (0.5::DOUBLE)) p(prior)"""
+
+
+@register("baseline_amplification", f"SELECT gamma, prior, posterior::DOUBLE AS posterior, breach_free FROM ({_gamma_sql})")
 def _gamma(spark, d):
     g = baselines.amplification(RR, [3, 5])
-    return spark.createDataFrame([(g, baselines.breach_free(g, 0.001, 0.95))], "gamma double, breach_free boolean")
+    return spark.createDataFrame([(round(g, DIGITS), prior, 0.95, baselines.breach_free(g, prior, 0.95)) for prior in (0.001, 0.1, 0.5)], "gamma double, prior double, posterior double, breach_free boolean")
 
 
 @register(
@@ -666,13 +867,27 @@ def _stream(spark, d):
     return spark.table(name).select(F.col("window_start").cast("timestamp_ntz").alias("window_start"), F.col("cell").cast("int").alias("type"), "cnt")
 
 
-@register("w18_stream_releases")
+DAYS = [f"2024-01-{day:02d} 00:00:00" for day in range(1, 32)]
+
+
+def _stream_sql() -> str:
+    key = f"{SALT}|{mechanism.release_key('window', Domain([fx.F5.domain['type']]), [7], EPS, SOURCE)}"
+    days = ", ".join(f"('{x}')" for x in DAYS)
+    masks = values_sql([(m,) for m in range(8)], "mask")
+    chi = f"SELECT w, mask, coalesce(sum(1 - 2 * (bit_count(c & mask) % 2)), 0) AS chi FROM (VALUES {days}) x(w) CROSS JOIN {masks} m LEFT JOIN (SELECT strftime(date_trunc('day', ts), '%Y-%m-%d %H:%M:%S') AS day, CAST({fx.F5.domain['type'].sql} AS BIGINT) AS c FROM events) e ON day = w GROUP BY ALL"
+    closed = "CAST(w AS TIMESTAMP) + INTERVAL 1 DAY <= (SELECT max(ts) - INTERVAL 1 DAY FROM events)"
+    noisy = f"SELECT w, mask, chi + {laplace_sql(key, 16.0 / EPS, 'w', 'mask')} + CASE WHEN mask = 0 THEN {4 * T * 64 / EPS} ELSE 0 END AS value FROM ({chi}) WHERE {closed}"
+    return f"SELECT w AS window_start, cell, round(sum(value * (1 - 2 * (bit_count(mask & cell) % 2))) / 8, {DIGITS}) + 0.0 AS cnt FROM ({noisy}), {values_sql([(c,) for c in range(8)], 'cell')} c GROUP BY 1, 2"
+
+
+@register("w18_stream_releases", _stream_sql())
 def _stream_releases(spark, d):
+    """All windows of a public calendar, with or without rows; the last ones, which the watermark leaves open, are not among them."""
     f = Domain([fx.F5.domain["type"]])
     files = rel.cut(load(spark, d, "events").repartitionByRange(6, "ts"), "stream")
     schema = files.schema.simpleString()[7:-1].replace(":", " ")
     base = f"{rel.shared_dir(spark)}/windows-{uuid.uuid4().hex}"
-    sink = windows.WindowReleaser(f, [7], EPS, f"{base}/out", T, SOURCE, Budget(10_000.0))
+    sink = windows.WindowReleaser(f, [7], EPS, f"{base}/out", T, SOURCE, Budget(10_000.0), calendar=DAYS)
     windows.run_to_end(windows.windowed_cells(windows.event_stream(spark, files.inputFiles()[0].rsplit("/", 1)[0], schema), f), sink, f"{base}/state")
     return sink.read(spark).select("window_start", "cell", rounded(F.col("cnt"), DIGITS).alias("cnt"))
 
@@ -680,38 +895,45 @@ def _stream_releases(spark, d):
 # --- W19, W20 and the rest ---------------------------------------------------------------------------------------------------------------------
 
 
-def per_group_fits(df: DataFrame, domain: Domain, requested: list[int], eps: float, group: str, source: NoiseSource) -> DataFrame:
+REGIONS = ["AFRICA", "AMERICA", "ASIA", "EUROPE", "MIDDLE EAST"]
+
+
+def per_group_fits(df: DataFrame, domain: Domain, requested: list[int], eps: float, group: str, groups: list, source: NoiseSource) -> DataFrame:
     """One release per group of a public grouping, all fits in parallel: counts and noise are plain aggregates, a task fits a group.
 
     Groups are disjoint row sets, so each has eps to itself under adding or removing rows, and 2 eps under replacement across groups.
     """
-    needed, allowed = closure(requested), np.array(domain.allowed(), np.int64)
-    scale = mechanism.noise_scale("chi", eps, len(needed))
+    needed, allowed = closure(requested), domain.allowed()
+    scale, kind = mechanism.noise_scale("chi", eps, len(needed)), dict(df.dtypes)[group]
+    draws = source.keyed(mechanism.release_key("by_group", domain, requested, eps, source))
+    masks = F.broadcast(masks_df(df.sparkSession, needed))
     cells = domain.encode(df).groupBy(group, "cell").agg(F.count("*").alias("cnt"))
-    chi = cells.crossJoin(F.broadcast(masks_df(df.sparkSession, needed))).groupBy(group, "mask").agg(F.sum(F.col("cnt") * walsh.sign(F.col("mask"), F.col("cell"))).alias("chi"))
-    noisy = chi.select(group, "mask", (F.col("chi") + source.draw(scale, F.col(group), F.col("mask"))).alias("value"))
+    chi = cells.crossJoin(masks).groupBy(group, "mask").agg(F.sum(F.col("cnt") * walsh.sign(F.col("mask"), F.col("cell"))).alias("chi"))
+    # a row for each public group and mask: groups without rows are released as well, and others are not
+    every = df.sparkSession.createDataFrame([(g,) for g in groups], f"{group} {kind}").crossJoin(masks).join(chi, [group, "mask"], "left")
+    noisy = every.select(group, "mask", (F.coalesce("chi", F.lit(0)) + draws.draw(scale, F.col(group), F.col("mask"))).alias("value"))
+    ship(df.sparkSession)
 
     def fit_one(key, pdf):
         import pandas as pd
 
         pdf = pdf.sort_values("mask")
-        found = lp.solve([lp.Term(lp.parity_rows(pdf["mask"].tolist(), allowed), pdf["value"].to_numpy(), "max")], allowed)
+        found = lp.solve([lp.Term([(m, None) for m in pdf["mask"].tolist()], pdf["value"].to_numpy(), "max")], lp.Cells(domain.k, allowed))
         table = lp.round_table(found.table)
         rows = [(key[0], m, c, sum(n for x, n in table.items() if x & m == c)) for m in requested for c in submasks(m)]
         return pd.DataFrame(rows, columns=[group, "mask", "cell", "cnt"])
 
-    kind = dict(df.dtypes)[group]
     return noisy.groupBy(group).applyInPandas(fit_one, f"{group} {kind}, mask bigint, cell bigint, cnt bigint")
 
 
 @register("w19_per_group_releases", NO_VIOLATIONS)
 def _groups(spark, d):
-    out = per_group_fits(fx.F4.rows(spark, d), Domain([fx.SEGMENT, fx.F4.domain["indebted"]]), [7, 8], EPS, "r_name", SOURCE)
+    out = per_group_fits(fx.F4.rows(spark, d), Domain([fx.SEGMENT, fx.F4.domain["indebted"]]), [7, 8], EPS, "r_name", [*REGIONS, "ATLANTIS"], SOURCE)
     sums = out.groupBy("r_name", "mask").agg(F.sum("cnt").alias("n"), F.min("cnt").alias("low")).collect()
     by = {}
     for r in sums:
         by.setdefault(r["r_name"], set()).add(r["n"])
-    return violations(spark, [len(v) == 1 for v in by.values()] + [all(r["low"] >= 0 for r in sums), len(by) == 5])
+    return violations(spark, [len(v) == 1 for v in by.values()] + [all(r["low"] >= 0 for r in sums), len(by) == 6])
 
 
 @register("w20_privacy_ratio", NO_VIOLATIONS)
@@ -744,26 +966,109 @@ def _plan(spark, d):
     return out.select("mask", "n_needed", "n_requested", *[rounded(F.col(c), DIGITS).alias(c) for c in ("scale_coefficient", "bound_coefficient_lp", "bound_marginal_lp", "shift_rows")])
 
 
-@register("choose_method")
+def _routes_sql() -> str:
+    parts = []
+    for f in fx.ALL.values():
+        masks = f.domain.attr_i_way(min(2, len(f.domain.attributes)))
+        rows = ", ".join(f"({order(m)})" for m in masks)
+        parts.append(f"SELECT '{f.name}' AS fixture, {f.domain.k} AS k, {len(masks)} AS a, {len(closure(masks))} AS b, o FROM (VALUES {rows}) v(o)")
+    small = "k <= 14"
+    sd = {"coefficient": f"pow(2, -o / 2.0) * sqrt(2) * 2 * b / {EPS}", "direct": f"sqrt(2) * 2 * a / {EPS}", "cells": f"sqrt(pow(2, k - o) * 2 * pow(2 / {EPS}, 2))"}
+    how = {"coefficient": f"CASE WHEN {small} THEN 'coefficient_lp' ELSE 'fast' END", "direct": f"CASE WHEN {small} THEN 'marginal_lp' ELSE 'independent' END", "cells": "'cells'"}
+    usable = {"coefficient": "true", "direct": small, "cells": small}
+    added = {"coefficient": f"CASE WHEN {small} THEN 0 ELSE 4 * {T} * b * b / {EPS} / pow(2, o) END", "direct": "0", "cells": "0"}
+    routes = " UNION ALL ".join(f"SELECT fixture, CAST(k AS INT) AS k, '{r}' AS route, {how[r]} AS method, round(avg({sd[r]}), {DIGITS}) + 0.0 AS sd, round(avg({sd[r]} + {added[r]}), {DIGITS}) + 0.0 AS error, {usable[r]} AS usable FROM f GROUP BY fixture, k" for r in sd)
+    return f"WITH f AS ({' UNION ALL '.join(parts)}) {routes}"
+
+
+@register("choose_method", _routes_sql())
 def _choose(spark, d):
-    rows = [(f.name, f.domain.k, r["route"], r["method"], float(r["sd"]), r["usable"]) for f in fx.ALL.values() for r in rel.choose_method(f.domain, f.domain.attr_i_way(min(2, len(f.domain.attributes))), EPS)]
-    return spark.createDataFrame(rows, "fixture string, k int, route string, method string, sd double, usable boolean")
+    rows = [(f.name, f.domain.k, r["route"], r["method"], round(float(r["sd"]), DIGITS), round(float(r["error"]), DIGITS), r["usable"]) for f in fx.ALL.values() for r in rel.choose_method(f.domain, f.domain.attr_i_way(min(2, len(f.domain.attributes))), EPS)]
+    return spark.createDataFrame(rows, "fixture string, k int, route string, method string, sd double, error double, usable boolean")
 
 
-@register("budget_rules", "SELECT 5.0::DOUBLE AS of_group, 3.0::DOUBLE AS of_three, true AS refused")
-def _budget(spark, d):
+_charges = [("fast", 0.3), ("fast", 0.3), ("direct", 0.25), ("cells", 0.2), ("by_order", 0.1), ("fast", 0.3)]
+_charges_sql = ", ".join(f"({i}, '{kind}', {e}::DOUBLE)" for i, (kind, e) in enumerate(_charges))
+
+
+@register(
+    "budget_composition",
+    # a release is refused if it and those that were granted before it come to more than the total
+    f"WITH RECURSIVE c AS (SELECT * FROM (VALUES {_charges_sql}) v(i, kind, eps)), r AS (SELECT i, kind, eps, eps <= 1.0 AS granted, CASE WHEN eps <= 1.0 THEN eps ELSE 0 END AS spent FROM c WHERE i = 0 UNION ALL "
+    f"SELECT c.i, c.kind, c.eps, r.spent + c.eps <= 1.0 + 1e-9, r.spent + CASE WHEN r.spent + c.eps <= 1.0 + 1e-9 THEN c.eps ELSE 0 END FROM r JOIN c ON c.i = r.i + 1) SELECT CAST(i AS INT) AS i, kind, eps, granted, round(spent, {DIGITS}) + 0.0 AS spent, round(5 * spent, {DIGITS}) + 0.0 AS for_groups_of_five FROM r",
+)
+def _composition(spark, d):
+    """Releases of several kinds on one budget: each is charged, whatever it is called, and the one too many is refused."""
     from .operators.accountant import BudgetExceeded
 
-    b, refused = Budget(1.0), False
-    b.spend("a", 0.6)
-    try:
-        b.spend("b", 0.6)
-    except BudgetExceeded:
-        refused = True
-    return spark.createDataFrame([(group_epsilon(1.0, 5), composed(1.0, 3), refused)], "of_group double, of_three double, refused boolean")
+    f, budget, rows = fx.F2, Budget(1.0), []
+    h = rel.cut(hist.histogram(f.rows(spark, d), f.domain), "hist")
+    make = {
+        "fast": lambda e: rel.release_marginals_fast(None, f.domain, [3], e, T, NoiseSource(SALT), budget, hist=h),
+        "direct": lambda e: rel.release_independent(None, f.domain, [3], e, NoiseSource(SALT), budget, hist=h),
+        "cells": lambda e: rel.release_cells(h, f.domain, [3], e, NoiseSource(SALT), budget, hist=h),
+        "by_order": lambda e: mechanism.measure_by_order(f.rows(spark, d), f.domain, [3], {1: e / 2, 2: e / 2}, NoiseSource(SALT), budget),
+    }
+    for i, (kind, eps) in enumerate(_charges):
+        try:
+            make[kind](eps)
+            granted = True
+        except BudgetExceeded:
+            granted = False
+        rows.append((i, kind, eps, granted, round(budget.spent, DIGITS), round(group_epsilon(budget.spent, 5), DIGITS)))
+    return spark.createDataFrame(rows, "i int, kind string, eps double, granted boolean, spent double, for_groups_of_five double")
+
+
+_bound_needed = closure(PAIRS)
+
+
+@register(
+    "fast_bound_holds",
+    f"SELECT CAST(m.mask AS BIGINT) AS mask, round({4 * T * len(_bound_needed) ** 2 / EPS} + pow(2, bit_count(m.mask)) * {2.0 * len(_bound_needed) / EPS} * ln({len(_bound_needed) / DELTA}), {DIGITS}) + 0.0 AS bound, true AS holds, l1 > {4 * T * len(_bound_needed) ** 2 / EPS / 2} AS shifted "
+    f"FROM {values_sql([(m,) for m in PAIRS], 'mask')} m JOIN (SELECT f.mask, sum(abs(f.cnt - t.cnt)) AS l1 FROM ({fast_sql(fx.F1, PAIRS)}) f JOIN {counts_sql(fx.F1, PAIRS)} t ON f.mask = t.mask AND f.cell = t.cell GROUP BY 1) e ON m.mask = e.mask",
+)
+def _fast_bound(spark, d):
+    df = fx.F1.rows(spark, d)
+    r = rel.release_marginals_fast(df, fx.F1.domain, PAIRS, EPS, T, SOURCE)
+    errors = {x["mask"]: x["l1"] for x in measures.l1_error(rel.release_exact(df, fx.F1.domain, PAIRS).marginals, r.marginals).collect()}
+    return spark.createDataFrame([(m, round(r.bound(m, DELTA), DIGITS), errors[m] <= r.bound(m, DELTA), errors[m] > r.shift / 2) for m in PAIRS], "mask bigint, bound double, holds boolean, shifted boolean")
+
+
+_narrow = Domain([Attribute.listed("flag", "l_returnflag", ["A", "N"]), fx.LINESTATUS])
+
+
+@register(
+    "other_policy_counts",
+    f"WITH r AS (SELECT CASE l_returnflag WHEN 'A' THEN 0 WHEN 'N' THEN 1 END + CASE l_linestatus WHEN 'F' THEN 0 WHEN 'O' THEN 1 END * {1 << _narrow.shifts['linestatus']} AS cell FROM lineitem) SELECT CAST(-1 AS BIGINT) AS mask, CAST(coalesce(cell, -1) AS BIGINT) AS cell, count(*) AS cnt FROM r GROUP BY ALL "
+    f"UNION ALL SELECT d.mask, d.cell, count(r.cell) FROM {values_sql(mask_cells([1, 2, 3]), 'mask, cell')} d LEFT JOIN r ON r.cell & d.mask = d.cell GROUP BY ALL",
+)
+def _other(spark, d):
+    """Rows outside the public domain are a count of their own (mask -1, cell -1) and are in no marginal."""
+    h = rel.cut(hist.histogram(load(spark, d, "lineitem"), _narrow, "other"), "hist")
+    own = h.select(F.lit(-1).cast("bigint").alias("mask"), "cell", "cnt")
+    return own.unionByName(hist.marginals(h, [1, 2, 3]).select("mask", "cell", "cnt"))
+
+
+_releases = ["monday", "tuesday"]
+
+
+@register(
+    "noise_differs_by_release",
+    " UNION ALL ".join(f"SELECT '{r}' AS release, mask, round({laplace_sql(keyed('chi', fx.F2, ONE, EPS, NoiseSource(SALT, release=r)), 2.0 * len(closure(ONE)) / EPS, 'mask')}, {DIGITS}) + 0.0 AS noise FROM {values_sql([(m,) for m in closure(ONE)], 'mask')}" for r in _releases),
+)
+def _differs(spark, d):
+    """What two releases of one table under one key add to its coefficients."""
+    h = rel.cut(hist.histogram(fx.F2.rows(spark, d), fx.F2.domain), "hist")
+    true = walsh.coefficients(h, closure(ONE))
+    out = None
+    for r in _releases:
+        meas = mechanism.measure_coefficients(None, fx.F2.domain, ONE, EPS, NoiseSource(SALT, release=r), hist=h)
+        one = meas.table.join(true, "mask").select(F.lit(r).alias("release"), "mask", rounded(F.col("value") - F.col("chi"), DIGITS).alias("noise"))
+        out = one if out is None else out.unionByName(one)
+    return out
 
 
-@register("release_cells_noise", f"SELECT d.mask, CAST(bit_count(d.mask) AS BIGINT) AS mask_order, d.cell, round(sum(v), {DIGITS}) + 0.0 AS cnt FROM {values_sql(mask_cells(PAIRS), 'mask, cell')} d JOIN (SELECT c.cell AS c, coalesce(cnt, 0) + {laplace_sql(SALT, 2.0, 'c.cell')} AS v FROM {values_sql([(c,) for c in range(32)], 'cell')} c LEFT JOIN {hist_sql(fx.F1)} h ON c.cell = h.cell) n ON n.c & d.mask = d.cell GROUP BY 1, 2, 3")
+@register("release_cells_noise", f"SELECT d.mask, CAST(bit_count(d.mask) AS BIGINT) AS mask_order, d.cell, round(sum(v), {DIGITS}) + 0.0 AS cnt FROM {values_sql(mask_cells(PAIRS), 'mask, cell')} d JOIN (SELECT c.cell AS c, coalesce(cnt, 0) + {laplace_sql(keyed('table', fx.F1, [31]), 2.0, 'c.cell')} AS v FROM {values_sql([(c,) for c in range(32)], 'cell')} c LEFT JOIN {hist_sql(fx.F1)} h ON c.cell = h.cell) n ON n.c & d.mask = d.cell GROUP BY 1, 2, 3")
 def _cells_noise(spark, d):
     return shown(rel.release_cells(fx.F1.rows(spark, d), fx.F1.domain, PAIRS, EPS, SOURCE).marginals)
 
@@ -787,13 +1092,13 @@ def _saved(spark, d):
     mechanism.measure_coefficients(fx.F1.rows(spark, d), fx.F1.domain, PAIRS, EPS, SOURCE).save(path)
     meas = mechanism.NoisyMeasurements.load(spark, path)
     best = {o: lp.fit(meas, o) for o in lp.OBJECTIVES}
-    cells = lp.candidate_cells(meas)
     checks = []
     for o in lp.OBJECTIVES:  # each objective is best in its own norm
-        term = lp.term_for(meas, o, cells)
+        term = lp.term_for(meas, o)
         for other in best.values():
-            w = np.array([other.table.get(int(c), 0.0) for c in cells])
-            checks.append(lp.norm_of(term.target - term.rows @ w, term) >= best[o].value - 1e-4)
+            cells = np.array(sorted(other.table), np.int64)
+            w = np.array([other.table[c] for c in sorted(other.table)])
+            checks.append(lp.norm_of(term.target - term.rows(cells) @ w, term) >= best[o].value - 1e-4)
     return violations(spark, checks)
 
 

@@ -63,11 +63,27 @@ def test_closed_windows_are_released_once(spark, tmp_path):
     closed = got.select("window_start").distinct().count()
     assert 0 < closed < days and budget.spent == pytest.approx(closed)
     first = got.select("window_start").first()[0]
-    before = sorted(map(tuple, got.select("window_start", "cell", "cnt").collect()))
+    rows = lambda sink: sorted(map(tuple, sink.read(spark).select("window_start", "cell", "cnt").collect()))
+    before, epochs = rows(sink), [int(p.name[6:]) for p in (tmp_path / "out").glob("epoch=*")]
     replay = spark.createDataFrame([(first, 0, 5)], "window_start string, cell bigint, cnt bigint").withColumn("window_start", F.to_timestamp("window_start"))
-    again = windows.WindowReleaser(domain, [7], 1.0, str(tmp_path / "out"), source=NoiseSource("other"))
+    again = windows.WindowReleaser(domain, [7], 1.0, str(tmp_path / "out"), source=NoiseSource("other"), budget=Budget(100.0))
+    for epoch in epochs:  # a restarted stream sends its last batches again
+        again.release(replay, epoch)
     again.release(replay, 99)
-    assert sorted(map(tuple, again.read(spark).select("window_start", "cell", "cnt").collect())) == before
+    assert rows(again) == before and again.budget.spent == 0
+
+
+def test_public_windows_are_released_with_or_without_rows(spark, tmp_path):
+    domain, days = Domain([fx.F5.domain["type"]]), [f"2024-01-{d:02d} 00:00:00" for d in range(1, 8)]
+    sink = windows.WindowReleaser(domain, [7], 1.0, str(tmp_path / "out"), source=NoiseSource("s42"), budget=Budget(100.0), calendar=days)
+    batch = lambda *starts: spark.createDataFrame([(s, 1, 5) for s in starts], "window_start string, cell bigint, cnt bigint").withColumn("window_start", F.to_timestamp("window_start"))
+    sink.release(batch(days[1], days[4], "2024-01-02 12:00:00"), 0)
+    assert {r[0] for r in sink.read(spark).select("window_start").distinct().collect()} == set(days[:5])
+    sink.release(batch(days[5]), 1)
+    sink.finish(spark)
+    got = sink.read(spark)
+    assert got.count() == 7 * 8 and got.select("window_start").distinct().count() == 7 and sink.budget.spent == pytest.approx(7.0)
+    assert len({round(r["cnt"], 9) for r in got.where("cell = 6").collect()}) == 7
 
 
 def test_sliding_and_sessions(spark, tmp_path):

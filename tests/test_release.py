@@ -5,10 +5,10 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from privmargins.functions.bits import closure, i_way
+from privmargins.functions.bits import closure, i_way, submasks
 from privmargins.functions.noise import NoiseSource
 from privmargins.operators import attacks, baselines, hist, lp, measures, mechanism, synthetic, units, walsh, wide
-from privmargins.operators.accountant import Budget, BudgetExceeded, Ledger, group_epsilon
+from privmargins.operators.accountant import AlreadyReleased, Budget, BudgetExceeded, Ledger, group_epsilon
 from privmargins.plans import fixtures as fx
 from privmargins.plans import release as rel
 
@@ -38,16 +38,16 @@ def brute_max(rows, target):
 @pytest.mark.parametrize("seed", range(6))
 def test_fit_is_optimal_by_enumeration(seed):
     rng = np.random.default_rng(seed)
-    cells = np.arange(4)
-    rows = lp.parity_rows([0, 1, 2, 3][: 3 + seed % 2], cells)
-    target = rng.normal(0, 10, len(rows))
-    assert lp.solve([lp.Term(rows, target, "max")], cells).value == pytest.approx(brute_max(rows, target), abs=1e-6)
+    parities = [(m, None) for m in range(3 + seed % 2)]
+    target = rng.normal(0, 10, len(parities))
+    term = lp.Term(parities, target, "max")
+    rows = term.rows(np.arange(4))
+    assert lp.solve([term], lp.Cells(2)).value == pytest.approx(brute_max(rows, target), abs=1e-6)
 
 
 def test_fit_closed_form():
-    rows = lp.parity_rows([0, 1], np.arange(2))
     for chi, b, table in (((4, 10), 3, {0: 7}), ((-5, 2), 5, {}), ((4, 2), 0, {0: 3, 1: 1})):
-        out = lp.solve([lp.Term(rows, np.array(chi, float), "max")], np.arange(2))
+        out = lp.solve([lp.Term([(0, None), (1, None)], np.array(chi, float), "max")], lp.Cells(1))
         assert out.value == pytest.approx(b) and out.gap == pytest.approx(0, abs=1e-6)
         assert {c: pytest.approx(w) for c, w in table.items()} == out.table or b > 0
 
@@ -56,19 +56,21 @@ def test_fit_closed_form():
 def test_fit_properties(k, i):
     rng = np.random.default_rng(k)
     cells, masks = np.arange(1 << k), closure(i_way(k, i))
-    rows = lp.parity_rows(masks, cells)
+    parities = [(m, None) for m in masks]
+    rows = lp.Term(parities, np.zeros(0), "max").rows(cells)
     x = rng.multinomial(5000, rng.dirichlet(np.full(1 << k, 0.2)))
     truth = rows @ x
     for scale in (1, 100, 4000):
         noisy = truth + rng.laplace(0, scale, len(masks))
         for norm in ("max", "sum"):
-            term = lp.Term(rows, noisy, norm)
-            out = lp.solve([term], cells)
+            term = lp.Term(parities, noisy, norm)
+            out = lp.solve([term], lp.Cells(k))
             assert out.status == "optimal" and out.gap == pytest.approx(0, abs=1e-5 * max(1, out.value))
             assert out.value <= lp.norm_of(noisy - truth, term) + 1e-6
             assert len(out.table) <= len(masks) and all(w > 0 for w in out.table.values())
             assert lp.rounding_change(out.table) <= len(masks) / 2
             w = np.array([out.table.get(int(c), 0.0) for c in cells])
+            assert out.gap >= -1e-9
             assert lp.norm_of(rows @ w - truth, term) <= 2 * lp.norm_of(noisy - truth, term) + 1e-6
 
 
@@ -85,8 +87,9 @@ def test_objectives_and_lexicographic(spark):
     assert meas.allowed == [0, 1, 2, 4, 5, 6]
     first = lp.fit(meas, "max_coef")
     both = lp.fit(meas, lexicographic=["max_coef", "sum_cell"])
-    term = lp.term_for(meas, "max_coef", lp.candidate_cells(meas))
-    assert lp.norm_of(both.residuals[0], term) <= first.value * 1.001 + 1e-3
+    held = lp.norm_of(both.residuals[1], lp.term_for(meas, "max_coef"))
+    assert held <= first.value * (1 + 1e-5) + 1e-4 and both.value >= lp.fit(meas, "sum_cell").value - 1e-4
+    assert both.value <= lp.norm_of(lp.term_for(meas, "sum_cell").target - lp.term_for(meas, "sum_cell").rows(np.array(list(first.table))) @ np.array(list(first.table.values())), lp.term_for(meas, "sum_cell")) + 1e-4
     assert lp.fit(meas, {"max_coef": 1.0, "sum_coef": 0.5}).status == "optimal"
     with pytest.raises(ValueError):
         lp.fit(meas, "nothing")
@@ -98,14 +101,14 @@ def test_bounds_hold_over_many_seeds(spark):
     h = rel.cut(hist.histogram(df, f.domain), "h")
     true = {r["cell"]: r["cnt"] for r in hist.marginals(h, masks).collect()}
     chi = {r["mask"]: r["chi"] for r in walsh.coefficients(h, closure(masks)).collect()}
-    cells = np.array(f.domain.allowed())
+    allowed = f.domain.allowed()
     bound = measures.bound_coefficient_lp(3, 8, 1.0, 0.05)
     assert bound == pytest.approx(2606, abs=1)
     over = 0
     for seed in range(200):
         source = NoiseSource(f"seed{seed}")
         noisy = np.array([chi[m] + source.number(16.0, m) for m in sorted(chi)])
-        table = lp.round_table(lp.solve([lp.Term(lp.parity_rows(sorted(chi), cells), noisy, "max")], cells).table)
+        table = lp.round_table(lp.solve([lp.Term([(m, None) for m in sorted(chi)], noisy, "max")], lp.Cells(f.domain.k, allowed)).table)
         over += sum(abs(true[c] - table.get(c, 0)) for c in true) > bound
     assert over / 200 <= 0.05
 
@@ -182,6 +185,108 @@ def test_budget_and_ledger(spark, tmp_path):
     assert back.values() == meas.values() and back.requested == [3]
 
 
+def test_every_release_is_charged(spark):
+    f, df = fx.F2, fx.F2.rows(spark, SF)
+    budget = Budget(1.0)
+    rel.release_marginals_fast(df, f.domain, [3], 0.9, budget=budget)
+    assert budget.spent == pytest.approx(0.9)
+    for masks in ([3], [4], [7]):
+        with pytest.raises(BudgetExceeded):
+            rel.release_marginals_fast(df, f.domain, masks, 0.9, budget=budget)
+    budget = Budget(10.0)
+    for k, make in enumerate([rel.release_marginals, rel.release_marginals_direct, rel.release_marginals_fast, rel.release_independent, rel.release_cells]):
+        make(df, f.domain, [3], 0.5, budget=budget)
+        assert budget.spent == pytest.approx(0.5 * (k + 1))
+    rel.release_by_order(df, f.domain, [3], {1: 0.25, 2: 0.25}, budget=budget)
+    assert budget.spent == pytest.approx(3.0)
+
+
+def test_a_named_release_is_replayed_and_never_drawn_twice(spark):
+    f, df, budget = fx.F2, fx.F2.rows(spark, SF), Budget(2.0)
+    named = NoiseSource("s42", release="first", population="orders of May")
+    one = rel.release_independent(df, f.domain, [3], 0.5, named, budget)
+    two = rel.release_independent(df.limit(0), f.domain, [3], 0.5, named, budget)
+    assert one.measurements.values() == two.measurements.values() and budget.spent == 0.5
+    rel.release_independent(df, f.domain, [3], 0.25, named, budget)
+    assert budget.spent == 0.75
+    restarted = Budget(2.0, dict(budget.entries))
+    with pytest.raises(AlreadyReleased):
+        rel.release_independent(df, f.domain, [3], 0.5, named, restarted)
+
+
+def test_noise_differs_by_release_table_kind_and_epsilon(spark):
+    f, df = fx.F2, fx.F2.rows(spark, SF)
+    truth = {(r["mask"], r["cell"]): r["cnt"] for r in rel.release_exact(df, f.domain, [3]).marginals.collect()}
+
+    def noise(source, masks=(3,), eps=1.0):
+        m = mechanism.measure_marginals(df, f.domain, list(masks), eps, source)
+        return [round((v - truth[key]) / m.scale, 9) for key, v in sorted(m.values().items()) if key in truth]
+
+    same = NoiseSource("s", release="a")
+    assert noise(same) == noise(same)
+    others = [noise(x) for x in (same, S, S, NoiseSource("s", release="b"), NoiseSource("s", release="a", population="other"))] + [noise(same, eps=2.0), noise(same, masks=(3, 4))]
+    assert len({tuple(x) for x in others}) == len(others)
+    cells = rel.release_cells(df, f.domain, [3], 1.0, same).measurements
+    whole = mechanism.measure_marginals(df, f.domain, [7], 1.0, same)
+    assert all(abs(v - whole.values()[key]) > 1e-6 for key, v in cells.values().items())
+
+
+def test_bounds_by_method(spark):
+    f, masks = fx.F1, i_way(5, 2)
+    df = f.rows(spark, SF)
+    true = rel.release_exact(df, f.domain, masks)
+    assert true.bound(1, 0.05) == 0 and true.marginal(1).agg(F.sum("cnt")).first()[0] == df.count()
+    made = [rel.release_marginals(df, f.domain, masks, 1.0, o, S) for o in (*lp.OBJECTIVES, {"max_coef": 1.0, "sum_cell": 0.01})]
+    made += [rel.release_marginals_direct(df, f.domain, masks, 1.0, o, S) for o in ("max_cell", "sum_cell", "max_marginal_l1")]
+    made += [rel.release_marginals_fast(df, f.domain, masks, 1.0, 3.0, S), rel.release_independent(df, f.domain, masks, 1.0, S), rel.release_cells(df, f.domain, masks, 1.0, S)]
+    made += [rel.release_by_order(df, f.domain, masks, {1: 0.7, 2: 0.3}, source=S), rel.release_marginals(df, f.domain, masks, 1.0, source=S, lexicographic=["max_coef", "sum_cell"])]
+    for r in made:
+        for e in measures.l1_error(true.marginals, r.marginals).collect():
+            assert e["l1"] <= r.bound(e["mask"], 0.05), (r.method, r.objective)
+    assert made[9].method == "fast" and made[9].bound(3, 0.05) > rel.shift_amount(16, 1.0, 3.0)
+    fixed = rel.project_consistent(spark, made[10].measurements.table, f.domain, masks, 1.0)
+    with pytest.raises(ValueError):
+        fixed.bound(3, 0.05)
+
+
+def test_rows_outside_the_domain_are_counted_apart(spark):
+    f = fx.F2
+    df = spark.createDataFrame([("A", "F"), ("R", "O"), ("Z", "O"), (None, "F")], "l_returnflag string, l_linestatus string")
+    h = hist.histogram(df, f.domain, "other")
+    assert {r["cell"]: r["cnt"] for r in h.collect()} == {-1: 2, 0: 1, 6: 1}
+    assert hist.marginals(h, [7]).agg(F.sum("cnt")).first()[0] == 2
+    for plan in ("cells", "kernel", "sets"):
+        assert hist.counted(df, f.domain, [7, 1], plan, "other").where("mask = 1").agg(F.sum("cnt")).first()[0] == 2
+    assert {r["mask"]: r["chi"] for r in walsh.coefficients(h, [0, 4]).collect()} == {0: 2, 4: 0}
+    assert [tuple(r) for r in f.domain.check(df).collect()] == [(2, 0)]
+
+
+def test_linear_program_on_many_cells(spark):
+    rng, k = np.random.default_rng(4), 22
+    cells = rng.integers(0, 1 << k, 400)
+    masks = closure(i_way(k, 1))
+    chi = (1 - 2 * (np.bitwise_count(np.array(masks)[:, None] & cells[None, :]).astype(int) & 1)).sum(1)
+    noisy = chi + rng.laplace(0, 2 * len(masks), len(masks))
+    term = lp.Term([(m, None) for m in masks], noisy, "max")
+    out = lp.solve([term], lp.Cells(k))
+    assert out.status == "optimal" and 0 <= out.gap <= 1e-5 * max(1.0, out.value) and len(out.table) <= len(masks)
+    assert out.value <= np.abs(noisy - chi).max() + 1e-6
+    far = lp.solve([lp.Term(term.functionals[:5], noisy[:5], "max")], lp.Cells(25, spark=spark), batch=4)
+    assert far.status == "optimal"
+    with pytest.raises(ValueError):
+        lp.Cells(40, spark=spark)
+
+
+def test_cell_prices_as_coefficients():
+    rng, k = np.random.default_rng(8), 6
+    pairs = [(m, c) for m in (3, 12, 52) for c in submasks(m)]
+    y = rng.normal(size=len(pairs))
+    duals = {}
+    term = lp.Term(pairs, np.zeros(len(pairs)), "max", scale=rng.random(len(pairs)) + 0.5)
+    term.add_duals(y, duals)
+    assert np.allclose(lp.price_all(duals, k), y @ term.rows(np.arange(1 << k)))
+
+
 def test_sensitivity_by_moving_a_row():
     rng, k = np.random.default_rng(5), 4
     masks = closure(i_way(k, 2))
