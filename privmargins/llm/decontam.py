@@ -25,7 +25,9 @@ REACH = 0.5  # share of an item's own BM25 score that retrieves it
 OVERLAP = 0.8  # share of an item's shingles that convicts
 PART_OVERLAP = 0.5  # and of its question's and its answer's
 WIDTH = 5
-BLOCK = 8  # items of a block
+BLOCK = 4  # items of a block
+#: Share of the threshold that the terms before the pivot of a cell stay under; half at most (see Matcher._pivot).
+PIVOT = 0.125
 #: Items of one broadcast index; larger benchmarks are taken in several passes.
 ITEMS = 20_000
 #: Sums of cells by blocks, and postings, that a worker holds at once.
@@ -212,7 +214,7 @@ class Matcher:
         """(which terms of the cells are essential, what the others of each cell can add up to at most).
 
         An item that reaches the threshold in a passage has half of it from one of the passage's two cells, and there
-        from terms beyond the pivot: those before it add up to less than half of the threshold.
+        from terms beyond the pivot: those before it add up to less than PIVOT of the threshold, which is half of it at most.
         """
         largest = self.index.largest[term]
         order = np.lexsort((largest, cell))
@@ -220,7 +222,7 @@ class Matcher:
         first = np.searchsorted(cell[order], cell[order])
         within = sums - (sums[first] - largest[order][first])
         before = np.zeros(len(cell), bool)
-        before[order] = within < REACH / 2 * (1 - 1e-9)
+        before[order] = within < REACH * PIVOT * (1 - 1e-9)
         return ~before, np.bincount(cell[before], largest[before], total)
 
     def _reached(self, cell, term, essential, weak, edge, last, a: int, z: int) -> tuple[np.ndarray, np.ndarray]:
