@@ -16,6 +16,8 @@ REPO = os.path.dirname(os.path.dirname(os.path.dirname(os.path.abspath(__file__)
 RUN_CHARS = 2_000_000
 #: Scratch folders of local sessions that name none, by application.
 _LOCAL: dict[str, str] = {}
+#: Tables that this driver has written there, by application.
+_MADE: dict[str, list[str]] = {}
 
 
 def read_table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -46,14 +48,24 @@ def scratch_dir(spark: SparkSession) -> str:
 
 
 def materialize(df: DataFrame, tag: str) -> DataFrame:
-    """Writes `df` once to the shared folder and reads it back: lineage ends, lost executors lose nothing."""
+    """Writes `df` once to the shared folder and reads it back: lineage ends, lost executors lose nothing. `clean` deletes it."""
     spark = df.sparkSession
     path = f"{scratch_dir(spark)}/{tag}-{uuid.uuid4().hex}"
+    _MADE.setdefault(spark.sparkContext.applicationId, []).append(path)
     schema = df.schema
     df.write.parquet(path)
     return spark.read.schema(schema).parquet(path)
 
 
+def clean(spark: SparkSession) -> int:
+    """Deletes the tables that this session's operators have written between their steps, and says how many. Frames that read them must be done with."""
+    made = _MADE.pop(spark.sparkContext.applicationId, [])
+    for path in made:
+        p = spark._jvm.org.apache.hadoop.fs.Path(path)
+        p.getFileSystem(spark._jsc.hadoopConfiguration()).delete(p, True)
+    return len(made)
+
+
 def fresh(df: DataFrame, *names: str) -> list[str]:
     """Names like `names` that no column of `df` has."""
     taken = {c.lower() for c in df.columns}

@@ -82,7 +82,7 @@ class Tree:
             self.values, self.places = values[:1], places[:1]
 
     def search(self, queries: np.ndarray, who: np.ndarray, radius: int, tally: list[int] | None = None):
-        """Yields (places of queries, places of fingerprints) within `radius`; children are entered only along edges that it allows.
+        """Yields (places of queries, places of fingerprints, distances) within `radius`; children are entered only along edges that it allows.
 
         `tally[0]` counts the pairs that are compared.
         """
@@ -91,7 +91,7 @@ class Tree:
         near = distances(queries, self.values)
         q, v = np.nonzero(near <= radius)
         if len(q):
-            yield who[q], self.places[v]
+            yield who[q], self.places[v], near[q, v]
         for d, child in self.children.items():
             go = np.abs(near[:, 0] - d) <= radius
             if go.any():
@@ -104,11 +104,15 @@ def distances(a: np.ndarray, b: np.ndarray) -> np.ndarray:
 
 
 class Forest:
-    """A spanning forest of the links between a tree's fingerprints, and from others that are searched for in it."""
+    """A spanning forest of the links between a tree's fingerprints, and links from others that are searched for in it.
 
-    def __init__(self, values: np.ndarray, radius: int):
-        self.tree, self.radius, self.root = Tree(values, np.arange(len(values))), radius, list(range(len(values)))
-        self.tally = [0]
+    `levels` are distances, ascending, the last one the radius: links of an earlier level are taken first, so that a forest has the
+    nearest ones. A link's level is its place among them.
+    """
+
+    def __init__(self, values: np.ndarray, levels: tuple[int, ...]):
+        self.values, self.levels = values, levels
+        self.tree, self.root, self.tally = Tree(values, np.arange(len(values))), list(range(len(values))), [0]
 
     def find(self, i: int) -> int:
         root = self.root
@@ -117,34 +121,48 @@ class Forest:
             i = root[i]
         return i
 
-    def add(self, values: np.ndarray, own: int | None = None) -> tuple[np.ndarray, np.ndarray]:
-        """(place among `values`, place in the tree): a link of each that has any; what it links in the tree is one component.
-
-        `own` is the place of the first of `values` in the tree, if they are the tree's: then nothing is given.
+    def edges(self) -> list[tuple[int, int, int]]:
+        """(place, place, level) of the links of a spanning forest, no more than there are fingerprints."""
+        out = []
+        for level, radius in enumerate(self.levels):
+            for a in range(0, len(self.values), QUERIES):
+                who = np.arange(a, min(a + QUERIES, len(self.values)))
+                for i, j, _ in self.tree.search(self.values[who], who, radius, self.tally):
+                    for x, y in zip(i.tolist(), j.tolist(), strict=True):
+                        u, v = self.find(x), self.find(y)
+                        if u != v:
+                            self.root[max(u, v)] = min(u, v)
+                            out.append((x, y, level))
+        return out
+
+    def attached(self, values: np.ndarray) -> list[tuple[int, int, int]]:
+        """(place among `values`, place in the tree, level): of each that has links, the nearest one into each component of the tree.
+
+        The components are those of `edges`, if that was called.
         """
-        first: dict[int, int] = {}
+        out = []
         for a in range(0, len(values), QUERIES):
             who = np.arange(a, min(a + QUERIES, len(values)))
-            for i, j in self.tree.search(values[who], who, self.radius, self.tally):
-                for x, y in zip(i.tolist(), j.tolist(), strict=True):
-                    x = first.setdefault(x, y) if own is None else x + own
-                    x, y = self.find(x), self.find(y)
-                    if x != y:
-                        self.root[max(x, y)] = min(x, y)
-        return np.array(list(first), np.int64), np.array(list(first.values()), np.int64)
-
-    def edges(self) -> tuple[np.ndarray, np.ndarray]:
-        """Places (child, root) in the tree."""
-        top = np.array([self.find(i) for i in range(len(self.root))], np.int64)
-        child = np.flatnonzero(top != np.arange(len(top)))
-        return child, top[child]
+            found = list(self.tree.search(values[who], who, self.levels[-1], self.tally))
+            if not found:
+                continue
+            i, j, d = (np.concatenate(x) for x in zip(*found, strict=True))
+            level, seen = np.searchsorted(self.levels, d), set()
+            for k in np.lexsort((j, d, i)).tolist():
+                x, y = int(i[k]), int(j[k])
+                if (x, self.find(y)) not in seen:
+                    seen.add((x, self.find(y)))
+                    out.append((x, y, int(level[k])))
+        return out
 
 
 def forest(values: np.ndarray, radius: int) -> tuple[np.ndarray, np.ndarray]:
     """Places (child, root) of a spanning forest of all links within `radius` among the fingerprints."""
-    own = Forest(values, radius)
-    own.add(values, 0)
-    return own.edges()
+    own = Forest(values, (radius,))
+    own.edges()
+    top = np.array([own.find(i) for i in range(len(values))], np.int64)
+    child = np.flatnonzero(top != np.arange(len(top)))
+    return child, top[child]
 
 
 def cuts(width: int, parts: int) -> list[tuple[int, int]]:
@@ -194,12 +212,12 @@ def links(nodes: DataFrame, radius: int) -> DataFrame:
         again = F.element_at(F.array(*finer_keys(radius)), F.col("block") + 1)
         finer = rows.join(wanted, "key", "left_semi").select("rep", "fp", F.explode(again).alias("key"))
         rows = rows.join(wanted, "key", "left_anti").select("rep", "fp", "key").unionByName(finer)
-    return searched(rows.select("key", F.col("rep").alias("name"), F.col("fp").alias("sign")), radius, 1)
+    return searched(rows.select("key", F.col("rep").alias("name"), F.col("fp").alias("sign")), (radius,), 1).select("a", "b")
 
 
-def searched(rows: DataFrame, radius: int, words: int) -> DataFrame:
-    """(a, b): a spanning forest, tree by tree, of the links within `radius` of the rows of each key; rows: key, name, and
-    sign (a long, or bytes of `words` longs).
+def searched(rows: DataFrame, levels: tuple[int, ...], words: int) -> DataFrame:
+    """(a, b, level): a spanning forest, tree by tree, of the links of the rows of each key; rows: key, name, and
+    sign (a long, or bytes of `words` longs). For `levels` see Forest.
 
     A key of more than TREE rows has several trees, dealt to as many tasks; all its rows are searched for in each of them, and pass by
     without being held. A task holds one tree.
@@ -207,8 +225,8 @@ def searched(rows: DataFrame, radius: int, words: int) -> DataFrame:
     ship(rows.sparkSession)
     sizes = rows.groupBy("key").agg(F.count("*").alias("n")).where("n > 1").select("key", F.ceil(F.col("n") / TREE).cast("int").alias("parts"))
     sized = rows.join(sizes, "key")
-    # role 0: in the tree and searched for, 1: in the tree, 2: searched for
-    here = F.struct(F.pmod(F.xxhash64("name"), F.col("parts")).cast("int").alias("part"), F.when(F.col("parts") == 1, 0).otherwise(1).alias("role"))
+    # role 1: in the tree, 2: searched for in it, as all rows of a key with several trees are
+    here = F.struct(F.pmod(F.xxhash64("name"), F.col("parts")).cast("int").alias("part"), F.lit(1).alias("role"))
     there = F.transform(F.sequence(F.lit(0), F.col("parts") - 1), lambda p: F.struct(p.alias("part"), F.lit(2).alias("role")))
     dealt = sized.select("key", "name", "sign", F.inline(F.when(F.col("parts") == 1, F.array(here)).otherwise(F.concat(F.array(here), there))))
     dealt = dealt.repartition("key", "part").sortWithinPartitions("key", "part", "role", "name")
@@ -216,19 +234,20 @@ def searched(rows: DataFrame, radius: int, words: int) -> DataFrame:
     def work(batches):
         import pyarrow as pa
 
-        def sent(a, b):
-            return pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
-
         def signs(column):
             if words == 1:
                 return column.to_numpy().view(np.uint64)[:, None]
             return np.frombuffer(b"".join(column.to_pylist()), np.uint64).reshape(-1, words)
 
+        def sent(links, a, b):
+            x, y, level = (np.array(c, np.int64) for c in zip(*links, strict=True)) if links else [np.zeros(0, np.int64)] * 3
+            return pa.RecordBatch.from_arrays([pa.array(a[x], pa.int64()), pa.array(b[y], pa.int64()), pa.array(level)], names=["a", "b", "level"])
+
         at, names, values, found = None, [], [], None
 
         def planted():  # the tree's rows are all there
-            own = Forest(np.concatenate(values), radius)
-            return own, np.concatenate(names)
+            name, own = np.concatenate(names), Forest(np.concatenate(values), levels)
+            return name, own, sent(own.edges() if len(name) > 1 else [], name, name)
 
         for batch in batches:
             if not batch.num_rows:
@@ -238,30 +257,22 @@ def searched(rows: DataFrame, radius: int, words: int) -> DataFrame:
             edges = np.flatnonzero((np.diff(key) != 0) | (np.diff(part) != 0) | (np.diff(role) != 0)) + 1
             for s, e in zip([0, *edges.tolist()], [*edges.tolist(), len(key)], strict=True):
                 if (key[s], part[s]) != at:
-                    if names:
-                        if found is None:
-                            found = planted()
-                            found[0].add(np.concatenate(values), 0)
-                        child, top = found[0].edges()
-                        yield sent(found[1][child], found[1][top])
+                    if names and found is None:
+                        yield planted()[2]
                     at, names, values, found = (key[s], part[s]), [], [], None
-                if role[s] < 2:
+                if role[s] == 1:
                     names.append(name[s:e])
                     values.append(sign[s:e])
                 elif names:
                     if found is None:
                         found = planted()
-                    q, t = found[0].add(sign[s:e])
-                    yield sent(name[s:e][q], found[1][t])
-        if names:
-            if found is None:
-                found = planted()
-                found[0].add(np.concatenate(values), 0)
-            child, top = found[0].edges()
-            yield sent(found[1][child], found[1][top])
+                        yield found[2]
+                    yield sent(found[1].attached(sign[s:e]), name[s:e], found[0])
+        if names and found is None:
+            yield planted()[2]
 
     # a row that is searched for finds itself in its own tree
-    return dealt.select("key", "part", "role", "name", "sign").mapInArrow(work, "a bigint, b bigint").where("a <> b")
+    return dealt.select("key", "part", "role", "name", "sign").mapInArrow(work, "a bigint, b bigint, level bigint").where("a <> b")
 
 
 def groups(docs: DataFrame, width: int = 3, radius: int = 2) -> DataFrame:
@@ -289,8 +300,8 @@ def groups(docs: DataFrame, width: int = 3, radius: int = 2) -> DataFrame:
 KEY_WORDS, KEY_BITS = 12, 24
 #: 64-bit words of the fingerprint of shingles, which trees are built over.
 SIGN_WORDS = 16
-#: Standard errors of the estimated distance that a pair may lie beyond the limit: catching comes first.
-SLACK = 1.5
+#: Standard errors of the estimated distance: pairs nearer than the limit by so many are links, those within so many of it are decided exactly.
+SLACK = 2.5
 LONG = 5  # letters of a word that counts for shard keys, where a text has such words
 
 
@@ -312,24 +323,29 @@ def majority(hashes: np.ndarray, words: int, chunk: int = 4096) -> np.ndarray:
     return np.packbits(2 * on > len(hashes)).view(">u8").astype(np.uint64)
 
 
+def text_name(text: str) -> int:
+    """A number for the words of a text, A-Z in lower case."""
+    from xxhash import xxh64_intdigest
+
+    return xxh64_intdigest(b" ".join(text.encode("utf-8", "surrogatepass").lower().split()), 7)
+
+
 def wide_fingerprint(text: str, width: int) -> tuple[int, np.ndarray, np.ndarray]:
     """(name of the text's words, fingerprint words of its different words, and of its different shingles)."""
     from xxhash import xxh64_intdigest
 
-    raw = text.encode("utf-8", "surrogatepass").lower()
-    words = raw.split()
-    name = xxh64_intdigest(b" ".join(words), 7)
-    different = set(words)
+    name, different = text_name(text), set(text.encode("utf-8", "surrogatepass").lower().split())
     own = {w for w in different if len(w) >= LONG} or different
     keyed = np.fromiter((xxh64_intdigest(w, 42) for w in own), np.uint64, len(own))
     return name, majority(np.sort(keyed), KEY_WORDS), majority(np.unique(shingle_hashes(text, width)), SIGN_WORDS)
 
 
-def largest_distance(similarity: float, bits: int) -> int:
-    """Differing bits that texts of this Jaccard similarity have on average, and SLACK standard errors more: the angle of
-    their shingle sets, as a share of half a turn, is the chance that a bit differs."""
+def distance_levels(similarity: float, bits: int) -> tuple[int, ...]:
+    """Distances of pairs that are surely of this Jaccard similarity, and, in three steps, of those that may be: the angle of
+    two shingle sets, as a share of half a turn, is the chance that a bit differs."""
     share = np.arccos(2 * similarity / (1 + similarity)) / np.pi
-    return int(bits * share + SLACK * np.sqrt(bits * share * (1 - share)) + 1e-9)
+    mean, error = bits * share, SLACK * np.sqrt(bits * share * (1 - share))
+    return tuple(int(mean + x * error + 1e-9) for x in (-1, -1 / 3, 1 / 3, 1))
 
 
 def key_runs(words: np.ndarray) -> np.ndarray:
@@ -341,25 +357,50 @@ def key_runs(words: np.ndarray) -> np.ndarray:
 
 
 def near_links(nodes: DataFrame, similarity: float) -> DataFrame:
-    """(a, b): a spanning forest, shard by shard, of the pairs whose shingle fingerprints say `similarity` or more.
+    """(a, b, level): a spanning forest, tree by tree, of the pairs whose shingle fingerprints say that they may have this `similarity`;
+    level 0 says that they have it.
 
     nodes: name, keys (array of long) and sign (bytes), one row per name.
     """
-    ship(nodes.sparkSession)
     keyed = nodes.select("name", F.explode("keys").alias("key"))
     again = keyed.groupBy("key").agg(F.count("*").alias("n")).where("n > 1").select("key")
     live = materialize(keyed.join(again, "key"), "shards")
-    radius = largest_distance(similarity, 64 * SIGN_WORDS)
-    return searched(live.join(nodes.select("name", "sign"), "name").select("key", "name", "sign"), radius, SIGN_WORDS).distinct()
+    dealt = live.join(nodes.select("name", "sign"), "name").select("key", "name", "sign")
+    found = searched(dealt, distance_levels(similarity, 64 * SIGN_WORDS), SIGN_WORDS)
+    return found.groupBy(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).agg(F.min("level").alias("level"))
+
+
+def verified(pairs: DataFrame, docs: DataFrame, own: DataFrame, width: int, similarity: float) -> DataFrame:
+    """Those of `pairs` (a, b: names) whose shingle sets have the similarity. `own`: doc_id and name of the rows of `docs`.
+
+    Only the texts of the pairs' names are read again, one of each.
+    """
+    ends = pairs.select(F.explode(F.array("a", "b")).alias("name")).distinct()
+    wanted = own.join(ends, "name").groupBy("name").agg(F.min("doc_id").alias("doc_id")).select("doc_id").distinct()
+
+    def make():
+        def handle(part):
+            return {
+                "name": [int(np.uint64(text_name(t or "")).astype(np.int64)) for t in part["text"]],
+                "grams": [np.unique(shingle_hashes(t or "", width)).view(np.int64) for t in part["text"]],
+            }
+
+        return handle
+
+    texts = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text").join(wanted, "doc_id", "left_semi")
+    grams = materialize(map_texts(texts, make, "name bigint, grams array<bigint>").dropDuplicates(["name"]), "grams")
+    both = pairs.join(grams.select(F.col("name").alias("a"), F.col("grams").alias("ga")), "a").join(grams.select(F.col("name").alias("b"), F.col("grams").alias("gb")), "b")
+    shared = both.select("a", "b", F.size("ga").alias("na"), F.size("gb").alias("nb"), F.size(F.array_intersect("ga", "gb")).alias("n"))
+    return shared.where(F.col("n") >= F.lit(similarity) * (F.col("na") + F.col("nb") - F.col("n"))).select("a", "b")
 
 
 def near_groups(docs: DataFrame, width: int = 5, similarity: float = 0.8) -> DataFrame:
     """doc_id and component_id: the smallest doc_id that links of this estimated similarity of word shingles reach.
 
     Texts with the same words (A-Z in lower case) are one node. Two nodes meet in a shard if they agree on one of 32 runs of 24 bits of
-    a SimHash of their longer words; there, a BK-tree over a 1024-bit SimHash of their shingles decides. The estimate
-    of a similarity of 0.8 has a standard error of 0.014; pairs of 0.8 or more met in some shard in 99.6 % of cases on the
-    10,000 documents that were measured; exact copies always do. Texts without words are one node.
+    a SimHash of their longer words; there, a BK-tree over a 1024-bit SimHash of their shingles gives the nearest links first. Its estimate
+    of a similarity of 0.8 has a standard error of 0.014: links that are surely nearer count, those that may be nearer, and join
+    what the sure ones leave apart, are decided by the shingle sets themselves. Texts without words are one node.
     """
 
     def make():
@@ -377,7 +418,13 @@ def near_groups(docs: DataFrame, width: int = 5, similarity: float = 0.8) -> Dat
     raw = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text").where("doc_id is not null")
     own = materialize(map_texts(raw, make, "doc_id bigint, name bigint, keys array<bigint>, sign binary"), "wide")
     nodes = materialize(own.groupBy("name").agg(F.min("doc_id").alias("least"), F.first("keys").alias("keys"), F.first("sign").alias("sign")), "nodes")
-    linked = components(near_links(nodes, similarity))
+    found = materialize(near_links(nodes, similarity), "nearlinks")
+    sure = found.where("level = 0").select("a", "b")
+    near = components(sure)
+    end = lambda c: near.select(F.col("node").alias(c), F.col("root").alias(f"{c}_root"))
+    apart = F.coalesce("a_root", "a") != F.coalesce("b_root", "b")
+    maybe = materialize(found.where("level > 0").join(end("a"), "a", "left").join(end("b"), "b", "left").where(apart).select("a", "b"), "maybelinks")
+    linked = components(sure.unionByName(verified(maybe, docs, own.select("doc_id", "name"), width, similarity)))
     named = materialize(nodes.select("name", "least").join(linked.select(F.col("node").alias("name"), "root"), "name", "left").select("name", "least", F.coalesce("root", "name").alias("root")), "named")
     smallest = named.groupBy("root").agg(F.min("least").alias("component_id"))
     return own.select("doc_id", "name").join(named.join(smallest, "root").select("name", "component_id"), "name").select("doc_id", "component_id")

@@ -119,8 +119,8 @@ def test_trees_compare_few_of_many(spark):
         groups.setdefault(w, []).append(i)
     assert {frozenset(g) for g in groups.values() if len(g) > 1} == {frozenset(x) for x in by_root(got, name).values()}
     shard = np.sort(values)[:4096]
-    own = simhash.Forest(shard[:, None], 2)
-    own.add(shard[:, None], 0)
+    own = simhash.Forest(shard[:, None], (2,))
+    own.edges()
     assert own.tree.children and own.tally[0] < len(shard) ** 2 / 2
 
 
@@ -277,8 +277,8 @@ def test_near_groups_of_a_table(spark):
     near = [(i, j) for i in range(len(rows)) for j in range(i) if sets[i] & sets[j] and share(i, j) >= 0.8]
     assert sum(group[i] == group[j] for i, j in near) / len(near) > 0.95 and near
     assert all(group[i] == group[j] for i, j in near if sets[i] == sets[j])
-    # nothing is grouped that has no near copy at all
-    loose = reach(len(rows), lambda i, j: bool(sets[i] & sets[j]) and share(i, j) >= 0.7)
+    # nothing is grouped that has no near copy: estimates are only trusted where they are sure
+    loose = reach(len(rows), lambda i, j: bool(sets[i] & sets[j]) and share(i, j) >= 0.78)
     assert all(group[i] == rows[i][0] for i in range(len(rows)) if loose.count(loose[i]) == 1)
 
 
