@@ -10,6 +10,22 @@ from .domain import Domain
 
 #: Domains of up to so many bits have few enough cells to count cells first; a kernel's tables have as many cells at most.
 DENSE_BITS = 24
+#: Cells times masks that may meet after counting cells.
+MEETINGS = 1 << 31
+#: Rows of masks that are broadcast; more are joined by a shuffle, or refused where each would meet each.
+BROADCAST_MASKS = 1 << 20
+
+
+def shared(masks: DataFrame, n: int) -> DataFrame:
+    """A frame of `n` rows made from the caller's masks, broadcast if they are few enough."""
+    return F.broadcast(masks) if n <= BROADCAST_MASKS else masks
+
+
+def few(masks: list[int]) -> list[int]:
+    """Masks that each row of a table is to meet."""
+    if len(masks) > BROADCAST_MASKS:
+        raise ValueError(f"{len(masks)} masks are too many to meet every cell; count marginals and roll them up")
+    return masks
 
 
 def histogram(df: DataFrame, domain: Domain, policy: str = "error") -> DataFrame:
@@ -46,7 +62,7 @@ def marginals(hist: DataFrame, masks: list[int], dense: bool = True) -> DataFram
     partially aggregated before the shuffle.
     """
     spark = hist.sparkSession
-    wanted = masks_df(spark, masks)
+    wanted = masks_df(spark, few(masks))
     out = (
         inside(hist)
         .crossJoin(F.broadcast(wanted))
@@ -106,9 +122,9 @@ def marginals_by_kernel(df: DataFrame, domain: Domain, masks: list[int], policy:
 
 
 def counting_plan(k: int, masks: list[int]) -> str:
-    """Which plan counts marginals, from public sizes only: `cells` while the whole domain is small, else one numpy table a task
-    and mask (`kernel`), else, for marginals with very many cells, `sets`."""
-    if k <= DENSE_BITS:
+    """Which plan counts marginals, from public sizes only: `cells` while the whole domain is small and its cells meet few masks, else one
+    numpy table a task and mask (`kernel`), else, for marginals with very many cells, `sets`."""
+    if k <= DENSE_BITS and len(masks) << k <= MEETINGS:
         return "cells"
     return "kernel" if sum(1 << m.bit_count() for m in masks) <= 1 << DENSE_BITS else "sets"
 
@@ -133,7 +149,7 @@ def rolled_up(margs: DataFrame, masks: list[int], available: list[int]) -> DataF
             raise ValueError(f"no available marginal covers mask {m}")
         parents.append((min(above, key=lambda a: (a.bit_count(), a)), m))
     plan = margs.sparkSession.createDataFrame(parents, "mask bigint, target bigint")
-    out = margs.join(F.broadcast(plan), "mask").groupBy(F.col("target").alias("mask"), F.col("cell").bitwiseAND(F.col("target")).alias("cell")).agg(F.sum("cnt").alias("cnt"))
+    out = margs.join(shared(plan, len(parents)), "mask").groupBy(F.col("target").alias("mask"), F.col("cell").bitwiseAND(F.col("target")).alias("cell")).agg(F.sum("cnt").alias("cnt"))
     return out.withColumn("mask_order", F.bit_count("mask").cast("bigint")).select("mask", "mask_order", "cell", "cnt")
 
 

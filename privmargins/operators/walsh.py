@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 from ..functions.bits import closure, masks_df, maximal, sign, submask_array
 from ..sources.scratch import ship
 from .domain import Domain
-from .hist import counted, counting_plan, histogram, inside, marginals
+from .hist import counted, counting_plan, few, histogram, inside, marginals, shared
 
 #: Largest number of bits for which a whole table is built in one place (128 MB).
 LOCAL_BITS = 24
@@ -32,7 +32,7 @@ def fwht(values: np.ndarray) -> np.ndarray:
 
 def coefficients(hist: DataFrame, masks: list[int]) -> DataFrame:
     """(mask, chi) of the given masks from a histogram: each occurring cell meets each broadcast mask."""
-    wanted = masks_df(hist.sparkSession, masks)
+    wanted = masks_df(hist.sparkSession, few(masks))
     found = inside(hist).crossJoin(F.broadcast(wanted)).groupBy("mask").agg(F.sum(F.col("cnt") * sign(F.col("mask"), F.col("cell"))).alias("chi"))
     return wanted.join(found, "mask", "left").select("mask", F.coalesce("chi", F.lit(0).cast(dict(found.dtypes)["chi"])).alias("chi"))
 
@@ -54,8 +54,8 @@ def coefficients_from_marginals(margs: DataFrame, masks: list[int], tops: list[i
         if not above:
             raise ValueError(f"no marginal covers mask {m}")
         plan.append((min(above, key=lambda t: (t.bit_count(), t)), m))
-    plan = spark.createDataFrame(plan, "mask bigint, target bigint")
-    return margs.join(F.broadcast(plan), "mask").groupBy(F.col("target").alias("mask")).agg(F.sum(F.col("cnt") * sign(F.col("target"), F.col("cell"))).alias("chi"))
+    wanted = spark.createDataFrame(plan, "mask bigint, target bigint")
+    return margs.join(shared(wanted, len(plan)), "mask").groupBy(F.col("target").alias("mask")).agg(F.sum(F.col("cnt") * sign(F.col("target"), F.col("cell"))).alias("chi"))
 
 
 def all_coefficients(hist: DataFrame, k: int) -> DataFrame:
@@ -130,7 +130,7 @@ def counted_coefficients(df: DataFrame, domain: Domain, requested: list[int], po
 
     Of a domain with too many cells to count, only the maximal requested marginals are counted; they hold all that is needed.
     """
-    if counting_plan(domain.k, maximal(requested)) == "cells":
-        return coefficients(histogram(df, domain, policy), closure(requested))
-    tops = maximal(requested)
-    return coefficients_from_marginals(counted(df, domain, tops, policy=policy), closure(requested), tops)
+    needed, tops = closure(requested), maximal(requested)
+    if counting_plan(domain.k, needed) == "cells":
+        return coefficients(histogram(df, domain, policy), needed)
+    return coefficients_from_marginals(counted(df, domain, tops, policy=policy), needed, tops)

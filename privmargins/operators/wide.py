@@ -16,6 +16,7 @@ from pyspark.sql import functions as F
 from ..functions.noise import NoiseSource
 from ..sources.scratch import cut, ship
 from .accountant import Budget, check_epsilon
+from .hist import shared
 from .mechanism import measured, release_key
 
 WORD = 62
@@ -80,7 +81,7 @@ def wide_marginals(coef: DataFrame, requested: list[Set], value: str = "chi") ->
             own = tuple(p for j, p in enumerate(r) if local >> j & 1)
             rows.append((set_name(r), set_name(own), local, len(r)))
     plan = coef.sparkSession.createDataFrame(rows, "target string, attrs string, local bigint, n int").coalesce(1)
-    parts = F.broadcast(plan).join(coef.select("attrs", F.col(value).cast("double").alias("chi")), "attrs")
+    parts = shared(plan, len(rows)).join(coef.select("attrs", F.col(value).cast("double").alias("chi")), "attrs")
     cells = parts.withColumn("cell", F.explode(F.expr("sequence(0L, shiftleft(1L, n) - 1)")))
     sign = 1 - 2 * (F.bit_count(F.col("cell").bitwiseAND(F.col("local"))) % 2)
     return cells.groupBy(F.col("target").alias("attrs"), "cell").agg((F.sum(F.col("chi") * sign) / F.pow(F.lit(2.0), F.first("n"))).alias("cnt"))

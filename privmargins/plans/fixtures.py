@@ -37,14 +37,13 @@ class Fixture:
         return f"SELECT {select} FROM {self.source}" + (f" WHERE {self.where}" if self.where else "")
 
     def rows(self, spark: SparkSession, folder: str, select: str = "*") -> DataFrame:
-        """The joined rows. Tables are named per folder, so queries over several folders do not meet."""
-        text = f" {self.sql(select)} "
-        tag = f"t{abs(hash(folder)) % 10**8}"
+        """The joined rows. Tables are passed to the statement as frames: nothing stays in the catalog."""
+        text, frames = f" {self.sql(select)} ", {}
         for name in TABLES:
             if f" {name} " in text.replace(",", " "):
-                load(spark, folder, name).createOrReplaceTempView(f"{tag}_{name}")
-                text = text.replace(f" {name} ", f" {tag}_{name} {name} ", 1)
-        return spark.sql(text)
+                frames[name] = load(spark, folder, name)
+                text = text.replace(f" {name} ", f" {{{name}}} {name} ", 1)
+        return spark.sql(text, **frames)
 
 
 F1 = Fixture("orders", "orders", Domain([STATUS, PRIORITY]))
