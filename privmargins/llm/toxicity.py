@@ -351,8 +351,8 @@ def reject(docs: DataFrame, labels: DataFrame) -> DataFrame:
 
         scorer = Scorer(shared.value)
         for batch in batches:
-            texts = batch.column(at).to_pylist()
-            keep = [s < THRESHOLD for s, _ in scorer.score([t or "" for t in texts])]
+            texts = [t or "" for t in batch.column(at).to_pylist()]
+            keep = [s < THRESHOLD for a, b in runs(texts) for s, _ in scorer.score(texts[a:b])]
             yield batch.filter(pa.array(keep, pa.bool_()))
 
     return docs.mapInArrow(work, schema)
