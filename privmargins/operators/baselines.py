@@ -31,7 +31,8 @@ def reconstruct(margs: DataFrame, domain: Domain, p: float) -> DataFrame:
     """Unbiased marginals from those of randomised rows: each attribute's mixing is inverted in turn.
 
     Mixing keeps a code with probability p and spreads the rest evenly over the m codes; so the true count is
-    (seen - (1 - p) / m * sum over the attribute's codes) / p. Counts may come out below zero.
+    (seen - (1 - p) / m * sum over the attribute's codes) / p. Counts may come out below zero. Masks are of whole attributes;
+    for others, undo the mixing of a larger marginal and sum it up.
     """
     out = margs.select("mask", "mask_order", "cell", F.col("cnt").cast("double").alias("cnt"))
     for a in domain.attributes:

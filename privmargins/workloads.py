@@ -550,8 +550,9 @@ def randomised(df: DataFrame, f: Fixture, masks: list[int], row_id: str) -> Pert
     each = EPS / len(f.domain.attributes)
     sizes = [len(a.labels) for a in f.domain.attributes]
     p = min((math.exp(each) - 1) / (math.exp(each) - 1 + m) for m in sizes)
-    seen = baselines.randomised_response(df, f.domain, p, SOURCE, row_id).groupBy("cell").agg(F.count("*").alias("cnt"))
-    return Perturbed(baselines.reconstruct(hist.marginals(seen, masks), f.domain, p))
+    seen = baselines.randomised_response(df.withColumn("row_name", F.expr(row_id)), f.domain, p, SOURCE, "row_name").groupBy("cell").agg(F.count("*").alias("cnt"))
+    whole = baselines.reconstruct(hist.marginals(seen, [(1 << f.domain.k) - 1]), f.domain, p)  # before any attribute is cut
+    return Perturbed(hist.marginals(whole.select("cell", "cnt"), masks))
 
 
 def method_rows(spark, d, f: Fixture, masks: list[int], row_id: str) -> list[tuple]:
