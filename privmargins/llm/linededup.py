@@ -20,7 +20,7 @@ EDITS = 2
 PER_EDIT = 10
 #: Lines with fewer characters take no part at all; blank lines never do.
 LEAST = 1
-#: Live keys are broadcast up to this many (16 MB); beyond, they are joined by a shuffle.
+#: Live keys are broadcast up to this many (16 MB); beyond, they are joined by a shuffle of keys and ids.
 BROADCAST_KEYS = 1_000_000
 #: Lines of one task of a key's join; keys with more are dealt out in parts of this size.
 PART = 512
@@ -173,9 +173,12 @@ def live_lines(lines: DataFrame, edits: int) -> DataFrame:
     """id, line, own (its length), bits (its signature) and keys (key, role) of the different `lines` (id, line) that share a key with another."""
     live = with_keys(lines, edits).groupBy("key").agg(F.min("id").alias("lo"), F.max("id").alias("hi"), F.max("role").alias("role")).where("lo <> hi and role = 1").select("key")
     live = materialize(live, "livekeys")
-    wanted = F.broadcast(live) if live.count() <= BROADCAST_KEYS else live
-    hits = with_keys(lines, edits).join(wanted, "key")
-    once = hits.groupBy("id").agg(F.first("line").alias("line"), F.collect_set(F.struct("key", "role")).alias("keys"))
+    keys = F.collect_set(F.struct("key", "role")).alias("keys")
+    if live.count() <= BROADCAST_KEYS:
+        once = with_keys(lines, edits).join(F.broadcast(live), "key").groupBy("id").agg(F.first("line").alias("line"), keys)
+    else:  # keys are shuffled without their lines, which follow for those that are hit
+        hits = materialize(with_keys(lines, edits).select("key", "role", "id").join(live, "key").groupBy("id").agg(keys), "livehits")
+        once = lines.join(hits.select("id"), "id", "left_semi").groupBy("id").agg(F.first("line").alias("line")).join(hits, "id")
     return materialize(once.select("id", "line", F.length("line").alias("own"), signature("line").alias("bits"), "keys"), "livelines")
 
 

@@ -1,10 +1,12 @@
 import re
+import time
 
 import numpy as np
 import xxhash
+from pyspark.sql import functions as F
 
 from privmargins.llm import linededup, simhash
-from privmargins.llm.common import read_table
+from privmargins.llm.common import TIDY, materialize, read_table
 from privmargins.llm.graph import components
 
 
@@ -230,6 +232,35 @@ def test_many_numbered_lines(spark):
     assert sum(r["n_links"] for r in got) < 40 * len(lines)  # and not the half million pairs of near lines, twice
 
 
+def shuffle_files(spark):
+    files = spark._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager().getAllFiles()
+    return {f for f in (files.apply(i).getName() for i in range(files.size())) if f.startswith("shuffle_")}
+
+
+def test_steps_leave_no_shuffle_files(spark):
+    counts = spark.range(10_000).groupBy((F.col("id") % 100).alias("k")).count()
+    both = counts.join(spark.range(50).withColumnRenamed("id", "k").hint("merge"), "k")
+    before = shuffle_files(spark)
+    written = materialize(both, "tidy")
+    for _ in range(50):  # they are deleted in the background
+        if left := shuffle_files(spark) - before:
+            time.sleep(0.1)
+    assert not left and spark.conf.get(TIDY) == "false" and written.count() == 50
+
+
+def test_many_live_keys_are_joined_without_their_lines(spark, monkeypatch):
+    lines = some_lines()
+    want = sorted(joined(spark, lines))
+    monkeypatch.setattr(linededup, "BROADCAST_KEYS", 0)
+    assert sorted(joined(spark, lines)) == want
+    docs = spark.createDataFrame([(i, line) for i, line in enumerate(lines)], "doc_id bigint, text string")
+    plans = []
+    monkeypatch.setattr(linededup, "materialize", lambda df, tag: plans.append((tag, df._jdf.queryExecution().optimizedPlan().toString())) or materialize(df, tag))
+    linededup.near_links(docs)
+    hits = [plan for tag, plan in plans if tag == "livehits"]
+    assert len(hits) == 1 and hits[0].splitlines()[0].startswith("Aggregate [id") and "first(line" not in hits[0]
+
+
 def test_very_long_lines(spark):
     line = "ab cd é " * 25_000
     docs = spark.createDataFrame([(1, line), (2, line[:100] + "x" + line[100:]), (3, line[:-1]), (4, line[5:]), (5, line)], "doc_id bigint, text string")
