@@ -24,8 +24,6 @@ LEAST = 1
 BROADCAST_KEYS = 1_000_000
 #: Lines of one task of a key's join; keys with more are dealt out in parts of this size.
 PART = 512
-#: Longest line, in characters, that joins a family of lines one letter apart under a key of several parts.
-FAMILY_LENGTH = 256
 
 
 def radius(length: int, edits: int = EDITS) -> int:
@@ -182,51 +180,31 @@ def live_lines(lines: DataFrame, edits: int) -> DataFrame:
     return materialize(once.select("id", "line", F.length("line").alias("own"), signature("line").alias("bits"), "keys"), "livelines")
 
 
-def families(lines: DataFrame) -> DataFrame:
-    """(a, b): each of `lines` (id, line, own) with the smallest id among those that differ in the same one character of the same place.
-
-    Lines that agree but for one place are near one another, all of them; a star stands for their pairs.
-    """
-    rest = lambda p: F.struct(p.alias("p"), F.xxhash64("own", p, F.substring("line", F.lit(1), p - 1), F.substring("line", p + 1, F.col("own"))).alias("pattern"))
-    each = lines.where(F.col("own") <= FAMILY_LENGTH).select("id", F.inline(F.transform(F.sequence(F.lit(1), F.col("own")), rest)))
-    centre = each.groupBy("pattern").agg(F.min("id").alias("a"), F.max("id").alias("last")).where("a <> last").select("pattern", "a")
-    return each.join(centre, "pattern").where("id <> a").select("a", F.col("id").alias("b")).distinct()
-
-
 def near_links(docs: DataFrame, edits: int = EDITS) -> DataFrame:
-    """(a, b, distance): h1 of different lines within the radius of the shorter one, each pair once.
+    """(a, b, distance): h1 of different lines within the radius of the shorter one, each pair once, and every such pair.
 
-    Of lines that meet under a key of more than PART lines, those of one family (see `families`) are linked to the family's
-    smallest line instead of to one another; all other pairs are given.
+    Keys of more than PART lines are dealt out in parts: a task joins the lines of one part, by their own segments, with all lines of the key.
     """
     found = live_lines(lines_of(docs).select(F.col("h1").alias("id"), "line"), edits)
     posts = found.select("id", "own", "bits", F.inline("keys")).groupBy("key", "id", "own", "bits").agg(F.max("role").alias("role"))
     large = materialize(posts.groupBy("key").agg(F.count("*").alias("n")).where(F.col("n") > PART).select("key", F.ceil(F.col("n") / PART).cast("int").alias("parts")), "largekeys")
     n_large = large.count()
-    stars = None
     if n_large:
-        wanted = F.broadcast(large) if n_large <= BROADCAST_KEYS else large
-        posts = posts.join(wanted, "key", "left")
-        crowded = posts.where("parts is not null").select("id").distinct()
-        stars = materialize(families(found.select("id", "line", "own").join(crowded, "id", "left_semi")), "stars")
-        family = components(stars).select(F.col("node").alias("id"), F.col("root").alias("family"))
-        posts = posts.join(family, "id", "left")
+        posts = posts.join(F.broadcast(large) if n_large <= BROADCAST_KEYS else large, "key", "left")
     else:
-        posts = posts.withColumns({"parts": F.lit(None).cast("int"), "family": F.lit(None).cast("bigint")})
-    posts = posts.withColumns({"parts": F.coalesce("parts", F.lit(1)), "family": F.coalesce("family", "id")})
-    x = posts.where("role = 1").select("key", F.pmod(F.hash("id"), F.col("parts")).alias("part"), F.col("id").alias("a"), F.col("own").alias("na"), F.col("bits").alias("ba"), F.col("family").alias("fa"))
-    y = posts.select("key", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("part"), F.col("id").alias("b"), F.col("own").alias("nb"), F.col("bits").alias("bb"), F.col("family").alias("fb"), F.col("role").alias("rb"))
+        posts = posts.withColumn("parts", F.lit(None).cast("int"))
+    posts = posts.withColumn("parts", F.coalesce("parts", F.lit(1)))
+    x = posts.where("role = 1").select("key", F.pmod(F.hash("id"), F.col("parts")).alias("part"), F.col("id").alias("a"), F.col("own").alias("na"), F.col("bits").alias("ba"))
+    y = posts.select("key", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("part"), F.col("id").alias("b"), F.col("own").alias("nb"), F.col("bits").alias("bb"), F.col("role").alias("rb"))
     within = F.least(F.lit(edits), F.floor(x["na"] / PER_EDIT))
     pairs = x.join(
         y,
         (x["key"] == y["key"])
         & (x["part"] == y["part"])
-        & (x["fa"] != y["fb"])
         & ((x["na"] < y["nb"]) | ((x["na"] == y["nb"]) & ((x["a"] < y["b"]) | ((y["rb"] == 0) & (x["a"] != y["b"])))))
         & (y["nb"] - x["na"] <= within)
         & (F.bit_count(x["ba"].bitwiseXOR(y["bb"])) <= 4 * within),
-    ).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
-    pairs = (pairs if stars is None else pairs.unionByName(stars)).distinct()
+    ).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
     text = found.select("id", "line")
     both = pairs.join(text.select(F.col("id").alias("a"), F.col("line").alias("la")), "a").join(text.select(F.col("id").alias("b"), F.col("line").alias("lb")), "b")
     shorter = F.least(F.length("la"), F.length("lb"))

@@ -219,9 +219,16 @@ def test_large_keys_are_dealt_out_and_lose_no_class(spark, monkeypatch):
     monkeypatch.setattr(linededup, "PART", 2)
     got = joined(spark, lines)
     assert set(got) <= want and len(got) == len(set(got)) and classes_of(lines, got) == classes_of(lines, list(want))
-    # links between lines that differ otherwise than in one letter of one place are all there
-    monkeypatch.setattr(linededup, "FAMILY_LENGTH", 0)
-    assert set(joined(spark, lines)) == want
+    assert set(got) == want
+
+
+def test_large_keys_give_every_link_of_lines_one_letter_apart(spark, monkeypatch):
+    lines = [f"the same long line but for {a}{b} in its middle" for a in "abcd" for b in "wxyz"]
+    monkeypatch.setattr(linededup, "PART", 4)
+    got = joined(spark, lines)
+    assert len(got) == len(set(got)) == 16 * 15 // 2 and sum(d == 1 for _, _, d in got) == 16 * 6 // 2
+    docs = spark.createDataFrame([(k, line) for k, line in enumerate(lines)], "doc_id bigint, text string")
+    assert {r["n_links"] for r in linededup.drop_lines(docs, stats=True).collect()} == {15}
 
 
 def test_many_numbered_lines(spark):
@@ -229,7 +236,16 @@ def test_many_numbered_lines(spark):
     docs = spark.createDataFrame([(k, line) for k, line in enumerate(lines)] + [(9000, "this is entry number xyzzy of a long list")], "doc_id bigint, text string")
     got = linededup.drop_lines(docs, stats=True).collect()
     assert sorted(r["doc_id"] for r in got if r["text"]) == [0, 9000]
-    assert sum(r["n_links"] for r in got) < 40 * len(lines)  # and not the half million pairs of near lines, twice
+    # every pair of near lines counts: two digits replaced, or one left out and one added
+    names = [line[21:26] for line in lines] + ["xyzzy"]
+    shared = {}
+    for k, name in enumerate(names):
+        for p in range(5):
+            shared.setdefault((None, name[:p] + name[p + 1 :]), set()).add(k)
+            for q in range(p):
+                shared.setdefault((q, p, name[:q] + name[q + 1 : p] + name[p + 1 :]), set()).add(k)
+    near = {(a, b) for same in shared.values() for a in same for b in same if a != b}
+    assert sum(r["n_links"] for r in got) == len(near)
 
 
 def shuffle_files(spark):
