@@ -135,7 +135,7 @@ def test_rows_are_randomised_once(spark):
     assert m.inputFiles() and not any("lineitem" in name for name in m.inputFiles())
 
 
-@pytest.mark.parametrize("name", ["baseline_amplification", "cells_of_masks", "closure_of_masks", "choose_method", "fit_costs"])
+@pytest.mark.parametrize("name", ["baseline_amplification", "cells_of_masks", "closure_of_masks", "choose_method", "fit_costs", "plan_release"])
 def test_reads_a_table(spark, name):
     """Without its tables a query has nothing to work on."""
     with pytest.raises(Exception, match="(?i)path"):
