@@ -142,3 +142,10 @@ def test_reads_a_table(spark, name):
         entry.queries()[name](spark, "/nowhere").collect()
     if name in entry.oracle_sql():
         test_against_duckdb(spark, name)
+
+
+def test_fits_of_all_pairs_whatever_the_cells(spark, tiny_dir):
+    got = {r["k"]: r for r in entry.queries()["fit_costs"](spark, tiny_dir).collect()}
+    assert sorted(got) == [4, 6, 8, 10, 12, 16]
+    for k, r in got.items():
+        assert r["cells"] == 1 << k and r["needed"] == 1 + k + k * (k - 1) // 2
