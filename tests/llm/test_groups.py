@@ -2,6 +2,7 @@ import re
 import time
 
 import numpy as np
+import pytest
 import xxhash
 from pyspark.sql import functions as F
 
@@ -329,6 +330,56 @@ def test_near_groups_of_a_table(spark):
     assert all(group[i] == rows[i][0] for i in range(len(rows)) if loose.count(loose[i]) == 1)
 
 
+def word_sets(texts):
+    words = [t.split() for t in texts]
+    return [frozenset(tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))) for w in words]
+
+
+def variants(rng, n, edits):
+    """Texts that differ in short words only, so that they meet in every shard."""
+    short = [a + b for a in "abcdefgh" for b in "klmnop"]
+    base = [w for k in range(60) for w in (f"longword{k:03d}", *rng.choice(short, 2))]
+    out = []
+    for _ in range(n):
+        words = list(base)
+        for p in rng.choice(60, edits, replace=False):
+            words[3 * p + 1 + rng.integers(2)] = str(rng.choice(short))
+        out.append(" ".join(words))
+    return out
+
+
+@pytest.mark.parametrize("grams", [1 << 20, 500])  # small trees: a family has several
+def test_every_pair_of_a_family_is_decided(spark, monkeypatch, grams):
+    """Many pairs are just below the similarity and some above: one that is refused hides no other."""
+    monkeypatch.setattr(simhash, "GRAMS", grams)
+    rng = np.random.default_rng(3)
+    texts = [t for edits in (2, 2, 3, 3) for t in variants(rng, 25, edits)]
+    sets = word_sets(texts)
+    want = reach(len(texts), lambda i, j: len(sets[i] & sets[j]) / len(sets[i] | sets[j]) >= 0.8)
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")
+    got = {r["doc_id"]: r["component_id"] for r in simhash.near_groups(docs).collect()}
+    assert [got[i] for i in range(len(texts))] == want and 8 < len(set(want)) < 90
+
+
+def test_shingle_index_finds_all_links():
+    rng = np.random.default_rng(6)
+    base = [np.unique(rng.integers(0, 2**63, n, dtype=np.uint64)) for n in (1, 2, 5, 9, 10, 40, 41, 200)]
+    sets = [np.zeros(0, np.uint64)]
+    for s in base:
+        for drop in (0, 0, 1, 1, len(s) // 5, len(s) // 8, len(s) // 4):
+            sets.append(np.unique(np.concatenate([rng.choice(s, len(s) - drop, replace=False), rng.integers(0, 2**63, rng.integers(0, 2), dtype=np.uint64)])))
+    alike = lambda a, b: len(a) and len(np.intersect1d(a, b)) / len(np.union1d(a, b)) >= 0.8
+    own = simhash.Copies(sets, 0.8)
+    pairs = {frozenset(p) for p in own.edges()}
+    assert all(alike(*(sets[i] for i in p)) for p in pairs)
+    want = reach(len(sets), lambda i, j: alike(sets[i], sets[j]))
+    assert want == reach(len(sets), lambda i, j: frozenset((i, j)) in pairs) == own.top.tolist()
+    asked = [np.concatenate([s, np.array([7], np.uint64)]) for s in sets] + sets
+    got = own.attached(asked)
+    assert {(x, want[y]) for x, y in got} == {(x, want[y]) for x, a in enumerate(asked) for y, b in enumerate(sets) if alike(a, b)}
+    assert len({(x, want[y]) for x, y in got}) == len(got)
+
+
 def test_wide_tree_finds_all_links():
     rng = np.random.default_rng(5)
     base = rng.integers(0, 2**63, (40, simhash.SIGN_WORDS), dtype=np.uint64)
